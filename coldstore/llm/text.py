@@ -125,3 +125,53 @@ def packed(lists_flat: np.ndarray, counts: np.ndarray) -> pa.Array:
     if offs[-1] < 2**31:
         return pa.Array.from_buffers(pa.binary(), len(counts), [None, pa.py_buffer(offs.astype(np.int32)), pa.py_buffer(flat)])
     return pa.Array.from_buffers(pa.large_binary(), len(counts), [None, pa.py_buffer(offs), pa.py_buffer(flat)])
+
+
+def segments(data: np.ndarray, offs: np.ndarray) -> tuple[pa.Array, np.ndarray]:
+    """Texts cut where a pre-token surely begins: (segment strings as an Arrow dictionary array, segments per text).
+
+    Cuts are made before a space that follows or precedes an ASCII non-space, between an ASCII letter or
+    digit and other ASCII punctuation than the apostrophe, and around a single line feed between ASCII
+    non-spaces. No match of a splitter whose matches are a run of letters, of digits or of other signs,
+    with at most one space before it, or of white space, straddles such a place, and what such a
+    splitter sees beyond it does not change its matches.
+    """
+    n = len(data)
+    if n == 0:
+        return pa.array([], pa.string()).dictionary_encode(), np.zeros(len(offs) - 1, np.int64)
+    kind = np.zeros(256, np.uint8)
+    kind[33:127] = 2
+    kind[[*range(48, 58), *range(65, 91), *range(97, 123)]] = 1
+    kind[39], kind[32], kind[10] = 3, 4, 5  # graph: 1 to 3
+    k = kind[data]
+    rule = np.zeros((6, 6), bool)
+    rule[1, 2] = rule[2, 1] = True
+    rule[1:4, 4:6] = True
+    cut = np.zeros(n, bool)
+    cut[1:] = rule.ravel()[k[:-1] * np.uint8(6) + k[1:]]
+    graph = (k >= 1) & (k <= 3)
+    cut[:-1] |= (k[:-1] == 4) & graph[1:]
+    cut[2:] |= graph[:-2] & (k[1:-1] == 5) & graph[2:]
+    cut[offs[offs < n]] = True
+    cuts = np.flatnonzero(cut)
+    bounds = np.append(cuts, n).astype(np.int32)
+    col = pa.Array.from_buffers(pa.string(), len(cuts), [None, pa.py_buffer(bounds), pa.py_buffer(np.ascontiguousarray(data))])
+    doc = np.searchsorted(offs, cuts, side="right") - 1
+    return col.dictionary_encode(), np.bincount(doc, minlength=len(offs) - 1)
+
+
+def token_lists(col: pa.Array, encode_unique) -> tuple[np.ndarray, np.ndarray]:
+    """All ids of a string column and the count per text. encode_unique: list of segments to list of id lists."""
+    data, offs = buffers(col)
+    coded, per_text = segments(data, offs)
+    if len(coded) == 0:
+        return np.zeros(0, np.uint32), np.zeros(len(offs) - 1, np.int64)
+    lists = encode_unique(coded.dictionary.to_pylist())
+    lens = np.fromiter(map(len, lists), np.int64, len(lists))
+    flat = np.fromiter((t for x in lists for t in x), np.uint32, int(lens.sum()))
+    begin = np.cumsum(lens) - lens
+    which = coded.indices.to_numpy()
+    count = lens[which]
+    ids = flat[np.repeat(begin[which] - (np.cumsum(count) - count), count) + np.arange(int(count.sum()))]
+    text_of = np.repeat(np.arange(len(per_text)), per_text)
+    return ids, np.bincount(text_of, weights=count, minlength=len(per_text)).astype(np.int64)
