@@ -19,6 +19,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from coldstore.llm.text import packed, pieces, token_lists
 from coldstore.runtime import process_cache
@@ -156,7 +157,7 @@ def codec(path: str, pattern: str) -> Codec:
 def encode(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ...] = ("doc_id",), text: str = "text") -> DataFrame:
     """The columns `keep`, and ids: little-endian unsigned 32-bit integers as one binary."""
     frame = docs.select(*keep, F.col(text).alias("__text"))
-    schema = docs.select(*keep).schema.add("ids", "binary")
+    schema = T.StructType([*docs.select(*keep).schema.fields, T.StructField("ids", T.BinaryType())])
 
     def run(batches):
         for batch in batches:
@@ -169,7 +170,7 @@ def encode(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ...] = ("d
 
 def decode(encoded: DataFrame, path: str, pattern: str, ids: str = "ids") -> DataFrame:
     """encoded with a column `decoded`: the bytes of the ids."""
-    schema = encoded.schema.add("decoded", "binary")
+    schema = T.StructType([*encoded.schema.fields, T.StructField("decoded", T.BinaryType())])
     at = encoded.columns.index(ids)
 
     def run(batches):
