@@ -171,7 +171,8 @@ def encode(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ...] = ("d
 def decode(encoded: DataFrame, path: str, pattern: str, ids: str = "ids") -> DataFrame:
     """encoded with a column `decoded`: the bytes of the ids."""
     schema = T.StructType([*encoded.schema.fields, T.StructField("decoded", T.BinaryType())])
-    at = encoded.columns.index(ids)
+    names = encoded.columns
+    at = names.index(ids)
 
     def run(batches):
         for batch in batches:
@@ -180,7 +181,7 @@ def decode(encoded: DataFrame, path: str, pattern: str, ids: str = "ids") -> Dat
             for i in range(0, batch.num_rows, size):
                 part = batch.slice(i, size)
                 out = [None if x is None else c.decode(np.frombuffer(x, "<u4").tolist()) for x in part.column(at).to_pylist()]
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(out, pa.binary())], names=[*encoded.columns, "decoded"])
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(out, pa.binary())], names=[*names, "decoded"])
 
     return encoded.mapInArrow(run, schema)
 
