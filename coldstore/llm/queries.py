@@ -3,12 +3,14 @@
 from coldstore.llm.bpe import op6_bpe_round_trip
 from coldstore.llm.mixing import op9_mix_sources
 from coldstore.llm.planes import op5_token_planes
+from coldstore.llm.substring import op8_substring_dedup
 from coldstore.llm.topk import OP3_SQL, op3_exact_top_k
 
 QUERIES = {
     "op3_exact_top_k": op3_exact_top_k,
     "op5_token_planes": op5_token_planes,
     "op6_bpe_round_trip": op6_bpe_round_trip,
+    "op8_substring_dedup": op8_substring_dedup,
     "op9_mix_sources": op9_mix_sources,
 }
 ORACLES = {"op3_exact_top_k": OP3_SQL}
