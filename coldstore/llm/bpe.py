@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import base64
 import heapq
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -24,8 +25,8 @@ from pyspark.sql import types as T
 from coldstore.llm.text import packed, pieces, token_lists
 from coldstore.runtime import process_cache
 
-#: Encoded pre-tokens and segments that a process keeps; the cache is emptied when full.
-CACHE = 400_000
+#: Encoded pre-tokens, and segments, that a process keeps.
+CACHE = 600_000
 
 
 class RankQueue:
@@ -78,8 +79,8 @@ class Codec:
         self.tokens = {r: t for t, r in self.ranks.items()}
         self.find = regex.compile(pattern).findall
         self.queue = RankQueue(max(self.ranks.values()) + 1)
-        self.pre: dict[bytes, list[int]] = {}
-        self.seg: dict[str, list[int]] = {}
+        self.pre: dict[bytes, bytes] = {}
+        self.seg: dict[str, bytes] = {}
 
     def merge(self, piece: bytes) -> list[int]:
         ranks, n = self.ranks, len(piece)
@@ -118,25 +119,22 @@ class Codec:
             i = end[i]
         return out
 
-    def segments(self, texts: list[str]) -> list[list[int]]:
-        if len(self.pre) > CACHE:
-            self.pre.clear()
-        if len(self.seg) > CACHE:
-            self.seg.clear()
+    def segments(self, texts: list[str]) -> list[bytes]:
         seg, pre, find, out = self.seg, self.pre, self.find, []
         for text in texts:
             ids = seg.get(text)
             if ids is None:
-                ids = []
+                parts = []
                 for p in find(text):
                     b = p.encode()
                     got = pre.get(b)
                     if got is None:
-                        got = self.merge(b)
-                        if len(b) <= 64:
+                        got = array("I", self.merge(b)).tobytes()
+                        if len(b) <= 64 and len(pre) < CACHE:
                             pre[b] = got
-                    ids += got
-                if len(text) <= 64:
+                    parts.append(got)
+                ids = parts[0] if len(parts) == 1 else b"".join(parts)
+                if len(text) <= 64 and len(seg) < CACHE:
                     seg[text] = ids
             out.append(ids)
         return out
@@ -161,7 +159,7 @@ def encode(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ...] = ("d
 
     def run(batches):
         for batch in batches:
-            for part in pieces(batch, "__text", 8 << 20):
+            for part in pieces(batch, "__text", 32 << 20):
                 ids, count = token_lists(part.column(len(keep)), codec(path, pattern).segments)
                 yield pa.RecordBatch.from_arrays([*part.columns[: len(keep)], packed(ids.astype("<u4"), count)], names=[*keep, "ids"])
 

@@ -14,7 +14,7 @@ files are named by task attempt, and only those that the manifest of finished ta
 from __future__ import annotations
 
 import struct
-import zlib
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -150,16 +150,18 @@ def word_tokenizer(path: str):
     tok, seen = cache["tokenizer", path]
     many = getattr(tok, "encode_batch_fast", tok.encode_batch)
 
-    def run(texts: list[str]) -> list[list[int]]:
-        if len(seen) > 400_000:
-            seen.clear()
-        new = [t for t in texts if t not in seen]
+    def run(texts: list[str]) -> list[bytes]:
+        # the tokenizer drops white space and lower-cases, so ASCII segments share entries
+        keys = [t.lstrip(" ").lower() if t.isascii() and len(t) <= 64 else t for t in texts]
+        new = list({k for k in keys if k not in seen})
         fresh = {}
         for i in range(0, len(new), 20_000):
             part = new[i : i + 20_000]
-            fresh.update(zip(part, (e.ids for e in many(part, add_special_tokens=False)), strict=True))
-        seen.update((t, x) for t, x in fresh.items() if len(t) <= 64)
-        return [fresh[t] if t in fresh else seen[t] for t in texts]
+            fresh.update(zip(part, (array("I", e.ids).tobytes() for e in many(part, add_special_tokens=False)), strict=True))
+        out = [fresh[k] if k in fresh else seen[k] for k in keys]
+        if len(seen) < 800_000:
+            seen.update((t, x) for t, x in fresh.items() if len(t) <= 64)
+        return out
 
     return run
 
@@ -180,7 +182,7 @@ def write_token_files(docs: DataFrame, tokenizer_path: str, end_id: int, folder:
         ctx, writer, stream = TaskContext.get(), None, None
         name = f"part-{ctx.partitionId():06d}-{ctx.taskAttemptId()}.planes"
         for batch in batches:
-            for part in pieces(batch, "text", 8 << 20):
+            for part in pieces(batch, "text", 32 << 20):
                 if writer is None:
                     fs, root = pyarrow.fs.FileSystem.from_uri(folder)
                     fs.create_dir(root, recursive=True)

@@ -161,17 +161,17 @@ def segments(data: np.ndarray, offs: np.ndarray) -> tuple[pa.Array, np.ndarray]:
 
 
 def token_lists(col: pa.Array, encode_unique) -> tuple[np.ndarray, np.ndarray]:
-    """All ids of a string column and the count per text. encode_unique: list of segments to list of id lists."""
+    """All ids of a string column and the count per text. encode_unique: list of segments to a list of packed 32-bit ids."""
     data, offs = buffers(col)
     coded, per_text = segments(data, offs)
     if len(coded) == 0:
         return np.zeros(0, np.uint32), np.zeros(len(offs) - 1, np.int64)
     lists = encode_unique(coded.dictionary.to_pylist())
-    lens = np.fromiter(map(len, lists), np.int64, len(lists))
-    flat = np.fromiter((t for x in lists for t in x), np.uint32, int(lens.sum()))
-    begin = np.cumsum(lens) - lens
+    lens = np.fromiter(map(len, lists), np.int64, len(lists)) // 4
+    flat = np.frombuffer(b"".join(lists), "<u4")
     which = coded.indices.to_numpy()
     count = lens[which]
-    ids = flat[np.repeat(begin[which] - (np.cumsum(count) - count), count) + np.arange(int(count.sum()))]
-    text_of = np.repeat(np.arange(len(per_text)), per_text)
-    return ids, np.bincount(text_of, weights=count, minlength=len(per_text)).astype(np.int64)
+    shift = (np.cumsum(lens) - lens)[which] - (np.cumsum(count) - count)
+    ids = flat[np.repeat(shift, count) + np.arange(int(count.sum()))]
+    ends = np.concatenate(([0], np.cumsum(count)))[np.concatenate(([0], np.cumsum(per_text)))]
+    return ids, np.diff(ends)
