@@ -1,6 +1,7 @@
 """Registry of the training-data queries and their DuckDB oracles."""
 
 from coldstore.llm.bpe import op6_bpe_round_trip
+from coldstore.llm.embeddings import op10_embedding_near_dedup
 from coldstore.llm.mixing import op9_mix_sources
 from coldstore.llm.planes import op5_token_planes
 from coldstore.llm.substring import op8_substring_dedup
@@ -12,5 +13,6 @@ QUERIES = {
     "op6_bpe_round_trip": op6_bpe_round_trip,
     "op8_substring_dedup": op8_substring_dedup,
     "op9_mix_sources": op9_mix_sources,
+    "op10_embedding_near_dedup": op10_embedding_near_dedup,
 }
 ORACLES = {"op3_exact_top_k": OP3_SQL}
