@@ -2,12 +2,14 @@
 
 from coldstore.llm.bpe import op6_bpe_round_trip
 from coldstore.llm.embeddings import op10_embedding_near_dedup
+from coldstore.llm.jaccard import op1_ngram_jaccard_join
 from coldstore.llm.mixing import op9_mix_sources
 from coldstore.llm.planes import op5_token_planes
 from coldstore.llm.substring import op8_substring_dedup
 from coldstore.llm.topk import OP3_SQL, op3_exact_top_k
 
 QUERIES = {
+    "op1_ngram_jaccard_join": op1_ngram_jaccard_join,
     "op3_exact_top_k": op3_exact_top_k,
     "op5_token_planes": op5_token_planes,
     "op6_bpe_round_trip": op6_bpe_round_trip,
