@@ -3,6 +3,7 @@
 from coldstore.llm.bpe import op6_bpe_round_trip
 from coldstore.llm.embeddings import op10_embedding_near_dedup
 from coldstore.llm.jaccard import op1_ngram_jaccard_join
+from coldstore.llm.lines import OP2_SQL, op2_line_dedup
 from coldstore.llm.mixing import op9_mix_sources
 from coldstore.llm.planes import op5_token_planes
 from coldstore.llm.substring import op8_substring_dedup
@@ -10,6 +11,7 @@ from coldstore.llm.topk import OP3_SQL, op3_exact_top_k
 
 QUERIES = {
     "op1_ngram_jaccard_join": op1_ngram_jaccard_join,
+    "op2_line_dedup": op2_line_dedup,
     "op3_exact_top_k": op3_exact_top_k,
     "op5_token_planes": op5_token_planes,
     "op6_bpe_round_trip": op6_bpe_round_trip,
@@ -17,4 +19,4 @@ QUERIES = {
     "op9_mix_sources": op9_mix_sources,
     "op10_embedding_near_dedup": op10_embedding_near_dedup,
 }
-ORACLES = {"op3_exact_top_k": OP3_SQL}
+ORACLES = {"op2_line_dedup": OP2_SQL, "op3_exact_top_k": OP3_SQL}
