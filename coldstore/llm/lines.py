@@ -12,7 +12,7 @@ deleted; a longer repeated run is an overlap of such runs, so maximal runs go wh
 Defined results: null texts have no lines and stay null; blank lines are never part of a run and always
 stay; the first copy is the one of least doc_id (null last), then of least text hash, then of least line;
 copies inside one document count; rows equal in doc_id and text are one document; an empty table gives
-an empty result; columns other than doc_id and text are carried through by line_dedup's caller.
+an empty result; other columns go along only if named in `carry`.
 """
 
 from __future__ import annotations
@@ -32,9 +32,9 @@ def _order():
     return F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "text_key", "ord")
 
 
-def split_lines(docs: DataFrame) -> DataFrame:
-    """doc_id, text_key, lines (array of all lines), full (indexes of the non-blank ones)."""
-    lines = docs.select("doc_id", F.xxhash64("text").alias("text_key"), F.split("text", "\n").alias("lines"))
+def split_lines(docs: DataFrame, carry: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, text_key, the columns to carry, lines (array of all lines), full (indexes of the non-blank ones)."""
+    lines = docs.select("doc_id", *carry, F.xxhash64("text").alias("text_key"), F.split("text", "\n").alias("lines"))
     return lines.withColumn("full", F.filter(F.transform("lines", lambda x, i: F.when(F.btrim(x, F.lit(BLANKS)) != "", i)), lambda i: i.isNotNull()))
 
 
@@ -68,21 +68,21 @@ def suffix_array(docs: DataFrame, depth: int = MIN_LINES) -> DataFrame:
     return repeated_starts(docs, depth).select("rank", "doc_id", "ord", "first").orderBy("rank", "doc_id", "ord")
 
 
-def line_dedup(docs: DataFrame, min_lines: int = MIN_LINES) -> DataFrame:
+def line_dedup(docs: DataFrame, min_lines: int = MIN_LINES, carry: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, text_key, n_lines (non-blank), n_removed, removed (line indexes), kept (text) for every row."""
     later = repeated_starts(docs, min_lines).where("not first")
     gone = written(later.groupBy("doc_id", "text_key").agg(F.collect_list("ord").alias("starts")), "starts")
     size = gone.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.size("starts")), F.lit(0)).alias("s")).first()
     gone = gone.select(F.col("doc_id").alias("d"), F.col("text_key").alias("k"), "starts")
     gone = F.broadcast(gone) if 48 * size["n"] + 4 * size["s"] <= BROADCAST_BYTES else gone
-    rows = split_lines(docs)
+    rows = split_lines(docs, carry)
     joined = rows.join(gone, rows.doc_id.eqNullSafe(F.col("d")) & (F.col("text_key") == F.col("k")), "left")
     lost = F.array_distinct(F.flatten(F.transform("starts", lambda s: F.slice("full", s + 1, min_lines))))
-    cut = joined.select("doc_id", "text_key", "lines", F.coalesce(F.size("full"), F.lit(0)).alias("n_full"), F.coalesce(lost, F.array().cast("array<int>")).alias("removed"))
+    cut = joined.select("doc_id", *carry, "text_key", "lines", F.coalesce(F.size("full"), F.lit(0)).alias("n_full"), F.coalesce(lost, F.array().cast("array<int>")).alias("removed"))
     keep = F.array_except(F.sequence(F.lit(0), F.size("lines") - 1), "removed")
     # of a document without repeats the lines go back as they are
     kept = F.when(F.size("removed") == 0, F.array_join("lines", "\n")).otherwise(F.array_join(F.transform(keep, lambda i: F.get("lines", i)), "\n"))
-    return cut.select("doc_id", "text_key", F.when(F.col("lines").isNull(), 0).otherwise(F.col("n_full")).cast("long").alias("n_lines"), F.size("removed").cast("long").alias("n_removed"), "removed", kept.alias("kept"))
+    return cut.select("doc_id", *carry, "text_key", F.when(F.col("lines").isNull(), 0).otherwise(F.col("n_full")).cast("long").alias("n_lines"), F.size("removed").cast("long").alias("n_removed"), "removed", kept.alias("kept"))
 
 
 def op2_line_dedup(spark, sf_dir: str) -> DataFrame:

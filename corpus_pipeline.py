@@ -1,3 +1,70 @@
-"""Training-data pipeline: STAGES in order, run() over documents."""
-STAGES = []
+"""Training-data pipeline over `documents`.
+
+Stages, in order: the quality classifier drops documents that it rejects; line dedup deletes later
+copies of repeated line runs, and a document with no line left goes; of each group of n-gram Jaccard
+near-duplicates the document of least doc_id stays; the mix repeats or leaves out documents to bring the
+sources to their target weights; the byte-level BPE encodes what is left and decodes it again.
+
+Every stage reads all that its predecessor kept and returns the columns of documents, the last one
+doc_id, source, n_tokens, ids (little-endian 32-bit) and whether decoding gave the text back. Nulls,
+empty texts, repeated rows and empty tables have the results that the operators define.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from coldstore.llm import bpe, jaccard, lines, mixing, quality
+from coldstore.runtime import written
+
+BROADCAST_BYTES = 32 << 20
+
+
+def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return quality.accepted(docs, quality.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
+
+
+def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    carry = tuple(c for c in docs.columns if c not in ("doc_id", "text", "n_chars"))
+    cut = lines.line_dedup(docs, carry=carry).where("n_removed = 0 OR n_removed < n_lines")
+    fresh = {"text": F.col("kept").alias("text"), "n_chars": F.length("kept").cast("long").alias("n_chars")}
+    return cut.select(*(fresh.get(c, F.col(c)) for c in docs.columns))
+
+
+def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    gone = written(jaccard.jaccard_join(docs).where(F.col("doc_id") != F.col("component_id")).select("doc_id").distinct(), "near-copies")
+    small = gone.count() * 16 <= BROADCAST_BYTES
+    return docs.join(F.broadcast(gone) if small else gone, "doc_id", "left_anti").select(*docs.columns)
+
+
+def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return mixing.mixed_documents(docs)
+
+
+def tokenize(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    from coldstore import _tokenizer_assets as P
+
+    path, pattern = P.path("byte_bpe_50k.tiktoken"), P.PATTERN
+    coded = bpe.encode(docs.withColumn("sha", F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256)), path, pattern, keep=("doc_id", "source", "sha"))
+    back = bpe.decode(coded, path, pattern)
+    return back.select("doc_id", "source", (F.octet_length("ids") / 4).cast("long").alias("n_tokens"), "ids", (F.sha2("decoded", 256) == F.col("sha")).alias("round_trip"))
+
+
+STAGES = [
+    ("quality classifier", keep_good),
+    ("line dedup", drop_repeated_lines),
+    ("n-gram Jaccard join", drop_near_duplicates),
+    ("mixing sources", mix),
+    ("byte-level BPE", tokenize),
+]
+
+#: Learned scores and a seeded choice: not expressible in SQL; tests/llm compares with brute force.
 ORACLE_SQL = None
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for _, stage in STAGES[:-1]:
+        docs = written(stage(spark, docs, sf_dir), "stage")
+    return STAGES[-1][1](spark, docs, sf_dir)
