@@ -1,4 +1,9 @@
 """All queries of the archive engine with their DuckDB oracles."""
 
+from coldstore.queries import costs
+
 QUERIES: dict = {}
 ORACLES: dict = {}
+for module in (costs,):
+    QUERIES |= module.QUERIES
+    ORACLES |= module.ORACLES
