@@ -142,27 +142,79 @@ def bucket_rows(batches):
         yield out()
 
 
-def shared_counts(batches):
-    """Per class: how many of its entries another class has too."""
-    arrow = pa.schema([("name", pa.int64()), ("size", pa.int32()), ("shared", pa.int64())])
-    for keys, who, names, sizes in bucket_rows(batches):
-        o = np.argsort(keys)
-        keys, who = keys[o], who[o]
-        same = keys[1:] == keys[:-1]
-        many = np.append(same, False) | np.append(False, same)
-        keys, who = keys[many], who[many]
-        if not len(keys):
-            continue
-        o = np.lexsort((who, keys))  # a class that several batches sent counts once
-        keys, who = keys[o], who[o]
-        once = np.append(True, (keys[1:] != keys[:-1]) | (who[1:] != who[:-1]))
-        keys, who = keys[once], who[once]
-        head = np.append(True, keys[1:] != keys[:-1])
-        group = np.cumsum(head) - 1
-        low, high = np.minimum.reduceat(who, np.flatnonzero(head)), np.maximum.reduceat(who, np.flatnonzero(head))
-        n = np.bincount(who[(low != high)[group]], minlength=len(names))
-        at = np.flatnonzero(n)
-        yield pa.RecordBatch.from_arrays([pa.array(names[at]), pa.array(sizes[at].astype(np.int32)), pa.array(n[at])], schema=arrow)
+COUNTS = "bucket long, names binary, sizes binary, shared binary"
+COUNTS_ARROW = pa.schema([("bucket", pa.int64()), *((c, pa.binary()) for c in ("names", "sizes", "shared"))])
+
+
+def summed(names, sizes, shared):
+    """One entry per name, counts added."""
+    names, first, back = np.unique(np.concatenate(names), return_index=True, return_inverse=True)
+    return names, np.concatenate(sizes)[first], np.bincount(back, weights=np.concatenate(shared)).astype(np.int64)
+
+
+def shared_counts(width: int):
+    """Per class how many of a task's entries another class has too, packed in one row per bucket of classes."""
+
+    def out(held):
+        names, sizes, shared = summed(*held)
+        b = (names.view(np.uint64) % U64(width)).astype(np.int64)
+        o = np.argsort(b, kind="stable")
+        at = np.append(np.flatnonzero(np.append(True, b[o][1:] != b[o][:-1])), len(o))
+        rows = [{"bucket": int(b[o[i]]), "names": names[o[i:j]].tobytes(), "sizes": sizes[o[i:j]].astype(np.int32).tobytes(), "shared": shared[o[i:j]].astype(np.int32).tobytes()} for i, j in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
+        return pa.RecordBatch.from_pylist(rows, COUNTS_ARROW)
+
+    def run(batches):
+        held, size = ([], [], []), 0
+        for keys, who, names, sizes in bucket_rows(batches):
+            o = np.argsort(keys)
+            keys, who = keys[o], who[o]
+            same = keys[1:] == keys[:-1]
+            many = np.append(same, False) | np.append(False, same)
+            keys, who = keys[many], who[many]
+            if not len(keys):
+                continue
+            o = np.lexsort((who, keys))  # a class that several batches sent counts once
+            keys, who = keys[o], who[o]
+            once = np.append(True, (keys[1:] != keys[:-1]) | (who[1:] != who[:-1]))
+            keys, who = keys[once], who[once]
+            head = np.append(True, keys[1:] != keys[:-1])
+            group, start = np.cumsum(head) - 1, np.flatnonzero(head)
+            low, high = np.minimum.reduceat(who, start), np.maximum.reduceat(who, start)
+            n = np.bincount(who[(low != high)[group]], minlength=len(names))
+            at = np.flatnonzero(n)
+            for x, y in zip(held, (names[at], sizes[at], n[at]), strict=True):
+                x.append(y)
+            size += len(at)
+            if size > 2_000_000:
+                yield out(held)
+                held, size = ([], [], []), 0
+        if size:
+            yield out(held)
+
+    return run
+
+
+def passing(enough):
+    """Classes whose counts, added over all tasks, reach enough(size). Rows come sorted by bucket."""
+    arrow = pa.schema([("name", pa.int64())])
+
+    def out(held):
+        names, sizes, shared = summed(*([np.frombuffer(x, kind) for x in col] for col, kind in zip(zip(*held, strict=True), (np.int64, np.int32, np.int32), strict=True)))
+        return pa.RecordBatch.from_arrays([pa.array(names[shared >= enough(sizes.astype(np.int64))])], schema=arrow)
+
+    def run(batches):
+        held, now = [], None
+        for batch in batches:
+            for b, *rest in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if b != now and held:
+                    yield out(held)
+                    held = []
+                now = b
+                held.append(rest)
+        if held:
+            yield out(held)
+
+    return run
 
 
 def chains(percent: int):
@@ -232,15 +284,16 @@ def jaccard_join(docs: DataFrame, n: int = N, percent: int = PERCENT, extra: flo
     slack = lambda s: np.maximum(1, np.floor(extra * s)).astype(np.int64)
     prefix = lambda s: s - need(s, percent) + 1
     # a pair shares need(s) of its shingles, so at least `slack` of them lie among the least prefix + slack - 1
-    seen = dealt(src, lambda s: prefix(s) + slack(s) - 1, int(total * (1 - percent / 100 + extra)) + 1).mapInArrow(shared_counts, "name long, size int, shared long")
-    enough = F.greatest(F.lit(1), F.floor(F.col("size") * F.lit(extra)))
-    first = written(seen.groupBy("name").agg(F.sum("shared").alias("shared"), F.first("size").alias("size")).where(F.col("shared") >= enough), "left-1")
-    left = written(classes.join(first.select("name"), "name", "left_semi"), "left-reps")
+    def filtered(entry_frame, enough):
+        counts = entry_frame.mapInArrow(shared_counts(width), COUNTS).repartition(width, "bucket").sortWithinPartitions("bucket")
+        return counts.mapInArrow(passing(enough), "name long")
+
+    first = filtered(dealt(src, lambda s: prefix(s) + slack(s) - 1, int(total * (1 - percent / 100 + extra)) + 1), slack)
+    left = written(classes.join(first, "name", "left_semi"), "left-1")
     texts = chosen(src, left.select("text_key"))
     rest = left.agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
-    seen = dealt(texts, lambda s: s, rest).mapInArrow(shared_counts, "name long, size int, shared long")
-    second = seen.groupBy("name").agg(F.sum("shared").alias("shared"), F.first("size").alias("size")).where(F.col("shared") * 100 >= F.col("size") * percent)
-    left = written(left.join(second.select("name"), "name", "left_semi"), "left-2")
+    second = filtered(dealt(texts, lambda s: s, rest), lambda s: need(s, percent))
+    left = written(left.join(second, "name", "left_semi"), "left-2")
     texts = chosen(src, left.select("text_key"))
 
     def whole(batches):
