@@ -25,8 +25,8 @@ from pyspark.sql import types as T
 from coldstore.llm.text import packed, pieces, token_lists
 from coldstore.runtime import process_cache
 
-#: Encoded pre-tokens, and segments, that a process keeps.
-CACHE = 600_000
+#: Encoded segments that a process keeps.
+CACHE = 400_000
 
 
 class RankQueue:
@@ -79,7 +79,6 @@ class Codec:
         self.tokens = {r: t for t, r in self.ranks.items()}
         self.find = regex.compile(pattern).findall
         self.queue = RankQueue(max(self.ranks.values()) + 1)
-        self.pre: dict[bytes, bytes] = {}
         self.seg: dict[str, bytes] = {}
 
     def merge(self, piece: bytes) -> list[int]:
@@ -120,20 +119,12 @@ class Codec:
         return out
 
     def segments(self, texts: list[str]) -> list[bytes]:
-        seg, pre, find, out = self.seg, self.pre, self.find, []
+        seg, find, merge, out = self.seg, self.find, self.merge, []
         for text in texts:
             ids = seg.get(text)
             if ids is None:
-                parts = []
-                for p in find(text):
-                    b = p.encode()
-                    got = pre.get(b)
-                    if got is None:
-                        got = array("I", self.merge(b)).tobytes()
-                        if len(b) <= 64 and len(pre) < CACHE:
-                            pre[b] = got
-                    parts.append(got)
-                ids = parts[0] if len(parts) == 1 else b"".join(parts)
+                parts = [merge(p.encode()) for p in find(text)]
+                ids = array("I", parts[0] if len(parts) == 1 else [t for x in parts for t in x]).tobytes()
                 if len(text) <= 64 and len(seg) < CACHE:
                     seg[text] = ids
             out.append(ids)
@@ -159,7 +150,7 @@ def encode(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ...] = ("d
 
     def run(batches):
         for batch in batches:
-            for part in pieces(batch, "__text", 32 << 20):
+            for part in pieces(batch, "__text", 8 << 20):
                 ids, count = token_lists(part.column(len(keep)), codec(path, pattern).segments)
                 yield pa.RecordBatch.from_arrays([*part.columns[: len(keep)], packed(ids.astype("<u4"), count)], names=[*keep, "ids"])
 
