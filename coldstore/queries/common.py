@@ -19,6 +19,7 @@ class Registry:
 
 # Records as upper-case hex, with hex offsets in an order: DuckDB cannot slice blobs, so bytes are pairs of characters.
 REC = {
+    "benchmark": "SELECT item_id AS rec_id, hex(encode(text)) AS h FROM benchmark WHERE text IS NOT NULL",
     "documents": "SELECT doc_id AS rec_id, hex(encode(text)) AS h FROM documents WHERE text IS NOT NULL",
     "pages": "SELECT page_id AS rec_id, hex(encode(html)) AS h FROM pages WHERE html IS NOT NULL",
     "conversations": "SELECT conv_id AS rec_id, hex(encode(string_agg(coalesce(role,'') || ': ' || coalesce(text,'') || chr(10), '' ORDER BY turn))) AS h FROM conversations GROUP BY 1",

@@ -64,7 +64,12 @@ def orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _shape(df, F.col("o_orderkey"), utf8(text), F.date_format("o_orderdate", "yyyy-MM-dd"), F.col("o_orderdate"))
 
 
-SOURCES = {"documents": documents, "pages": pages, "conversations": conversations, "events": events, "orders": orders}
+def benchmark(spark: SparkSession, sf_dir: str) -> DataFrame:
+    df = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
+    return _shape(df, F.col("item_id"), utf8(F.col("text")), F.lpad(F.col("item_id").cast("string"), 19, "0"))
+
+
+SOURCES = {"benchmark": benchmark, "documents": documents, "pages": pages, "conversations": conversations, "events": events, "orders": orders}
 
 
 def records(spark: SparkSession, table: str, sf_dir: str) -> DataFrame:
