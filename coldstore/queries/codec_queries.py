@@ -56,12 +56,12 @@ def random_dictionary(spark, sf):
 
 # --- grams over the whole benchmark table, as one bale of 4 KiB units ----------------------------------------
 U = 4096
-UNITS = f"{blocks('benchmark', 1 << 30, U)}"
+UNITS = f"{blocks('benchmark', 1 << 29, U)}"
 GRAMS = f"{UNITS}, g AS (SELECT block_no, p AS pos, substr(h, 2*p-1, 16) AS g FROM blk, range(1, 4097) r(p) WHERE p <= length(h)//2 - 7)"
 
 
 def units(spark, sf):
-    return bales.build_blocks(records(spark, "benchmark", sf), BaleConfig(1 << 30, U))
+    return bales.build_blocks(records(spark, "benchmark", sf), BaleConfig(1 << 29, U))
 
 
 def gram_frame(spark, sf):
