@@ -55,6 +55,13 @@ def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 
 
+def small_batches(spark: SparkSession, rows: int = 2500) -> None:
+    """Fewer rows per Arrow batch for this session: a row may hold a long text, and buffers exist on both sides."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(spark.conf.get(key)) > rows or int(spark.conf.get(key)) <= 0:
+        spark.conf.set(key, str(rows))
+
+
 def process_cache() -> dict:
     """A dictionary that lives as long as the (driver or worker) process."""
     import sys
