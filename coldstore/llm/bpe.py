@@ -23,10 +23,10 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from coldstore.llm.text import packed, pieces, token_lists
-from coldstore.runtime import process_cache
+from coldstore.runtime import process_cache, small_batches
 
 #: Encoded segments that a process keeps.
-CACHE = 400_000
+CACHE = 300_000
 
 
 class RankQueue:
@@ -143,20 +143,38 @@ def codec(path: str, pattern: str) -> Codec:
     return got
 
 
-def encode(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ...] = ("doc_id",), text: str = "text") -> DataFrame:
-    """The columns `keep`, and ids: little-endian unsigned 32-bit integers as one binary."""
+def _ids_and_bytes(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ...], text: str, decoded: bool) -> DataFrame:
+    small_batches(docs.sparkSession)
     frame = docs.select(*keep, F.col(text).alias("__text"))
-    schema = T.StructType([*docs.select(*keep).schema.fields, T.StructField("ids", T.BinaryType())])
+    more = ["ids", "decoded"] if decoded else ["ids"]
+    schema = T.StructType([*docs.select(*keep).schema.fields, *(T.StructField(c, T.BinaryType()) for c in more)])
+    n = len(keep)
 
     def run(batches):
         for batch in batches:
             for part in pieces(batch, "__text", 8 << 20):
-                ids, count = token_lists(part.column(len(keep)), codec(path, pattern).segments)
-                yield pa.RecordBatch.from_arrays([*part.columns[: len(keep)], packed(ids.astype("<u4"), count)], names=[*keep, "ids"])
+                c = codec(path, pattern)
+                ids, count = token_lists(part.column(n), c.segments)
+                ids = ids.astype("<u4", copy=False)
+                cols = [*part.columns[:n], packed(ids, count)]
+                if decoded:
+                    end = np.cumsum(count)
+                    cols.append(pa.array([c.decode(ids[b - k : b].tolist()) for b, k in zip(end.tolist(), count.tolist(), strict=True)], pa.binary()))
+                yield pa.RecordBatch.from_arrays(cols, names=[*keep, *more])
 
     return frame.mapInArrow(run, schema)
 
 
+def encode(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ...] = ("doc_id",), text: str = "text") -> DataFrame:
+    """The columns `keep`, and ids: little-endian unsigned 32-bit integers as one binary."""
+    return _ids_and_bytes(docs, path, pattern, keep, text, False)
+
+
+def round_trip(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ...] = ("doc_id",), text: str = "text") -> DataFrame:
+    """encode, with `decoded`: the bytes that the ids stand for, decoded from the ids in the same pass."""
+    return _ids_and_bytes(docs, path, pattern, keep, text, True)
+
+
 def decode(encoded: DataFrame, path: str, pattern: str, ids: str = "ids") -> DataFrame:
     """encoded with a column `decoded`: the bytes of the ids."""
     schema = T.StructType([*encoded.schema.fields, T.StructField("decoded", T.BinaryType())])
@@ -179,6 +197,5 @@ def op6_bpe_round_trip(spark, sf_dir: str) -> DataFrame:
     from coldstore import _tokenizer_assets as P
 
     path, pattern = P.path("byte_bpe_50k.tiktoken"), P.PATTERN
-    coded = encode(spark.read.parquet(f"{sf_dir}/documents.parquet"), path, pattern)
-    return decode(coded, path, pattern).select(
+    return round_trip(spark.read.parquet(f"{sf_dir}/documents.parquet"), path, pattern).select(
         "doc_id", (F.octet_length("ids") / 4).cast("long").alias("n_tokens"), F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))

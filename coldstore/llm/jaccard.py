@@ -32,12 +32,12 @@ from pyspark.sql import functions as F
 from coldstore.llm.components import components
 from coldstore.llm.embeddings import forest, whole_tiles
 from coldstore.llm.text import buffers, mix, odd_constants, packed, pieces, spread, tables, word_hashes, word_spans
-from coldstore.runtime import shuffle_width, written
+from coldstore.runtime import shuffle_width, small_batches, written
 
 U64 = np.uint64
 N, PERCENT = 5, 75
 EXTRA = 0.10
-PIECE = 4 << 20
+PIECE = 2 << 20
 #: Classes of a component that are one tree in one task, and classes of a block beyond.
 BLOCK = 2048
 LEAF, FAN = 16, 8
@@ -262,6 +262,7 @@ def chosen(docs: DataFrame, keys: DataFrame) -> DataFrame:
 def jaccard_join(docs: DataFrame, n: int = N, percent: int = PERCENT, extra: float = EXTRA, block: int = BLOCK) -> DataFrame:
     """doc_id, n_shingles, n_links, component_id for every row of docs."""
     spark = docs.sparkSession
+    small_batches(spark)
     width = shuffle_width(spark)
     src = docs.select("text", "doc_id", F.xxhash64("text").alias("text_key"))
 

@@ -46,8 +46,8 @@ def tokenize(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     from coldstore import _tokenizer_assets as P
 
     path, pattern = P.path("byte_bpe_50k.tiktoken"), P.PATTERN
-    coded = bpe.encode(docs.withColumn("sha", F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256)), path, pattern, keep=("doc_id", "source", "sha"))
-    back = bpe.decode(coded, path, pattern)
+    named = docs.withColumn("sha", F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256))
+    back = bpe.round_trip(named, path, pattern, keep=("doc_id", "source", "sha"))
     return back.select("doc_id", "source", (F.octet_length("ids") / 4).cast("long").alias("n_tokens"), "ids", (F.sha2("decoded", 256) == F.col("sha")).alias("round_trip"))
 
 
