@@ -1,6 +1,6 @@
 """Byte-level BPE encoding and decoding with a hierarchical-bitmap rank queue.
 
-Merges of one pre-token wait in buckets by merge rank; a three-level bitmap over the ranks gives the
+Merges of one pre-token wait in buckets by merge rank; a two-level bitmap over the ranks gives the
 lowest non-empty bucket by find-first-set. A bucket holds positions of a linked list of symbols, leftmost
 first; an entry whose pair has changed meanwhile is stale and skipped. Each merge costs O(log n), so a
 pre-token of a million bytes is no problem. Equal segments of a batch are encoded once.
@@ -26,15 +26,18 @@ from coldstore.llm.text import packed, pieces, token_lists
 from coldstore.runtime import process_cache, small_batches
 
 #: Encoded segments that a process keeps.
-CACHE = 300_000
+CACHE = 200_000
+
+
+#: A bitmap word has 2**WORD bits; its words' own bitmap is one Python integer.
+WORD = 8
 
 
 class RankQueue:
-    """Positions by rank, lowest rank first, leftmost first within a rank."""
+    """Positions by rank, lowest rank first, leftmost first within a rank: a bitmap of words over a bitmap of ranks."""
 
     def __init__(self, ranks: int) -> None:
-        self.low = [0] * (ranks // 64 + 1)
-        self.mid = [0] * (ranks // 4096 + 1)
+        self.words = [0] * ((ranks >> WORD) + 1)
         self.top = 0
         self.buckets: dict[int, list[int]] = {}
 
@@ -42,30 +45,28 @@ class RankQueue:
         bucket = self.buckets.get(rank)
         if bucket is None:
             self.buckets[rank] = [position]
-            self.low[rank >> 6] |= 1 << (rank & 63)
-            self.mid[rank >> 12] |= 1 << (rank >> 6 & 63)
-            self.top |= 1 << (rank >> 12)
+            self.words[rank >> WORD] |= 1 << (rank & (1 << WORD) - 1)
+            self.top |= 1 << (rank >> WORD)
         else:
             heapq.heappush(bucket, position)
 
     def pop(self) -> tuple[int, int] | None:
-        if not self.top:
+        """Find-first-set in the top bitmap, then in that word."""
+        top = self.top
+        if not top:
             return None
-        hi = (self.top & -self.top).bit_length() - 1
-        word = self.mid[hi]
-        mid = hi << 6 | (word & -word).bit_length() - 1
-        word = self.low[mid]
-        rank = mid << 6 | (word & -word).bit_length() - 1
+        w = (top & -top).bit_length() - 1
+        word = self.words[w]
+        rank = w << WORD | (word & -word).bit_length() - 1
         bucket = self.buckets[rank]
-        position = heapq.heappop(bucket)
-        if not bucket:
-            del self.buckets[rank]
-            self.low[mid] &= ~(1 << (rank & 63))
-            if not self.low[mid]:
-                self.mid[hi] &= ~(1 << (mid & 63))
-                if not self.mid[hi]:
-                    self.top &= ~(1 << hi)
-        return rank, position
+        if len(bucket) > 1:
+            return rank, heapq.heappop(bucket)
+        del self.buckets[rank]
+        word &= word - 1
+        self.words[w] = word
+        if not word:
+            self.top = top & (top - 1)
+        return rank, bucket[0]
 
 
 class Codec:
@@ -91,12 +92,32 @@ class Codec:
         end = list(range(1, n + 1))  # symbol at i is piece[i:end[i]]; 0 marks a swallowed position
         prev = list(range(-1, n))
         queue, get = self.queue, ranks.get
+        # pushes and pops of the queue stand here too, as calls would double the cost of short pre-tokens
+        words, buckets, mask, top = queue.words, queue.buckets, (1 << WORD) - 1, 0
         for i in range(n - 1):
             r = get(piece[i : i + 2])
             if r is not None:
-                queue.push(r, i)
-        while (x := queue.pop()) is not None:
-            rank, i = x
+                if r in buckets:
+                    buckets[r].append(i)  # positions come in order, so the list is a heap
+                else:
+                    buckets[r] = [i]
+                    w = r >> WORD
+                    words[w] |= 1 << (r & mask)
+                    top |= 1 << w
+        while top:
+            w = (top & -top).bit_length() - 1
+            word = words[w]
+            rank = w << WORD | (word & -word).bit_length() - 1
+            bucket = buckets[rank]
+            if len(bucket) > 1:
+                i = heapq.heappop(bucket)
+            else:
+                i = bucket[0]
+                del buckets[rank]
+                word &= word - 1
+                words[w] = word
+                if not word:
+                    top &= top - 1
             j = end[i]
             if not j or j >= n or get(piece[i : end[j]]) != rank:
                 continue  # stale
@@ -104,14 +125,18 @@ class Codec:
             end[j] = 0
             if k < n:
                 prev[k] = i
-                r = get(piece[i : end[k]])
-                if r is not None:
-                    queue.push(r, i)
-            h = prev[i]
-            if h >= 0:
-                r = get(piece[h:k])
+                near = ((get(piece[i : end[k]]), i), (get(piece[prev[i] : k]) if i else None, prev[i]))
+            else:
+                near = ((get(piece[prev[i] : k]) if i else None, prev[i]),)
+            for r, h in near:
                 if r is not None:
-                    queue.push(r, h)
+                    if r in buckets:
+                        heapq.heappush(buckets[r], h)
+                    else:
+                        buckets[r] = [h]
+                        w = r >> WORD
+                        words[w] |= 1 << (r & mask)
+                        top |= 1 << w
         out, i = [], 0
         while i < n:
             out.append(ranks[piece[i : end[i]]])
@@ -152,7 +177,7 @@ def _ids_and_bytes(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ..
 
     def run(batches):
         for batch in batches:
-            for part in pieces(batch, "__text", 8 << 20):
+            for part in pieces(batch, "__text", 4 << 20):
                 c = codec(path, pattern)
                 ids, count = token_lists(part.column(n), c.segments)
                 ids = ids.astype("<u4", copy=False)
