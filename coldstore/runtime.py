@@ -55,7 +55,7 @@ def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 
 
-def small_batches(spark: SparkSession, rows: int = 2500) -> None:
+def small_batches(spark: SparkSession, rows: int = 1000) -> None:
     """Fewer rows per Arrow batch for this session: a row may hold a long text, and buffers exist on both sides."""
     key = "spark.sql.execution.arrow.maxRecordsPerBatch"
     if int(spark.conf.get(key)) > rows or int(spark.conf.get(key)) <= 0:
@@ -68,3 +68,23 @@ def process_cache() -> dict:
     import types
 
     return sys.modules.setdefault("_coldstore_process_cache", types.ModuleType("_coldstore_process_cache")).__dict__
+
+
+def tidy(run):
+    """A batch function that gives memory back to the system when its task ends, as workers live on."""
+
+    def wrapped(batches):
+        yield from run(batches)
+        import ctypes
+        import gc
+
+        import pyarrow as pa
+
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+        except (OSError, AttributeError):  # another C library
+            pass
+
+    return wrapped
