@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 from coldstore.llm.components import components
 from coldstore.llm.embeddings import forest, whole_tiles
 from coldstore.llm.text import buffers, mix, odd_constants, packed, pieces, spread, tables, word_hashes, word_spans
-from coldstore.runtime import shuffle_width, small_batches, written
+from coldstore.runtime import shuffle_width, small_batches, tidy, written
 
 U64 = np.uint64
 N, PERCENT = 5, 75
@@ -274,20 +274,20 @@ def jaccard_join(docs: DataFrame, n: int = N, percent: int = PERCENT, extra: flo
                 a, b = set_names(h, count)
                 yield pa.RecordBatch.from_arrays([part.column(1), pa.array(count), pa.array(a), pa.array(b), part.column(2)], schema=arrow)
 
-    described = written(src.mapInArrow(describe, "doc_id long, n_shingles long, name long, name2 long, text_key long"), "sets")
+    described = written(src.mapInArrow(tidy(describe), "doc_id long, n_shingles long, name long, name2 long, text_key long"), "sets")
     classes = written(described.where("n_shingles > 0").groupBy("name", "name2").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.first("n_shingles").alias("size"), F.min("text_key").alias("text_key")), "classes")
     total = described.agg(F.coalesce(F.sum("n_shingles"), F.lit(0))).first()[0]
 
     def dealt(frame, part_of, entries_total):
         buckets = max(width, entries_total // 1_000_000)
-        return frame.select("text").mapInArrow(emitter(part_of, buckets, n), ENTRY).repartition(width, "bucket").sortWithinPartitions("bucket")
+        return frame.select("text").mapInArrow(tidy(emitter(part_of, buckets, n)), ENTRY).repartition(width, "bucket").sortWithinPartitions("bucket")
 
     slack = lambda s: np.maximum(1, np.floor(extra * s)).astype(np.int64)
     prefix = lambda s: s - need(s, percent) + 1
     # a pair shares need(s) of its shingles, so at least `slack` of them lie among the least prefix + slack - 1
     def filtered(entry_frame, enough):
-        counts = entry_frame.mapInArrow(shared_counts(width), COUNTS).repartition(width, "bucket").sortWithinPartitions("bucket")
-        return counts.mapInArrow(passing(enough), "name long")
+        counts = entry_frame.mapInArrow(tidy(shared_counts(width)), COUNTS).repartition(width, "bucket").sortWithinPartitions("bucket")
+        return counts.mapInArrow(tidy(passing(enough)), "name long")
 
     first = filtered(dealt(src, lambda s: prefix(s) + slack(s) - 1, int(total * (1 - percent / 100 + extra)) + 1), slack)
     left = written(classes.join(first, "name", "left_semi"), "left-1")
@@ -304,9 +304,9 @@ def jaccard_join(docs: DataFrame, n: int = N, percent: int = PERCENT, extra: flo
                 h, count = shingle_sets(part.column(0), n)
                 yield pa.RecordBatch.from_arrays([pa.array(set_names(h, count)[0]), packed(h, count)], schema=arrow)
 
-    sets = texts.select("text").mapInArrow(whole, "name long, shingles binary").groupBy("name").agg(F.first("shingles").alias("shingles"))
+    sets = texts.select("text").mapInArrow(tidy(whole), "name long, shingles binary").groupBy("name").agg(F.first("shingles").alias("shingles"))
     sets = written(left.join(sets, "name"), "left-sets")
-    chained = written(sets.select("shingles", "name", F.col("size")).mapInArrow(prefix_entries(prefix, max(width, int(rest) // 1_000_000)), ENTRY).repartition(width, "bucket").sortWithinPartitions("bucket").mapInArrow(chains(percent), "a long, b long"), "chains")
+    chained = written(sets.select("shingles", "name", F.col("size")).mapInArrow(tidy(prefix_entries(prefix, max(width, int(rest) // 1_000_000))), ENTRY).repartition(width, "bucket").sortWithinPartitions("bucket").mapInArrow(tidy(chains(percent)), "a long, b long"), "chains")
     group = written(components(chained).select(F.col("node").alias("name"), F.col("component").alias("grp")), "groups")
     member = sets.join(group, "name").select("name", "grp", "size", "copies", "shingles")
     found = written(tiles_of(member, group, sets, percent, block, width), "links")
@@ -353,7 +353,7 @@ def tiles_of(member: DataFrame, group: DataFrame, sets: DataFrame, percent: int,
     kind = "array<struct<la:int,pa:int,lb:int,pb:int>>"
     meets = F.concat(same.cast(kind), F.coalesce(up.cast(kind), F.array().cast(kind)), F.coalesce(down.cast(kind), F.array().cast(kind)))
     tiles = own.withColumn("m", F.explode(meets)).select(F.xxhash64("grp", "m").alias("tile"), ((F.col("m.la") != F.col("m.lb")) | (F.col("m.pa") != F.col("m.pb"))).alias("two"), ((F.col("level") == F.col("m.la")) & (F.col("part") == F.col("m.pa"))).alias("left"), "name", "size", "copies", "shingles")
-    return tiles.repartition(width, "tile").sortWithinPartitions("tile").mapInArrow(tile_links(percent), "name long, links long, root long")
+    return tiles.repartition(width, "tile").sortWithinPartitions("tile").mapInArrow(tidy(tile_links(percent)), "name long, links long, root long")
 
 
 def tile_links(percent: int):

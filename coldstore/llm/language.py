@@ -20,6 +20,7 @@ from pyspark.sql import functions as F
 
 from coldstore.llm.learning import Adam, held_out, sample_windows, sampled_ids, windows_of
 from coldstore.llm.text import pieces
+from coldstore.runtime import small_batches, tidy
 
 WIDTH, SAMPLE, PER_TEXT, EPOCHS = 256, 1600, 6, 4
 EMBED, FILTERS, SPANS = 8, 16, (1, 2, 3)
@@ -108,6 +109,7 @@ def train(docs: DataFrame, sample: int = SAMPLE) -> tuple[list[str], ByteConv |
 
 def identify(docs: DataFrame, langs: list[str], model: ByteConv | None) -> DataFrame:
     """doc_id, held_out, lang_pred, score for every row."""
+    small_batches(docs.sparkSession)
     letter = F.coalesce(F.col("text").rlike(r"\p{L}"), F.lit(False)).alias("letter")
     schema = "doc_id long, held_out boolean, lang_pred string, score double"
     rows = docs.select("text", "doc_id", held_out().alias("held_out"), letter)
@@ -128,7 +130,7 @@ def identify(docs: DataFrame, langs: list[str], model: ByteConv | None) -> DataF
                 score = np.where(ok, total[np.arange(len(best)), best], 0.0)
                 yield pa.RecordBatch.from_arrays([part.column(1), part.column(2), pa.array(lang, pa.string()), pa.array(np.clip(score, 0, 1).astype(float))], schema=arrow)
 
-    return rows.mapInArrow(run, schema)
+    return rows.mapInArrow(tidy(run), schema)
 
 
 def op4_language_id(spark, sf_dir: str) -> DataFrame:

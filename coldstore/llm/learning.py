@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from coldstore.llm.text import buffers, pieces, spread
+from coldstore.runtime import small_batches, tidy
 
 
 def held_out() -> Column:
@@ -41,6 +42,7 @@ def sample_windows(docs: DataFrame, sample: DataFrame, label: str, width: int, p
 
     The sample has a documented bound, so it may be broadcast and its windows collected.
     """
+    small_batches(docs.sparkSession)
     rows = docs.select("doc_id", "text").join(F.broadcast(sample.select("doc_id", F.col(label).alias("__label"))), "doc_id").select("text", "doc_id", F.col("__label").cast("string").alias("label"))
 
     def run(batches):
@@ -52,7 +54,7 @@ def sample_windows(docs: DataFrame, sample: DataFrame, label: str, width: int, p
                 out = [m[f + np.unique(np.linspace(0, c - 1, min(c, per_text)).astype(int))].tobytes() for f, c in zip(first.tolist(), count.tolist(), strict=True)]
                 yield pa.RecordBatch.from_arrays([part.column(1), part.column(2), pa.array(out, pa.binary())], schema=arrow)
 
-    got = sorted(rows.mapInArrow(run, "doc_id long, label string, windows binary").collect(), key=lambda r: (r["doc_id"], bytes(r["windows"])))
+    got = sorted(rows.mapInArrow(tidy(run), "doc_id long, label string, windows binary").collect(), key=lambda r: (r["doc_id"], bytes(r["windows"])))
     mats = [np.frombuffer(r["windows"], np.uint8).reshape(-1, width) for r in got]
     owner = np.repeat(np.arange(len(mats)), [len(m) for m in mats]) if mats else np.zeros(0, np.int64)
     return (np.concatenate(mats) if mats else np.zeros((0, width), np.uint8)), owner, [r["label"] for r in got]

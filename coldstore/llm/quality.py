@@ -22,6 +22,7 @@ from pyspark.sql import functions as F
 
 from coldstore.llm.learning import Adam, held_out, sample_windows, sampled_ids, windows_of
 from coldstore.llm.text import pieces, spread
+from coldstore.runtime import small_batches, tidy
 
 WIDTH, SAMPLE, PER_TEXT, EPOCHS = 512, 4000, 24, 12
 THRESHOLD = 0.7
@@ -115,7 +116,8 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Attention
 
 
 def score(docs: DataFrame, model: AttentionBag | None, threshold: float = THRESHOLD) -> DataFrame:
-    """doc_id, held_out, score, predicted, attention (weight of the strongest passage), and row_key (hash of the text)."""
+    """doc_id, held_out, score, predicted, attention (weight of the strongest passage)."""
+    small_batches(docs.sparkSession)
     rows = docs.select("text", "doc_id", held_out().alias("held_out"))
     if model is None:
         return rows.select("doc_id", "held_out", F.lit(1.0).alias("score"), F.lit(1).alias("predicted"), F.lit(1.0).alias("attention"))
@@ -127,7 +129,7 @@ def score(docs: DataFrame, model: AttentionBag | None, threshold: float = THRESH
                 s, a = bag_scores(model, part.column(0))
                 yield pa.RecordBatch.from_arrays([part.column(1), part.column(2), pa.array(s), pa.array((s >= threshold).astype(np.int32)), pa.array(a)], schema=arrow)
 
-    return rows.mapInArrow(run, "doc_id long, held_out boolean, score double, predicted int, attention double")
+    return rows.mapInArrow(tidy(run), "doc_id long, held_out boolean, score double, predicted int, attention double")
 
 
 def bag_scores(model: AttentionBag, col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -140,6 +142,7 @@ def bag_scores(model: AttentionBag, col: pa.Array) -> tuple[np.ndarray, np.ndarr
 
 def accepted(docs: DataFrame, model: AttentionBag | None, threshold: float = THRESHOLD) -> DataFrame:
     """The rows of docs that the classifier does not reject, with their columns."""
+    small_batches(docs.sparkSession)
     if model is None:
         return docs
 
@@ -149,7 +152,7 @@ def accepted(docs: DataFrame, model: AttentionBag | None, threshold: float = THR
                 s, _ = bag_scores(model, part.column(part.schema.get_field_index("text")))
                 yield part.filter(pa.array(s >= threshold))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(tidy(run), docs.schema)
 
 
 def op7_quality_classifier(spark, sf_dir: str) -> DataFrame:
