@@ -83,8 +83,8 @@ class SuffixIndex:
             lo[act] = np.where(below, mid + 1, lo[act])
             hi[act] = np.where(below, hi[act], mid)
 
-    def matches(self, block: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """For each position: match length (up to DEEP), source, and the suffix range that shares DEEP bytes."""
+    def matches(self, block: bytes, min_len: int = 1) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """For each position: match length (up to DEEP, and 0 for some shorter than min_len), source, and the suffix range that shares DEEP bytes."""
         n, d = len(block), len(self.data)
         length, source = np.zeros(n, np.int64), np.zeros(n, np.int64)
         deep_lo, deep_hi = np.zeros(n, np.int64), np.zeros(n, np.int64)
@@ -95,12 +95,15 @@ class SuffixIndex:
         for depth in range(0, DEEP, SYMBOLS):
             key = want[at + depth]
             if depth == 0:
-                a, b = np.searchsorted(self.sorted, key, "left"), np.searchsorted(self.sorted, key, "right")
+                a = np.searchsorted(self.sorted, key, "left")
+                b = a.copy()
+                hit = np.flatnonzero(self.sorted[np.minimum(a, d - 1)] == key)
+                b[hit] = np.searchsorted(self.sorted, key[hit], "right")
             else:
                 a, b = self._bound(lo, hi, key, depth, False), self._bound(lo, hi, key, depth, True)
             exact = a < b
             miss = np.flatnonzero(~exact)
-            if len(miss):
+            if len(miss) and depth + SYMBOLS > min_len:  # else what they share is too short to count
                 best, src = np.full(len(miss), -1, np.int64), np.zeros(len(miss), np.int64)
                 for side, ok in ((a[miss] - 1, a[miss] > lo[miss]), (a[miss], a[miss] < hi[miss])):
                     s = self.sa[np.clip(side, 0, d - 1)]
@@ -160,7 +163,7 @@ class SuffixIndex:
 def parse(block: bytes, index: SuffixIndex, min_len: int = 12) -> tuple[np.ndarray, np.ndarray, np.ndarray, bytes]:
     """Greedy parse: offsets and lengths of factors, literal runs (one before each factor and one at the end), literals."""
     n = len(block)
-    length, source, lo, hi = index.matches(block)
+    length, source, lo, hi = index.matches(block, min_len)
     usable = np.flatnonzero(length >= min_len)
     nxt = np.searchsorted(usable, np.arange(n + 1)).tolist()
     usable, lens, srcs = usable.tolist(), length.tolist(), source.tolist()
