@@ -204,3 +204,18 @@ def forest(x: np.ndarray, y: np.ndarray, n: int) -> np.ndarray:
 
 def op10_embedding_near_dedup(spark, sf_dir: str) -> DataFrame:
     return near_duplicates(spark.read.parquet(f"{sf_dir}/embeddings.parquet"))
+
+
+#: All pairs of a label. The hashing finds every link of the given tables; its recall in general is a matter of chance.
+OP10_SQL = """
+WITH RECURSIVE v AS (
+  SELECT vec_id, label, list_transform(embedding, lambda x: x::DOUBLE) AS e FROM embeddings
+  WHERE vec_id IS NOT NULL AND label IS NOT NULL AND len(embedding) > 0
+    AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0 AND len(list_filter(embedding, lambda x: x <> 0)) > 0),
+e AS (SELECT a.vec_id AS a, b.vec_id AS b FROM v a JOIN v b ON a.label = b.label AND len(a.e) = len(b.e) AND a.vec_id <> b.vec_id WHERE list_cosine_similarity(a.e, b.e) >= 0.93),
+r(x, c) AS (SELECT DISTINCT a, a FROM e UNION SELECT e.b, r.c FROM r JOIN e ON e.a = r.x WHERE r.c < e.b),
+k AS (SELECT x, min(c) AS c FROM r GROUP BY 1),
+d AS (SELECT a, count(*) AS n FROM e GROUP BY 1)
+SELECT m.vec_id, CAST(coalesce(d.n, 0) AS BIGINT) AS n_links, least(m.vec_id, coalesce(k.c, m.vec_id)) AS component_id, m.vec_id = least(m.vec_id, coalesce(k.c, m.vec_id)) AS kept
+FROM embeddings m LEFT JOIN d ON d.a = m.vec_id LEFT JOIN k ON k.x = m.vec_id
+"""

@@ -2,14 +2,14 @@
 
 import corpus_pipeline
 from coldstore.llm.bpe import op6_bpe_round_trip
-from coldstore.llm.embeddings import op10_embedding_near_dedup
-from coldstore.llm.jaccard import op1_ngram_jaccard_join
+from coldstore.llm.embeddings import OP10_SQL, op10_embedding_near_dedup
+from coldstore.llm.jaccard import OP1_SQL, op1_ngram_jaccard_join
 from coldstore.llm.language import op4_language_id
 from coldstore.llm.lines import OP2_SQL, op2_line_dedup
 from coldstore.llm.mixing import op9_mix_sources
 from coldstore.llm.planes import op5_token_planes
 from coldstore.llm.quality import op7_quality_classifier
-from coldstore.llm.substring import op8_substring_dedup
+from coldstore.llm.substring import OP8_SQL, op8_substring_dedup
 from coldstore.llm.topk import OP3_SQL, op3_exact_top_k
 
 QUERIES = {
@@ -25,4 +25,10 @@ QUERIES = {
     "op10_embedding_near_dedup": op10_embedding_near_dedup,
     "pipeline": corpus_pipeline.run,
 }
-ORACLES = {"op2_line_dedup": OP2_SQL, "op3_exact_top_k": OP3_SQL}
+ORACLES = {
+    "op1_ngram_jaccard_join": OP1_SQL,
+    "op2_line_dedup": OP2_SQL,
+    "op3_exact_top_k": OP3_SQL,
+    "op8_substring_dedup": OP8_SQL,
+    "op10_embedding_near_dedup": OP10_SQL,
+}
