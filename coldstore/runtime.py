@@ -70,10 +70,16 @@ def process_cache() -> dict:
     return sys.modules.setdefault("_coldstore_process_cache", types.ModuleType("_coldstore_process_cache")).__dict__
 
 
-def tidy(run):
-    """A batch function that gives memory back to the system when its task ends, as workers live on."""
+def tidy(run, keep: tuple[str, ...] = ()):
+    """A batch function that gives memory back to the system when its task ends, as workers live on.
+
+    Entries of the process cache that other operators left are dropped at its start; `keep` names its own.
+    """
 
     def wrapped(batches):
+        cache = process_cache()
+        for key in [k for k in cache if isinstance(k, tuple) and k[0] not in keep]:
+            del cache[key]
         yield from run(batches)
         import ctypes
         import gc
