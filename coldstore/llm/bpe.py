@@ -26,7 +26,7 @@ from coldstore.llm.text import packed, pieces, token_lists
 from coldstore.runtime import process_cache, small_batches, tidy
 
 #: Encoded segments that a process keeps.
-CACHE = 200_000
+CACHE = 150_000
 
 
 #: A bitmap word has 2**WORD bits; its words' own bitmap is one Python integer.
@@ -177,7 +177,7 @@ def _ids_and_bytes(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ..
 
     def run(batches):
         for batch in batches:
-            for part in pieces(batch, "__text", 4 << 20):
+            for part in pieces(batch, "__text", 2 << 20):
                 c = codec(path, pattern)
                 ids, count = token_lists(part.column(n), c.segments)
                 ids = ids.astype("<u4", copy=False)
@@ -187,7 +187,7 @@ def _ids_and_bytes(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ..
                     cols.append(pa.array([c.decode(ids[b - k : b].tolist()) for b, k in zip(end.tolist(), count.tolist(), strict=True)], pa.binary()))
                 yield pa.RecordBatch.from_arrays(cols, names=[*keep, *more])
 
-    return frame.mapInArrow(tidy(run), schema)
+    return frame.mapInArrow(tidy(run, ("bpe",)), schema)
 
 
 def encode(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ...] = ("doc_id",), text: str = "text") -> DataFrame:
@@ -215,7 +215,7 @@ def decode(encoded: DataFrame, path: str, pattern: str, ids: str = "ids") -> Dat
                 out = [None if x is None else c.decode(np.frombuffer(x, "<u4").tolist()) for x in part.column(at).to_pylist()]
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(out, pa.binary())], names=[*names, "decoded"])
 
-    return encoded.mapInArrow(tidy(run), schema)
+    return encoded.mapInArrow(tidy(run, ("bpe",)), schema)
 
 
 def op6_bpe_round_trip(spark, sf_dir: str) -> DataFrame:

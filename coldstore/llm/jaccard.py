@@ -274,13 +274,13 @@ def jaccard_join(docs: DataFrame, n: int = N, percent: int = PERCENT, extra: flo
                 a, b = set_names(h, count)
                 yield pa.RecordBatch.from_arrays([part.column(1), pa.array(count), pa.array(a), pa.array(b), part.column(2)], schema=arrow)
 
-    described = written(src.mapInArrow(tidy(describe), "doc_id long, n_shingles long, name long, name2 long, text_key long"), "sets")
+    described = written(src.mapInArrow(tidy(describe, ("powers",)), "doc_id long, n_shingles long, name long, name2 long, text_key long"), "sets")
     classes = written(described.where("n_shingles > 0").groupBy("name", "name2").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.first("n_shingles").alias("size"), F.min("text_key").alias("text_key")), "classes")
     total = described.agg(F.coalesce(F.sum("n_shingles"), F.lit(0))).first()[0]
 
     def dealt(frame, part_of, entries_total):
-        buckets = max(width, entries_total // 1_000_000)
-        return frame.select("text").mapInArrow(tidy(emitter(part_of, buckets, n)), ENTRY).repartition(width, "bucket").sortWithinPartitions("bucket")
+        buckets = max(width, entries_total // 500_000)
+        return frame.select("text").mapInArrow(tidy(emitter(part_of, buckets, n), ("powers",)), ENTRY).repartition(width, "bucket").sortWithinPartitions("bucket")
 
     slack = lambda s: np.maximum(1, np.floor(extra * s)).astype(np.int64)
     prefix = lambda s: s - need(s, percent) + 1
@@ -304,9 +304,9 @@ def jaccard_join(docs: DataFrame, n: int = N, percent: int = PERCENT, extra: flo
                 h, count = shingle_sets(part.column(0), n)
                 yield pa.RecordBatch.from_arrays([pa.array(set_names(h, count)[0]), packed(h, count)], schema=arrow)
 
-    sets = texts.select("text").mapInArrow(tidy(whole), "name long, shingles binary").groupBy("name").agg(F.first("shingles").alias("shingles"))
+    sets = texts.select("text").mapInArrow(tidy(whole, ("powers",)), "name long, shingles binary").groupBy("name").agg(F.first("shingles").alias("shingles"))
     sets = written(left.join(sets, "name"), "left-sets")
-    chained = written(sets.select("shingles", "name", F.col("size")).mapInArrow(tidy(prefix_entries(prefix, max(width, int(rest) // 1_000_000))), ENTRY).repartition(width, "bucket").sortWithinPartitions("bucket").mapInArrow(tidy(chains(percent)), "a long, b long"), "chains")
+    chained = written(sets.select("shingles", "name", F.col("size")).mapInArrow(tidy(prefix_entries(prefix, max(width, int(rest) // 500_000))), ENTRY).repartition(width, "bucket").sortWithinPartitions("bucket").mapInArrow(tidy(chains(percent)), "a long, b long"), "chains")
     group = written(components(chained).select(F.col("node").alias("name"), F.col("component").alias("grp")), "groups")
     member = sets.join(group, "name").select("name", "grp", "size", "copies", "shingles")
     found = written(tiles_of(member, group, sets, percent, block, width), "links")

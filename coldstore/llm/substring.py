@@ -125,7 +125,7 @@ def sketch(docs: DataFrame, window: int, gram: int, cells: int) -> list[np.ndarr
         return pd.DataFrame([{"row": pdf["row"].iloc[0], "slice": pdf["slice"].iloc[0], "once": once.astype(np.int32).tobytes(), "many": many.astype(np.int32).tobytes()}])
 
     text = docs.select("text")
-    parts = text.mapInArrow(tidy(partial), schema)
+    parts = text.mapInArrow(tidy(partial, ("powers",)), schema)
     left = text.rdd.getNumPartitions()
     while left > 64:  # a tree, so that no task gathers the sketches of all partitions
         left = -(-left // 64)
@@ -195,7 +195,7 @@ def removals(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFra
                         row.append(x)
                 yield pa.RecordBatch.from_arrays([pa.array(x, f[1]) for x, f in zip(rows, fields, strict=True)], schema=arrow)
 
-    dealt = docs.select("text", "doc_id", F.xxhash64("text").alias("row_key")).mapInArrow(tidy(candidates), schema).repartition(shuffle_width(spark), "bucket").sortWithinPartitions("bucket")
+    dealt = docs.select("text", "doc_id", F.xxhash64("text").alias("row_key")).mapInArrow(tidy(candidates, ("powers",)), schema).repartition(shuffle_width(spark), "bucket").sortWithinPartitions("bucket")
     out_schema = pa.schema([("doc_id", pa.int64()), ("row_key", pa.int64()), ("runs", pa.binary())])
 
     def settle(rows):
@@ -233,7 +233,7 @@ def removals(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFra
         if held_rows and (out := list(settle(held_rows))):
             yield pa.RecordBatch.from_pylist(out, out_schema)
 
-    found = dealt.mapInArrow(tidy(reduce), "doc_id long, row_key long, runs binary")
+    found = dealt.mapInArrow(tidy(reduce, ("powers",)), "doc_id long, row_key long, runs binary")
     return found.groupBy("doc_id", "row_key").agg(F.collect_list("runs").alias("runs"))
 
 
@@ -274,7 +274,7 @@ def substring_dedup(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) ->
                     out.append((d, len(words), int(gone.sum()), [{"start": int(a), "end": int(b)} for a, b in edge.reshape(-1, 2)], kept))
                 yield pa.RecordBatch.from_arrays([pa.array(list(x), f.type) for x, f in zip(zip(*out, strict=True), arrow, strict=True)], schema=arrow)
 
-    return joined.mapInArrow(tidy(cut), "doc_id long, n_words long, n_removed long, removed array<struct<start:int,end:int>>, kept string")
+    return joined.mapInArrow(tidy(cut, ("powers",)), "doc_id long, n_words long, n_removed long, removed array<struct<start:int,end:int>>, kept string")
 
 
 def op8_substring_dedup(spark, sf_dir: str) -> DataFrame:
