@@ -18,11 +18,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from coldstore.llm.learning import Adam, held_out, sample_windows, sampled_ids, windows_of
+from coldstore.llm.learning import Adam, held_out, minibatches, sample_windows, sampled_ids, windows_of
 from coldstore.llm.text import pieces
 from coldstore.runtime import small_batches, tidy
 
-WIDTH, SAMPLE, PER_TEXT, EPOCHS = 256, 1600, 6, 4
+WIDTH, SAMPLE, PER_TEXT, STEPS = 256, 1600, 6, 500
 EMBED, FILTERS, SPANS = 8, 16, (1, 2, 3)
 
 
@@ -88,12 +88,10 @@ class ByteConv:
         np.add.at(g["emb"], windows.reshape(-1, 2)[touched].ravel(), dx[touched].reshape(-1, EMBED))
         return g
 
-    def fit(self, windows: np.ndarray, y: np.ndarray, epochs: int = EPOCHS, batch: int = 64, seed: int = 4) -> None:
-        rng, adam = np.random.default_rng(seed), Adam(self.p, 4e-3)
-        for _ in range(epochs):
-            order = rng.permutation(len(y))
-            for i in range(0, len(y), batch):
-                adam.step(self.gradients(windows[order[i : i + batch]], y[order[i : i + batch]]))
+    def fit(self, windows: np.ndarray, y: np.ndarray, steps: int = STEPS, batch: int = 64, seed: int = 4) -> None:
+        adam = Adam(self.p, 4e-3)
+        for b in minibatches(len(y), batch, steps, seed):
+            adam.step(self.gradients(windows[b], y[b]))
 
 
 def train(docs: DataFrame, sample: int = SAMPLE) -> tuple[list[str], ByteConv | None]:

@@ -60,6 +60,18 @@ def sample_windows(docs: DataFrame, sample: DataFrame, label: str, width: int, p
     return (np.concatenate(mats) if mats else np.zeros((0, width), np.uint8)), owner, [r["label"] for r in got]
 
 
+def minibatches(n: int, batch: int, steps: int, seed: int):
+    """`steps` batches of row numbers: as many passes over shuffled rows as it takes, so small samples are seen more often."""
+    rng, done = np.random.default_rng(seed), 0
+    while n and done < steps:
+        order = rng.permutation(n)
+        for i in range(0, n, batch):
+            if done == steps:
+                return
+            done += 1
+            yield order[i : i + batch]
+
+
 class Adam:
     def __init__(self, params: dict[str, np.ndarray], rate: float = 3e-3) -> None:
         self.p, self.rate, self.t = params, rate, 0

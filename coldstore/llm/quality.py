@@ -20,11 +20,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from coldstore.llm.learning import Adam, held_out, sample_windows, sampled_ids, windows_of
+from coldstore.llm.learning import Adam, held_out, minibatches, sample_windows, sampled_ids, windows_of
 from coldstore.llm.text import pieces, spread
 from coldstore.runtime import small_batches, tidy
 
-WIDTH, SAMPLE, PER_TEXT, EPOCHS = 512, 4000, 24, 12
+WIDTH, SAMPLE, PER_TEXT, STEPS = 512, 4000, 24, 800
 THRESHOLD = 0.7
 CODE, GATE = 32, 16
 KINDS = 9
@@ -89,17 +89,14 @@ class AttentionBag:
         decay = 1e-4
         return {"c": z.T @ d, "d": d.sum(keepdims=True), "w": (tv * su).T @ ds, "v": h.T @ dtv, "u": h.T @ dsu, "enc": x.T @ dpre + decay * p["enc"], "eb": dpre.sum(0)}
 
-    def fit(self, x, owner, y, epochs: int = EPOCHS, batch: int = 64, seed: int = 7) -> None:
+    def fit(self, x, owner, y, steps: int = STEPS, batch: int = 64, seed: int = 7) -> None:
         count = np.bincount(owner, minlength=len(y))
         first = np.cumsum(count) - count
-        rng, adam = np.random.default_rng(seed), Adam(self.p, 4e-3)
-        for _ in range(epochs):
-            order = rng.permutation(len(y))
-            for i in range(0, len(y), batch):
-                b = order[i : i + batch]
-                n = count[b]
-                at = np.repeat(first[b], n) + spread(n)
-                adam.step(self.gradients(x[at], np.cumsum(n) - n, n, y[b], np.ones(len(b), np.float32)))
+        adam = Adam(self.p, 4e-3)
+        for b in minibatches(len(y), batch, steps, seed):
+            n = count[b]
+            at = np.repeat(first[b], n) + spread(n)
+            adam.step(self.gradients(x[at], np.cumsum(n) - n, n, y[b], np.ones(len(b), np.float32)))
 
 
 def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> AttentionBag | None:

@@ -16,7 +16,7 @@ from coldstore.runtime import scratch_path
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 #: Extra columns with names that the operators use inside.
-CLASH = {"component_id": F.lit(7), "size": F.lit("x"), "taken": F.lit(1), "name": F.lit("n"), "text_key": F.lit(3), "pattern": F.lit(0), "ids": F.lit(1), "rank": F.lit(2), "kept": F.lit("k")}
+CLASH = {"component_id": 7, "size": "x", "taken": 1, "name": "n", "text_key": 3, "pattern": 0, "ids": 1, "rank": 2, "kept": "k"}
 
 
 def corpus(seed=0, n=80):
@@ -54,7 +54,7 @@ def rows():
 
 @pytest.fixture(scope="module")
 def docs(spark, rows):
-    return spark.createDataFrame(rows, DOCS).repartition(3).withColumns(CLASH)
+    return spark.createDataFrame(rows, DOCS).repartition(3).withColumns({k: F.lit(v) for k, v in CLASH.items()})
 
 
 @pytest.fixture(scope="module")
