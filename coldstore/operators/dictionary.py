@@ -245,44 +245,61 @@ def pick(data: bytes, starts: np.ndarray, static: np.ndarray, tail: float, cover
 DICTIONARY = "dict_id long, bytes binary, segs array<struct<start:long,len:int,epoch:long,score:double>>, full_rescores int"
 
 
-def build_bale(chosen: DataFrame, known: np.ndarray, freq: np.ndarray, pool: list[bytes], c: RdConfig) -> DataFrame:
-    """One dictionary row from a bale's chosen epochs (bale_id, epoch, start, place, payload)."""
+def build_bales(chosen: DataFrame, tables: dict[int, tuple[np.ndarray, np.ndarray, list[bytes]]], c: RdConfig) -> DataFrame:
+    """A dictionary row for each bale in tables (known grams, frequencies, pool), from chosen epochs (bale_id, epoch, start, place, payload).
+
+    Bales of one call do not see each other, so they are built side by side, a task each.
+    """
     spark = chosen.sparkSession
-    held = spark.sparkContext.broadcast((known, freq, pool))
+    held = spark.sparkContext.broadcast(tables)
+
+    def cover_of(bale: int) -> Cover:
+        known, freq, pool = held.value.get(bale, (np.zeros(0, np.uint64), np.zeros(0), []))
+        return Cover(known, freq, np.concatenate([gram_codes(d, c.m) for d in pool]) if pool else None)
 
     def score(batches):
         arrow = pa.schema([("bale_id", pa.int64()), ("place", pa.int32()), ("epoch", pa.int64()), ("start", pa.int64()), ("payload", pa.binary()), ("starts", pa.binary()), ("static", pa.binary()), ("tail", pa.float64())])
-        known, freq, pool = held.value
-        first = Cover(known, freq, np.concatenate([gram_codes(d, c.m) for d in pool]) if pool else None)
+        covers: dict[int, Cover] = {}
         for batch in batches:
             rows = []
             for bale, place, epoch, start, data in zip(*(x.to_pylist() for x in batch.columns), strict=True):
+                if bale not in covers:
+                    covers.clear()
+                    covers[bale] = cover_of(bale)
                 codes = gram_codes(data, c.m)
-                scores = np.round(start_scores(codes, lookup(codes, known, first.freq), min(c.segment_bytes, len(data)), c.m, c.multiplicity), 6)
+                live = lookup(codes, covers[bale].known, covers[bale].freq)
+                scores = np.round(start_scores(codes, live, min(c.segment_bytes, len(data)), c.m, c.multiplicity), 6)
                 starts, tail = best_starts(scores, c.step, CANDIDATES) if len(scores) else (np.zeros(1, np.int64), -1.0)
                 rows.append({"bale_id": bale, "place": place, "epoch": epoch, "start": start, "payload": data, "starts": starts.astype(np.int64).tobytes(), "static": (scores[starts] if len(scores) else np.zeros(1)).tobytes(), "tail": tail})
             if rows:
                 yield pa.RecordBatch.from_pylist(rows, arrow)
 
+    kind = pa.list_(pa.struct([("start", pa.int64()), ("len", pa.int32()), ("epoch", pa.int64()), ("score", pa.float64())]))
+
     def merge(batches):
-        known, freq, pool = held.value
-        cover = Cover(known, freq, np.concatenate([gram_codes(d, c.m) for d in pool]) if pool else None)
-        out, segs, full, bale = [], [], 0, None
+        now, cover, out, segs, full = None, None, [], [], 0
+
+        def row():
+            return pa.RecordBatch.from_arrays([pa.array([now], pa.int64()), pa.array([b"".join(out)], pa.binary()), pa.array([segs], kind), pa.array([full], pa.int32())], names=["dict_id", "bytes", "segs", "full_rescores"])
+
         for batch in batches:
-            for bale, _, epoch, start, data, starts, static, tail in zip(*(x.to_pylist() for x in batch.columns), strict=True):  # noqa: B007
+            for bale, _, epoch, start, data, starts, static, tail in zip(*(x.to_pylist() for x in batch.columns), strict=True):
+                if bale != now:
+                    if now is not None:
+                        yield row()
+                    now, cover, out, segs, full = bale, cover_of(bale), [], [], 0
                 at, live, again = pick(data, np.frombuffer(starts, np.int64), np.frombuffer(static), tail, cover, c)
                 seg = data[at : at + c.segment_bytes]
                 out.append(seg)
                 segs.append({"start": start + at, "len": len(seg), "epoch": epoch, "score": live})
                 cover.take(gram_codes(seg, c.m))
                 full += again
-        if bale is not None:
-            kind = pa.list_(pa.struct([("start", pa.int64()), ("len", pa.int32()), ("epoch", pa.int64()), ("score", pa.float64())]))
-            yield pa.RecordBatch.from_arrays([pa.array([bale], pa.int64()), pa.array([b"".join(out)], pa.binary()), pa.array([segs], kind), pa.array([full], pa.int32())], names=["dict_id", "bytes", "segs", "full_rescores"])
+        if now is not None:
+            yield row()
 
     scored = chosen.select("bale_id", "place", "epoch", "start", "payload").mapInArrow(score, "bale_id long, place int, epoch long, start long, payload binary, starts binary, static binary, tail double")
     # the merge is serial within a bale: its epochs stream through one task in order
-    return scored.repartition(1).sortWithinPartitions("place").mapInArrow(merge, DICTIONARY)
+    return scored.repartition(max(1, len(tables)), "bale_id").sortWithinPartitions("bale_id", "place").mapInArrow(merge, DICTIONARY)
 
 
 def eager(epochs_in_order: list[bytes], known: np.ndarray, freq: np.ndarray, pool: list[bytes], c: RdConfig) -> list[bytes]:
@@ -299,10 +316,15 @@ def eager(epochs_in_order: list[bytes], known: np.ndarray, freq: np.ndarray, poo
     return out
 
 
-def build_chain(placed: DataFrame, bale_bytes: int, c: RdConfig, bales: list[int] | None = None, independent: bool = False) -> dict[int, dict]:
+#: Bales that do not depend on each other and are built in one job.
+SIDE_BY_SIDE = 32
+
+
+def build_chain(placed: DataFrame, bale_bytes: int, c: RdConfig, bales: list[int] | None = None, independent: bool = False, before: dict[int, bytes] | None = None) -> dict[int, dict]:
     """Dictionaries of all bales in order, each built in view of the k-1 before it: bale -> bytes, segs, full_rescores.
 
-    independent=True builds each section without regard to the others (the naive pool).
+    independent=True builds each section without regard to the others (the naive pool); those, and single-bale
+    dictionaries, are built side by side. `before` has sections of bales that came earlier (a continued chain).
     """
     shrink = shrink_factor(c.dict_bytes, bale_bytes, c.shrink)
     unit = epoch_bytes(bale_bytes, c.dict_bytes, c.segment_bytes, shrink)
@@ -313,14 +335,24 @@ def build_chain(placed: DataFrame, bale_bytes: int, c: RdConfig, bales: list[int
     chosen = written(cut_units(placed, unit, None, "epoch").join(F.broadcast(only), ["bale_id", "epoch"]), "chosen")
     freq = written(sampled_frequencies(pieces_of(placed), c), "grams")
     ids = sorted(r[0] for r in sizes.select("bale_id").collect())
+    ids = ids if bales is None else [b for b in ids if b <= max(bales)]
+    sections = dict(before or {})
     out: dict[int, dict] = {}
-    for n in ids if bales is None else [b for b in ids if b <= max(bales)]:
-        rows = freq.where(F.col("bale_id") == n).select("code", "freq").toPandas()
-        known, f = rows["code"].to_numpy().view(np.uint64), rows["freq"].to_numpy()
-        o = np.argsort(known)
-        pool = [] if independent else [out[b]["bytes"] for b in pool_ids(n, c.k)[:-1] if b in out]
-        row = build_bale(chosen.where(F.col("bale_id") == n), known[o], f[o], pool, c).first()
-        out[n] = {"bytes": bytes(row["bytes"]), "segs": row["segs"], "full_rescores": row["full_rescores"]} if row else {"bytes": b"", "segs": [], "full_rescores": 0}
+    step = SIDE_BY_SIDE if independent or c.k == 1 else 1
+    for i in range(0, len(ids), step):
+        now = ids[i : i + step]
+        rows = freq.where(F.col("bale_id").isin(now)).toPandas()
+        tables = {}
+        for n in now:
+            part = rows[rows["bale_id"] == n]
+            known, f = part["code"].to_numpy().view(np.uint64), part["freq"].to_numpy()
+            o = np.argsort(known)
+            tables[n] = (known[o], f[o], [] if independent else [sections[b] for b in pool_ids(n, c.k)[:-1] if b in sections])
+        for r in build_bales(chosen.where(F.col("bale_id").isin(now)), tables, c).collect():
+            out[r["dict_id"]] = {"bytes": bytes(r["bytes"]), "segs": r["segs"], "full_rescores": r["full_rescores"]}
+            sections[r["dict_id"]] = out[r["dict_id"]]["bytes"]
+        for n in now:
+            out.setdefault(n, {"bytes": b"", "segs": [], "full_rescores": 0})
     return out
 
 

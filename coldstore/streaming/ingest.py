@@ -97,23 +97,47 @@ def fill_days(ingest_gib_day: float, publish_days: float, compress_gib_day: floa
     return publish_days / (1 + ingest_gib_day / compress_gib_day)
 
 
-def publish_batches(records: DataFrame, root: str, checkpoint: str, codec: str = "zlib", block_bytes: int = 16 << 10):
-    """foreachBatch sink: each micro-batch becomes one published bale; a batch that is replayed is not published twice."""
+def earlier_sections(spark: SparkSession, root: str, batch_id: int, k: int) -> dict[int, bytes]:
+    """Dictionary sections of the k-1 bales before a batch, from the bales that were published."""
+    out = {}
+    for n in range(max(0, batch_id - k + 1), batch_id):
+        if _done(spark, f"{root}/bales/{n}"):
+            row = spark.read.parquet(f"{root}/bales/{n}/dictionaries").where(F.col("dict_id") == n).select("bytes").first()
+            if row:
+                out[n] = bytes(row["bytes"])
+    return out
+
+
+def _done(spark: SparkSession, bale_root: str) -> bool:
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{bale_root}/manifest/_SUCCESS")
+    return path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(path)
+
+
+def publish_batches(records: DataFrame, root: str, checkpoint: str, codec: str = "zlib", block_bytes: int = 16 << 10, rd=None):
+    """foreachBatch sink: each micro-batch becomes one published bale; a batch that is replayed is not published twice.
+
+    With the relative-dictionary codec each bale's section is built in view of the k-1 published before it:
+    the sliding pool lives in the published bales, not in operator state.
+    """
     from coldstore.operators import archive as ar
     from coldstore.operators.bales import assign_bales, byte_offsets, cut_blocks, doc_index
+    from coldstore.operators.dictionary import build_chain
+    from coldstore.runtime import written
 
     def sink(batch: DataFrame, batch_id: int) -> None:
         spark = batch.sparkSession
-        manifest = f"{root}/bales/{batch_id}/manifest"
-        jvm = spark.sparkContext._jvm
-        path = jvm.org.apache.hadoop.fs.Path(f"{manifest}/_SUCCESS")
-        fs = path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
-        if fs.exists(path):
+        home = f"{root}/bales/{batch_id}"
+        if _done(spark, home):
             return
-        fs.delete(jvm.org.apache.hadoop.fs.Path(f"{root}/bales/{batch_id}"), True)  # what a failed attempt left
+        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(home)
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)  # what a failed attempt left
         rows = batch.withColumn("arrival_key", F.col("rec_id")).withColumn("sort_key", F.lit(""))
-        placed = assign_bales(byte_offsets(rows), 1 << 40)
-        a = ar.Archive(spark, f"{root}/bales/{batch_id}", codec, block_bytes)
+        placed = written(assign_bales(byte_offsets(rows), 1 << 40).withColumn("bale_id", F.lit(batch_id).cast("long")), "arrived")
+        a = ar.Archive(spark, home, codec, block_bytes, rd)
+        if codec.startswith("rd"):
+            before = earlier_sections(spark, root, batch_id, rd.k)
+            size = placed.agg(F.sum("take")).first()[0] or 1
+            a.sections = before | {n: d["bytes"] for n, d in build_chain(placed, size, rd, before=before).items()}
         ar.publish(a, cut_blocks(placed, block_bytes), doc_index(placed, block_bytes), batch=str(batch_id))
 
     return records.writeStream.foreachBatch(sink).option("checkpointLocation", checkpoint).trigger(availableNow=True)

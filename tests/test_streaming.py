@@ -67,3 +67,17 @@ def test_publishing_is_idempotent(spark, folder):
 
 def test_fill_time_leaves_time_to_compress():
     assert ingest.fill_days(64, 2, 64) == 1.0
+
+
+def test_sliding_pool_over_published_bales(spark, folder):
+    """Each bale's dictionary is built in view of those before it, and decodes with them."""
+    from coldstore.params import RdConfig
+
+    root, rd = scratch_path(spark, "pool"), RdConfig(dict_bytes=1 << 10, segment_bytes=128, k=3, shrink=1)
+    ingest.publish_batches(ingest.event_stream(spark, folder), root, scratch_path(spark, "ck"), "rd-zzz", 4096, rd).start().awaitTermination()
+    for n in range(4):
+        a = ar.Archive(spark, f"{root}/bales/{n}", "rd-zzz", 4096, rd)
+        assert sorted(r["dict_id"] for r in a.table("dictionaries").collect()) == list(range(max(0, n - 2), n + 1))
+        assert all(r["corrupt"] == 0 for r in ar.verify(a).collect())
+    sections = ingest.earlier_sections(spark, root, 4, 3)
+    assert sorted(sections) == [2, 3] and all(sections.values())
