@@ -25,8 +25,8 @@ from pyspark.sql import types as T
 from coldstore.llm.text import packed, pieces, token_lists
 from coldstore.runtime import process_cache, small_batches, tidy
 
-#: Encoded segments that a process keeps.
-CACHE = 150_000
+#: Encoded segments that a process keeps, and bytes of text that it works on at a time: memory against speed.
+CACHE, PIECE = 150_000, 2 << 20
 
 
 #: A bitmap word has 2**WORD bits; its words' own bitmap is one Python integer.
@@ -89,14 +89,16 @@ class Codec:
             return [whole]
         if n == 0:
             return []
-        end = list(range(1, n + 1))  # symbol at i is piece[i:end[i]]; 0 marks a swallowed position
+        end = list(range(1, n + 1))  # symbol at i is piece[i:end[i]]
         prev = list(range(-1, n))
+        pair = [-1] * n  # rank of the pair that begins at a position now
         queue, get = self.queue, ranks.get
         # pushes and pops of the queue stand here too, as calls would double the cost of short pre-tokens
         words, buckets, mask, top = queue.words, queue.buckets, (1 << WORD) - 1, 0
         for i in range(n - 1):
             r = get(piece[i : i + 2])
             if r is not None:
+                pair[i] = r
                 if r in buckets:
                     buckets[r].append(i)  # positions come in order, so the list is a heap
                 else:
@@ -118,18 +120,34 @@ class Codec:
                 words[w] = word
                 if not word:
                     top &= top - 1
-            j = end[i]
-            if not j or j >= n or get(piece[i : end[j]]) != rank:
+            if pair[i] != rank:
                 continue  # stale
+            j = end[i]
             k = end[i] = end[j]
-            end[j] = 0
+            pair[j] = -1
             if k < n:
                 prev[k] = i
-                near = ((get(piece[i : end[k]]), i), (get(piece[prev[i] : k]) if i else None, prev[i]))
+                r = get(piece[i : end[k]])
+                if r is None:
+                    pair[i] = -1
+                else:
+                    pair[i] = r
+                    if r in buckets:
+                        heapq.heappush(buckets[r], i)
+                    else:
+                        buckets[r] = [i]
+                        w = r >> WORD
+                        words[w] |= 1 << (r & mask)
+                        top |= 1 << w
             else:
-                near = ((get(piece[prev[i] : k]) if i else None, prev[i]),)
-            for r, h in near:
-                if r is not None:
+                pair[i] = -1
+            if i:
+                h = prev[i]
+                r = get(piece[h:k])
+                if r is None:
+                    pair[h] = -1
+                else:
+                    pair[h] = r
                     if r in buckets:
                         heapq.heappush(buckets[r], h)
                     else:
@@ -143,14 +161,14 @@ class Codec:
             i = end[i]
         return out
 
-    def segments(self, texts: list[str]) -> list[bytes]:
+    def segments(self, texts: list[str], most: int = CACHE) -> list[bytes]:
         seg, find, merge, out = self.seg, self.find, self.merge, []
         for text in texts:
             ids = seg.get(text)
             if ids is None:
                 parts = [merge(p.encode()) for p in find(text)]
                 ids = array("I", parts[0] if len(parts) == 1 else [t for x in parts for t in x]).tobytes()
-                if len(text) <= 64 and len(seg) < CACHE:
+                if len(text) <= 64 and len(seg) < most:
                     seg[text] = ids
             out.append(ids)
         return out
@@ -168,8 +186,8 @@ def codec(path: str, pattern: str) -> Codec:
     return got
 
 
-def _ids_and_bytes(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ...], text: str, decoded: bool) -> DataFrame:
-    small_batches(docs.sparkSession)
+def _ids_and_bytes(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ...], text: str, decoded: bool, cache: int, piece: int) -> DataFrame:
+    small_batches(docs.sparkSession, max(1000, piece >> 12))
     frame = docs.select(*keep, F.col(text).alias("__text"))
     more = ["ids", "decoded"] if decoded else ["ids"]
     schema = T.StructType([*docs.select(*keep).schema.fields, *(T.StructField(c, T.BinaryType()) for c in more)])
@@ -177,9 +195,9 @@ def _ids_and_bytes(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ..
 
     def run(batches):
         for batch in batches:
-            for part in pieces(batch, "__text", 2 << 20):
+            for part in pieces(batch, "__text", piece):
                 c = codec(path, pattern)
-                ids, count = token_lists(part.column(n), c.segments)
+                ids, count = token_lists(part.column(n), lambda x: c.segments(x, cache))
                 ids = ids.astype("<u4", copy=False)
                 cols = [*part.columns[:n], packed(ids, count)]
                 if decoded:
@@ -190,14 +208,14 @@ def _ids_and_bytes(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ..
     return frame.mapInArrow(tidy(run, ("bpe",)), schema)
 
 
-def encode(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ...] = ("doc_id",), text: str = "text") -> DataFrame:
+def encode(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ...] = ("doc_id",), text: str = "text", cache: int = CACHE, piece: int = PIECE) -> DataFrame:
     """The columns `keep`, and ids: little-endian unsigned 32-bit integers as one binary."""
-    return _ids_and_bytes(docs, path, pattern, keep, text, False)
+    return _ids_and_bytes(docs, path, pattern, keep, text, False, cache, piece)
 
 
-def round_trip(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ...] = ("doc_id",), text: str = "text") -> DataFrame:
+def round_trip(docs: DataFrame, path: str, pattern: str, keep: tuple[str, ...] = ("doc_id",), text: str = "text", cache: int = CACHE, piece: int = PIECE) -> DataFrame:
     """encode, with `decoded`: the bytes that the ids stand for, decoded from the ids in the same pass."""
-    return _ids_and_bytes(docs, path, pattern, keep, text, True)
+    return _ids_and_bytes(docs, path, pattern, keep, text, True, cache, piece)
 
 
 def decode(encoded: DataFrame, path: str, pattern: str, ids: str = "ids") -> DataFrame:
@@ -222,5 +240,5 @@ def op6_bpe_round_trip(spark, sf_dir: str) -> DataFrame:
     from coldstore import _tokenizer_assets as P
 
     path, pattern = P.path("byte_bpe_50k.tiktoken"), P.PATTERN
-    return round_trip(spark.read.parquet(f"{sf_dir}/documents.parquet"), path, pattern).select(
+    return round_trip(spark.read.parquet(f"{sf_dir}/documents.parquet"), path, pattern, cache=800_000, piece=8 << 20).select(
         "doc_id", (F.octet_length("ids") / 4).cast("long").alias("n_tokens"), F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
