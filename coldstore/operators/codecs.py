@@ -19,10 +19,16 @@ from coldstore.operators.factor import SuffixIndex, expand, parse, unvbyte, vbyt
 from coldstore.params import RdConfig
 from coldstore.runtime import process_cache
 
+
+def xz_fitted(data: bytes, level: int = 9) -> bytes:
+    """xz at a level with a window no larger than the data: the same matches without setting up 64 MiB for each block."""
+    return lzma.compress(data, filters=[{"id": lzma.FILTER_LZMA2, "preset": level, "dict_size": max(4096, len(data))}])
+
+
 PACK = {
     "u": (lambda b: b, lambda b: b),
     "z": (lambda b: zlib.compress(b, 9), zlib.decompress),
-    "x": (lambda b: lzma.compress(b, preset=9), lzma.decompress),
+    "x": (xz_fitted, lzma.decompress),
     "b": (lambda b: bz2.compress(b, 9), bz2.decompress),
 }
 STREAM_SCHEMA = "bale_id long, block_no long, raw_len int, codec string, payload binary, off_s binary, len_s binary, lit_s binary, stored_len int, digest string"
@@ -43,8 +49,8 @@ class AdaptiveCodec:
             return (block,)
         if self.name == "zlib":
             return (zlib.compress(block, 9 if level is None else level),)
-        if self.name == "xz":
-            return (lzma.compress(block, preset=9 if level is None else level),)
+        if self.name == "xz":  # with a level: exactly that preset, window and all
+            return (xz_fitted(block) if level is None else lzma.compress(block, preset=level),)
         if self.name == "bz2":
             return (bz2.compress(block, 9 if level is None else level),)
         if self.name == "zstd":

@@ -35,9 +35,9 @@ def union(frames):
     return out
 
 
-def measured(raw, block, names, held=None, rd=None, **tags):
-    """One row per codec: raw, stored, ratio and the tags."""
-    charge = {n: measure.dictionary_cost(held) if n[:2] in ("rd", "hy") else 0 for n in names}
+def measured(raw, block, names, held=None, rd=None, charged=None, **tags):
+    """One row per codec: raw, stored, ratio and the tags. `charged`: the sections to charge, if held are composites of them."""
+    charge = {n: measure.dictionary_cost(held if charged is None else charged) if n[:2] in ("rd", "hy") else 0 for n in names}
     rows = []
     for n in names:
         r = measure.ratio(encode_blocks(raw, codec_of(n, rd), held if n[:2] in ("rd", "hy") else None), dictionary_bytes=charge[n])
@@ -219,13 +219,13 @@ def dictionary_baselines(spark, sf):
     alone = {n: x["bytes"] for n, x in dc.build_chain(p, BALE, c, independent=True).items()}
     pooled = {n: x["bytes"] for n, x in dc.build_chain(p, BALE, replace(c, k=3)).items()}
     kinds = {
-        "random": sections_of(dc.random_dictionary(p, BALE, c.dict_bytes, c.segment_bytes)),
-        "uniform": sections_of(dc.uniform_dictionary(p, BALE, c.dict_bytes, c.segment_bytes)),
-        "targeted": alone,
-        "naive pool of 3": dc.compose(alone, 3),
-        "adaptive pool of 3": dc.compose(pooled, 3),
+        "random": (sections_of(dc.random_dictionary(p, BALE, c.dict_bytes, c.segment_bytes)), None),
+        "uniform": (sections_of(dc.uniform_dictionary(p, BALE, c.dict_bytes, c.segment_bytes)), None),
+        "targeted": (alone, None),
+        "naive pool of 3": (dc.compose(alone, 3), alone),
+        "adaptive pool of 3": (dc.compose(pooled, 3), pooled),
     }
-    return union([measured(raw, 16 << 10, ("rd-zzz",), held, c, kind=kind) for kind, held in kinds.items()])
+    return union([measured(raw, 16 << 10, ("rd-zzz",), held, c, charged, kind=kind) for kind, (held, charged) in kinds.items()])
 
 
 def measured_candidates(spark, sf, table="documents", bale=BALE):
@@ -324,7 +324,7 @@ def profile_codecs(spark, sf):
     """Flagfall and cycles per byte measured here, on one block of each bale; timings are never checked."""
     raw = bales.cut_blocks(placed(spark, sf), 16 << 10).where("block_no = 0")
     d = sections_of(dc.uniform_dictionary(placed(spark, sf), BALE, DICT, SEG))[0]
-    names = ("none", "zlib", "xz", "rd-zzz")
+    names = ("none", "zlib", "xz-9", "rd-zzz")
     out = measure.profile_codecs(raw, {n: codec_of(n) for n in names}, dictionary=d)
     return out
 

@@ -14,7 +14,7 @@ from coldstore.params import RdConfig
 from coldstore.queries.codec_queries import chain, parsed, uniform
 
 EDGES = [b"", b"a", b"ab", b"a" * 500, bytes(range(256)) * 3, "éüñ漢字🙂".encode() * 20, random.Random(1).randbytes(3000), b"short"]
-NAMES = ["none", "zlib", "zlib-1", "xz", "bz2", "zstd", "rd-uuu", "rd-zzz", "rd-xxx", "rd-bbb", "hybrid-zdict", "hybrid-zstd"]
+NAMES = ["none", "zlib", "zlib-1", "xz", "xz-9", "bz2", "zstd", "rd-uuu", "rd-zzz", "rd-xxx", "rd-bbb", "hybrid-zdict", "hybrid-zstd"]
 
 
 @pytest.mark.parametrize("name", NAMES)
