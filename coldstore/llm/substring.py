@@ -29,7 +29,7 @@ WINDOW, GRAM = 50, 16
 MAX_CELLS = 1 << 28
 SLICE = 1 << 20
 U64 = np.uint64
-PIECE = 4 << 20
+PIECE = 2 << 20
 #: Removal runs are broadcast up to so many bytes, and joined by a shuffle beyond.
 BROADCAST_BYTES = 32 << 20
 
@@ -112,7 +112,7 @@ def sketch(docs: DataFrame, window: int, gram: int, cells: int) -> list[np.ndarr
                 for row, c in enumerate(cells_of(anchor[new], cells)):
                     held[row].append(c)
                 size += int(new.sum())
-                if size > 2_000_000:
+                if size > 500_000:
                     yield from flush()
                     size = 0
         yield from flush()
