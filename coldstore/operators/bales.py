@@ -54,8 +54,8 @@ def bucket_of(key: Column, cuts: list[str]) -> Column:
     return tree(0, len(cuts))
 
 
-def byte_offsets(records: DataFrame, order: str = "arrival", seed: int = 42, buckets: int = BUCKETS) -> DataFrame:
-    """records with `off`: the bytes before each record in the order."""
+def byte_offsets(records: DataFrame, order: str = "arrival", seed: int = 42, buckets: int = BUCKETS, keep_bucket: bool = False) -> DataFrame:
+    """records with `off`: the bytes before each record in the order (and the bucket of the prefix sum, if wanted)."""
     keyed = ordered(records, order, seed)
     cuts = boundaries(keyed, min(buckets, 64))
     keyed = keyed.withColumn("bucket", bucket_of(F.col("okey"), cuts))
@@ -66,7 +66,8 @@ def byte_offsets(records: DataFrame, order: str = "arrival", seed: int = 42, buc
         at += totals.get(i, 0)
     w = Window.partitionBy("bucket").orderBy("okey", "rec_id").rowsBetween(Window.unboundedPreceding, -1)
     base = F.get(F.lit(starts), F.col("bucket"))
-    return keyed.withColumn("off", base + F.coalesce(F.sum("n_bytes").over(w), F.lit(0))).drop("bucket")
+    out = keyed.withColumn("off", base + F.coalesce(F.sum("n_bytes").over(w), F.lit(0)))
+    return out if keep_bucket else out.drop("bucket")
 
 
 def bucket_for(key: str, cuts: list[str]) -> int:
@@ -121,6 +122,63 @@ def cut_blocks(placed: DataFrame, block_bytes: int) -> DataFrame:
     return cut_units(placed, block_bytes)
 
 
+def cut_blocks_streamed(records: DataFrame, config: BaleConfig) -> DataFrame:
+    """The blocks of build_blocks with one shuffle of the payload instead of two.
+
+    Records of a bucket already lie in byte order after the prefix sum, so blocks are cut as they stream by;
+    only the pieces at the two ends of a bucket are shuffled to be joined. The cut runs once for whole
+    blocks and once for end pieces, over the same (reused) exchange.
+    """
+    import pyarrow as pa
+
+    bale, unit = config.bale_bytes, config.block_bytes
+    rows = byte_offsets(records, config.order, config.seed, keep_bucket=True).where("n_bytes > 0").select("bucket", "off", "payload").sortWithinPartitions("bucket", "off")
+    arrow = pa.schema([("bale_id", pa.int64()), ("block_no", pa.int64()), ("at", pa.int64()), ("payload", pa.binary())])
+
+    def cutter(whole: bool):
+        def run(batches):
+            held, start = bytearray(), 0
+
+            def cut(final: bool):
+                nonlocal held, start
+                pos, out = 0, []
+                while pos < len(held):
+                    b = (start + pos) // bale
+                    k = (start + pos - b * bale) // unit
+                    lo, hi = b * bale + k * unit, min(b * bale + (k + 1) * unit, (b + 1) * bale)
+                    if start + len(held) < hi and not final:
+                        break
+                    end = min(hi - start, len(held))
+                    full = start + pos == lo and start + end == hi
+                    if full == whole:
+                        out.append({"bale_id": b, "block_no": k, "at": start + pos, "payload": bytes(held[pos:end])})
+                    pos = end
+                held, start = held[pos:], start + pos
+                return out
+
+            for batch in batches:
+                out = []
+                for off, data in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                    if held and off != start + len(held):
+                        out += cut(True)
+                    if not held:
+                        start = off
+                    held += data
+                    if len(held) >= 8 * unit:
+                        out += cut(False)
+                if out:
+                    yield pa.RecordBatch.from_pylist(out, arrow)
+            if out := cut(True):
+                yield pa.RecordBatch.from_pylist(out, arrow)
+
+        return run
+
+    schema = "bale_id long, block_no long, at long, payload binary"
+    full = rows.mapInArrow(cutter(True), schema).select("bale_id", "block_no", "payload")
+    ends = rows.mapInArrow(cutter(False), schema).groupBy("bale_id", "block_no").agg(F.expr("listagg(payload) WITHIN GROUP (ORDER BY at)").alias("payload"))
+    return full.unionByName(ends).select("bale_id", "block_no", F.octet_length("payload").alias("raw_len"), "payload")
+
+
 def build_blocks(records: DataFrame, config: BaleConfig) -> DataFrame:
     """Order, offsets, bales and blocks in one go."""
     return cut_blocks(assign_bales(byte_offsets(records, config.order, config.seed), config.bale_bytes, config.align), config.block_bytes)

@@ -82,6 +82,14 @@ _cut("cut_blocks_pages", "pages", BALE, 4 << 10)
 _cut("cut_blocks_uneven", "documents", 100_003, 4_099)
 
 
+for _name, _order, _bale, _block in (("cut_blocks_streamed", "homogenised", BALE, BLOCK), ("cut_blocks_streamed_uneven", "arrival", 100_003, 4_099)):
+
+    def _streamed(spark, sf, order=_order, bale=_bale, block=_block):
+        return bales.cut_blocks_streamed(records(spark, "documents", sf), BaleConfig(bale, block, order)).select("bale_id", "block_no", "raw_len", digest().alias("digest"))
+
+    register(_name, f"WITH {blocks('documents', _bale, _block, _order)} SELECT bale_id, block_no, CAST(length(h)//2 AS INT) AS raw_len, md5(h) AS digest FROM blk")(_streamed)
+
+
 @register("block_index", f"WITH {blocks('documents', BALE, BLOCK)}, n AS (SELECT bale_id, block_no, CAST(length(h)//2 AS INT) AS raw_len FROM blk) SELECT bale_id, block_no, CAST(coalesce(sum(raw_len) OVER (PARTITION BY bale_id ORDER BY block_no ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS raw_start, raw_len, CAST(coalesce(sum(raw_len) OVER (PARTITION BY bale_id ORDER BY block_no ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS stored_start, raw_len AS stored_len FROM n")
 def block_index(spark, sf):
     from coldstore.operators.codecs import codec_of, encode_blocks

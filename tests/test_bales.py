@@ -46,6 +46,13 @@ def test_blocks_tile_bales(spark, data, bale, block, align):
             assert sum(sizes) == bale
 
 
+@pytest.mark.parametrize(("bale", "block", "order"), [(64 << 10, 4096, "homogenised"), (50_001, 1_234, "arrival"), (1 << 30, 64 << 10, "clustered")])
+def test_streamed_cut_equals_shuffled_cut(spark, data, bale, block, order):
+    r, c = records(spark, "documents", data), BaleConfig(bale, block, order)
+    key = lambda df: sorted((x["bale_id"], x["block_no"], bytes(x["payload"])) for x in df.collect())
+    assert key(bales.cut_blocks_streamed(r, c)) == key(bales.build_blocks(r, c))
+
+
 def test_small_and_odd_records(spark):
     rows = [(1, "", b""), (2, "", b"a"), (3, "", "é" * 10), (4, "", b"x" * 300), (5, "", b"")]
     rows = [(i, i, None, s, p if isinstance(p, bytes) else p.encode()) for i, s, p in rows]
