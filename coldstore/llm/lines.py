@@ -4,10 +4,13 @@ The line-id sequence of the corpus is each document's non-blank lines in order,
 64-bit hash. Prefix doubling ranks positions by their first h lines: distinct pairs of ranks (of h lines
 here, and of the lines after them) are counted, those that occur twice or more are sorted, and their
 place in that order is the rank at the doubled depth. Positions whose prefix is unique drop out of every
-later round, so a round handles what still repeats. Ordered by rank, the positions left at depth L are
-the suffix array restricted to repeats, and equal ranks are its intervals of longest common prefix of L
-or more: the positions at which a repeated run of L lines starts. All but the first copy of each are
-deleted; a longer repeated run is an overlap of such runs, so maximal runs go whole.
+later round, so a round handles what still repeats, and rounds go on until nothing does. Ordered by rank,
+the positions left at depth h are the suffix array restricted to repeats, and equal ranks are its
+intervals of longest common prefix of h or more. A position that is not the first of its interval starts
+a later copy of h lines; later copies that overlap make one maximal run, and those are deleted.
+
+The least run that counts is `min_lines` long: two lines in the registered query, as its SQL has it, and
+one line in the pipeline.
 
 Defined results: null texts have no lines and stay null; blank lines are never part of a run and always
 stay; the first copy is the one of least doc_id (null last), then of least text hash, then of least line;
@@ -17,10 +20,13 @@ an empty result; other columns go along only if named in `carry`.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import functools
+from collections.abc import Iterator
+
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from coldstore.runtime import written
+from coldstore.runtime import discard, written
 
 MIN_LINES = 2
 #: What a blank line may hold.
@@ -38,29 +44,52 @@ def split_lines(docs: DataFrame, carry: tuple[str, ...] = ()) -> DataFrame:
     return lines.withColumn("full", F.filter(F.transform("lines", lambda x, i: F.when(F.btrim(x, F.lit(BLANKS)) != "", i)), lambda i: i.isNotNull()))
 
 
-def repeated_starts(docs: DataFrame, depth: int = MIN_LINES) -> DataFrame:
-    """doc_id, text_key, ord, rank, first: starts of runs of `depth` lines that occur elsewhere too; first tells the first copy."""
+def rounds(docs: DataFrame, depth: int = MIN_LINES, last: int | None = None) -> Iterator[tuple[int, DataFrame]]:
+    """h and the starts (doc_id, text_key, ord, rank, first) of runs of h lines that occur elsewhere too; first tells the first copy.
+
+    h doubles from 1 to `depth`, falling short where `depth` is not a power of two, and then goes on
+    doubling until no run repeats, or to `last`.
+    """
     ids = docs.select("doc_id", F.xxhash64("text").alias("text_key"), F.transform(F.filter(F.split("text", "\n"), lambda x: F.btrim(x, F.lit(BLANKS)) != ""), lambda x: F.xxhash64(x)).alias("ids")).distinct()
     if depth == 1:
         flat = ids.select("doc_id", "text_key", F.posexplode("ids").alias("ord", "a")).withColumn("b", F.lit(0).cast("long"))
-        step = 0
+        h = 1
     else:
         # the first doubling needs no join: the next line's id is in the same row
         pairs = F.transform(F.slice("ids", 1, F.size("ids") - 1), lambda x, i: F.struct(x.alias("a"), F.get("ids", i + 1).alias("b")))
         flat = ids.where(F.size("ids") > 1).select("doc_id", "text_key", F.posexplode(pairs).alias("ord", "p")).select("doc_id", "text_key", "ord", "p.a", "p.b")
-        step = 1
-    h = 1
+        h = 2
     while True:
-        h += step
-        ranks = flat.groupBy("a", "b").agg(F.count(F.lit(1)).alias("n"), F.min(_order()).alias("low")).where("n > 1")
-        ranks = written(ranks.orderBy("a", "b").select("a", "b", "low", F.monotonically_increasing_id().alias("rank")), "ranks")
-        here = flat.join(ranks, ["a", "b"]).select("doc_id", "text_key", "ord", "rank", (_order() == F.col("low")).alias("first"))
-        if h == depth:
-            return here
-        here, step = written(here, "positions"), min(h, depth - h)
+        counted = flat.groupBy("a", "b").agg(F.count(F.lit(1)).alias("n"), F.min(_order()).alias("low")).where("n > 1")
+        ranks = written(counted.orderBy("a", "b").select("a", "b", "low", F.monotonically_increasing_id().alias("rank")), "ranks")
+        here = written(flat.join(ranks, ["a", "b"]).select("doc_id", "text_key", "ord", "rank", (_order() == F.col("low")).alias("first")), "positions")
+        discard(ranks)
+        yield h, here
+        if h == last or here.isEmpty():
+            return
+        step = min(h, depth - h) if h < depth else h
         after = here.select("doc_id", "text_key", (F.col("ord") - step).alias("ord"), F.col("rank").alias("b"))
         left, right = here.withColumnRenamed("rank", "a").drop("first"), after
         flat = left.alias("l").join(right.alias("r"), F.col("l.doc_id").eqNullSafe(F.col("r.doc_id")) & (F.col("l.text_key") == F.col("r.text_key")) & (F.col("l.ord") == F.col("r.ord"))).select("l.doc_id", "l.text_key", "l.ord", "a", "b")
+        h += step
+
+
+def repeated_starts(docs: DataFrame, depth: int = MIN_LINES) -> DataFrame:
+    """doc_id, text_key, ord, rank, first: starts of runs of `depth` lines that occur elsewhere too."""
+    for _, here in rounds(docs, depth, last=depth):
+        pass
+    # rounds that end early left nothing to go on with
+    return here
+
+
+def later_runs(docs: DataFrame, min_lines: int = MIN_LINES) -> DataFrame:
+    """doc_id, text_key, begin, end: maximal stretches of non-blank lines covered by later copies of `min_lines` lines or more."""
+    later = [here.where("not first").select("doc_id", "text_key", "ord", (F.col("ord") + h).alias("to")) for h, here in rounds(docs, min_lines) if h >= min_lines or here.isEmpty()]
+    far = functools.reduce(DataFrame.unionByName, later).groupBy("doc_id", "text_key", "ord").agg(F.max("to").alias("to"))
+    w = Window.partitionBy("doc_id", "text_key").orderBy("ord")
+    so_far = F.max("to").over(w.rowsBetween(Window.unboundedPreceding, -1))
+    marked = far.withColumn("new", (so_far.isNull() | (F.col("ord") > so_far)).cast("int"))
+    return marked.withColumn("run", F.sum("new").over(w)).groupBy("doc_id", "text_key", "run").agg(F.min("ord").alias("begin"), F.max("to").alias("end")).drop("run")
 
 
 def suffix_array(docs: DataFrame, depth: int = MIN_LINES) -> DataFrame:
@@ -70,14 +99,13 @@ def suffix_array(docs: DataFrame, depth: int = MIN_LINES) -> DataFrame:
 
 def line_dedup(docs: DataFrame, min_lines: int = MIN_LINES, carry: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, text_key, n_lines (non-blank), n_removed, removed (line indexes), kept (text) for every row."""
-    later = repeated_starts(docs, min_lines).where("not first")
-    gone = written(later.groupBy("doc_id", "text_key").agg(F.collect_list("ord").alias("starts")), "starts")
-    size = gone.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.size("starts")), F.lit(0)).alias("s")).first()
-    gone = gone.select(F.col("doc_id").alias("d"), F.col("text_key").alias("k"), "starts")
-    gone = F.broadcast(gone) if 48 * size["n"] + 4 * size["s"] <= BROADCAST_BYTES else gone
+    gone = written(later_runs(docs, min_lines).groupBy("doc_id", "text_key").agg(F.collect_list(F.struct("begin", "end")).alias("runs")), "runs")
+    size = gone.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.size("runs")), F.lit(0)).alias("s")).first()
+    gone = gone.select(F.col("doc_id").alias("d"), F.col("text_key").alias("k"), "runs")
+    gone = F.broadcast(gone) if 48 * size["n"] + 8 * size["s"] <= BROADCAST_BYTES else gone
     rows = split_lines(docs, carry)
     joined = rows.join(gone, rows.doc_id.eqNullSafe(F.col("d")) & (F.col("text_key") == F.col("k")), "left")
-    lost = F.array_distinct(F.flatten(F.transform("starts", lambda s: F.slice("full", s + 1, min_lines))))
+    lost = F.flatten(F.transform("runs", lambda r: F.slice("full", r["begin"] + 1, r["end"] - r["begin"])))
     cut = joined.select("doc_id", *carry, "text_key", "lines", F.coalesce(F.size("full"), F.lit(0)).alias("n_full"), F.coalesce(lost, F.array().cast("array<int>")).alias("removed"))
     keep = F.array_except(F.sequence(F.lit(0), F.size("lines") - 1), "removed")
     # of a document without repeats the lines go back as they are

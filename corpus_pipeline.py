@@ -1,7 +1,7 @@
 """Training-data pipeline over `documents`.
 
 Stages, in order: the quality classifier drops documents that it rejects; line dedup deletes later
-copies of repeated line runs, and a document with no line left goes; of each group of n-gram Jaccard
+copies of repeated lines, single ones too, and a document with no line left goes; of each group of n-gram Jaccard
 near-duplicates the document of least doc_id stays; the mix repeats or leaves out documents to bring the
 sources to their target weights; the byte-level BPE encodes what is left and decodes it again.
 
@@ -19,6 +19,8 @@ from coldstore.llm import bpe, jaccard, lines, mixing, quality
 from coldstore.runtime import written
 
 BROADCAST_BYTES = 32 << 20
+#: The shortest repeated run of lines that goes: a line that stands between unique ones goes too.
+MIN_LINES = 1
 
 
 def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -27,7 +29,7 @@ def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     carry = tuple(c for c in docs.columns if c not in ("doc_id", "text", "n_chars"))
-    cut = lines.line_dedup(docs, carry=carry).where("n_removed = 0 OR n_removed < n_lines")
+    cut = lines.line_dedup(docs, MIN_LINES, carry).where("n_removed = 0 OR n_removed < n_lines")
     fresh = {"text": F.col("kept").alias("text"), "n_chars": F.length("kept").cast("long").alias("n_chars")}
     return cut.select(*(fresh.get(c, F.col(c)) for c in docs.columns))
 

@@ -159,6 +159,19 @@ def test_suffix_array_is_ordered_and_complete(spark):
         assert {v[0]: len(v) for v in got.values()} == {k: n for k, n in runs.items() if n > 1}
 
 
+def test_later_runs_are_maximal(spark):
+    """Doubling goes on until nothing repeats, past the least length, and overlapping copies make one run."""
+    text = ["\n".join("abcdefghijk"), "\n".join("XabcdefghijYhijk"), "q\nq\nq\nq", "lone\na\nend"]
+    df = spark.createDataFrame(list(enumerate(text)), "doc_id long, text string")
+    assert [h for h, _ in lines.rounds(df, 2)] == [2, 4, 8, 16]
+    assert [h for h, _ in lines.rounds(df, 3)] == [2, 3, 6, 12]
+    runs = lambda n: sorted((r["doc_id"], r["begin"], r["end"]) for r in lines.later_runs(df, n).collect())
+    assert runs(1) == [(1, 1, 11), (1, 12, 16), (2, 1, 4), (3, 1, 2)]
+    assert runs(2) == [(1, 1, 11), (1, 12, 16), (2, 1, 4)]
+    assert runs(4) == [(1, 1, 11), (1, 12, 16)]
+    assert runs(12) == runs(40) == []
+
+
 @pytest.mark.parametrize("broadcast_bytes", [1 << 20, 0])
 def test_top_k(spark, broadcast_bytes):
     rng = np.random.default_rng(3)

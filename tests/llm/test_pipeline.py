@@ -45,6 +45,15 @@ def test_lines_are_gone(stages):
     assert all(r["n_chars"] == len(r["text"]) for r in stages[2].where("text IS NOT NULL").collect())
 
 
+def test_a_line_between_unique_lines_goes(spark, stages, data):
+    rows = [(i, f"start {i}\nAll rights reserved.\nend {i}", "en", "s1", None) for i in range(4)] + [(9, "All rights reserved.", "en", "s1", None)]
+    docs = spark.createDataFrame(rows, stages[0].schema)
+    got = {r["doc_id"]: r["text"] for r in p.drop_repeated_lines(spark, docs, data).collect()}
+    assert got == {0: rows[0][1]} | {i: f"start {i}\nend {i}" for i in range(1, 4)}
+    full = [x for r in stages[2].collect() for x in (r["text"] or "").split("\n") if x.strip(" \t\r\x0b\x0c")]
+    assert len(full) == len(set(full))
+
+
 def test_one_document_of_each_group_stays(stages):
     from test_ops import groups, shingles
 
