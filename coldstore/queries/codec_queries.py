@@ -112,24 +112,26 @@ def segment_scores(spark, sf):
 
 @register("segment_scores_fast", f"WITH {GRAMS}, f AS (SELECT g, count(*) AS freq FROM g GROUP BY 1), st AS (SELECT block_no, (p-1)*64 AS start FROM blk, range(1, 65) r(p) WHERE (p-1)*64 + {S} <= length(h)//2), ins AS (SELECT DISTINCT st.block_no, st.start, g.g FROM st JOIN g ON g.block_no = st.block_no AND g.pos - 1 BETWEEN st.start AND st.start + {S - 8}), sc AS (SELECT block_no, start, sum(freq) AS score FROM ins JOIN f USING (g) GROUP BY 1, 2) SELECT block_no, start, CAST(score AS DOUBLE) AS score FROM sc")
 def segment_scores_fast(spark, sf):
-    """The vectorised scorer at every 64th start."""
+    """The vectorised scorer at every 64th start, with the frequencies of all of a unit's grams joined to it."""
     import numpy as np
     import pyarrow as pa
 
-    u = units(spark, sf)
-    freq = {int.from_bytes(bytes(r["g"]), "big"): float(r["freq"]) for r in dc.top_grams(dc.gram_freq_exact(gram_frame(spark, sf), ()), dc.TOP).collect()}
-    known = np.array(sorted(freq), np.uint64)
-    weight = np.array([freq[int(k)] for k in known])
+    g = gram_frame(spark, sf)
+    own = g.select("block_no", "g").distinct().join(dc.gram_freq_exact(g, ()), "g")
+    held = own.groupBy("block_no").agg(F.array_sort(F.collect_list(F.struct("g", "freq"))).alias("f"))
 
     def run(batches):
         for b in batches:
-            for no, data in zip(*(c.to_pylist() for c in b.columns), strict=True):
+            for no, data, grams, freq in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                # sorted as bytes, so sorted as big-endian numbers
+                known = np.frombuffer(b"".join(map(bytes, grams)), ">u8").astype(np.uint64)
                 codes = dc.gram_codes(data, 8)
-                sc = dc.start_scores(codes, dc.lookup(codes, known, weight), S, 8)
+                sc = dc.start_scores(codes, dc.lookup(codes, known, np.array(freq, float)), S, 8)
                 at = np.arange(0, len(sc), 64)
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), no, np.int64)), pa.array(at.astype(np.int64)), pa.array(sc[at])], names=["block_no", "start", "score"])
 
-    return u.select("block_no", "payload").mapInArrow(run, "block_no long, start long, score double")
+    rows = units(spark, sf).select("block_no", "payload").join(held, "block_no").select("block_no", "payload", "f.g", "f.freq")
+    return rows.mapInArrow(run, "block_no long, start long, score double")
 
 
 SIZES_SQL = f"{offsets('documents')}, t AS (SELECT sum(n) AS total FROM rec), bl AS (SELECT b AS bale_id, least({BALE}, total - b*{BALE}) AS raw_bytes FROM t, range(0, CAST(ceil(total/{BALE}.0) AS BIGINT)) r(b))"

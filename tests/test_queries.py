@@ -2,6 +2,8 @@
 
 from pyspark.sql import functions as F
 
+from coldstore.operators import dictionary as dc
+from coldstore.queries import codec_queries as cq
 from coldstore.queries import relational_queries as rel
 
 
@@ -13,3 +15,11 @@ def test_theta_join_covers_all_bytes(spark, tmp_path):
     want = {r["part"]: r["n"] for r in rel.requests(spark, str(tmp_path)).groupBy(F.floor((F.col("bale_id") * rel.BALE + F.col("start")) / 500_000).alias("part")).agg(F.count("*").alias("n")).collect()}
     assert sum(want.values()) == 200 and max(want) >= 64
     assert {r["part"]: r["requests"] for r in rel.join_theta_blocks(spark, str(tmp_path)).collect()} == want
+
+
+def test_fast_scores_count_all_grams(spark, data, monkeypatch):
+    """Scores stay those of the joins where a unit has more grams than the dictionary builder keeps."""
+    monkeypatch.setattr(dc, "TOP", 16)
+    want = {r["block_no"]: r["score"] for r in cq.segment_scores(spark, data).where("start = 0").collect()}
+    got = {r["block_no"]: r["score"] for r in cq.segment_scores_fast(spark, data).where("start = 0").collect()}
+    assert want and got == want
