@@ -6,11 +6,13 @@ import pyarrow as pa
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import arrow_udf, udtf
 
+from coldstore.operators.codecs import RelativeCodec, codec_of, index_of
+from coldstore.params import RdConfig
+from coldstore.sources.datasource import ArchiveReader
+
 
 def zip_encoder(name: str = "zlib"):
     """Arrow UDF: binary to binary by an adaptive codec."""
-    from coldstore.operators.codecs import codec_of
-
     codec = codec_of(name)
 
     @arrow_udf("binary")
@@ -21,8 +23,6 @@ def zip_encoder(name: str = "zlib"):
 
 
 def zip_decoder(name: str = "zlib"):
-    from coldstore.operators.codecs import codec_of
-
     codec = codec_of(name)
 
     @arrow_udf("binary")
@@ -37,9 +37,6 @@ def rd_pair(dictionary: bytes, backend: str = "z", min_len: int = 12):
     import hashlib
     import struct
 
-    from coldstore.operators.codecs import RelativeCodec, index_of
-    from coldstore.params import RdConfig
-
     codec, key = RelativeCodec(RdConfig(backend=backend, min_len=min_len)), hashlib.md5(dictionary).digest()
 
     @arrow_udf("binary")
@@ -80,8 +77,6 @@ class ReadBytes:
     """read_bytes(root, codec, k, block_bytes, bale, start, n): the pieces of a byte range, one row per block."""
 
     def eval(self, root: str, codec: str, k: int, block_bytes: int, bale: int, start: int, n: int):
-        from coldstore.sources.datasource import ArchiveReader
-
         reader = ArchiveReader({"path": root, "codec": codec, "k": str(k)})
         reader.bales = {bale}
         reader.low, reader.high = start // block_bytes, (start + max(n, 1) - 1) // block_bytes

@@ -10,9 +10,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where it is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir, or, on a local master only, one of our own where it is unset."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
         root = "file://" + tempfile.mkdtemp(prefix="coldstore-")
         spark.sparkContext.setCheckpointDir(root)
     return root.rstrip("/")
@@ -51,6 +53,28 @@ def discard(df: DataFrame) -> None:
         _delete(df.sparkSession, path)
 
 
+_ONCE: dict = {}
+
+
+def once(spark: SparkSession, key: tuple, make):
+    """What make() gave for a key in this application: archives and experiments that several queries read are built one time."""
+    key = (spark.sparkContext.applicationId, *key)
+    if key not in _ONCE:
+        _ONCE[key] = make()
+    return _ONCE[key]
+
+
+def unused(columns: list[str], *wanted: str) -> list[str]:
+    """The wanted names, each with underscores added until no column is called so."""
+    taken, out = {c.lower() for c in columns}, []
+    for name in wanted:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 

@@ -1,6 +1,8 @@
 """The driver contract."""
 
-import importlib
+import os
+import shutil
+import subprocess
 import sys
 
 import pytest
@@ -32,10 +34,46 @@ def test_oracle(spark, data, name):
     assert sorted(r.columns) == cols and got == sorted((tuple(norm(x[i]) for i in at) for x in r.fetchall()), key=repr)
 
 
-def test_import_without_training_data_subpackage(monkeypatch):
-    """The registry works when the subpackage and corpus_pipeline.py are gone."""
-    real = importlib.util.find_spec
-    monkeypatch.setattr(importlib.util, "find_spec", lambda n, *a: None if n.startswith(("coldstore.llm", "corpus_pipeline")) else real(n, *a))
-    monkeypatch.delitem(sys.modules, "__spark_entry__")
-    fresh = importlib.import_module("__spark_entry__")
-    assert not any(q.startswith("op") and q[2].isdigit() for q in fresh.queries()) and "pipeline" not in fresh.queries() and "cut_blocks" in fresh.queries()
+ALONE = """
+import sys
+sys.path.insert(0, {root!r})
+import __spark_entry__ as e
+assert not any(q.startswith("op") and q[2].isdigit() for q in e.queries()) and "pipeline" not in e.queries() and set(e.oracle_sql()) <= set(e.queries())
+from pyspark.sql import SparkSession
+spark = SparkSession.builder.master("local[2]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "2").getOrCreate()
+assert e.queries()["cut_blocks"](spark, {data!r}).count() > 0
+"""
+
+
+def run_alone(code: str, cwd) -> None:
+    """A driver of its own; its workers start in cwd and do not have the repository on their path."""
+    env = {k: v for k, v in os.environ.items() if k != "PYTHONPATH"}
+    done = subprocess.run([sys.executable, "-c", code], cwd=cwd, env=env, capture_output=True, text=True, timeout=900)
+    assert done.returncode == 0, done.stderr[-3000:]
+
+
+def test_without_training_data_subpackage(tmp_path, data):
+    """The registry works when the subpackage, its tests and corpus_pipeline.py are deleted."""
+    here = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    copy = tmp_path / "copy"
+    shutil.copytree(here, copy, ignore=shutil.ignore_patterns(".git", "llm", "corpus_pipeline.py", "__pycache__"))
+    run_alone(ALONE.format(root=str(copy), data=data), tmp_path)
+
+
+CLEAN = """
+import sys
+sys.path.insert(0, {root!r})
+import __spark_entry__ as e
+from pyspark.sql import SparkSession
+conf = {{"spark.ui.enabled": "false", "spark.sql.shuffle.partitions": "2", "spark.sql.session.timeZone": "UTC"}}
+spark = SparkSession.builder.master("local[4]").config(map=conf).getOrCreate()
+for name in {names!r}:
+    if name in e.queries():
+        assert e.queries()[name](spark, {data!r}).count() > 0, name
+"""
+
+
+def test_workers_without_the_repository(tmp_path, data):
+    """Code travels by value: nothing that runs on a worker imports the package there."""
+    names = ["udtf_read_bytes", "datasource_blocks", "roundtrip_rd_zzz", "adaptive_dictionary", "cut_blocks_streamed", "access_dict_disk", "op1_ngram_jaccard_join", "op3_exact_top_k", "op5_token_planes", "op8_substring_dedup", "op10_embedding_near_dedup"]
+    run_alone(CLEAN.format(root=os.path.dirname(os.path.dirname(os.path.abspath(__file__))), names=names, data=data), tmp_path)
