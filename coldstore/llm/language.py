@@ -4,11 +4,14 @@ Whole texts are cut into windows of WIDTH bytes. Bytes are embedded, filters of
 byte pairs, each filter keeps its maximum over the window, and a softmax layer gives the window's
 distribution. A text's distribution is the mean over its windows, weighted by their bytes.
 
-Learning uses at most SAMPLE texts (a documented bound), at most PER_TEXT windows of each, of rows with
-a language that are not held out; the seeded order and starting weights make it repeatable.
+Learning uses at most SAMPLE texts (a documented bound) of rows with a language that are not held out.
+Each visit of a text learns from one of its windows, drawn from all of them; the seeded orders and
+starting weights make it repeatable.
 
 Defined results: null texts and texts without a letter are `und` with score 0; so are all if there is
-nothing to learn from; repeated rows are predicted alike; an empty table gives an empty result.
+nothing to learn from; texts of any length are read whole; a null doc_id is not held out and never
+learned from; repeated rows are predicted alike; an empty table gives an empty result; other columns are
+ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -18,11 +21,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from coldstore.llm.learning import Adam, held_out, minibatches, sample_windows, sampled_ids, windows_of
+from coldstore.llm.learning import Adam, Sample, held_out, sampled_ids, windows_of
 from coldstore.llm.text import pieces
 from coldstore.runtime import small_batches, tidy
 
-WIDTH, SAMPLE, PER_TEXT, STEPS = 256, 1600, 6, 500
+WIDTH, SAMPLE, STEPS = 256, 1600, 500
 EMBED, FILTERS, SPANS = 8, 16, (1, 2, 3)
 
 
@@ -88,20 +91,22 @@ class ByteConv:
         np.add.at(g["emb"], windows.reshape(-1, 2)[touched].ravel(), dx[touched].reshape(-1, EMBED))
         return g
 
-    def fit(self, windows: np.ndarray, y: np.ndarray, steps: int = STEPS, batch: int = 64, seed: int = 4) -> None:
-        adam = Adam(self.p, 4e-3)
-        for b in minibatches(len(y), batch, steps, seed):
-            adam.step(self.gradients(windows[b], y[b]))
+    def fit(self, sample: Sample, langs: list[str], steps: int = STEPS, batch: int = 64, seed: int = 4) -> None:
+        adam, rng = Adam(self.p, 4e-3), np.random.default_rng(seed)
+        number = {x: i for i, x in enumerate(langs)}
+        for bags in sample.passes(batch, steps, seed):
+            windows = np.stack([w[rng.integers(len(w))] for _, w in bags])
+            adam.step(self.gradients(windows, np.array([number[sample.labels[i]] for i, _ in bags])))
 
 
 def train(docs: DataFrame, sample: int = SAMPLE) -> tuple[list[str], ByteConv | None]:
     known = docs.where(F.col("lang").isNotNull()).select("doc_id", "lang")
-    m, owner, labels = sample_windows(docs.where(F.col("text").isNotNull()), sampled_ids(known, sample, 4), "lang", WIDTH, PER_TEXT)
-    langs = sorted(set(labels))
+    bags = Sample(docs.where(F.col("text").isNotNull()), sampled_ids(known, sample, 4), "lang", WIDTH, sample, 4)
+    langs = sorted(set(bags.labels))
     if not langs:
         return [], None
     model = ByteConv(len(langs))
-    model.fit(m, np.array([langs.index(x) for x in labels])[owner])
+    model.fit(bags, langs)
     return langs, model
 
 
@@ -132,5 +137,6 @@ def identify(docs: DataFrame, langs: list[str], model: ByteConv | None) -> DataF
 
 
 def op4_language_id(spark, sf_dir: str) -> DataFrame:
+    """The language of every document; see the module for nulls, empty texts, repeated rows and empty tables."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     return identify(docs, *train(docs))

@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from coldstore.llm.text import buffers, pieces, spread
-from coldstore.runtime import small_batches, tidy
+from coldstore.runtime import small_batches, tidy, written
 
 
 def held_out() -> Column:
@@ -17,9 +17,9 @@ def held_out() -> Column:
 
 
 def sampled_ids(keys: DataFrame, limit: int, seed: int) -> DataFrame:
-    """At most `limit` rows of keys (doc_id and labels), the first in a seeded order."""
+    """At most `limit` distinct rows of keys (doc_id and labels), the first in a seeded order."""
     spark = keys.sparkSession
-    rows = keys.where(F.col("doc_id").isNotNull() & ~held_out()).orderBy(F.xxhash64(F.lit(seed), F.col("doc_id")), "doc_id").limit(limit).collect()
+    rows = keys.where(F.col("doc_id").isNotNull() & ~held_out()).distinct().orderBy(F.xxhash64(F.lit(seed), F.col("doc_id")), *keys.columns).limit(limit).collect()
     return spark.createDataFrame(rows, keys.schema)
 
 
@@ -37,39 +37,71 @@ def windows_of(col: pa.Array, width: int) -> tuple[np.ndarray, np.ndarray, np.nd
     return out, count, used
 
 
-def sample_windows(docs: DataFrame, sample: DataFrame, label: str, width: int, per_text: int) -> tuple[np.ndarray, np.ndarray, list]:
-    """Windows of the sampled texts, evenly spaced and at most per_text each: matrix, text number, label per text.
+#: Bytes of sampled windows that the driver holds; beyond, each pass over the sample is read from the shared folder.
+HELD_BYTES = 48 << 20
 
-    The sample has a documented bound, so it may be broadcast and its windows collected.
+
+class Sample:
+    """All windows of the sampled texts, in labelled bags, for passes in seeded orders.
+
+    The sample is bounded in texts, not in their length: `table` has every window of every sampled text.
+    The driver holds one row of numbers per text, and the windows too if they are few; what a pass yields
+    is the same either way.
     """
-    small_batches(docs.sparkSession)
-    rows = docs.select("doc_id", "text").join(F.broadcast(sample.select("doc_id", F.col(label).alias("__label"))), "doc_id").select("text", "doc_id", F.col("__label").cast("string").alias("label"))
-
-    def run(batches):
-        arrow = pa.schema([("doc_id", pa.int64()), ("label", pa.string()), ("windows", pa.binary())])
-        for batch in batches:
-            for part in pieces(batch, "text"):
-                m, count, _ = windows_of(part.column(0), width)
-                first = np.cumsum(count) - count
-                out = [m[f + np.unique(np.linspace(0, c - 1, min(c, per_text)).astype(int))].tobytes() for f, c in zip(first.tolist(), count.tolist(), strict=True)]
-                yield pa.RecordBatch.from_arrays([part.column(1), part.column(2), pa.array(out, pa.binary())], schema=arrow)
-
-    got = sorted(rows.mapInArrow(tidy(run), "doc_id long, label string, windows binary").collect(), key=lambda r: (r["doc_id"], bytes(r["windows"])))
-    mats = [np.frombuffer(r["windows"], np.uint8).reshape(-1, width) for r in got]
-    owner = np.repeat(np.arange(len(mats)), [len(m) for m in mats]) if mats else np.zeros(0, np.int64)
-    return (np.concatenate(mats) if mats else np.zeros((0, width), np.uint8)), owner, [r["label"] for r in got]
-
-
-def minibatches(n: int, batch: int, steps: int, seed: int):
-    """`steps` batches of row numbers: as many passes over shuffled rows as it takes, so small samples are seen more often."""
-    rng, done = np.random.default_rng(seed), 0
-    while n and done < steps:
-        order = rng.permutation(n)
-        for i in range(0, n, batch):
-            if done == steps:
-                return
-            done += 1
-            yield order[i : i + batch]
+
+    def __init__(self, docs: DataFrame, chosen: DataFrame, label: str, width: int, limit: int, seed: int) -> None:
+        small_batches(docs.sparkSession)
+        self.width = width
+        rows = docs.select("doc_id", "text").join(F.broadcast(chosen.select("doc_id", F.col(label).cast("string").alias("label"))), "doc_id").select("text", "doc_id", "label", F.xxhash64("text").alias("text_key"))
+
+        def run(batches):
+            arrow = pa.schema([("doc_id", pa.int64()), ("label", pa.string()), ("text_key", pa.int64()), ("n", pa.int64()), ("windows", pa.binary())])
+            for batch in batches:
+                for part in pieces(batch, "text"):
+                    m, count, _ = windows_of(part.column(0), width)
+                    end = np.cumsum(count)
+                    out = [m[e - c : e].tobytes() for e, c in zip(end.tolist(), count.tolist(), strict=True)]
+                    yield pa.RecordBatch.from_arrays([part.column(1), part.column(2), part.column(3), pa.array(count), pa.array(out, pa.binary())], schema=arrow)
+
+        self.table = written(rows.mapInArrow(tidy(run), "doc_id long, label string, text_key long, n long, windows binary"), "sample")
+        order = (F.xxhash64(F.lit(seed), F.col("doc_id")), "doc_id", "text_key", "label")
+        # rows that share a doc_id may exceed the bound again; equal rows count once
+        meta = self.table.select("doc_id", "label", "text_key", "n").distinct().orderBy(*order).limit(limit).collect()
+        self.keys = [(r["doc_id"], r["text_key"], r["label"]) for r in sorted(meta, key=lambda r: (r["doc_id"], r["text_key"], r["label"]))]
+        self.labels = [k[2] for k in self.keys]
+        self.held = None
+        if sum(r["n"] for r in meta) * width <= HELD_BYTES:
+            self.held = dict(self._rows(np.arange(len(self.keys))))
+
+    def __len__(self) -> int:
+        return len(self.keys)
+
+    def _rows(self, order: np.ndarray):
+        """(bag number, windows) of all bags, in the order given."""
+        if not len(order):
+            return
+        spark = self.table.sparkSession
+        place = spark.createDataFrame([(*self.keys[i], int(i), at) for at, i in enumerate(order.tolist())], "doc_id long, text_key long, label string, bag long, place long")
+        found = self.table.join(F.broadcast(place), ["doc_id", "text_key", "label"]).select("place", "bag", "windows").orderBy("place")
+        last = -1
+        for r in found.toLocalIterator():
+            if r["place"] != last:  # equal rows of the table stand for one bag
+                last = r["place"]
+                yield r["bag"], np.frombuffer(r["windows"], np.uint8).reshape(-1, self.width)
+
+    def passes(self, batch: int, steps: int, seed: int):
+        """`steps` lists of (bag number, windows): as many passes over shuffled bags as it takes, so small samples are seen more often."""
+        rng, done = np.random.default_rng(seed), 0
+        while len(self) and done < steps:
+            order, now = rng.permutation(len(self)), []
+            bags = self._rows(order) if self.held is None else ((int(i), self.held[int(i)]) for i in order)
+            for at, bag in enumerate(bags):
+                now.append(bag)
+                if len(now) == batch or at + 1 == len(self):
+                    yield now
+                    now, done = [], done + 1
+                    if done == steps:
+                        return
 
 
 class Adam:

@@ -6,9 +6,12 @@ the sources' quotas takes every word a first time before any a second time. The
 (patterns x sources), never on documents; documents are then chosen in a seeded order until the words
 routed through their pattern are used up.
 
+Sources that do not overlap are patterns of one source each and go through the same flow.
+
 Defined results: null texts have size 0; a null source is a source of its own, ordered last; documents
 in no source are not taken; rows that repeat a document are documents of their own, ordered among each
-other by doc_id and then by row content; an empty table gives an empty result; extra columns are ignored.
+other by doc_id and then by row content; an empty table gives an empty result; extra columns are ignored,
+and mixed_documents() carries them whatever their names; texts of any length count whole.
 Within a pattern each document is taken floor(T/S) times (T words routed, S words held), documents first
 in the seeded order once more while they fit, and last the one whose size is nearest to what is left.
 """
@@ -105,19 +108,34 @@ def cheapest_flow(patterns: list[tuple[tuple[int, ...], int]], quotas: list[int]
     return sent
 
 
-def mix_sources(docs: DataFrame, membership: Column | None = None, size: Column | None = None, weights=WEIGHTS, budget: float = BUDGET, most: int = MAX_REPEATS, seed: int = 9) -> DataFrame:
-    """One row per document: doc_id, size, pattern (its sources), source_size and target (of its first source), taken.
+def seeded_order(seed: int) -> Column:
+    """The place of a row in the seeded order: a hash of its doc_id and text."""
+    return F.xxhash64(F.lit(seed), F.col("doc_id"), F.col("text"))
 
-    membership: an array of source names (default: the one source, null included). The driver gets one
-    row per pattern, not per document; patterns are as many as combinations of sources in use.
-    """
+
+def slice_of(order: Column) -> Column:
+    return F.pmod(F.shiftrightunsigned(order, 40), F.lit(SLICES)).cast("int")
+
+
+def sized(docs: DataFrame, membership: Column | None, size: Column | None, seed: int) -> DataFrame:
+    """doc_id, pattern, size, o (seeded order) and s (its slice) of every document, written."""
     member = F.array("source") if membership is None else membership
-    order = F.xxhash64(F.lit(seed), F.col("doc_id"), F.col("text"))
-    base = docs.select("doc_id", member.alias("pattern"), (word_count(F.col("text")) if size is None else size).alias("size"), order.alias("__order"))
-    base = written(base.withColumn("__slice", F.pmod(F.shiftrightunsigned("__order", 40), F.lit(SLICES)).cast("int")), "mix-sizes")
-    slices = written(base.groupBy("pattern", "__slice").agg(F.sum("size").alias("words"), F.count(F.lit(1)).alias("n")), "mix-slices")
+    base = docs.select("doc_id", member.alias("pattern"), (word_count(F.col("text")) if size is None else size).alias("size"), seeded_order(seed).alias("o"))
+    return written(base.withColumn("s", slice_of(F.col("o"))), "mix-sizes")
+
+
+def mix_plan(base: DataFrame, weights=WEIGHTS, budget: float = BUDGET, most: int = MAX_REPEATS) -> tuple[DataFrame, int]:
+    """How often each pattern's documents are taken, and how many patterns there are.
+
+    p, whole (times that every document is taken), last_full and edge_slice, until (slices of the seeded
+    order, and the place in the last one, whose documents are taken once more), pick (one more document),
+    source_size, target. The driver gets one row per pattern, not per document; patterns are as many as
+    combinations of sources in use.
+    """
+    spark = base.sparkSession
+    slices = written(base.groupBy("pattern", "s").agg(F.sum("size").alias("words"), F.count(F.lit(1)).alias("n")), "mix-slices")
     rows = slices.groupBy("pattern").agg(F.sum("words").alias("words")).collect()
-    patterns = [(r["pattern"], r["words"]) for r in rows]
+    patterns = sorted(((r["pattern"], r["words"]) for r in rows), key=lambda x: [(s is None, s or "") for s in x[0] or ()])
     names = sorted({s for p, _ in patterns for s in p or ()}, key=lambda s: (s is None, (s or "").encode("utf-8", "surrogatepass")))
     index = {s: i for i, s in enumerate(names)}
     sizes = [0] * len(names)
@@ -125,46 +143,72 @@ def mix_sources(docs: DataFrame, membership: Column | None = None, size: Column
         for s in set(p or ()):
             sizes[index[s]] += words
     shares = fill_targets(sizes, [weights[i % len(weights)] for i in range(len(names))], budget, most)
-    if all(len(p or ()) == 1 for p, _ in patterns):  # disjoint sources: the flow falls apart into one arc each
-        routed = {index[p[0]]: round(shares[index[p[0]]]) for p, _ in patterns}
-        sent = [sum(routed[index[s]] for s in p) for p, _ in patterns]
-    else:
-        sent = [sum(x) for x in cheapest_flow([(tuple(sorted({index[s] for s in p or ()})), w) for p, w in patterns], [round(x) for x in shares], most)]
+    sent = [sum(x) for x in cheapest_flow([(tuple(sorted({index[s] for s in p or ()})), w) for p, w in patterns], [round(x) for x in shares], most)]
     plan = [(p, words, q // words if words else 0, q - (q // words) * words if words else 0, sizes[index[p[0]]] if p else None, shares[index[p[0]]] if p else None) for (p, words), q in zip(patterns, sent, strict=True)]
-    spark = docs.sparkSession
     plan_df = spark.createDataFrame(plan, f"p {base.schema['pattern'].dataType.simpleString()}, held long, whole long, part long, source_size long, target double")
     # where each slice of the seeded order begins, per pattern: a window over slices, not over documents
-    before = F.sum("words").over(Window.partitionBy("pattern").orderBy("__slice").rowsBetween(Window.unboundedPreceding, -1))
-    marks = slices.withColumn("before", F.coalesce(before, F.lit(0))).join(plan_df, F.col("pattern").eqNullSafe(F.col("p"))).select("p", F.col("__slice").alias("s"), "before", "words", "whole", "part", "source_size", "target")
+    before = F.sum("words").over(Window.partitionBy("pattern").orderBy("s").rowsBetween(Window.unboundedPreceding, -1))
+    marks = slices.withColumn("before", F.coalesce(before, F.lit(0))).join(plan_df, F.col("pattern").eqNullSafe(F.col("p"))).select("p", F.col("s").alias("m"), "before", "words", "part")
     cut = marks.where((F.col("before") < F.col("part")) & (F.col("before") + F.col("words") > F.col("part")))
     # only the slice in which a pattern's share ends is ranked document by document
-    edge = base.join(F.broadcast(cut), F.col("pattern").eqNullSafe(F.col("p")) & (F.col("__slice") == F.col("s"))) if len(plan) * 64 < 8 << 20 else base.join(cut, F.col("pattern").eqNullSafe(F.col("p")) & (F.col("__slice") == F.col("s")))
-    sofar = F.sum("size").over(Window.partitionBy("pattern").orderBy("__order", "doc_id").rowsBetween(Window.unboundedPreceding, -1))
+    edge = base.join(hinted(cut, len(plan)), F.col("pattern").eqNullSafe(F.col("p")) & (F.col("s") == F.col("m")))
+    sofar = F.sum("size").over(Window.partitionBy("pattern").orderBy("o", "doc_id").rowsBetween(Window.unboundedPreceding, -1))
     edge = edge.withColumn("sofar", F.col("before") + F.coalesce(sofar, F.lit(0)))
     # a document fits while the words before it and its own stay within the share
-    last = edge.where(F.col("sofar") + F.col("size") <= F.col("part")).groupBy("p").agg(F.max(F.struct("__order", "doc_id", (F.col("sofar") + F.col("size")).alias("sum"))).alias("u"))
-    ends = cut.join(last.withColumnRenamed("p", "pl"), F.col("p").eqNullSafe(F.col("pl")), "left").select(F.col("p").alias("pe"), F.col("s").alias("edge_slice"), F.struct("u.__order", "u.doc_id").alias("until"), (F.col("part") - F.coalesce("u.sum", "before")).alias("gap"))
-    passed = marks.where((F.col("part") > 0) & (F.col("before") + F.col("words") <= F.col("part"))).groupBy(F.col("p").alias("pm")).agg(F.max("s").alias("last_full"))
+    last = edge.where(F.col("sofar") + F.col("size") <= F.col("part")).groupBy(F.col("p").alias("pl")).agg(F.max(F.struct("o", "doc_id", (F.col("sofar") + F.col("size")).alias("sum"))).alias("u"))
+    ends = cut.join(last, F.col("p").eqNullSafe(F.col("pl")), "left").select(F.col("p").alias("pe"), F.col("m").alias("edge_slice"), F.struct("u.o", "u.doc_id").alias("until"), (F.col("part") - F.coalesce("u.sum", "before")).alias("gap"))
+    passed = marks.where((F.col("part") > 0) & (F.col("before") + F.col("words") <= F.col("part"))).groupBy(F.col("p").alias("pm")).agg(F.max("m").alias("last_full"))
     full = plan_df.join(ends, F.col("p").eqNullSafe(F.col("pe")), "left").join(passed, F.col("p").eqNullSafe(F.col("pm")), "left").select("p", "whole", "source_size", "target", "edge_slice", "until", "last_full", "gap")
-    small = len(plan) * 128 < 8 << 20
-    hint = F.broadcast if small else (lambda df: df)
-    once = (F.col("__slice") <= F.col("last_full")) | ((F.col("__slice") == F.col("edge_slice")) & (F.struct("__order", "doc_id") <= F.col("until")))
-    chosen = base.join(hint(full), F.col("pattern").eqNullSafe(F.col("p")), "left").withColumn("once", F.coalesce(once, F.lit(False)))
     # what is left of the share goes to the one document not yet taken whose size is nearest to it
+    chosen = base.join(hinted(full, len(plan)), F.col("pattern").eqNullSafe(F.col("p")))
     miss = F.abs(F.col("size") - F.col("gap"))
-    extra = chosen.where(~F.col("once") & (miss < F.col("gap"))).groupBy(F.col("p").alias("px")).agg(F.min(F.struct(miss, "__order", "doc_id")).alias("x")).select("px", F.struct("x.__order", "x.doc_id").alias("pick"))
-    return chosen.join(hint(extra), F.col("pattern").eqNullSafe(F.col("px")), "left").select(
-        "doc_id", "size", "pattern", "source_size", "target", (F.coalesce("whole", F.lit(0)) + (F.col("once") | F.coalesce(F.struct("__order", "doc_id") == F.col("pick"), F.lit(False))).cast("long")).alias("copies"),
-    ).withColumn("taken", F.col("copies") * F.col("size"))
+    extra = chosen.where(~once_more(F.col("o"), F.col("s"), F.col("doc_id")) & (miss < F.col("gap"))).groupBy(F.col("p").alias("px")).agg(F.min(F.struct(miss, "o", "doc_id")).alias("x")).select("px", F.struct("x.o", "x.doc_id").alias("pick"))
+    out = full.join(extra, F.col("p").eqNullSafe(F.col("px")), "left").drop("px", "gap")
+    return written(out, "mix-plan"), len(plan)
+
+
+def hinted(frame: DataFrame, patterns: int) -> DataFrame:
+    """A frame of one row per pattern, broadcast if the patterns are few enough."""
+    return F.broadcast(frame) if patterns * 256 < 8 << 20 else frame
+
+
+def once_more(order: Column, part: Column, doc_id: Column) -> Column:
+    """Whether a document lies in the stretch of the seeded order that is taken once more."""
+    at = F.struct(order.alias("o"), doc_id.alias("doc_id"))
+    return F.coalesce((part <= F.col("last_full")) | ((part == F.col("edge_slice")) & (at <= F.col("until"))), F.lit(False))
+
+
+def copies(order: Column, part: Column, doc_id: Column) -> Column:
+    """How often a document is taken, from the row of mix_plan() that is joined to it."""
+    picked = F.coalesce(F.struct(order.alias("o"), doc_id.alias("doc_id")) == F.col("pick"), F.lit(False))
+    return F.coalesce("whole", F.lit(0)) + (once_more(order, part, doc_id) | picked).cast("long")
+
+
+def mix_sources(docs: DataFrame, membership: Column | None = None, size: Column | None = None, weights=WEIGHTS, budget: float = BUDGET, most: int = MAX_REPEATS, seed: int = 9) -> DataFrame:
+    """One row per document: doc_id, size, pattern (its sources), source_size and target (of its first source), copies, taken.
+
+    membership: an array of source names (default: the one source, null included).
+    """
+    base = sized(docs, membership, size, seed)
+    plan, n = mix_plan(base, weights, budget, most)
+    out = base.join(hinted(plan, n), F.col("pattern").eqNullSafe(F.col("p")), "left")
+    return out.select("doc_id", "size", "pattern", "source_size", "target", copies(F.col("o"), F.col("s"), F.col("doc_id")).alias("copies")).withColumn("taken", F.col("copies") * F.col("size"))
 
 
 def op9_mix_sources(spark, sf_dir: str) -> DataFrame:
+    """All documents mixed to the targets of their sources; see the module for nulls, ties, repeated rows and empty tables."""
     out = mix_sources(spark.read.parquet(f"{sf_dir}/documents.parquet"))
     return out.select("doc_id", "size", "source_size", "target", "taken", F.col("pattern")[0].alias("source"))
 
 
-def mixed_documents(docs: DataFrame) -> DataFrame:
-    """docs with each row repeated as often as the mix takes it, rows not taken gone."""
-    plan = mix_sources(docs).select(F.col("doc_id").alias("__id"), F.col("copies"), "size")
-    key = plan.groupBy("__id").agg(F.max("copies").alias("__copies"))
-    return docs.join(key, docs.doc_id.eqNullSafe(key["__id"])).where("__copies > 0").withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies")))).select(*docs.columns)
+def mixed_documents(docs: DataFrame, seed: int = 9) -> DataFrame:
+    """docs with each row repeated as often as the mix takes it, rows not taken gone.
+
+    A row's copies follow from its own columns and its pattern's row of the plan, so rows that share a doc_id are
+    decided apart and no document is shuffled.
+    """
+    plan, n = mix_plan(sized(docs, None, None, seed))
+    # rows travel in one struct, so no column can clash
+    rows = docs.select(F.struct(*docs.columns).alias("row"), F.array("source").alias("pattern"), "doc_id", seeded_order(seed).alias("o")).withColumn("s", slice_of(F.col("o")))
+    times = rows.join(hinted(plan, n), F.col("pattern").eqNullSafe(F.col("p"))).select("row", copies(F.col("o"), F.col("s"), F.col("doc_id")).alias("times")).where("times > 0")
+    return times.select("row", F.explode(F.sequence(F.lit(1).cast("long"), F.col("times")))).select("row.*")

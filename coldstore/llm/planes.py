@@ -6,18 +6,27 @@ trailer with index place and size and the magic again. A plane of zeros takes no
 for each block its ids, mode and plane sizes, and for each document its doc_id, first id and id count,
 so a reader fetches any range of ids by reading the blocks it touches.
 
+Texts are encoded in segments that are kept by the process, which gives the library's ids where the
+tokenizer's normaliser and splitter are those that the cutting rule was made for; under any other, and for
+texts that hold the content of an added token, a text is encoded whole.
+
 Defined results: a null text counts as empty, so its document has the end id alone; null doc_ids come
-first; documents of equal doc_id are ordered by text; an empty table gives no files and an empty result;
-files are named by task attempt, and only those that the manifest of finished tasks lists are read.
+first; documents of equal doc_id are ordered by text; added tokens in a text become their ids, as the
+library has it; texts of any length are encoded whole; an empty table gives no files and an empty result;
+other columns are ignored, whatever their names; files are named by task attempt, and only those that the
+manifest of finished tasks lists are read.
 """
 
 from __future__ import annotations
 
+import json
+import re
 import struct
 from array import array
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -28,6 +37,11 @@ MAGIC = b"IDPLANE1"
 BLOCK = 1 << 16
 MODES = {"byte": 0, "bit": 1}
 NULL_ID = -(2**63)
+#: Text bytes that a file is made for; there are more files if the session shuffles wider.
+FILE_BYTES = 256 << 20
+#: The normalisers and the splitter's pattern for which segments give the ids of the whole text.
+NORMALISERS = {"NFC": {}, "Lowercase": {}, "Replace": {"pattern": {"Regex": "\\s+"}, "content": " "}}
+SPLITTER = "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"
 
 
 def to_planes(ids: np.ndarray, mode: int) -> list[bytes]:
@@ -64,11 +78,11 @@ class Writer:
         self.stream, self.mode, self.block = stream, MODES[mode], block
         self.press = zstandard.ZstdCompressor(level=level).compress
         self.held, self.n_held, self.total = [], 0, 0
-        self.blocks, self.docs = [], []
+        self.blocks, self.docs = [], array("q")
         stream.write(MAGIC)
 
     def add(self, doc_id: int | None, ids: np.ndarray) -> None:
-        self.docs.append((NULL_ID if doc_id is None else doc_id, self.total, len(ids)))
+        self.docs.extend((NULL_ID if doc_id is None else doc_id, self.total, len(ids)))
         self.total += len(ids)
         self.held.append(ids)
         self.n_held += len(ids)
@@ -84,10 +98,14 @@ class Writer:
         self.blocks.append([len(ids), self.mode, *map(len, planes), *[0] * (32 - len(planes))])
         self.stream.write(b"".join(planes))
 
+    @property
+    def n_docs(self) -> int:
+        return len(self.docs) // 3
+
     def close(self) -> None:
         if self.n_held:
             self._flush(np.concatenate(self.held))
-        index = self.press(struct.pack("<QQ", len(self.blocks), len(self.docs)) + np.array(self.blocks, "<i8").tobytes() + np.array(self.docs, "<i8").tobytes())
+        index = self.press(struct.pack("<QQ", len(self.blocks), self.n_docs) + np.array(self.blocks, "<i8").tobytes() + np.array(self.docs, "<i8").tobytes())
         self.stream.write(index)
         self.stream.write(struct.pack("<Q", len(index)) + MAGIC)
 
@@ -137,43 +155,91 @@ class Reader:
         return np.concatenate(out) if out else np.zeros(0, "<u4")
 
 
-def word_tokenizer(path: str):
-    """Encoder of segments by a tokenizers file; the process keeps it and what it has encoded."""
-    import os
-
-    os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
-    from tokenizers import Tokenizer
-
-    cache = process_cache()
-    if ("tokenizer", path) not in cache:
-        cache["tokenizer", path] = (Tokenizer.from_file(path), {})
-    tok, seen = cache["tokenizer", path]
-    many = getattr(tok, "encode_batch_fast", tok.encode_batch)
-
-    def run(texts: list[str]) -> list[bytes]:
-        # the tokenizer drops white space and lower-cases, so ASCII segments share entries
-        keys = [t.lstrip(" ").lower() if t.isascii() and len(t) <= 64 else t for t in texts]
-        new = list({k for k in keys if k not in seen})
+def cutting_fits(tok) -> bool:
+    """Whether segments, shared regardless of case and leading spaces, have the ids that they have in the whole text."""
+    try:
+        norm = json.loads(tok.normalizer.__getstate__())
+        split = json.loads(tok.pre_tokenizer.__getstate__())["pretokenizers"]
+    except (AttributeError, KeyError, TypeError):
+        return False
+    steps = norm.get("normalizers", [norm])
+    known = [s["type"] in NORMALISERS and NORMALISERS[s["type"]].items() <= s.items() for s in steps]
+    first = split[0]
+    word = first.get("type") == "Split" and first.get("pattern") == {"Regex": SPLITTER} and first.get("behavior") == "Removed" and first.get("invert") is True
+    rest = [s for s in split[1:] if not (s["type"] == "ByteLevel" and not s["add_prefix_space"] and not s["use_regex"])]
+    return all(known) and {s["type"] for s in steps} == set(NORMALISERS) and word and not rest
+
+
+class WordTokenizer:
+    """Encoder of texts by a tokenizers file, by segments where that gives the same ids; keeps what it has encoded."""
+
+    def __init__(self, path: str) -> None:
+        from tokenizers import Tokenizer
+
+        self.tok, self.seen = Tokenizer.from_file(path), {}
+        self.many = getattr(self.tok, "encode_batch_fast", self.tok.encode_batch)
+        self.fits = cutting_fits(self.tok)
+        added = list(self.tok.get_added_tokens_decoder().values())
+        self.raw = [t.content for t in added if not t.normalized]
+        self.normal = [t.content for t in added if t.normalized]
+        self.special = re.compile("|".join(map(re.escape, [t.content for t in added])) or r"(?!)")
+
+    def whole(self, col: pa.Array) -> np.ndarray:
+        """Which texts must not be cut: all if the cutting rule does not fit, else those that hold an added token."""
+        if not self.fits:
+            return np.ones(len(col), bool)
+        hit = np.zeros(len(col), bool)
+        for content in self.raw:
+            hit |= pc.fill_null(pc.match_substring(col, content), False).to_numpy(zero_copy_only=False)
+        if self.normal:  # these are looked for in the normalised text
+            norm = [self.tok.normalizer.normalize_str(t or "") for t in col.to_pylist()]
+            hit |= np.array([any(c in t for c in self.normal) for t in norm], bool)
+        return hit
+
+    def key(self, text: str) -> str:
+        """What texts that encode alike share: white space is dropped and case does not count, but for added tokens."""
+        if not self.fits or len(text) > 64 or not text.isascii():
+            return text
+        low = text.lstrip(" ").lower()
+        return text if self.special.search(low) else low
+
+    def encode(self, texts: list[str]) -> list[bytes]:
+        keys = [self.key(t) for t in texts]
+        new = list({k for k in keys if k not in self.seen})
         fresh = {}
         for i in range(0, len(new), 20_000):
             part = new[i : i + 20_000]
-            fresh.update(zip(part, (array("I", e.ids).tobytes() for e in many(part, add_special_tokens=False)), strict=True))
-        out = [fresh[k] if k in fresh else seen[k] for k in keys]
-        if len(seen) < 800_000:
-            seen.update((t, x) for t, x in fresh.items() if len(t) <= 64)
+            fresh.update(zip(part, (array("I", e.ids).tobytes() for e in self.many(part, add_special_tokens=False)), strict=True))
+        out = [fresh[k] if k in fresh else self.seen[k] for k in keys]
+        if len(self.seen) < 800_000:
+            self.seen.update((t, x) for t, x in fresh.items() if len(t) <= 64)
         return out
 
-    return run
+
+def word_tokenizer(path: str) -> WordTokenizer:
+    """The process's encoder for a tokenizers file."""
+    import os
+
+    os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
+    cache = process_cache()
+    if ("tokenizer", path) not in cache:
+        cache["tokenizer", path] = WordTokenizer(path)
+    return cache["tokenizer", path]
 
 
 def write_token_files(docs: DataFrame, tokenizer_path: str, end_id: int, folder: str, mode: str = "byte", block: int = BLOCK, files: int | None = None) -> list[tuple[str, int, int]]:
     """Encode texts in ascending doc_id order into files under `folder`; (name, documents, ids) per file, in order.
 
-    Documents are range-partitioned by doc_id and each partition streams into one file. The driver gets
-    one row per file.
+    Documents are range-partitioned by doc_id (and the beginning of the text, as one doc_id may have many
+    rows) into files of about FILE_BYTES of text; each partition streams into one file. The driver gets one
+    row per file.
     """
-    n = files or shuffle_width(docs.sparkSession)
-    ranged = docs.select("doc_id", "text").repartitionByRange(n, F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
+    if files is None:
+        size = docs.agg(F.coalesce(F.sum(F.octet_length("text").cast("long")), F.lit(0))).first()[0]
+        files = max(shuffle_width(docs.sparkSession), -(-size // FILE_BYTES))
+    # a text's beginning orders as the text does, so ranges of it are ranges of the file order
+    by_id, by_text = F.col("doc_id").asc_nulls_first(), F.substring("text", 1, 32)
+    ranged = docs.select("doc_id", "text").repartitionByRange(files, by_id, by_text).sortWithinPartitions(by_id, "text")
 
     def run(batches):
         import pyarrow.fs
@@ -188,13 +254,14 @@ def write_token_files(docs: DataFrame, tokenizer_path: str, end_id: int, folder:
                     fs.create_dir(root, recursive=True)
                     stream = fs.open_output_stream(f"{root}/{name}", compression=None)
                     writer = Writer(stream, mode, block)
-                ids, count = token_lists(part.column(1), word_tokenizer(tokenizer_path))
+                tok = word_tokenizer(tokenizer_path)
+                ids, count = token_lists(part.column(1), tok.encode, tok.whole(part.column(1)))
                 for d, x in zip(part.column(0).to_pylist(), np.split(ids, np.cumsum(count)[:-1]), strict=True):
                     writer.add(d, np.append(x, np.uint32(end_id)))
         if writer is not None:
             writer.close()
             stream.close()
-            yield pa.RecordBatch.from_pylist([{"part": ctx.partitionId(), "name": name, "docs": len(writer.docs), "ids": writer.total}])
+            yield pa.RecordBatch.from_pylist([{"part": ctx.partitionId(), "name": name, "docs": writer.n_docs, "ids": writer.total}])
 
     rows = ranged.mapInArrow(run, "part long, name string, docs long, ids long").collect()
     return [(r["name"], r["docs"], r["ids"]) for r in sorted(rows, key=lambda r: r["part"])]
@@ -230,6 +297,7 @@ def read_token_files(spark, folder: str, manifest: list[tuple[str, int, int]]) -
 
 
 def op5_token_planes(spark, sf_dir: str) -> DataFrame:
+    """Every document's ids, written as byte planes and read back; see the module for nulls, ties and empty tables."""
     from coldstore import _tokenizer_assets as P
 
     folder = scratch_path(spark, "token-planes")

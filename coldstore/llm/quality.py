@@ -5,12 +5,14 @@ transitions and repetition, and encoded by a tanh layer; gated attention (tanh t
 the passages, and the weighted representation gives the text's score. Only texts carry labels; the
 weights of passages are learned from them.
 
-Learning uses at most SAMPLE labelled texts (a documented bound) that are not held out, and at most
-PER_TEXT evenly spaced passages of each; scoring reads every passage of every text.
+Learning uses at most SAMPLE labelled texts (a documented bound) that are not held out; it reads every
+passage of each, as scoring does of every text.
 
 Defined results: a null text counts as empty, an empty text is one empty passage and gets a score too;
-without labels to learn from every score is 1; a document that the labels mark twice learns from each
-mark; repeated rows score alike; an empty table gives an empty result.
+texts of any length are read whole; without labels to learn from every score is 1; a document that the
+labels mark both ways learns from each mark; a null doc_id is not held out and never learned from;
+repeated rows score alike; an empty table gives an empty result; other columns are ignored, or carried by
+accepted(), whatever their names.
 """
 
 from __future__ import annotations
@@ -20,11 +22,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from coldstore.llm.learning import Adam, held_out, minibatches, sample_windows, sampled_ids, windows_of
-from coldstore.llm.text import pieces, spread
+from coldstore.llm.learning import Adam, Sample, held_out, sampled_ids, windows_of
+from coldstore.llm.text import pieces
 from coldstore.runtime import small_batches, tidy
 
-WIDTH, SAMPLE, PER_TEXT, STEPS = 512, 4000, 24, 800
+WIDTH, SAMPLE, STEPS = 512, 4000, 800
 THRESHOLD = 0.7
 CODE, GATE = 32, 16
 KINDS = 9
@@ -89,26 +91,37 @@ class AttentionBag:
         decay = 1e-4
         return {"c": z.T @ d, "d": d.sum(keepdims=True), "w": (tv * su).T @ ds, "v": h.T @ dtv, "u": h.T @ dsu, "enc": x.T @ dpre + decay * p["enc"], "eb": dpre.sum(0)}
 
-    def fit(self, x, owner, y, steps: int = STEPS, batch: int = 64, seed: int = 7) -> None:
-        count = np.bincount(owner, minlength=len(y))
-        first = np.cumsum(count) - count
-        adam = Adam(self.p, 4e-3)
-        for b in minibatches(len(y), batch, steps, seed):
-            n = count[b]
-            at = np.repeat(first[b], n) + spread(n)
-            adam.step(self.gradients(x[at], np.cumsum(n) - n, n, y[b], np.ones(len(b), np.float32)))
+    def fit(self, sample: Sample, steps: int = STEPS, batch: int = 64, seed: int = 7) -> None:
+        adam, known = Adam(self.p, 4e-3), {}
+        for bags in sample.passes(batch, steps, seed):
+            x = []
+            for i, m in bags:
+                f = known.get(i)
+                if f is None:
+                    f = features(m)
+                    if sample.held is not None:  # few enough to keep what they give as well
+                        known[i] = f
+                x.append(f)
+            count = np.array([len(f) for f in x])
+            y = np.array([float(sample.labels[i]) for i, _ in bags], np.float32)
+            adam.step(self.gradients(np.concatenate(x), np.cumsum(count) - count, count, y, np.ones(len(bags), np.float32)))
+
+
+def features(m: np.ndarray, used: np.ndarray | None = None) -> np.ndarray:
+    """describe() of all passages of a matrix; bytes used are found where they are not given."""
+    if used is None:
+        used = WIDTH - (m[:, ::-1] != 0).argmax(1)
+        used[~m.any(1)] = 0
+    return np.concatenate([describe(m[i : i + 2048], used[i : i + 2048]) for i in range(0, len(m), 2048)])
 
 
 def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> AttentionBag | None:
     known = labels.where(F.col("quality").isin(0, 1)).select("doc_id", F.col("quality").cast("int").alias("quality"))
-    m, owner, marks = sample_windows(docs, sampled_ids(known, sample, 7), "quality", WIDTH, PER_TEXT)
-    if not len(owner):
+    bags = Sample(docs, sampled_ids(known, sample, 7), "quality", WIDTH, sample, 7)
+    if not len(bags):
         return None
-    used = WIDTH - (m[:, ::-1] != 0).argmax(1)
-    used[~m.any(1)] = 0
-    x = np.concatenate([describe(m[i : i + 4096], used[i : i + 4096]) for i in range(0, len(m), 4096)])
-    model = AttentionBag(x.shape[1])
-    model.fit(x, owner, np.array([int(v) for v in marks], np.float32))
+    model = AttentionBag(describe(np.zeros((1, WIDTH), np.uint8), np.zeros(1, np.int64)).shape[1])
+    model.fit(bags)
     return model
 
 
@@ -131,8 +144,7 @@ def score(docs: DataFrame, model: AttentionBag | None, threshold: float = THRESH
 
 def bag_scores(model: AttentionBag, col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     m, count, used = windows_of(col, WIDTH)
-    x = np.concatenate([describe(m[i : i + 2048], used[i : i + 2048]) for i in range(0, len(m), 2048)])
-    first = np.cumsum(count) - count
+    x, first = features(m, used), np.cumsum(count) - count
     s, (_, _, _, a, _, _) = model.forward(x, first, count)
     return s.astype(np.float64), np.maximum.reduceat(a, first).astype(np.float64)
 
@@ -153,5 +165,6 @@ def accepted(docs: DataFrame, model: AttentionBag | None, threshold: float = THR
 
 
 def op7_quality_classifier(spark, sf_dir: str) -> DataFrame:
+    """A quality score of every document; see the module for nulls, empty texts, repeated rows and empty tables."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     return score(docs, train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))).drop("attention")

@@ -2,17 +2,19 @@
 
 Count-min prefilter. A window stands for its anchor, the least hash among its grams of GRAM words, so
 equal windows have equal anchors, and the number of documents with an anchor bounds the number with
-the window from above. Each task sketches the anchors of its documents (two rows of cells that count
-0, 1, many), the partition sketches are merged slice by slice, and the cells with "many" are broadcast:
-their size is fixed by MAX_CELLS, whatever the input. The second pass groups exactly, by 64-bit hashes of
-whole windows, only windows whose anchor may repeat; the estimate never falls below the truth, so no
-window is lost. Within a batch of documents all but the least doc_id of a window are settled before
-the shuffle, so a passage in a third of all documents sends one row per batch, not per document.
+the window from above. Each task sketches the anchors of its documents (two rows of counters), and the
+partition sketches are merged by ranges of cells, a range in a task: nothing is broadcast, and the sketch
+grows with the input. A document's anchors are looked up in the task of their range; an anchor that two
+documents of a batch share needs no look-up, so a frequent one sends a row per batch. The second pass
+reads the documents with anchors that may repeat and groups exactly, by 128 bits of two unrelated
+hashes of whole windows, only windows of such anchors; the estimate never falls below the truth, so no
+window is lost. Within a batch all but the least doc_id of a window are settled before the shuffle, and
+the windows of anchors that the sketch finds frequent are dealt to several buckets by their hash.
 
 Defined results: null and word-less texts have no words, nothing removed and an empty kept text; a null
 doc_id neither removes nor loses anything; rows with equal doc_id do not remove each other's words;
 windows are judged on the input; texts of any length are processed whole; an empty table gives an empty
-result; extra columns are ignored.
+result; extra columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -22,15 +24,19 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from coldstore.llm.text import buffers, mix, odd_constants, pieces, powers, word_hashes, word_spans
+from coldstore.llm.text import buffers, mix, packed, pieces, powers, word_checks, word_hashes, word_spans
 from coldstore.runtime import shuffle_width, small_batches, tidy, written
 
 WINDOW, GRAM = 50, 16
-MAX_CELLS = 1 << 28
-SLICE = 1 << 20
 U64 = np.uint64
 PIECE = 2 << 20
-#: Removal runs are broadcast up to so many bytes, and joined by a shuffle beyond.
+#: Cells of a range of the sketch at most, where the number of ranges may still grow; and text bytes for a cell.
+RANGE, CELL_BYTES = 1 << 24, 14
+#: Anchors that a task gathers before it sends their sketch on.
+GATHER = 400_000
+#: An anchor in more documents than this (or than its share of a million) has its windows dealt to several buckets.
+FREQUENT = 64
+#: Removal runs and anchors are broadcast up to so many bytes, and joined by a shuffle beyond.
 BROADCAST_BYTES = 32 << 20
 
 
@@ -54,97 +60,222 @@ def least(g: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(g[:-rest], g[rest:]) if rest else g
 
 
+def anchors(col: pa.Array, window: int, gram: int):
+    """Of a string column: document and anchor of every window, in order."""
+    data, offs = buffers(col)
+    s, e, doc = word_spans(data, offs)
+    if len(s) < window:
+        return np.zeros(0, np.int64), np.zeros(0, np.uint64)
+    at = np.flatnonzero(doc[window - 1 :] == doc[: len(doc) - window + 1])
+    return doc[at], least(rolling(word_hashes(data, s, e), gram, 0xA7), window - gram + 1)[at]
+
+
 def windows(col: pa.Array, window: int, gram: int):
-    """Of a string column: document, position in it, hash and anchor of every window; words per document."""
+    """Of a string column: document, position in it, two hashes and the anchor of every window."""
     data, offs = buffers(col)
     s, e, doc = word_spans(data, offs)
-    n_words = np.bincount(doc, minlength=len(offs) - 1)
     if len(s) < window:
         z = np.zeros(0, np.int64)
-        return z, z, z.astype(np.uint64), z.astype(np.uint64), n_words
+        return z, z, z.astype(np.uint64), z.astype(np.uint64), z.astype(np.uint64)
+    n_words = np.bincount(doc, minlength=len(offs) - 1)
     wh = word_hashes(data, s, e)
     at = np.flatnonzero(doc[window - 1 :] == doc[: len(doc) - window + 1])
     first = np.cumsum(n_words) - n_words
-    full = rolling(wh, window, 0x51)[at]
     anchor = least(rolling(wh, gram, 0xA7), window - gram + 1)[at]
-    return doc[at], at - first[doc[at]], full, anchor, n_words
-
+    return doc[at], at - first[doc[at]], rolling(wh, window, 0x51)[at], rolling(word_checks(data, s, e), window, 0x93)[at], anchor
+
+
+class Shape:
+    """Ranges of the sketch, and cells of each: about eight cells an anchor, whatever the input."""
+
+    def __init__(self, n_bytes: int, width: int) -> None:
+        cells = n_bytes // CELL_BYTES
+        self.ranges = int(min(max(width, cells // RANGE), max(width, 1 << 16)))
+        self.cells = 1 << 10
+        while self.cells * self.ranges < cells:
+            self.cells *= 2
+        self.frequent = max(FREQUENT, n_bytes // (8 * CELL_BYTES) >> 20)
+
+    def range_of(self, anchor: np.ndarray) -> np.ndarray:
+        return (mix(anchor ^ U64(0x6A)) % U64(self.ranges)).astype(np.int64)
+
+    def cells_of(self, anchor: np.ndarray) -> list[np.ndarray]:
+        return [(mix(anchor ^ U64(salt)) & U64(self.cells - 1)).astype(np.int32) for salt in (0x1B, 0x2D)]
+
+
+#: Kinds of rows that go to a range: counters of a partition sketch, questions, answers known beforehand, frequent anchors.
+SKETCH, ASK, KNOWN, COMMON = 0, 1, 2, 3
+ENTRY = "part long, kind int, a binary, b binary, c binary, d binary"
+ENTRY_ARROW = pa.schema([("part", pa.int64()), ("kind", pa.int32()), *((x, pa.binary()) for x in "abcd")])
+ANSWER = "doc_id long, row_key long, anchors binary, counts binary"
+ANSWER_ARROW = pa.schema([("doc_id", pa.int64()), ("row_key", pa.int64()), ("anchors", pa.binary()), ("counts", pa.binary())])
+
+
+def cut_at(sorted_values: np.ndarray):
+    """Value, begin and end of each stretch of equal values."""
+    at = np.append(np.flatnonzero(np.append(True, sorted_values[1:] != sorted_values[:-1])), len(sorted_values)) if len(sorted_values) else np.zeros(1, np.int64)
+    return zip(sorted_values[at[:-1]].tolist(), at[:-1].tolist(), at[1:].tolist(), strict=True)
+
+
+def distinct_pairs(doc: np.ndarray, anchor: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Each document's anchors once, by document and anchor."""
+    new = np.ones(len(doc), bool)
+    new[1:] = (doc[1:] != doc[:-1]) | (anchor[1:] != anchor[:-1])  # neighbours mostly share theirs
+    doc, anchor = doc[new], anchor[new]
+    o = np.lexsort((anchor, doc))
+    doc, anchor = doc[o], anchor[o]
+    new = np.ones(len(doc), bool)
+    new[1:] = (doc[1:] != doc[:-1]) | (anchor[1:] != anchor[:-1])
+    return doc[new], anchor[new]
+
+
+def first_of_equal(ids: np.ndarray, keys: np.ndarray) -> np.ndarray:
+    """Of rows that are wholly equal, the first speaks for all."""
+    first = np.zeros(len(ids), bool)
+    first[np.unique(np.stack((ids, keys)), axis=1, return_index=True)[1]] = True
+    return first
+
+
+def sketcher(shape: Shape, window: int, gram: int):
+    """Batches of (text, doc_id, row_key) to partition sketches and questions."""
+
+    def refer(kind, part, anchor, doc, ids, keys):
+        o = np.lexsort((doc, part))
+        part, anchor, doc = part[o], anchor[o], doc[o]
+        for p, lo, hi in cut_at(part):
+            who, back = np.unique(doc[lo:hi], return_inverse=True)
+            yield {"part": p, "kind": kind, "a": anchor[lo:hi].tobytes(), "b": back.astype(np.uint32).tobytes(), "c": ids[who].tobytes(), "d": keys[who].tobytes()}
+
+    def send(held):
+        doc, anchor, ids, keys = (np.concatenate(x) for x in held)
+        o = np.argsort(anchor, kind="stable")
+        doc, anchor = doc[o], anchor[o]
+        head = np.append(True, anchor[1:] != anchor[:-1])
+        start = np.flatnonzero(head)
+        count = np.diff(np.append(start, len(anchor)))
+        name = anchor[start]
+        part = shape.range_of(name)
+        rows = []
+        o = np.argsort(part, kind="stable")
+        cells = [c[o] for c in shape.cells_of(name)]
+        for p, lo, hi in cut_at(part[o]):
+            row = {"part": p, "kind": SKETCH}
+            for (once, many), c in zip((("a", "b"), ("c", "d")), cells, strict=True):
+                cell, back = np.unique(c[lo:hi], return_inverse=True)
+                n = np.minimum(np.bincount(back, weights=count[o[lo:hi]]), 65535).astype(np.int32)
+                row[once] = cell[n == 1].astype(np.int32).tobytes()
+                row[many] = np.stack((cell[n > 1].astype(np.int32), n[n > 1]), 1).tobytes()
+            rows.append(row)
+        many = count > 1
+        shared = np.repeat(many, count)
+        own = np.repeat(part, count)
+        rows += refer(ASK, own[~shared], anchor[~shared], doc[~shared], ids, keys)
+        # what two documents here share is known to repeat; its rows go by document, not by anchor
+        rows += refer(KNOWN, (mix(keys[doc[shared]].astype(np.uint64)) % U64(shape.ranges)).astype(np.int64), anchor[shared], doc[shared], ids, keys)
+        o = np.argsort(part[many], kind="stable")
+        common = name[many][o]
+        rows += [{"part": p, "kind": COMMON, "a": common[lo:hi].tobytes()} for p, lo, hi in cut_at(part[many][o])]
+        for i in range(0, len(rows), 4096):
+            yield pa.RecordBatch.from_pylist(rows[i : i + 4096], ENTRY_ARROW)
+
+    def run(batches):
+        held, n, docs = ([], [], [], []), 0, 0
+        for batch in batches:
+            for part in pieces(batch, "text", PIECE):
+                ids, keys = part.column(1), part.column(2).to_numpy(zero_copy_only=False)
+                has = np.asarray(ids.is_valid())
+                ids = ids.fill_null(0).to_numpy(zero_copy_only=False)
+                has &= first_of_equal(ids, keys)
+                doc, anchor = distinct_pairs(*anchors(part.column(0), window, gram))
+                doc, anchor = doc[has[doc]], anchor[has[doc]]
+                if not len(doc):
+                    continue
+                for x, y in zip(held, (doc + docs, anchor, ids, keys), strict=True):
+                    x.append(y)
+                n, docs = n + len(doc), docs + len(ids)
+                if n > GATHER:
+                    yield from send(held)
+                    held, n, docs = ([], [], [], []), 0, 0
+        if n:
+            yield from send(held)
+
+    return run
+
+
+def range_keeper(shape: Shape):
+    """Rows sorted by (part, kind): merged counters of each range, and what they answer."""
+
+    def add(counter, once, many):
+        cell = np.frombuffer(once, np.int32)
+        counter[cell] = np.minimum(counter[cell], 65534) + 1
+        cell, n = np.frombuffer(many, np.int32).reshape(-1, 2).T
+        counter[cell] = np.minimum(counter[cell].astype(np.int64) + n, 65535)
+
+    def told(anchor, back, ids, keys):
+        o = np.argsort(back, kind="stable")
+        anchor, back = anchor[o], back[o]
+        count = np.bincount(back, minlength=len(ids))
+        some = np.flatnonzero(count)
+        return [pa.array(ids[some]), pa.array(keys[some]), packed(anchor, count[some]), pa.nulls(len(some), pa.binary())]
+
+    def run(batches):
+        now, counters, common = None, None, []
+
+        def frequent():
+            name = np.unique(np.concatenate(common)) if common else np.zeros(0, np.uint64)
+            if not len(name):
+                return
+            n = np.minimum(*(c[i] for c, i in zip(counters, shape.cells_of(name), strict=True)))
+            hot = n >= shape.frequent
+            if hot.any():
+                yield pa.RecordBatch.from_arrays([pa.array([None], pa.int64()), pa.array([None], pa.int64()), pa.array([name[hot].tobytes()], pa.binary()), pa.array([n[hot].tobytes()], pa.binary())], schema=ANSWER_ARROW)
 
-def cells_of(anchor: np.ndarray, cells: int) -> list[np.ndarray]:
-    return [(mix(anchor ^ U64(salt)) & U64(cells - 1)).astype(np.int64) for salt in (0x1B, 0x2D)]
+        for batch in batches:
+            for part, kind, a, b, c, d in zip(*(x.to_pylist() for x in batch.columns), strict=True):
+                if part != now:
+                    yield from frequent()
+                    now, common = part, []
+                    counters = [np.zeros(shape.cells, np.uint16) for _ in (0, 1)]
+                if kind == SKETCH:
+                    add(counters[0], a, b)
+                    add(counters[1], c, d)
+                    continue
+                anchor = np.frombuffer(a, np.uint64)
+                if kind == COMMON:
+                    common.append(anchor)
+                    continue
+                back, ids, keys = np.frombuffer(b, np.uint32).astype(np.int64), np.frombuffer(c, np.int64), np.frombuffer(d, np.int64)
+                if kind == ASK:
+                    may = np.minimum(*(c[i] for c, i in zip(counters, shape.cells_of(anchor), strict=True))) > 1
+                    anchor, back = anchor[may], back[may]
+                if len(anchor):
+                    yield pa.RecordBatch.from_arrays(told(anchor, back, ids, keys), schema=ANSWER_ARROW)
+        yield from frequent()
 
+    return run
 
-def sketch(docs: DataFrame, window: int, gram: int, cells: int) -> list[np.ndarray]:
-    """Bit per cell and row: at least two documents may have an anchor there."""
-    schema = "row int, slice int, once binary, many binary"
 
-    def emit(row, once, many):
-        for k in np.unique(np.concatenate((once, many)) // SLICE):
-            cut = lambda x: (x[np.searchsorted(x, k * SLICE) : np.searchsorted(x, (k + 1) * SLICE)] - k * SLICE).astype(np.int32).tobytes()  # noqa: B023, E731
-            yield {"row": row, "slice": int(k), "once": cut(once), "many": cut(many)}
+def repeating_anchors(docs: DataFrame, shape: Shape, window: int, gram: int) -> tuple[DataFrame, tuple[np.ndarray, np.ndarray]]:
+    """doc_id, row_key, anchors that may repeat; and the frequent anchors with the buckets each is dealt to.
 
-    def combine(once: list, many: list):
-        all_many = np.unique(np.concatenate([np.zeros(0, np.int64), *many]))
-        value, count = np.unique(np.concatenate([np.zeros(0, np.int64), *once]), return_counts=True)
-        all_many = np.union1d(all_many, value[count > 1])
-        return np.setdiff1d(value[count == 1], all_many, assume_unique=True), all_many
+    Frequent anchors are at most the anchors of all documents over the least count that makes one, about
+    a million, so the driver may hold them.
+    """
+    width = shuffle_width(docs.sparkSession)
+    entries = docs.mapInArrow(tidy(sketcher(shape, window, gram), ("powers",)), ENTRY)
+    dealt = entries.repartition(width, "part").sortWithinPartitions("part", "kind")
+    answers = written(dealt.mapInArrow(tidy(range_keeper(shape)), ANSWER), "anchors")
+    rows = answers.where("counts IS NOT NULL").select("anchors", "counts").collect()
+    name = np.concatenate([np.zeros(0, np.uint64), *(np.frombuffer(r["anchors"], np.uint64) for r in rows)])
+    n = np.concatenate([np.zeros(0, np.int64), *(np.frombuffer(r["counts"], np.uint16).astype(np.int64) for r in rows)])
+    o = np.argsort(name)
+    return answers.where("counts IS NULL").groupBy("doc_id", "row_key").agg(F.collect_set("anchors").alias("anchors")), (name[o], np.minimum(1024, -(-n[o] * 4 // shape.frequent)).astype(np.uint64))
 
-    arrow = pa.schema([("row", pa.int32()), ("slice", pa.int32()), ("once", pa.binary()), ("many", pa.binary())])
 
-    def partial(batches):
-        held, size = [[], []], 0
-        def flush():
-            for row in (0, 1):
-                out = list(emit(row, *combine(held[row], [])))
-                held[row].clear()
-                if out:
-                    yield pa.RecordBatch.from_pylist(out, arrow)
-        for batch in batches:
-            for part in pieces(batch, "text", PIECE):
-                doc, _, _, anchor, _ = windows(part.column(0), window, gram)
-                new = np.ones(len(doc), bool)
-                new[1:] = (doc[1:] != doc[:-1]) | (anchor[1:] != anchor[:-1])
-                doc, anchor = doc[new], anchor[new]
-                o = np.lexsort((anchor, doc))
-                doc, anchor = doc[o], anchor[o]
-                new = np.ones(len(doc), bool)
-                new[1:] = (doc[1:] != doc[:-1]) | (anchor[1:] != anchor[:-1])
-                for row, c in enumerate(cells_of(anchor[new], cells)):
-                    held[row].append(c)
-                size += int(new.sum())
-                if size > 500_000:
-                    yield from flush()
-                    size = 0
-        yield from flush()
-
-    def merge(pdf):
-        import pandas as pd
-
-        as_cells = lambda c: [np.frombuffer(x, np.int32).astype(np.int64) for x in pdf[c]]
-        once, many = combine(as_cells("once"), as_cells("many"))
-        return pd.DataFrame([{"row": pdf["row"].iloc[0], "slice": pdf["slice"].iloc[0], "once": once.astype(np.int32).tobytes(), "many": many.astype(np.int32).tobytes()}])
-
-    text = docs.select("text")
-    parts = text.mapInArrow(tidy(partial, ("powers",)), schema)
-    left = text.rdd.getNumPartitions()
-    while left > 64:  # a tree, so that no task gathers the sketches of all partitions
-        left = -(-left // 64)
-        parts = parts.withColumn("g", F.pmod(F.xxhash64("once", "many"), F.lit(left))).groupBy("row", "slice", "g").applyInPandas(lambda pdf: merge(pdf), schema)
-
-    def final(pdf):
-        import pandas as pd
-
-        out = merge(pdf)
-        bits = np.zeros(SLICE, np.uint8)
-        bits[np.frombuffer(out["many"].iloc[0], np.int32)] = 1
-        return pd.DataFrame([{"row": out["row"].iloc[0], "slice": out["slice"].iloc[0], "bits": np.packbits(bits, bitorder="little").tobytes()}])
-
-    bits = [np.zeros(cells // 8, np.uint8) for _ in (0, 1)]
-    for r in parts.groupBy("row", "slice").applyInPandas(final, "row int, slice int, bits binary").toLocalIterator():
-        got = np.frombuffer(r["bits"], np.uint8)
-        at = r["slice"] * (SLICE // 8)
-        bits[r["row"]][at : at + len(got)] = got[: len(bits[r["row"]]) - at]
-    return bits
+def with_side(rows: DataFrame, side: DataFrame, column: str, how: str) -> DataFrame:
+    """rows joined to a written table of (doc_id, row_key, lists of bytes), which is broadcast if it is small."""
+    size = side.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.aggregate(column, F.lit(0).cast("long"), lambda a, x: a + F.octet_length(x) + 24)), F.lit(0)).alias("b")).first()
+    return rows.join(F.broadcast(side) if size["b"] + 64 * size["n"] <= BROADCAST_BYTES else side, ["doc_id", "row_key"], how)
 
 
 def removals(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
@@ -152,64 +283,65 @@ def removals(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFra
     spark = docs.sparkSession
     small_batches(spark)
     n_bytes = docs.agg(F.coalesce(F.sum(F.octet_length("text").cast("long")), F.lit(0))).first()[0]
-    cells = SLICE
-    while cells < min(n_bytes // 15, MAX_CELLS):  # about 8 cells an anchor
-        cells *= 2
-    held = spark.sparkContext.broadcast(sketch(docs, window, gram, cells))
+    shape = Shape(n_bytes, shuffle_width(spark))
+    keyed = docs.select("text", "doc_id", F.xxhash64("text").alias("row_key"))
+    found, frequent = repeating_anchors(keyed, shape, window, gram)
+    found = written(found, "may-repeat")
+    held = spark.sparkContext.broadcast(frequent)
     buckets = max(shuffle_width(spark), n_bytes // (16 << 20))
     fields = [("bucket", pa.int64()), ("doc_id", pa.int64()), ("row_key", pa.int64()), ("pos", pa.binary()), ("hash", pa.binary())]
     arrow, schema = pa.schema(fields), "bucket long, doc_id long, row_key long, pos binary, hash binary"
 
+    def bucket_of(anchor, check):
+        """By anchor, so that neighbouring windows mostly go together; frequent anchors by the window as well."""
+        name, spans = held.value
+        if len(name):
+            at = np.minimum(np.searchsorted(name, anchor), len(name) - 1)
+            hot = name[at] == anchor
+            anchor = anchor.copy()
+            anchor[hot] += (check[hot] % spans[at[hot]]) * U64(0x9E3779B97F4A7C15)
+        return (mix(anchor) % U64(buckets)).astype(np.int64)
+
     def candidates(batches):
         for batch in batches:
             for part in pieces(batch, "text", PIECE):
-                ids, keys = part.column(1), part.column(2).to_numpy(zero_copy_only=False)
-                has = np.asarray(ids.is_valid())
-                ids = ids.fill_null(0).to_numpy(zero_copy_only=False)
-                doc, pos, full, anchor, _ = windows(part.column(0), window, gram)
-                may = has[doc]
-                for bits, c in zip(held.value, cells_of(anchor, cells), strict=True):
-                    may &= (bits[c >> 3] >> (c & 7).astype(np.uint8) & 1).astype(bool)
-                first = np.zeros(len(has), bool)  # of rows that are wholly equal, the first speaks for all
-                first[np.unique(np.stack((ids, keys)), axis=1, return_index=True)[1]] = True
-                may &= first[doc]
-                doc, pos, full, anchor = doc[may], pos[may], full[may], anchor[may]
+                ids, keys = part.column(1).to_numpy(zero_copy_only=False), part.column(2).to_numpy(zero_copy_only=False)
+                doc, pos, full, check, anchor = windows(part.column(0), window, gram)
+                # an anchor that may repeat for one document here may do so for all
+                known = np.unique(np.frombuffer(b"".join(x for row in part.column(3).to_pylist() for x in row), np.uint64))
+                if not len(known) or not len(doc):
+                    continue
+                may = known[np.minimum(np.searchsorted(known, anchor), len(known) - 1)] == anchor
+                may &= first_of_equal(ids, keys)[doc]
+                doc, pos, full, check, anchor = doc[may], pos[may], full[may], check[may], anchor[may]
                 if not len(doc):
                     continue
-                o = np.lexsort((ids[doc], full))
-                head = np.ones(len(o), bool)
-                head[1:] = full[o][1:] != full[o][:-1]
-                low = np.empty(len(o), np.int64)
-                low[o] = ids[doc[o]][np.flatnonzero(head)][np.cumsum(head) - 1]
-                settled = ids[doc] > low
-                bucket = np.where(settled, (keys[doc].astype(np.uint64) % U64(buckets)).astype(np.int64), (mix(anchor) % U64(buckets)).astype(np.int64))
+                settled = ids[doc] > least_owner(ids[doc], full, check)
+                bucket = np.where(settled, (keys[doc].astype(np.uint64) % U64(buckets)).astype(np.int64), bucket_of(anchor, check))
                 o = np.lexsort((pos, doc, settled, bucket))
-                doc, pos, full, settled, bucket = doc[o], pos[o], full[o], settled[o], bucket[o]
+                doc, pos, full, check, settled, bucket = doc[o], pos[o], full[o], check[o], settled[o], bucket[o]
                 head = np.ones(len(o), bool)
                 head[1:] = (bucket[1:] != bucket[:-1]) | (settled[1:] != settled[:-1]) | (doc[1:] != doc[:-1])
                 at = np.append(np.flatnonzero(head), len(o))
+                both = np.stack((full, check), 1)
                 rows = [[], [], [], [], []]
                 for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
                     d = doc[a]
-                    for row, x in zip(rows, (int(bucket[a]), int(ids[d]), int(keys[d]), to_runs(pos[a:b]) if settled[a] else pos[a:b].astype(np.int32).tobytes(), None if settled[a] else full[a:b].tobytes()), strict=True):
+                    for row, x in zip(rows, (int(bucket[a]), int(ids[d]), int(keys[d]), to_runs(pos[a:b]) if settled[a] else pos[a:b].astype(np.int32).tobytes(), None if settled[a] else both[a:b].tobytes()), strict=True):
                         row.append(x)
                 yield pa.RecordBatch.from_arrays([pa.array(x, f[1]) for x, f in zip(rows, fields, strict=True)], schema=arrow)
 
-    dealt = docs.select("text", "doc_id", F.xxhash64("text").alias("row_key")).mapInArrow(tidy(candidates, ("powers",)), schema).repartition(shuffle_width(spark), "bucket").sortWithinPartitions("bucket")
+    read = with_side(keyed.where("doc_id IS NOT NULL"), found, "anchors", "inner").select("text", "doc_id", "row_key", "anchors")
+    dealt = read.mapInArrow(tidy(candidates, ("powers",)), schema).repartition(shuffle_width(spark), "bucket").sortWithinPartitions("bucket")
     out_schema = pa.schema([("doc_id", pa.int64()), ("row_key", pa.int64()), ("runs", pa.binary())])
 
     def settle(rows):
-        ids, keys, pos, full = (list(x) for x in zip(*rows, strict=True))
+        ids, keys, pos, both = (list(x) for x in zip(*rows, strict=True))
         count = np.array([len(p) // 4 for p in pos])
-        pos, full = np.frombuffer(b"".join(pos), np.int32), np.frombuffer(b"".join(full), np.uint64)
+        pos, both = np.frombuffer(b"".join(pos), np.int32), np.frombuffer(b"".join(both), np.uint64).reshape(-1, 2)
         row = np.repeat(np.arange(len(ids)), count)
         who = np.array(ids, np.int64)[row]
-        o = np.lexsort((who, full))
-        head = np.ones(len(o), bool)
-        head[1:] = full[o][1:] != full[o][:-1]
-        low = np.empty(len(o), np.int64)
-        low[o] = who[o][np.flatnonzero(head)][np.cumsum(head) - 1]
-        gone = who > low
+        gone = who > least_owner(who, both[:, 0], both[:, 1])
         at = np.append(0, np.cumsum(count))
         for i in np.unique(row[gone]).tolist():
             cut = slice(at[i], at[i + 1])
@@ -233,8 +365,18 @@ def removals(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFra
         if held_rows and (out := list(settle(held_rows))):
             yield pa.RecordBatch.from_pylist(out, out_schema)
 
-    found = dealt.mapInArrow(tidy(reduce, ("powers",)), "doc_id long, row_key long, runs binary")
-    return found.groupBy("doc_id", "row_key").agg(F.collect_list("runs").alias("runs"))
+    settled = dealt.mapInArrow(tidy(reduce, ("powers",)), "doc_id long, row_key long, runs binary")
+    return settled.groupBy("doc_id", "row_key").agg(F.collect_set("runs").alias("runs"))
+
+
+def least_owner(who: np.ndarray, full: np.ndarray, check: np.ndarray) -> np.ndarray:
+    """For each window the least document that has it."""
+    o = np.lexsort((who, check, full))
+    head = np.ones(len(o), bool)
+    head[1:] = (full[o][1:] != full[o][:-1]) | (check[o][1:] != check[o][:-1])
+    low = np.empty(len(o), np.int64)
+    low[o] = who[o][np.flatnonzero(head)][np.cumsum(head) - 1]
+    return low
 
 
 def to_runs(pos: np.ndarray) -> bytes:
@@ -249,10 +391,8 @@ def to_runs(pos: np.ndarray) -> bytes:
 def substring_dedup(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
     """doc_id, n_words, n_removed, removed (word ranges, end excluded), kept (words joined by one space)."""
     found = written(removals(docs, window, gram), "removals")
-    size = found.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.aggregate("runs", F.lit(0).cast("long"), lambda a, x: a + F.octet_length(x))), F.lit(0)).alias("b")).first()
-    found = F.broadcast(found) if size["b"] + 64 * size["n"] <= BROADCAST_BYTES else found
     rows = docs.select("doc_id", "text", F.xxhash64("text").alias("row_key"))
-    joined = rows.join(found, ["doc_id", "row_key"], "left").select("doc_id", "text", "runs")
+    joined = with_side(rows, found, "runs", "left").select("doc_id", "text", "runs")
     arrow = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_removed", pa.int64()), ("removed", pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))), ("kept", pa.string())])
 
     def cut(batches):
@@ -278,6 +418,7 @@ def substring_dedup(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) ->
 
 
 def op8_substring_dedup(spark, sf_dir: str) -> DataFrame:
+    """Every document without the windows that an earlier one has; see the module for nulls, ties and empty tables."""
     out = substring_dedup(spark.read.parquet(f"{sf_dir}/documents.parquet"))
     return out.select("doc_id", "n_words", "n_removed", F.sha2(F.col("kept").cast("binary"), 256).alias("kept_sha256"))
 

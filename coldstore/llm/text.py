@@ -7,6 +7,8 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
+from coldstore.runtime import process_cache
+
 U64 = np.uint64
 #: The bytes that separate words (space and 0x09-0x0D).
 SEPARATORS = (0x09, 0x0A, 0x0B, 0x0C, 0x0D, 0x20)
@@ -38,8 +40,6 @@ def odd_constants(n: int, seed: int) -> np.ndarray:
 
 def powers(n: int, inverse: bool = False) -> np.ndarray:
     """1, P, P^2, ... modulo 2^64 (or of P's inverse); kept for the process, grown on demand."""
-    from coldstore.runtime import process_cache
-
     key, cache = ("powers", inverse), process_cache()
     got = cache.get(key)
     if got is None or len(got) < n:
@@ -103,6 +103,23 @@ def word_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndar
     return mix((acc[end] - acc[start]) * powers(n, True)[start])
 
 
+def word_checks(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """Another 64-bit hash of each span, unlike word_hashes: mixed 8-byte chunks, added up."""
+    if not len(start):
+        return np.zeros(0, np.uint64)
+    size = end - start
+    n = np.maximum(1, -(-size // 8))
+    part = spread(n)
+    at = np.repeat(start, n) + part * 8
+    left = np.clip(np.repeat(end, n) - at, 0, 8)
+    room = np.zeros(len(data) + 8, np.uint8)
+    room[: len(data)] = data
+    chunk = np.lib.stride_tricks.sliding_window_view(room, 8)[at].view(np.uint64).ravel()
+    chunk &= np.array([(1 << 8 * i) - 1 for i in range(9)], np.uint64)[left]
+    mixed = mix(chunk ^ mix(part.astype(np.uint64) + U64(0x5851F42D4C957F2D)))
+    return mix(np.add.reduceat(mixed, np.cumsum(n) - n) + size.astype(np.uint64))
+
+
 def runs(doc: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
     """First index and length of each text's stretch in a sorted text-number column."""
     count = np.bincount(doc, minlength=n)
@@ -127,9 +144,11 @@ def packed(lists_flat: np.ndarray, counts: np.ndarray) -> pa.Array:
     return pa.Array.from_buffers(pa.large_binary(), len(counts), [None, pa.py_buffer(offs), pa.py_buffer(flat)])
 
 
-def segments(data: np.ndarray, offs: np.ndarray) -> tuple[pa.Array, np.ndarray]:
+def segments(data: np.ndarray, offs: np.ndarray, whole: np.ndarray | None = None) -> tuple[pa.Array, np.ndarray]:
     """Texts cut where a pre-token surely begins: (segment strings as an Arrow dictionary array, segments per text).
 
+    `whole` marks texts that stay in one segment.
+
     Cuts are made before a space that follows or precedes an ASCII non-space, between an ASCII letter or
     digit and other ASCII punctuation than the apostrophe, and around a single line feed between ASCII
     non-spaces. No match of a splitter whose matches are a run of letters, of digits or of other signs,
@@ -152,6 +171,8 @@ def segments(data: np.ndarray, offs: np.ndarray) -> tuple[pa.Array, np.ndarray]:
     graph = (k >= 1) & (k <= 3)
     cut[:-1] |= (k[:-1] == 4) & graph[1:]
     cut[2:] |= graph[:-2] & (k[1:-1] == 5) & graph[2:]
+    if whole is not None and whole.any():
+        cut &= ~np.repeat(whole, np.diff(offs))
     cut[offs[offs < n]] = True
     cuts = np.flatnonzero(cut)
     bounds = np.append(cuts, n).astype(np.int32)
@@ -160,10 +181,10 @@ def segments(data: np.ndarray, offs: np.ndarray) -> tuple[pa.Array, np.ndarray]:
     return col.dictionary_encode(), np.bincount(doc, minlength=len(offs) - 1)
 
 
-def token_lists(col: pa.Array, encode_unique) -> tuple[np.ndarray, np.ndarray]:
+def token_lists(col: pa.Array, encode_unique, whole: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
     """All ids of a string column and the count per text. encode_unique: list of segments to a list of packed 32-bit ids."""
     data, offs = buffers(col)
-    coded, per_text = segments(data, offs)
+    coded, per_text = segments(data, offs, whole)
     if len(coded) == 0:
         return np.zeros(0, np.uint32), np.zeros(len(offs) - 1, np.int64)
     lists = encode_unique(coded.dictionary.to_pylist())

@@ -259,12 +259,49 @@ def test_substring_dedup(docs, rows):
 
 
 def test_count_min_loses_no_window(spark, monkeypatch):
-    """A sketch far too small for its input lets more pass and changes nothing."""
+    """A sketch far too small, ranges in other numbers, frequent anchors in parts and joins by shuffle change nothing."""
     df = spark.createDataFrame([(r[0], r[1]) for r in corpus(4)], "doc_id long, text string")
-    a = Counter(tuple(r) for r in substring.substring_dedup(df, 12, 5).select("doc_id", "n_removed", "kept").collect())
-    monkeypatch.setattr(substring, "SLICE", 64)
-    monkeypatch.setattr(substring, "MAX_CELLS", 64)
-    assert a == Counter(tuple(r) for r in substring.substring_dedup(df, 12, 5).select("doc_id", "n_removed", "kept").collect())
+    get = lambda: Counter(tuple(r) for r in substring.substring_dedup(df, 12, 5).select("doc_id", "n_removed", "kept").collect())
+    a = get()
+    monkeypatch.setattr(substring, "FREQUENT", 2)
+    monkeypatch.setattr(substring, "GATHER", 40)
+    monkeypatch.setattr(substring, "PIECE", 400)
+    monkeypatch.setattr(substring, "BROADCAST_BYTES", 0)
+    assert a == get()
+    monkeypatch.setattr(substring.Shape, "cells_of", lambda self, x: [np.zeros(len(x), np.int32)] * 2)
+    assert a == get()
+
+
+def test_sketch_bounds_counts_from_above(spark):
+    """Every anchor of two documents is answered, and an estimate is never below the count."""
+    rows = [(r[0], r[1]) for r in corpus(5) if r[0] is not None]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    keyed = df.select("text", "doc_id", F.xxhash64("text").alias("row_key"))
+    found, (name, spans) = substring.repeating_anchors(keyed, substring.Shape(20_000, 4), 12, 5)
+    got = defaultdict(set)
+    for r in found.collect():
+        for x in r["anchors"]:
+            for a in np.frombuffer(x, np.uint64).tolist():
+                got[a].add((r["doc_id"], r["row_key"]))
+    import pyarrow as pa
+
+    where = defaultdict(set)
+    for r in keyed.collect():
+        _, anchor = substring.anchors(pa.array([r["text"]], pa.string()), 12, 5)
+        for a in anchor.tolist():
+            where[a].add((r["doc_id"], r["row_key"]))
+    assert any(len(v) > 1 for v in where.values())
+    assert all(got[a] == v for a, v in where.items() if len(v) > 1)
+    assert sum(len(v) == 1 and bool(got[a]) for a, v in where.items()) < 0.2 * len(where)
+
+
+def test_word_checks_tell_words_apart():
+    from coldstore.llm.text import word_checks
+
+    words = [w.encode() for w in ["a", "b", "ab", "ba", "aaaaaaaa", "aaaaaaaaa", "aaaaaaaab", "b" * 17, "b" * 16, "a\x00", "a\x00\x00", "x" * 8 + "y" * 8, "y" * 8 + "x" * 8]]
+    data, end = np.frombuffer(b"".join(words), np.uint8), np.cumsum([len(w) for w in words])
+    got = word_checks(data, end - [len(w) for w in words], end)
+    assert len(set(got.tolist())) == len(words) and got[0] == word_checks(np.frombuffer(b"zza", np.uint8), np.array([2]), np.array([3]))[0]
 
 
 def test_bpe_equals_tiktoken(docs, rows):
@@ -324,7 +361,24 @@ def test_token_planes(spark, docs, rows, mode):
         ids = np.array([*tok.encode(text or "", add_special_tokens=False).ids, 1], "<u4").tobytes()
         assert (r["doc_id"], r["start"], bytes(r["ids"])) == (doc, at, ids)
         at += len(ids) // 4
-    assert zlib.crc32(b"") == 0
+
+
+@pytest.mark.parametrize("name", ["word_bpe_49k.json", "byte_bpe_50k.json"])
+def test_added_tokens_and_other_tokenizers(name):
+    """Texts with added tokens, and all texts of a tokenizer that the cutting rule does not fit, have the library's ids."""
+    from coldstore import _tokenizer_assets as P
+    import pyarrow as pa
+
+    from coldstore.llm.text import token_lists
+
+    tok = planes.WordTokenizer(P.path(name))
+    assert tok.fits == (name == "word_bpe_49k.json") and "<|endoftext|>" in tok.raw
+    rng = random.Random(3)
+    bits = ["<|endoftext|>", "<|startoftext|>", "<|ENDOFTEXT|>", " ", "\n", "a", "Bc", "'s", "é", "日", "1", "<|", "|>", "\t", "\u0301", "."]
+    odd = ["end <|endoftext|> go", "<|startoftext|>", "<|endoftext|>" * 3] + ["".join(rng.choice(bits) for _ in range(rng.randint(0, 14))) for _ in range(3000)]
+    ids, count = token_lists(pa.array(odd), tok.encode, tok.whole(pa.array(odd)))
+    want = [e.ids for e in tok.tok.encode_batch(odd, add_special_tokens=False)]
+    assert [x.tolist() for x in np.split(ids, np.cumsum(count)[:-1])] == want
 
 
 @pytest.mark.parametrize("mode", ["byte", "bit"])
@@ -342,7 +396,7 @@ def test_plane_files_hold_any_ids(mode):
         w.add(i if i else None, d)
     w.close()
     r = planes.Reader(f)
-    assert all(np.array_equal(r.ids(s, n), docs[0 if i == planes.NULL_ID else i]) for i, s, n in r.docs.tolist())
+    assert w.n_docs == len(docs) and all(np.array_equal(r.ids(s, n), docs[0 if i == planes.NULL_ID else i]) for i, s, n in r.docs.tolist())
     whole = np.concatenate(docs)
     for s in range(0, len(whole), 777):
         assert np.array_equal(r.ids(s, 333), whole[s : s + 333])
@@ -368,6 +422,32 @@ def test_mixing(docs, rows):
     assert Counter((r["doc_id"], r["taken"]) for r in mixing.mix_sources(docs.repartition(5)).collect()) == Counter((r["doc_id"], r["taken"]) for r in out)
 
 
+def test_every_mix_goes_through_the_flow(docs, monkeypatch):
+    """Disjoint sources too: what the flow sends is what is taken."""
+    seen = []
+
+    def flow(patterns, quotas, most):
+        seen.append((patterns, quotas))
+        return [[0] * len(quotas) for _ in patterns]
+
+    monkeypatch.setattr(mixing, "cheapest_flow", flow)
+    assert sum(r["taken"] for r in mixing.mix_sources(docs).collect()) == 0 and len(seen) == 1
+    assert mixing.mixed_documents(docs).count() == 0 and len(seen) == 2
+    assert all(len(members) == 1 for members, _ in seen[0][0])
+
+
+def test_mixed_documents_decide_row_by_row(docs, rows):
+    """Copies of rows that share a doc_id are their own, and clashing columns travel along."""
+    clash = docs.withColumns({"o": F.lit(1), "p": F.lit("x"), "whole": F.lit(2), "times": F.lit(3), "row": F.lit(4), "__id": F.lit(5)})
+    out = mixing.mixed_documents(clash)
+    assert out.columns == clash.columns
+    key = lambda r: (r["doc_id"], r["text"], r["source"])
+    got = Counter(key(r) for r in out.collect())
+    plan = mixing.mix_sources(docs.withColumn("doc_id", F.col("doc_id")), seed=9)
+    assert sum(got.values()) == plan.agg(F.sum("copies")).first()[0]
+    assert set(got) <= {(r[0], r[1], r[3]) for r in rows}
+
+
 def test_targets_by_hand():
     assert mixing.fill_targets([100, 100, 100], [5, 2, 1]) == pytest.approx([200.0, 500 / 3, 250 / 3])
     assert mixing.fill_targets([10, 1000], [5, 2]) == [20.0, 1495.0]
@@ -406,10 +486,30 @@ def test_min_cost_flow_is_cheapest(seed):
     assert (-sum(map(sum, sent)), flow_cost(patterns, sent, 2)) == best
 
 
-def test_overlapping_sources(docs):
+def test_overlapping_sources(docs, rows):
+    """Each pattern is taken as often as a cheapest flow, found by trying all, sends through it (to within one document)."""
     member = F.when(F.col("doc_id") % 3 == 0, F.array(F.lit("a"), F.lit("b"))).when(F.col("doc_id") % 3 == 1, F.array(F.lit("a"))).otherwise(F.array(F.lit("b")))
     out = mixing.mix_sources(docs, membership=member).collect()
     assert all(r["taken"] <= 2 * r["size"] for r in out) and sum(r["taken"] for r in out) > 0
+    words, taken = Counter(), Counter()
+    for r in out:
+        words[tuple(r["pattern"])] += r["size"]
+        taken[tuple(r["pattern"])] += r["taken"]
+    total = [sum(n for p, n in words.items() if s in p) for s in "ab"]
+    want = [round(x) for x in mixing.fill_targets(total, [5, 2])]
+    patterns = [(("a",), "a"), (("b",), "b"), (("a", "b"), "ab")]
+    best = None
+    step = max(1, sum(words.values()) // 60)
+    for both in range(0, 2 * words["a", "b"] + 1, step):
+        for part in range(0, both + 1, step):  # of the shared words, how many go to a
+            a, b = min(2 * words[("a",)], max(0, want[0] - part)), min(2 * words[("b",)], max(0, want[1] - (both - part)))
+            got = [min(want[0], a + part), min(want[1], b + both - part)]
+            over = sum(2 * max(0, x - words[p]) for x, (p, _) in zip((a, b, both), patterns, strict=True))
+            key = (-sum(got), over)
+            best = key if best is None or key < best else best
+    paid = sum(2 * max(0, taken[p] - words[p]) for p, _ in patterns)
+    big = max(r["size"] for r in out)
+    assert abs(sum(taken.values()) + best[0]) <= 3 * big + step and paid <= best[1] + 6 * big + 4 * step
 
 
 def test_language_id(spark, data):
