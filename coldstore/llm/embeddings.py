@@ -1,18 +1,25 @@
 """Embedding near-dedup by Euclidean p-stable hashing, with exact cosine checks.
 
 Vectors are brought to length one; in each of several tables, quantised random projections name a bucket.
-Equal vectors (per label) are one class, so thousands of copies cost one row. A bucket with two or more
-classes is compared as a matrix product, large ones in tiles of pairs of sub-blocks. A pair is counted
-in the first table in which it meets, so nothing needs a distinct over pairs, and a tile hands on only
+Equal vectors (per label) are one class, so thousands of copies cost one row. Into its buckets a class
+sends 32 bytes, the signs of random projections, not its vector: two classes of a bucket whose signs
+differ too often to be near (beyond six standard deviations of what the threshold gives) have nothing to
+do with each other, and the rest of a bucket hands on a forest. What the forests of all tables connect is
+a group, and each vector is sent to its group once (large groups are cut into blocks that meet in pairs).
+There cosines are computed exactly, so nothing below the threshold is linked, and a tile hands on only
 link counts and a spanning forest, never its pairs.
 
 The number of tables follows from the hash family: at the threshold distance one projection agrees with
 probability p, `projections` of them with p**projections, and tables are added until a pair at the
-threshold is missed by all with probability 1 - recall at most. Buckets have no cap.
+threshold is missed by all with probability 1 - recall at most. Projections are so many that about CROWD
+unrelated vectors share a bucket, as comparing signs is cheap. Buckets have no cap: a large one is worked
+through in stretches against the members that stand for it, and members of a batch that all but agree are
+joined before the shuffle.
 
 Defined results: vectors that are null, empty, zero, or hold null or non-finite components link with
 nothing, like those with a null label or null vec_id; vectors of different lengths are not compared;
-rows of equal vec_id are rows of their own in counts; an empty table gives an empty result.
+long vectors are compared whole; rows of equal vec_id are rows of their own in counts; an empty table
+gives an empty result; extra columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -24,12 +31,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from coldstore.llm.components import components
-from coldstore.llm.text import mix, spread
-from coldstore.runtime import shuffle_width, written
+from coldstore.llm.components import components, forest, rooted
+from coldstore.llm.text import mix, packed, spread
+from coldstore.runtime import shuffle_width, tidy, written
 
 THRESHOLD, WIDTH, RECALL, SEED = 0.93, 1.2, 0.985, 10
-SUB = 2048
+#: Unrelated vectors that a bucket is made for; sign bits of a sketch; classes of a block; members of a stretch.
+CROWD, SIGNS, SUB, STRETCH = 64, 256, 2048, 1024
 
 
 def agreement(width: float, distance: float) -> float:
@@ -43,7 +51,7 @@ def design(n: int, threshold: float = THRESHOLD, width: float = WIDTH, recall: f
     """Projections per table and tables for about n vectors compared with each other."""
     near = agreement(width, math.sqrt(2 - 2 * threshold))
     far = agreement(width, math.sqrt(2))
-    k = max(2, min(24, round(math.log(max(n, 2)) / -math.log(far))))
+    k = max(2, min(24, round(math.log(max(n / CROWD, 2)) / -math.log(far))))
     return k, max(1, math.ceil(math.log(1 - recall) / math.log(1 - near**k)))
 
 
@@ -64,47 +72,160 @@ def bucket_keys(m: np.ndarray, k: int, tables: int, width: float, seed: int) ->
     return out.view(np.int64)
 
 
+def sign_bound(threshold: float) -> int:
+    """Sign bits that near vectors differ in at most: six standard deviations above the mean at the threshold."""
+    p = math.acos(threshold) / math.pi
+    return min(SIGNS, math.ceil(SIGNS * p + 6 * math.sqrt(SIGNS * p * (1 - p))))
+
+
+def sign_bits(unit: np.ndarray, seed: int) -> np.ndarray:
+    """Signs of SIGNS random projections of each row, as 64-bit words."""
+    rng = np.random.default_rng([seed, unit.shape[1], SIGNS])
+    return np.packbits(unit @ rng.standard_normal((unit.shape[1], SIGNS)) > 0, axis=1).view(np.uint64)
+
+
+def differing(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Bits in which each row of a differs from each row of b."""
+    out = np.zeros((len(a), len(b)), np.int64)
+    for i in range(a.shape[1]):
+        out += np.bitwise_count(a[:, None, i] ^ b[None, :, i])
+    return out
+
+
+def alike(bits: np.ndarray, bound: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """A forest that joins rows whose bits differ in `bound` places at most (as node and root), and the rows that stand for all.
+
+    Up to STRETCH rows all pairs count. Beyond, a row that differs little from one that stands for it stands
+    back, and later rows are compared with those that stand a little more loosely, which may join more, never less.
+    """
+    if len(bits) <= STRETCH:
+        x, y = np.nonzero(np.triu(differing(bits, bits) <= bound, 1))
+        return *rooted(x, y), np.arange(len(bits))
+    near = bound // 4
+    stand, a, b = np.zeros(0, np.int64), [], []
+    for lo in range(0, len(bits), STRETCH):
+        own = np.arange(lo, min(lo + STRETCH, len(bits)))
+        d = differing(bits[own], bits[own])
+        x, y = np.nonzero(np.triu(d <= bound, 1))
+        edges = [(own[x], own[y])]
+        back = np.triu(d <= near, 1).any(0)  # an earlier row of the stretch is near enough
+        for at in range(0, len(stand), STRETCH):
+            with_ = stand[at : at + STRETCH]
+            d = differing(bits[own], bits[with_])
+            x, y = np.nonzero(d <= bound + 2 * near)
+            edges.append((own[x], with_[y]))
+            back |= (d <= near).any(1)
+        node, root = rooted(*(np.concatenate(e) for e in zip(*edges, strict=True)))
+        a.append(node), b.append(root)
+        stand = np.concatenate((stand, own[~back]))
+    return *rooted(np.concatenate(a), np.concatenate(b)), stand
+
+
+SENT = "key long, rep long, other long, bits binary"
+SENT_ARROW = pa.schema([("key", pa.int64()), ("rep", pa.int64()), ("other", pa.int64()), ("bits", pa.binary())])
+EDGE_ARROW = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+#: Members of a bucket in one batch from which on those that all but agree are joined before the shuffle.
+CROWDED = 64
+
+
+def into_buckets(k: int, tables: int, width: float, seed: int, bound: int):
+    """Classes (label, embedding, rep) to rows for their buckets, and edges found on the way."""
+
+    def run(batches):
+        for batch in batches:
+            for i in range(0, batch.num_rows, 4096):
+                part = batch.slice(i, 4096)
+                lens = part.column(1).value_lengths().to_numpy()
+                for d in np.unique(lens):
+                    p = part.filter(pa.array(lens == d))
+                    unit = unit_rows(p.column(1))
+                    keys = bucket_keys(unit, k, tables, width, seed).view(np.uint64)
+                    keys = mix(keys ^ mix(p.column(0).cast(pa.int64()).to_numpy().view(np.uint64))[:, None] ^ mix(np.arange(1, tables + 1, dtype=np.uint64))[None, :])
+                    bits, rep = sign_bits(unit, seed), p.column(2).to_numpy()
+                    stays, a, b = np.ones(keys.shape, bool), [], []
+                    for t in range(tables):
+                        o = np.argsort(keys[:, t])
+                        at = np.append(np.flatnonzero(np.append(True, keys[o, t][1:] != keys[o, t][:-1])), len(o))
+                        for g in np.flatnonzero(np.diff(at) >= CROWDED):
+                            own = o[at[g] : at[g + 1]]
+                            back = np.triu(differing(bits[own], bits[own]) <= bound // 4, 1)
+                            gone = back.any(0)
+                            stays[own[gone], t] = False
+                            a.append(rep[own[gone]]), b.append(rep[own[back.argmax(0)[gone]]])
+                    row, t = np.nonzero(stays)
+                    yield pa.RecordBatch.from_arrays([pa.array(keys[row, t].view(np.int64)), pa.array(rep[row]), pa.nulls(len(row), pa.int64()), packed(bits[row].ravel(), np.full(len(row), bits.shape[1]))], schema=SENT_ARROW)
+                    if a:
+                        a, b = rooted(np.concatenate(a), np.concatenate(b))
+                        yield pa.RecordBatch.from_arrays([pa.array(mix(a.view(np.uint64)).view(np.int64)), pa.array(a), pa.array(b), pa.nulls(len(a), pa.binary())], schema=SENT_ARROW)
+
+    return run
+
+
+def within_buckets(bound: int):
+    """Rows sorted by key: a forest of the members of each bucket that may be near."""
+
+    def run(batches):
+        held, now = [], None
+
+        def out():
+            rep = np.concatenate([r for r, _ in held])
+            if len(rep) < 2:
+                return
+            # rows of a crowded batch stood back for others: what compares them is as loose as that
+            node, root, _ = alike(np.concatenate([x for _, x in held]), bound + (2 * (bound // 4) if len(rep) >= CROWDED else 0))
+            if len(node):
+                yield pa.RecordBatch.from_arrays([pa.array(rep[node]), pa.array(rep[root])], schema=EDGE_ARROW)
+
+        for batch in batches:
+            key, rep, other = (batch.column(i).to_numpy(zero_copy_only=False) for i in range(3))
+            edge = np.asarray(batch.column(2).is_valid())
+            if edge.any():
+                yield pa.RecordBatch.from_arrays([pa.array(rep[edge]), pa.array(other[edge].astype(np.int64))], schema=EDGE_ARROW)
+            own = np.flatnonzero(~edge)
+            if not len(own):
+                continue
+            bits = np.frombuffer(b"".join(batch.column(3).filter(pa.array(~edge)).to_pylist()), np.uint64).reshape(-1, SIGNS // 64)
+            key, rep = key[own], rep[own]
+            at = np.append(np.flatnonzero(np.append(True, key[1:] != key[:-1])), len(key))
+            for lo, hi in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
+                if key[lo] != now and held:
+                    yield from out()
+                    held = []
+                now = key[lo]
+                held.append((rep[lo:hi], bits[lo:hi]))
+        if held:
+            yield from out()
+
+    return run
+
+
 def near_duplicates(vectors: DataFrame, threshold: float = THRESHOLD, width: float = WIDTH, recall: float = RECALL, seed: int = SEED) -> DataFrame:
     """vec_id, n_links, component_id, kept for every row of vectors."""
     spark = vectors.sparkSession
     rows = vectors.select("vec_id", "embedding", "label")
     clean = F.col("vec_id").isNotNull() & F.col("label").isNotNull() & (F.size("embedding") > 0) & ~F.exists("embedding", lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf"))) & F.exists("embedding", lambda x: x != 0)
-    # classes: equal vectors of a label; a null flag makes bad rows classes of nobody
     good = rows.where(clean)
     classes = written(good.groupBy("label", "embedding").agg(F.min("vec_id").alias("rep"), F.count(F.lit(1)).alias("copies")), "classes")
     most = classes.groupBy("label").count().agg(F.max("count")).first()[0] or 0
     k, tables = design(most, threshold, width, recall)
-
-    keyed = pa.schema([("t", pa.int32()), ("label", pa.int64()), ("bucket", pa.int64()), ("rep", pa.int64())])
-
-    def hash_rows(batches):
-        for batch in batches:
-            for i in range(0, batch.num_rows, 4096):
-                part = batch.slice(i, 4096)
-                lens = part.column(1).value_lengths().to_numpy()
-                for d in np.unique(lens):
-                    p = part.filter(pa.array(lens == d))
-                    keys = bucket_keys(unit_rows(p.column(1)), k, tables, width, seed)
-                    n = len(keys)
-                    yield pa.RecordBatch.from_arrays([pa.array(np.tile(np.arange(tables, dtype=np.int32), n)), pa.array(np.repeat(p.column(0).cast(pa.int64()).to_numpy(), tables)), pa.array(keys.ravel()), pa.array(np.repeat(p.column(2).to_numpy(), tables))], schema=keyed)
-
-    placed = written(classes.select("label", "embedding", "rep").mapInArrow(hash_rows, "t int, label long, bucket long, rep long"), "buckets")
-    sizes = placed.groupBy("t", "label", "bucket").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    # sub-blocks of large buckets meet pairwise; a tile is (bucket, i, j) with i <= j
-    blocks = F.ceil(F.col("n") / SUB).cast("int")
-    member = placed.join(sizes.withColumn("blocks", blocks), ["t", "label", "bucket"]).withColumn("own", F.pmod(F.xxhash64("rep", "t"), F.col("blocks")).cast("int"))
-    other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")
-    tiles = member.select("t", "label", "bucket", "rep", "own", other).select("rep", "own", F.xxhash64("t", "label", "bucket", F.least("own", "other"), F.greatest("own", "other")).alias("tile"), "t", (F.least("own", "other") == F.greatest("own", "other")).alias("single"))
-    loaded = tiles.join(classes.select("rep", "copies", "embedding"), "rep").select("tile", "t", "single", "own", "rep", "copies", "embedding")
-    loaded = loaded.repartition(shuffle_width(spark), "tile").sortWithinPartitions("tile")
+    bound, wide = sign_bound(threshold), shuffle_width(spark)
+    sent = classes.select("label", "embedding", "rep").mapInArrow(tidy(into_buckets(k, tables, width, seed, bound)), SENT)
+    edges = sent.repartition(wide, "key").sortWithinPartitions("key").mapInArrow(tidy(within_buckets(bound)), "a long, b long")
+    group = written(components(edges).select(F.col("node").alias("rep"), F.col("component").alias("grp")), "groups")
+    # blocks of large groups meet pairwise; a tile is (group, i, j) with i <= j
+    blocks = group.groupBy("grp").agg(F.ceil(F.count(F.lit(1)) / SUB).cast("int").alias("blocks"))
+    member = classes.select("rep", "copies", "embedding").join(group.join(blocks, "grp"), "rep").withColumn("own", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+    tiles = member.select("grp", "rep", "copies", "embedding", "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
+    tiles = tiles.select(F.xxhash64("grp", F.least("own", "other"), F.greatest("own", "other")).alias("tile"), (F.col("own") == F.col("other")).alias("at_home"), "own", "rep", "copies", "embedding")
+    tiles = tiles.repartition(wide, "tile").sortWithinPartitions("tile")
     found = pa.schema([("rep", pa.int64()), ("links", pa.int64()), ("root", pa.int64())])
 
     def compare(batches):
-        for ids, links, root in map(lambda x: link_tiles(x, k, tables, width, seed, threshold), whole_tiles(batches)):
+        for ids, links, root in map(lambda x: link_tiles(x, threshold), whole_tiles(batches)):
             if len(ids):
                 yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(links), pa.array(root)], schema=found)
 
-    pairs = written(loaded.mapInArrow(compare, "rep long, links long, root long"), "links")
+    pairs = written(tiles.mapInArrow(tidy(compare), "rep long, links long, root long"), "links")
     counts = pairs.groupBy(F.col("rep").alias("node")).agg(F.sum("links").alias("links"))
     comp = components(pairs, "rep", "root")
     per_class = written(classes.select("label", "embedding", "rep", "copies").join(counts, F.col("rep") == F.col("node"), "left").drop("node").join(comp, F.col("rep") == F.col("node"), "left").select(
@@ -133,18 +254,22 @@ def whole_tiles(batches, rows: int = 8192):
         yield pa.Table.from_batches(held).combine_chunks()
 
 
-def link_tiles(table: pa.Table, k: int, tables: int, width: float, seed: int, threshold: float):
-    """Class, links in its tile and a root to join, for classes that have links in these tiles."""
-    tile, t, single, own, rep, copies = (table.column(i).to_numpy() for i in range(6))
-    vec = table.column(6).combine_chunks()
+def link_tiles(table: pa.Table, threshold: float):
+    """Class, links in its tile and a root to join, for classes that have links in these tiles.
+
+    A tile of one block holds rows at home; one of two blocks holds the pairs between them, and only those.
+    """
+    tile, home, own, rep, copies = (table.column(i).to_numpy() for i in range(5))
+    vec = table.column(5).combine_chunks()
     if isinstance(vec, pa.ChunkedArray):
         vec = vec.chunk(0)
     lens = vec.value_lengths().to_numpy()
     ids, links, roots = [], [], []
     for d in np.unique(lens):
         of = np.flatnonzero(lens == d)
-        unit = unit_rows(vec.take(pa.array(of)))
-        keys = bucket_keys(unit, k, tables, width, seed)
+        part = vec.take(pa.array(of))
+        unit = unit_rows(part)
+        raw = part.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(len(of), -1)
         begin = np.flatnonzero(np.append(True, tile[of][1:] != tile[of][:-1]))
         count = np.diff(np.append(begin, len(of)))
         a, b = [], []
@@ -164,16 +289,13 @@ def link_tiles(table: pa.Table, k: int, tables: int, width: float, seed: int, th
                 x += lo
                 a.append(s + x[x < y]), b.append(s + y[x < y])
         a, b = np.concatenate(a), np.concatenate(b)
-        raw = vec.take(pa.array(of)).flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(len(of), -1)
         for lo in range(0, len(a), 65536):
             x, y = a[lo : lo + 65536], b[lo : lo + 65536]
             u, v = raw[x], raw[y]
             close = np.einsum("ij,ij->i", u, v) / np.sqrt(np.einsum("ij,ij->i", u, u) * np.einsum("ij,ij->i", v, v))
             odd = ~np.isfinite(close)  # squares out of range: the scaled rows decide
             close[odd] = np.einsum("ij,ij->i", unit[x[odd]], unit[y[odd]])
-            ok = (close >= threshold) & (single[of[x]] | (own[of[x]] != own[of[y]]))
-            # the first table in which the two meet counts the pair
-            ok &= (keys[x] == keys[y]).argmax(1) == t[of[x]]
+            ok = (close >= threshold) & (home[of[x]] | (own[of[x]] != own[of[y]]))
             x, y = x[ok], y[ok]
             if not len(x):
                 continue
@@ -186,23 +308,8 @@ def link_tiles(table: pa.Table, k: int, tables: int, width: float, seed: int, th
     return np.concatenate(ids), np.concatenate(links), np.concatenate(roots)
 
 
-def forest(x: np.ndarray, y: np.ndarray, n: int) -> np.ndarray:
-    """A root for every node: least node of its component, by hooking and pointer jumping."""
-    root = np.arange(n)
-    while True:
-        low = np.minimum(root[x], root[y])
-        new = root.copy()
-        np.minimum.at(new, root[x], low)
-        np.minimum.at(new, root[y], low)
-        new = new[new]
-        while not np.array_equal(new, new[new]):
-            new = new[new]
-        if np.array_equal(new, root):
-            return root
-        root = new
-
-
 def op10_embedding_near_dedup(spark, sf_dir: str) -> DataFrame:
+    """Links and components of all vectors; see the module for nulls, zeros, ties, repeated rows and empty tables."""
     return near_duplicates(spark.read.parquet(f"{sf_dir}/embeddings.parquet"))
 
 

@@ -19,7 +19,7 @@ a task of its own; a task hands on link counts and a spanning forest, never its
 Defined results: null texts and texts without words have empty sets and link with nothing; shorter texts
 than a shingle are one shingle of all their words; rows with equal doc_id are documents of their own;
 a null doc_id takes part in links and gets the component of its class (null if no member has a doc_id); texts are read whole; an empty table gives
-an empty result; extra columns are ignored.
+an empty result; extra columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -29,8 +29,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from coldstore.llm.components import components
-from coldstore.llm.embeddings import forest, whole_tiles
+from coldstore.llm.components import components, forest, rooted
+from coldstore.llm.embeddings import whole_tiles
 from coldstore.llm.text import buffers, mix, odd_constants, packed, pieces, spread, tables, word_hashes, word_spans
 from coldstore.runtime import shuffle_width, small_batches, tidy, written
 
@@ -39,7 +39,7 @@ N, PERCENT = 5, 75
 EXTRA = 0.10
 PIECE = 2 << 20
 #: Classes of a component that are one tree in one task, and classes of a block beyond.
-BLOCK = 2048
+BLOCK = 1024
 LEAF, FAN = 16, 8
 BROADCAST_BYTES = 32 << 20
 
@@ -101,43 +101,66 @@ def scatter(keys: np.ndarray, doc: np.ndarray, buckets: int):
     return o, b[at], np.append(at, len(b))
 
 
-ENTRY = "bucket long, keys binary, who binary, names binary, sizes binary"
-ENTRY_ARROW = pa.schema([("bucket", pa.int64()), *((c, pa.binary()) for c in ("keys", "who", "names", "sizes"))])
+#: Shingles that a task gathers before it sends them on: what repeats among them is counted where it is.
+GATHER = 500_000
+#: keys and who: shingles and the class (a place in names) that has each; shared: shingles that classes elsewhere have.
+#: Rows without keys hand results on: who then has a number per name.
+ENTRY = "bucket long, keys binary, who binary, names binary, sizes binary, shared binary"
+ENTRY_ARROW = pa.schema([("bucket", pa.int64()), *((c, pa.binary()) for c in ("keys", "who", "names", "sizes", "shared"))])
 
 
-def entries(h, doc, names, sizes, buckets):
-    """Rows of packed (shingle, class) entries, one per bucket; names and sizes are those the row refers to."""
-    o, used, at = scatter(h, doc, buckets)
-    rows = []
+def entries(keys, who, names, sizes, buckets, shared=None, kind=np.uint64):
+    """Rows of packed (shingle, class) entries, one per bucket; names and sizes are those the row refers to.
+
+    Counts travel with the low half of each hash: two shingles that agree in it only let more pass.
+    """
+    rows = {}
+    o, used, at = scatter(keys, who, buckets)
     for b, lo, hi in zip(used.tolist(), at[:-1].tolist(), at[1:].tolist(), strict=True):
-        who, back = np.unique(doc[o[lo:hi]], return_inverse=True)
-        rows.append({"bucket": b, "keys": h[o[lo:hi]].tobytes(), "who": back.astype(np.uint16 if len(who) < 65536 else np.uint32).tobytes(), "names": names[who].tobytes(), "sizes": sizes[who].astype(np.int32).tobytes()})
-    return pa.RecordBatch.from_pylist(rows, ENTRY_ARROW)
+        own, back = np.unique(who[o[lo:hi]], return_inverse=True)
+        rows[b] = {"bucket": b, "keys": keys[o[lo:hi]].astype(kind).tobytes(), "who": back.astype(np.uint16 if len(own) < 65536 else np.uint32).tobytes(), "names": names[own].tobytes(), "sizes": sizes[own].astype(np.int32).tobytes(), "shared": b""}
+    if shared is not None and len(shared):
+        o, used, at = scatter(shared, np.zeros(len(shared), np.int64), buckets)
+        for b, lo, hi in zip(used.tolist(), at[:-1].tolist(), at[1:].tolist(), strict=True):
+            rows.setdefault(b, {"bucket": b, "keys": b"", "who": b"", "names": b"", "sizes": b"", "shared": b""})["shared"] = shared[o[lo:hi]].astype(kind).tobytes()
+    return pa.RecordBatch.from_pylist(list(rows.values()), ENTRY_ARROW)
+
+
+def handed_on(bucket: int, names, sizes, numbers):
+    """A row that goes through a bucket as it is."""
+    return pa.RecordBatch.from_pylist([{"bucket": bucket, "keys": None, "who": numbers.astype(np.int64).tobytes(), "names": names.tobytes(), "sizes": sizes.astype(np.int32).tobytes(), "shared": None}], ENTRY_ARROW)
 
 
-def bucket_rows(batches):
-    """Per bucket: shingle, class and size of all its entries. Rows come sorted by bucket."""
+def bucket_rows(batches, kind=np.uint64):
+    """Per bucket: shingle and class of its entries, names and sizes of classes, shingles shared elsewhere; and rows handed on.
+
+    Rows come sorted by bucket. A shingle has at most one entry (two, for chains) per gathering of a task,
+    however many documents hold it, so a bucket is bounded by the work of others, not by one frequent key.
+    """
     held, now = [], None
 
     def out():
-        keys, who, base, names, sizes = [], [], 0, [], []
-        for k, w, n, s in held:
-            k, n = np.frombuffer(k, np.uint64), np.frombuffer(n, np.int64)
-            keys.append(k)
+        keys, who, base, names, sizes, shared = [], [], 0, [], [], []
+        for k, w, n, s, e in held:
+            n = np.frombuffer(n, np.int64)
+            keys.append(np.frombuffer(k, kind))
             who.append(np.frombuffer(w, np.uint16 if len(n) < 65536 else np.uint32).astype(np.int64) + base)
-            names.append(n), sizes.append(np.frombuffer(s, np.int32))
+            names.append(n), sizes.append(np.frombuffer(s, np.int32)), shared.append(np.frombuffer(e, kind))
             base += len(n)
         names, sizes = np.concatenate(names), np.concatenate(sizes)
         uniq, first, back = np.unique(names, return_index=True, return_inverse=True)
-        return np.concatenate(keys), back[np.concatenate(who)], uniq, sizes[first].astype(np.int64)
+        return np.concatenate(keys), back[np.concatenate(who)], uniq, sizes[first].astype(np.int64), np.unique(np.concatenate(shared))
 
     for batch in batches:
-        for b, *rest in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+        for b, k, w, n, s, e in zip(*(c.to_pylist() for c in batch.columns), strict=True):
             if b != now and held:
                 yield out()
                 held = []
             now = b
-            held.append(rest)
+            if k is None:
+                yield None, np.frombuffer(w, np.int64), np.frombuffer(n, np.int64), np.frombuffer(s, np.int32), None
+            else:
+                held.append((k, w, n, s, e))
     if held:
         yield out()
 
@@ -165,22 +188,20 @@ def shared_counts(width: int):
 
     def run(batches):
         held, size = ([], [], []), 0
-        for keys, who, names, sizes in bucket_rows(batches):
-            o = np.argsort(keys)
-            keys, who = keys[o], who[o]
-            same = keys[1:] == keys[:-1]
-            many = np.append(same, False) | np.append(False, same)
-            keys, who = keys[many], who[many]
-            if not len(keys):
-                continue
-            o = np.lexsort((who, keys))  # a class that several batches sent counts once
-            keys, who = keys[o], who[o]
-            once = np.append(True, (keys[1:] != keys[:-1]) | (who[1:] != who[:-1]))
-            keys, who = keys[once], who[once]
-            head = np.append(True, keys[1:] != keys[:-1])
-            group, start = np.cumsum(head) - 1, np.flatnonzero(head)
-            low, high = np.minimum.reduceat(who, start), np.maximum.reduceat(who, start)
-            n = np.bincount(who[(low != high)[group]], minlength=len(names))
+        for keys, who, names, sizes, shared in bucket_rows(batches, np.uint32):
+            if keys is None:
+                n = who
+            else:
+                o = np.lexsort((who, keys))  # a class that several tasks sent counts once
+                keys, who = keys[o], who[o]
+                once = np.append(True, (keys[1:] != keys[:-1]) | (who[1:] != who[:-1])) if len(keys) else np.zeros(0, bool)
+                keys, who = keys[once], who[once]
+                many = np.zeros(len(keys), bool)
+                many[1:] = keys[1:] == keys[:-1]
+                many[:-1] |= many[1:]
+                if len(shared):
+                    many |= shared[np.minimum(np.searchsorted(shared, keys), len(shared) - 1)] == keys
+                n = np.bincount(who[many], minlength=len(names))
             at = np.flatnonzero(n)
             for x, y in zip(held, (names[at], sizes[at], n[at]), strict=True):
                 x.append(y)
@@ -217,38 +238,101 @@ def passing(enough):
     return run
 
 
+def size_level(size: np.ndarray, percent: int) -> np.ndarray:
+    """Sizes of one level may all link as far as sizes go."""
+    return np.floor(np.log(size) / np.log(100.0 / percent) + 1e-9).astype(np.int64)
+
+
 def chains(percent: int):
     """Edges between classes that share an entry, neighbours by size whose sizes allow a link."""
 
     def run(batches):
         arrow = pa.schema([("a", pa.int64()), ("b", pa.int64())])
-        for keys, who, names, sizes in bucket_rows(batches):
+        for keys, who, names, sizes, _ in bucket_rows(batches):
+            if keys is None:  # edges found before
+                yield pa.RecordBatch.from_arrays([pa.array(names), pa.array(who)], schema=arrow)
+                continue
             o = np.lexsort((who, sizes[who], keys))
             keys, who = keys[o], who[o]
             a, b = who[:-1], who[1:]
             ok = (keys[1:] == keys[:-1]) & (a != b) & (100 * sizes[a] >= percent * sizes[b])
-            pair = np.unique(np.minimum(a[ok], b[ok]) * len(names) + np.maximum(a[ok], b[ok]))
-            yield pa.RecordBatch.from_arrays([pa.array(names[pair // len(names)]), pa.array(names[pair % len(names)])], schema=arrow)
+            node, root = rooted(a[ok], b[ok])
+            yield pa.RecordBatch.from_arrays([pa.array(names[node]), pa.array(names[root])], schema=arrow)
 
     return run
 
 
-def emitter(part_of, buckets: int, n: int, names: set | None = None):
+class Gather:
+    """Entries of a task's sets, sent on when there are many: what repeats among them is settled first.
+
+    For counts, a shingle of two classes or more counts for each of them here and goes on as one shared
+    shingle; for chains, classes of one shingle and size level are joined here and only the least and the
+    greatest go on. A class that turns up in several gatherings may count a shingle more than once, which
+    only lets more pass.
+    """
+
+    def __init__(self, buckets: int, percent: int | None = None) -> None:
+        self.buckets, self.percent = buckets, percent
+        self.keys, self.who, self.names, self.sizes, self.n, self.rows = [], [], [], [], 0, 0
+
+    def add(self, keys: np.ndarray, row: np.ndarray, names: np.ndarray, sizes: np.ndarray):
+        """Entries as (shingle, row number), and each row's class and size."""
+        self.keys.append(keys), self.who.append(row + self.rows), self.names.append(names), self.sizes.append(sizes)
+        self.n, self.rows = self.n + len(keys), self.rows + len(names)
+        if self.n >= GATHER:
+            yield from self.flush()
+
+    def flush(self):
+        if self.n:
+            keys, who, names, sizes = (np.concatenate(x) for x in (self.keys, self.who, self.names, self.sizes))
+            uniq, first, back = np.unique(names, return_index=True, return_inverse=True)
+            speaks = first[back] == np.arange(len(names))  # equal sets speak once
+            keep = speaks[who]
+            yield from (self._count if self.percent is None else self._chain)(keys[keep], back[who[keep]], uniq, sizes[first])
+        self.__init__(self.buckets, self.percent)
+
+    def _count(self, keys, who, names, sizes):
+        o = np.argsort(keys)
+        keys, who = keys[o], who[o]
+        many = np.zeros(len(keys), bool)
+        many[1:] = keys[1:] == keys[:-1]
+        many[:-1] |= many[1:]
+        n = np.bincount(who[many], minlength=len(names))
+        hit = np.flatnonzero(n)
+        yield entries(keys[~many], who[~many], names, sizes, self.buckets, np.unique(keys[many]), np.uint32)
+        if len(hit):
+            yield handed_on(int(names[hit[0]]) % self.buckets, names[hit], sizes[hit], n[hit])
+
+    def _chain(self, keys, who, names, sizes):
+        level = size_level(sizes, self.percent)
+        o = np.lexsort((who, sizes[who], keys))
+        keys, who = keys[o], who[o]
+        head = np.append(True, (keys[1:] != keys[:-1]) | (level[who][1:] != level[who][:-1]))
+        start = np.flatnonzero(head)
+        end = np.append(start[1:], len(keys)) - 1
+        group = np.cumsum(head) - 1
+        inner = ~head
+        node, root = rooted(who[inner], who[start][group[inner]])
+        ends = np.unique(np.concatenate((start, end)))
+        yield entries(keys[ends], who[ends], names, sizes, self.buckets)
+        if len(node):
+            yield handed_on(int(names[node[0]]) % self.buckets, names[node], sizes[node], names[root])
+
+
+def emitter(part_of, buckets: int, n: int):
     """Entries of the texts in batches of (text, ...): part_of gives how many of the least hashes each set shows."""
 
     def run(batches):
+        gather = Gather(buckets)
         for batch in batches:
             for part in pieces(batch, "text", PIECE):
                 h, count = shingle_sets(part.column(0), n)
                 name, _ = set_names(h, count)
-                first = np.ones(len(count), bool)  # equal sets of a piece speak once
-                first[:] = False
-                first[np.unique(name, return_index=True)[1]] = True
-                show = np.where(first, np.minimum(part_of(count), count), 0)
-                begin = np.cumsum(count) - count
-                at = np.repeat(begin, show) + spread(show)
+                show = np.minimum(part_of(count), count)
+                at = np.repeat(np.cumsum(count) - count, show) + spread(show)
                 if len(at):
-                    yield entries(h[at], np.repeat(np.arange(len(count)), show), name, count, buckets)
+                    yield from gather.add(h[at], np.repeat(np.arange(len(count)), show), name, count)
+        yield from gather.flush()
 
     return run
 
@@ -260,7 +344,10 @@ def chosen(docs: DataFrame, keys: DataFrame) -> DataFrame:
 
 
 def jaccard_join(docs: DataFrame, n: int = N, percent: int = PERCENT, extra: float = EXTRA, block: int = BLOCK) -> DataFrame:
-    """doc_id, n_shingles, n_links, component_id for every row of docs."""
+    """doc_id, text_key, n_shingles, n_links, component_id, family for every row of docs.
+
+    text_key is the hash of the text; family names the component without regard to doc_ids (null for empty sets).
+    """
     spark = docs.sparkSession
     small_batches(spark)
     width = shuffle_width(spark)
@@ -279,7 +366,7 @@ def jaccard_join(docs: DataFrame, n: int = N, percent: int = PERCENT, extra: flo
     total = described.agg(F.coalesce(F.sum("n_shingles"), F.lit(0))).first()[0]
 
     def dealt(frame, part_of, entries_total):
-        buckets = max(width, entries_total // 500_000)
+        buckets = max(width, entries_total // 2_000_000)
         return frame.select("text").mapInArrow(tidy(emitter(part_of, buckets, n), ("powers",)), ENTRY).repartition(width, "bucket").sortWithinPartitions("bucket")
 
     slack = lambda s: np.maximum(1, np.floor(extra * s)).astype(np.int64)
@@ -306,7 +393,7 @@ def jaccard_join(docs: DataFrame, n: int = N, percent: int = PERCENT, extra: flo
 
     sets = texts.select("text").mapInArrow(tidy(whole, ("powers",)), "name long, shingles binary").groupBy("name").agg(F.first("shingles").alias("shingles"))
     sets = written(left.join(sets, "name"), "left-sets")
-    chained = written(sets.select("shingles", "name", F.col("size")).mapInArrow(tidy(prefix_entries(prefix, max(width, int(rest) // 500_000))), ENTRY).repartition(width, "bucket").sortWithinPartitions("bucket").mapInArrow(tidy(chains(percent)), "a long, b long"), "chains")
+    chained = written(sets.select("shingles", "name", F.col("size")).mapInArrow(tidy(prefix_entries(prefix, max(width, int(rest) // 500_000), percent)), ENTRY).repartition(width, "bucket").sortWithinPartitions("bucket").mapInArrow(tidy(chains(percent)), "a long, b long"), "chains")
     group = written(components(chained).select(F.col("node").alias("name"), F.col("component").alias("grp")), "groups")
     member = sets.join(group, "name").select("name", "grp", "size", "copies", "shingles")
     found = written(tiles_of(member, group, sets, percent, block, width), "links")
@@ -314,22 +401,53 @@ def jaccard_join(docs: DataFrame, n: int = N, percent: int = PERCENT, extra: flo
     linked = components(found, "name", "root")
     reps = linked.join(left.select("name", "rep"), F.col("node") == F.col("name"))
     lowest = reps.groupBy("component").agg(F.min("rep").alias("component_id"))
-    answer = reps.join(lowest, "component").select(F.col("node").alias("l_name"), "component_id").join(counts, F.col("l_name") == counts["name"]).select("l_name", "component_id", "links")
-    per_class = written(classes.join(answer, F.col("name") == F.col("l_name"), "left").select(F.col("name").alias("c_name"), F.col("name2").alias("c_name2"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component_id", "rep").alias("component_id")), "answer")
-    out = described.where("n_shingles > 0").join(per_class, (F.col("name") == F.col("c_name")) & (F.col("name2") == F.col("c_name2"))).select("doc_id", "n_shingles", "n_links", "component_id")
-    empty = described.where("n_shingles = 0").select("doc_id", "n_shingles", F.lit(0).cast("long").alias("n_links"), F.col("doc_id").alias("component_id"))
+    answer = reps.join(lowest, "component").select(F.col("node").alias("l_name"), "component_id", "component").join(counts, F.col("l_name") == counts["name"]).select("l_name", "component_id", "component", "links")
+    per_class = written(classes.join(answer, F.col("name") == F.col("l_name"), "left").select(F.col("name").alias("c_name"), F.col("name2").alias("c_name2"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component_id", "rep").alias("component_id"), F.coalesce("component", "name").alias("family")), "answer")
+    out = described.where("n_shingles > 0").join(per_class, (F.col("name") == F.col("c_name")) & (F.col("name2") == F.col("c_name2"))).select("doc_id", "text_key", "n_shingles", "n_links", "component_id", "family")
+    empty = described.where("n_shingles = 0").select("doc_id", "text_key", "n_shingles", F.lit(0).cast("long").alias("n_links"), F.col("doc_id").alias("component_id"), F.lit(None).cast("long").alias("family"))
     return out.unionByName(empty)
 
 
-def prefix_entries(prefix, buckets: int):
+def one_of_each(docs: DataFrame, **options) -> DataFrame:
+    """docs with one row of each group of near copies: the one of least doc_id (null last), then of least text hash.
+
+    Rows that are linked with nothing stay, empty ones too. Of rows equal in doc_id and text one stays, the least by
+    a hash of all its columns. Decisions are taken by row, so a row that shares the doc_id of a near copy is safe.
+    """
+    place = F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "text_key")
+    rows = written(jaccard_join(docs, **options).where("n_links > 0").groupBy("family", "doc_id", "text_key").agg(F.count(F.lit(1)).alias("n")), "near-copies")
+    first = rows.groupBy("family").agg(F.min(place).alias("first"))
+    rows = written(rows.join(first, "family").select("doc_id", "text_key", "n", (place == F.col("first")).alias("stays")), "near-copies")
+    size = rows.agg(F.count_if(~F.col("stays")).alias("gone"), F.count_if(F.col("stays") & (F.col("n") > 1)).alias("again")).first()
+    # rows travel in one struct, so no column can clash
+    packed_rows = docs.select(F.struct(*docs.columns).alias("row"), "doc_id", F.xxhash64("text").alias("text_key"))
+
+    def within(frame, keys, how, count):
+        k = keys.select(F.col("doc_id").alias("d"), F.col("text_key").alias("t"))
+        return frame.join(F.broadcast(k) if count * 24 <= BROADCAST_BYTES else k, F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("text_key") == F.col("t")), how)
+
+    left = within(packed_rows, rows.where("NOT stays"), "left_anti", size["gone"])
+    if not size["again"]:
+        return left.select("row.*")
+    again = rows.where("stays AND n > 1")
+    many = within(left, again, "left_semi", size["again"]).groupBy("doc_id", "text_key").agg(F.min_by("row", F.xxhash64(F.to_json("row"))).alias("row"))
+    return within(left, again, "left_anti", size["again"]).select("row.*").unionByName(many.select("row.*"))
+
+
+def prefix_entries(prefix, buckets: int, percent: int):
+    """Entries of the least hashes of sets in batches of (shingles, name)."""
+
     def run(batches):
+        gather = Gather(buckets, percent)
         for batch in batches:
-            count = np.array([len(x) // 8 for x in batch.column(0).to_pylist()], np.int64)
-            h = np.frombuffer(b"".join(batch.column(0).to_pylist()), np.uint64)
+            sets = batch.column(0).to_pylist()
+            count = np.array([len(x) // 8 for x in sets], np.int64)
+            h = np.frombuffer(b"".join(sets), np.uint64)
             show = np.minimum(prefix(count), count)
             at = np.repeat(np.cumsum(count) - count, show) + spread(show)
             if len(at):
-                yield entries(h[at], np.repeat(np.arange(len(count)), show), batch.column(1).to_numpy(), count, buckets)
+                yield from gather.add(h[at], np.repeat(np.arange(len(count)), show), batch.column(1).to_numpy(), count)
+        yield from gather.flush()
 
     return run
 
@@ -347,12 +465,17 @@ def tiles_of(member: DataFrame, group: DataFrame, sets: DataFrame, percent: int,
     below = plan.select(F.col("grp").alias("g3"), (F.col("level") + 1).alias("l3"), F.col("parts").alias("below"))
     own = own.join(above, (F.col("grp") == F.col("g2")) & (F.col("level") == F.col("l2")) & (F.col("level") >= 0), "left").join(below, (F.col("grp") == F.col("g3")) & (F.col("level") == F.col("l3")) & (F.col("level") > 0), "left")
     # a tile is a pair of blocks (level, part) <= (level, part); sizes that may link differ by one level at most
-    same = F.transform(F.sequence(F.lit(0), F.col("parts") - 1), lambda o: F.struct(F.col("level").alias("la"), F.least(F.col("part"), o).alias("pa"), F.col("level").alias("lb"), F.greatest(F.col("part"), o).alias("pb")))
-    up = F.when(F.col("above") > 0, F.transform(F.sequence(F.lit(0), F.col("above") - 1), lambda o: F.struct(F.col("level").alias("la"), F.col("part").alias("pa"), (F.col("level") + 1).alias("lb"), o.cast("int").alias("pb"))))
-    down = F.when(F.col("below") > 0, F.transform(F.sequence(F.lit(0), F.col("below") - 1), lambda o: F.struct((F.col("level") - 1).alias("la"), o.cast("int").alias("pa"), F.col("level").alias("lb"), F.col("part").alias("pb"))))
-    kind = "array<struct<la:int,pa:int,lb:int,pb:int>>"
-    meets = F.concat(same.cast(kind), F.coalesce(up.cast(kind), F.array().cast(kind)), F.coalesce(down.cast(kind), F.array().cast(kind)))
-    tiles = own.withColumn("m", F.explode(meets)).select(F.xxhash64("grp", "m").alias("tile"), ((F.col("m.la") != F.col("m.lb")) | (F.col("m.pa") != F.col("m.pb"))).alias("two"), ((F.col("level") == F.col("m.la")) & (F.col("part") == F.col("m.pa"))).alias("left"), "name", "size", "copies", "shingles")
+    # where a level and the one above are a block each, their tile compares the lower block with itself too (alone)
+    block_pair = lambda la, pa, lb, pb, alone: F.struct(la.alias("la"), pa.cast("int").alias("pa"), lb.alias("lb"), pb.cast("int").alias("pb"), alone.alias("alone"))
+    lv, no = F.col("level"), F.lit(False)
+    joined_up, joined_down = (F.col("parts") == 1) & (F.col("above") == 1), (F.col("parts") == 1) & (F.col("below") == 1)
+    parts_of = lambda c: F.sequence(F.lit(0), F.col(c) - 1)
+    same = F.when(~F.coalesce(joined_up, no), F.transform(parts_of("parts"), lambda o: block_pair(lv, F.least(F.col("part"), o), lv, F.greatest(F.col("part"), o), no)))
+    up = F.when(F.col("above") > 0, F.transform(parts_of("above"), lambda o: block_pair(lv, F.col("part"), lv + 1, o, joined_up)))
+    down = F.when(F.col("below") > 0, F.transform(parts_of("below"), lambda o: block_pair(lv - 1, o, lv, F.col("part"), joined_down)))
+    kind = "array<struct<la:int,pa:int,lb:int,pb:int,alone:boolean>>"
+    meets = F.concat(*(F.coalesce(x.cast(kind), F.array().cast(kind)) for x in (same, up, down)))
+    tiles = own.withColumn("m", F.explode(meets)).select(F.xxhash64("grp", "m").alias("tile"), ((F.col("m.la") != F.col("m.lb")) | (F.col("m.pa") != F.col("m.pb"))).alias("two"), ((F.col("level") == F.col("m.la")) & (F.col("part") == F.col("m.pa"))).alias("left"), F.col("m.alone").alias("alone"), "name", "size", "copies", "shingles")
     return tiles.repartition(width, "tile").sortWithinPartitions("tile").mapInArrow(tidy(tile_links(percent)), "name long, links long, root long")
 
 
@@ -366,14 +489,16 @@ def tile_links(percent: int):
             out = [[], [], []]
             for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
                 part = table.slice(a, b - a)
-                two, left, name, size, copies = (part.column(i).to_numpy() for i in range(1, 6))
-                sets = [np.frombuffer(x, np.uint64) for x in part.column(6).to_pylist()]
+                two, left, alone, name, _, copies = (part.column(i).to_numpy() for i in range(1, 7))
+                sets = [np.frombuffer(x, np.uint64) for x in part.column(7).to_pylist()]
                 if two[0]:
                     i, j = np.flatnonzero(left), np.flatnonzero(~left)
-                    if not len(i) or not len(j):
-                        continue
-                    x, y = tree_join([sets[k] for k in i], [sets[k] for k in j], percent)
+                    low = [sets[k] for k in i]
+                    x, y = tree_join(low, [sets[k] for k in j], percent) if len(i) and len(j) else (np.zeros(0, np.int64), np.zeros(0, np.int64))
                     x, y = i[x], j[y]
+                    if alone[0]:
+                        u, v = tree_join(low, None, percent)
+                        x, y = np.concatenate((x, i[u])), np.concatenate((y, i[v]))
                 else:
                     x, y = tree_join(sets, None, percent)
                 if len(x):
@@ -509,7 +634,8 @@ def overlaps(left: list[np.ndarray], right: list[np.ndarray], x: np.ndarray, y:
 
 
 def op1_ngram_jaccard_join(spark, sf_dir: str) -> DataFrame:
-    return jaccard_join(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    """Links and components of all documents; see the module for nulls, empty texts, repeated rows and empty tables."""
+    return jaccard_join(spark.read.parquet(f"{sf_dir}/documents.parquet")).select("doc_id", "n_shingles", "n_links", "component_id")
 
 
 OP1_SQL = """

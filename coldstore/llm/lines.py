@@ -9,13 +9,14 @@ the positions left at depth h are the suffix array restricted to repeats, and eq
 intervals of longest common prefix of h or more. A position that is not the first of its interval starts
 a later copy of h lines; later copies that overlap make one maximal run, and those are deleted.
 
-The least run that counts is `min_lines` long: two lines in the registered query, as its SQL has it, and
-one line in the pipeline.
+The least run that counts is `min_lines` long, one line by default: a line that stands between unique
+ones goes too.
 
 Defined results: null texts have no lines and stay null; blank lines are never part of a run and always
 stay; the first copy is the one of least doc_id (null last), then of least text hash, then of least line;
-copies inside one document count; rows equal in doc_id and text are one document; an empty table gives
-an empty result; other columns go along only if named in `carry`.
+copies inside one document count; rows equal in doc_id and text are one document; texts of any length are
+read whole; an empty table gives an empty result; other columns go along only if named in `carry`, and
+without_repeats() keeps them all, whatever their names.
 """
 
 from __future__ import annotations
@@ -28,7 +29,7 @@ from pyspark.sql import functions as F
 
 from coldstore.runtime import discard, written
 
-MIN_LINES = 2
+MIN_LINES = 1
 #: What a blank line may hold.
 BLANKS = " \t\r\x0b\x0c"
 BROADCAST_BYTES = 32 << 20
@@ -113,7 +114,17 @@ def line_dedup(docs: DataFrame, min_lines: int = MIN_LINES, carry: tuple[str, ..
     return cut.select("doc_id", *carry, "text_key", F.when(F.col("lines").isNull(), 0).otherwise(F.col("n_full")).cast("long").alias("n_lines"), F.size("removed").cast("long").alias("n_removed"), "removed", kept.alias("kept"))
 
 
+def without_repeats(docs: DataFrame, min_lines: int = MIN_LINES) -> DataFrame:
+    """docs with later copies of lines cut from text (and n_chars, if there is one, counted again); documents left without a line go."""
+    # rows travel in one struct, so no column can clash
+    packed = docs.select("doc_id", "text", F.struct(*(c for c in docs.columns if c != "text")).alias("row"))
+    cut = line_dedup(packed, min_lines, ("row",)).where("n_removed = 0 OR n_removed < n_lines")
+    fresh = {"text": F.col("kept"), "n_chars": F.when(F.col("n_removed") > 0, F.length("kept").cast("long")).otherwise(F.col("row.n_chars")) if "n_chars" in docs.columns else None}
+    return cut.select(*((fresh[f.name].cast(f.dataType) if f.name in fresh else F.col("row").getField(f.name)).alias(f.name) for f in docs.schema))
+
+
 def op2_line_dedup(spark, sf_dir: str) -> DataFrame:
+    """Every document without later copies of lines; see the module for nulls, blank lines, ties and empty tables."""
     out = line_dedup(spark.read.parquet(f"{sf_dir}/documents.parquet"))
     return out.select("doc_id", "n_lines", "n_removed", F.sha2(F.coalesce("kept", F.lit("")).cast("binary"), 256).alias("kept_sha256"))
 

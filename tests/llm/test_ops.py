@@ -226,6 +226,56 @@ def test_embedding_near_dedup(spark):
     assert got == want
 
 
+@pytest.mark.parametrize("stretch", [1024, 8])
+def test_alike_joins_all_that_may_be_near(monkeypatch, stretch):
+    """Worked through in stretches, what is joined never falls short of all pairs within the bound."""
+    monkeypatch.setattr(embeddings, "STRETCH", stretch)
+    rng = np.random.default_rng(2)
+    base = rng.integers(0, 2**63, (6, 4), dtype=np.uint64)
+    bits = base[rng.integers(6, size=120)]
+    for _ in range(25):
+        row = rng.integers(120, size=60)
+        bits[row, rng.integers(4, size=60)] ^= np.uint64(1) << rng.integers(0, 63, 60).astype(np.uint64)
+    node, root, _ = embeddings.alike(bits, 20)
+    got = dict(zip(node.tolist(), root.tolist(), strict=True))
+    want = embeddings.differing(bits, bits) <= 20
+    for i, j in zip(*np.nonzero(np.triu(want, 1)), strict=True):
+        assert got[int(i)] == got[int(j)]
+    if stretch == 1024:
+        assert embeddings.forest(*np.nonzero(np.triu(want, 1)), 120).tolist() == [got.get(i, i) for i in range(120)]
+
+
+def test_large_groups_and_crowded_buckets(spark, monkeypatch):
+    """Blocks that meet in pairs and rows joined before the shuffle change no link."""
+    rng = np.random.default_rng(8)
+    centre = rng.standard_normal((3, 16))
+    vec = [(i, [float(x) for x in (centre[i % 3] + rng.standard_normal(16) * 0.12).astype(np.float32)], 0) for i in range(240)]
+    df = spark.createDataFrame(vec, "vec_id long, embedding array<float>, label int").repartition(2)
+    get = lambda: {r["vec_id"]: tuple(r) for r in embeddings.near_duplicates(df, recall=0.99999).collect()}
+    want = get()
+    v = np.array([x[1] for x in vec])
+    u = v / np.linalg.norm(v, axis=1, keepdims=True)
+    assert [want[i][1] for i in range(240)] == ((u @ u.T >= 0.93).sum(1) - 1).tolist()
+    monkeypatch.setattr(embeddings, "SUB", 32)
+    monkeypatch.setattr(embeddings, "CROWDED", 8)
+    monkeypatch.setattr(embeddings, "STRETCH", 16)
+    assert get() == want
+
+
+def test_components_by_rounds_and_in_one_task(spark, monkeypatch):
+    from coldstore.llm import components as co
+
+    rng = np.random.default_rng(4)
+    x, y = rng.integers(0, 400, 300), rng.integers(0, 400, 300)
+    df = spark.createDataFrame([(int(a) - 50, int(b) - 50) for a, b in zip(x, y, strict=True)], "a long, b long").repartition(3)
+    root = co.forest(x, y, 400)
+    want = {i - 50: int(root[i]) - 50 for i in {*x[x != y].tolist(), *y[x != y].tolist()}}
+    assert {r["node"]: r["component"] for r in co.components(df).collect()} == want
+    monkeypatch.setattr(co, "SINGLE", 0)
+    assert {r["node"]: r["component"] for r in co.components(df).collect()} == want
+    assert co.components(df.where("a > 1000")).count() == 0
+
+
 def test_embedding_recall_on_the_table(spark, data):
     """Links found against all pairs of equal label."""
     rows = spark.read.parquet(f"{data}/embeddings.parquet").collect()
