@@ -2,12 +2,15 @@
 
 Stages, in order: the quality classifier drops documents that it rejects; line dedup deletes later
 copies of repeated lines, single ones too, and a document with no line left goes; of each group of n-gram Jaccard
-near-duplicates the document of least doc_id stays; the mix repeats or leaves out documents to bring the
+near-duplicates the row of least doc_id, then of least text hash, stays; the mix repeats or leaves out rows to bring the
 sources to their target weights; the byte-level BPE encodes what is left and decodes it again.
 
-Every stage reads all that its predecessor kept and returns the columns of documents, the last one
-doc_id, source, n_tokens, ids (little-endian 32-bit) and whether decoding gave the text back. Nulls,
-empty texts, repeated rows and empty tables have the results that the operators define.
+Every stage reads all that its predecessor kept and returns the columns of documents, whatever they are called,
+the last one doc_id, source, n_tokens, ids (little-endian 32-bit) and whether decoding gave the text back.
+
+Defined results: a null or empty text gets a quality score like any other, has no lines to lose, is near nothing,
+has size 0 in the mix and no ids; texts of any length are handled whole; a null doc_id comes last among copies; rows
+that share a doc_id are decided apart; of rows that are wholly equal one stays; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -18,7 +21,6 @@ from pyspark.sql import functions as F
 from coldstore.llm import bpe, jaccard, lines, mixing, quality
 from coldstore.runtime import written
 
-BROADCAST_BYTES = 32 << 20
 #: The shortest repeated run of lines that goes: a line that stands between unique ones goes too.
 MIN_LINES = 1
 
@@ -28,16 +30,11 @@ def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    carry = tuple(c for c in docs.columns if c not in ("doc_id", "text", "n_chars"))
-    cut = lines.line_dedup(docs, MIN_LINES, carry).where("n_removed = 0 OR n_removed < n_lines")
-    fresh = {"text": F.col("kept").alias("text"), "n_chars": F.length("kept").cast("long").alias("n_chars")}
-    return cut.select(*(fresh.get(c, F.col(c)) for c in docs.columns))
+    return lines.without_repeats(docs, MIN_LINES)
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    gone = written(jaccard.jaccard_join(docs).where(F.col("doc_id") != F.col("component_id")).select("doc_id").distinct(), "near-copies")
-    small = gone.count() * 16 <= BROADCAST_BYTES
-    return docs.join(F.broadcast(gone) if small else gone, "doc_id", "left_anti").select(*docs.columns)
+    return jaccard.one_of_each(docs)
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -47,10 +44,10 @@ def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def tokenize(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     from coldstore import _tokenizer_assets as P
 
-    path, pattern = P.path("byte_bpe_50k.tiktoken"), P.PATTERN
-    named = docs.withColumn("sha", F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256))
-    back = bpe.round_trip(named, path, pattern, keep=("doc_id", "source", "sha"))
-    return back.select("doc_id", "source", (F.octet_length("ids") / 4).cast("long").alias("n_tokens"), "ids", (F.sha2("decoded", 256) == F.col("sha")).alias("round_trip"))
+    sha = lambda c: F.sha2(c, 256)
+    named = docs.select("doc_id", "source", "text", sha(F.coalesce("text", F.lit("")).cast("binary")).alias("sha"))
+    back = bpe.round_trip(named, P.path("byte_bpe_50k.tiktoken"), P.PATTERN, keep=("doc_id", "source", "sha"))
+    return back.select("doc_id", "source", (F.octet_length("ids") / 4).cast("long").alias("n_tokens"), "ids", (sha(F.col("decoded")) == F.col("sha")).alias("round_trip"))
 
 
 STAGES = [
