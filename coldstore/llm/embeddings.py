@@ -2,7 +2,7 @@
 
 Vectors are brought to length one; in each of several tables, quantised random projections name a bucket.
 Equal vectors (per label) are one class, so thousands of copies cost one row. Into its buckets a class
-sends 32 bytes, the signs of random projections, not its vector: two classes of a bucket whose signs
+sends 64 bytes, the signs of random projections, not its vector: two classes of a bucket whose signs
 differ too often to be near (beyond six standard deviations of what the threshold gives) have nothing to
 do with each other, and the rest of a bucket hands on a forest. What the forests of all tables connect is
 a group, and each vector is sent to its group once (large groups are cut into blocks that meet in pairs).
@@ -37,7 +37,7 @@ from coldstore.runtime import shuffle_width, tidy, written
 
 THRESHOLD, WIDTH, RECALL, SEED = 0.93, 1.2, 0.985, 10
 #: Unrelated vectors that a bucket is made for; sign bits of a sketch; classes of a block; members of a stretch.
-CROWD, SIGNS, SUB, STRETCH = 64, 256, 2048, 1024
+CROWD, SIGNS, SUB, STRETCH = 64, 512, 2048, 1024
 
 
 def agreement(width: float, distance: float) -> float:
@@ -92,37 +92,58 @@ def differing(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return out
 
 
-def alike(bits: np.ndarray, bound: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """A forest that joins rows whose bits differ in `bound` places at most (as node and root), and the rows that stand for all.
+def alike(bits: np.ndarray, bound: int, slack: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """A forest (node and root) that joins rows whose bits differ in `bound` places at most.
 
-    Up to STRETCH rows all pairs count. Beyond, a row that differs little from one that stands for it stands
-    back, and later rows are compared with those that stand a little more loosely, which may join more, never less.
+    A row that stands for others is `slack` away from them, and is compared that much more loosely: more may be
+    joined, never less. Up to STRETCH rows all pairs count; beyond, a row that differs little from one that
+    already stands lets it stand for it.
     """
     if len(bits) <= STRETCH:
-        x, y = np.nonzero(np.triu(differing(bits, bits) <= bound, 1))
-        return *rooted(x, y), np.arange(len(bits))
-    near = bound // 4
+        x, y = np.nonzero(np.triu(differing(bits, bits) <= bound + slack[:, None] + slack[None, :], 1))
+        return rooted(x, y)
+    near, slack = bound // 4, slack.copy()
     stand, a, b = np.zeros(0, np.int64), [], []
     for lo in range(0, len(bits), STRETCH):
         own = np.arange(lo, min(lo + STRETCH, len(bits)))
         d = differing(bits[own], bits[own])
-        x, y = np.nonzero(np.triu(d <= bound, 1))
-        edges = [(own[x], own[y])]
-        back = np.triu(d <= near, 1).any(0)  # an earlier row of the stretch is near enough
+        x, y = np.nonzero(np.triu(d <= bound + slack[own][:, None] + slack[own][None, :], 1))
+        edges, back = [(own[x], own[y])], np.zeros(len(own), bool)
         for at in range(0, len(stand), STRETCH):
             with_ = stand[at : at + STRETCH]
             d = differing(bits[own], bits[with_])
-            x, y = np.nonzero(d <= bound + 2 * near)
+            x, y = np.nonzero(d <= bound + slack[own][:, None] + slack[with_][None, :])
             edges.append((own[x], with_[y]))
-            back |= (d <= near).any(1)
-        node, root = rooted(*(np.concatenate(e) for e in zip(*edges, strict=True)))
-        a.append(node), b.append(root)
-        stand = np.concatenate((stand, own[~back]))
-    return *rooted(np.concatenate(a), np.concatenate(b)), stand
-
-
-SENT = "key long, rep long, other long, bits binary"
-SENT_ARROW = pa.schema([("key", pa.int64()), ("rep", pa.int64()), ("other", pa.int64()), ("bits", pa.binary())])
+            best = d.argmin(1)
+            new = ~back & (d[np.arange(len(own)), best] <= near)
+            np.maximum.at(slack, with_[best[new]], d[np.arange(len(own)), best][new] + slack[own[new]])
+            back |= new
+        a_, b_ = rooted(*(np.concatenate(e) for e in zip(*edges, strict=True)))
+        a.append(a_), b.append(b_)
+        left = own[~back]
+        first, to, far = leaders(bits[left], near)
+        np.maximum.at(slack, left[to], far + slack[left])
+        stand = np.concatenate((stand, left[first]))
+    return rooted(np.concatenate(a), np.concatenate(b))
+
+
+def leaders(bits: np.ndarray, near: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Rows that stand for those within `near` bits of them, the row that stands for each, and how far it is."""
+    d = differing(bits, bits)
+    first, to, far = [], np.arange(len(bits)), np.zeros(len(bits), np.int64)
+    free = np.ones(len(bits), bool)
+    while free.any():
+        i = int(free.argmax())
+        own = free & (d[i] <= near)
+        to[own], far[own] = i, d[i][own]
+        free &= ~own
+        first.append(i)
+    return np.array(first, np.int64), to, far
+
+
+#: Rows with bits are members of a bucket (slack: bits to those they stand for); rows with `other` are edges.
+SENT = "key long, rep long, other long, slack int, bits binary"
+SENT_ARROW = pa.schema([("key", pa.int64()), ("rep", pa.int64()), ("other", pa.int64()), ("slack", pa.int32()), ("bits", pa.binary())])
 EDGE_ARROW = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 #: Members of a bucket in one batch from which on those that all but agree are joined before the shuffle.
 CROWDED = 64
@@ -142,21 +163,22 @@ def into_buckets(k: int, tables: int, width: float, seed: int, bound: int):
                     keys = bucket_keys(unit, k, tables, width, seed).view(np.uint64)
                     keys = mix(keys ^ mix(p.column(0).cast(pa.int64()).to_numpy().view(np.uint64))[:, None] ^ mix(np.arange(1, tables + 1, dtype=np.uint64))[None, :])
                     bits, rep = sign_bits(unit, seed), p.column(2).to_numpy()
-                    stays, a, b = np.ones(keys.shape, bool), [], []
+                    stays, slack, a, b = np.ones(keys.shape, bool), np.zeros(keys.shape, np.int32), [], []
                     for t in range(tables):
                         o = np.argsort(keys[:, t])
                         at = np.append(np.flatnonzero(np.append(True, keys[o, t][1:] != keys[o, t][:-1])), len(o))
                         for g in np.flatnonzero(np.diff(at) >= CROWDED):
                             own = o[at[g] : at[g + 1]]
-                            back = np.triu(differing(bits[own], bits[own]) <= bound // 4, 1)
-                            gone = back.any(0)
+                            _, to, far = leaders(bits[own], bound // 4)
+                            gone = to != np.arange(len(own))
                             stays[own[gone], t] = False
-                            a.append(rep[own[gone]]), b.append(rep[own[back.argmax(0)[gone]]])
+                            np.maximum.at(slack[:, t], own[to], far)
+                            a.append(rep[own[gone]]), b.append(rep[own[to[gone]]])
                     row, t = np.nonzero(stays)
-                    yield pa.RecordBatch.from_arrays([pa.array(keys[row, t].view(np.int64)), pa.array(rep[row]), pa.nulls(len(row), pa.int64()), packed(bits[row].ravel(), np.full(len(row), bits.shape[1]))], schema=SENT_ARROW)
+                    yield pa.RecordBatch.from_arrays([pa.array(keys[row, t].view(np.int64)), pa.array(rep[row]), pa.nulls(len(row), pa.int64()), pa.array(slack[row, t]), packed(bits[row].ravel(), np.full(len(row), bits.shape[1]))], schema=SENT_ARROW)
                     if a:
                         a, b = rooted(np.concatenate(a), np.concatenate(b))
-                        yield pa.RecordBatch.from_arrays([pa.array(mix(a.view(np.uint64)).view(np.int64)), pa.array(a), pa.array(b), pa.nulls(len(a), pa.binary())], schema=SENT_ARROW)
+                        yield pa.RecordBatch.from_arrays([pa.array(mix(a.view(np.uint64)).view(np.int64)), pa.array(a), pa.array(b), pa.nulls(len(a), pa.int32()), pa.nulls(len(a), pa.binary())], schema=SENT_ARROW)
 
     return run
 
@@ -168,11 +190,10 @@ def within_buckets(bound: int):
         held, now = [], None
 
         def out():
-            rep = np.concatenate([r for r, _ in held])
+            rep, slack, bits = (np.concatenate(x) for x in zip(*held, strict=True))
             if len(rep) < 2:
                 return
-            # rows of a crowded batch stood back for others: what compares them is as loose as that
-            node, root, _ = alike(np.concatenate([x for _, x in held]), bound + (2 * (bound // 4) if len(rep) >= CROWDED else 0))
+            node, root = alike(bits, bound, slack)
             if len(node):
                 yield pa.RecordBatch.from_arrays([pa.array(rep[node]), pa.array(rep[root])], schema=EDGE_ARROW)
 
@@ -184,15 +205,15 @@ def within_buckets(bound: int):
             own = np.flatnonzero(~edge)
             if not len(own):
                 continue
-            bits = np.frombuffer(b"".join(batch.column(3).filter(pa.array(~edge)).to_pylist()), np.uint64).reshape(-1, SIGNS // 64)
-            key, rep = key[own], rep[own]
+            bits = np.frombuffer(b"".join(batch.column(4).filter(pa.array(~edge)).to_pylist()), np.uint64).reshape(-1, SIGNS // 64)
+            key, rep, slack = key[own], rep[own], batch.column(3).filter(pa.array(~edge)).to_numpy().astype(np.int64)
             at = np.append(np.flatnonzero(np.append(True, key[1:] != key[:-1])), len(key))
             for lo, hi in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
                 if key[lo] != now and held:
                     yield from out()
                     held = []
                 now = key[lo]
-                held.append((rep[lo:hi], bits[lo:hi]))
+                held.append((rep[lo:hi], slack[lo:hi], bits[lo:hi]))
         if held:
             yield from out()
 

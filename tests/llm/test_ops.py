@@ -236,7 +236,7 @@ def test_alike_joins_all_that_may_be_near(monkeypatch, stretch):
     for _ in range(25):
         row = rng.integers(120, size=60)
         bits[row, rng.integers(4, size=60)] ^= np.uint64(1) << rng.integers(0, 63, 60).astype(np.uint64)
-    node, root, _ = embeddings.alike(bits, 20)
+    node, root = embeddings.alike(bits, 20, np.zeros(120, np.int64))
     got = dict(zip(node.tolist(), root.tolist(), strict=True))
     want = embeddings.differing(bits, bits) <= 20
     for i, j in zip(*np.nonzero(np.triu(want, 1)), strict=True):
