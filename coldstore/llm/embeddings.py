@@ -36,8 +36,10 @@ from coldstore.llm.text import mix, packed, spread
 from coldstore.runtime import shuffle_width, tidy, written
 
 THRESHOLD, WIDTH, RECALL, SEED = 0.93, 1.2, 0.985, 10
-#: Unrelated vectors that a bucket is made for; sign bits of a sketch; classes of a block; members of a stretch.
-CROWD, SIGNS, SUB, STRETCH = 64, 512, 2048, 1024
+#: Unrelated vectors that a bucket is made for; sign bits of a sketch; members of a stretch.
+CROWD, SIGNS, STRETCH = 64, 512, 1024
+#: Classes of a block at most; groups of more than LONE are cut into blocks of so many, but into PARTS at most while blocks stay below SUB.
+SUB, LONE, PARTS = 2048, 40, 24
 
 
 def agreement(width: float, distance: float) -> float:
@@ -234,7 +236,8 @@ def near_duplicates(vectors: DataFrame, threshold: float = THRESHOLD, width: flo
     edges = sent.repartition(wide, "key").sortWithinPartitions("key").mapInArrow(tidy(within_buckets(bound)), "a long, b long")
     group = written(components(edges).select(F.col("node").alias("rep"), F.col("component").alias("grp")), "groups")
     # blocks of large groups meet pairwise; a tile is (group, i, j) with i <= j
-    blocks = group.groupBy("grp").agg(F.ceil(F.count(F.lit(1)) / SUB).cast("int").alias("blocks"))
+    size = F.count(F.lit(1))
+    blocks = group.groupBy("grp").agg(F.greatest(F.ceil(size / SUB), F.least(F.ceil(size / LONE), F.lit(PARTS))).cast("int").alias("blocks"))
     member = classes.select("rep", "copies", "embedding").join(group.join(blocks, "grp"), "rep").withColumn("own", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
     tiles = member.select("grp", "rep", "copies", "embedding", "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
     tiles = tiles.select(F.xxhash64("grp", F.least("own", "other"), F.greatest("own", "other")).alias("tile"), (F.col("own") == F.col("other")).alias("at_home"), "own", "rep", "copies", "embedding")

@@ -4,10 +4,11 @@ Count-min prefilter. A window stands for its anchor, the least hash among its gr
 equal windows have equal anchors, and the number of documents with an anchor bounds the number with
 the window from above. Each task sketches the anchors of its documents (two rows of counters), and the
 partition sketches are merged by ranges of cells, a range in a task: nothing is broadcast, and the sketch
-grows with the input. A document's anchors are looked up in the task of their range; an anchor that two
-documents of a batch share needs no look-up, so a frequent one sends a row per batch. The second pass
-reads the documents with anchors that may repeat and groups exactly, by 128 bits of two unrelated
-hashes of whole windows, only windows of such anchors; the estimate never falls below the truth, so no
+grows with the input. Anchors are looked up in the task of their range; one that two documents of a batch
+share is known to repeat, so a frequent one sends a row per batch. The anchors that may repeat are
+broadcast, as half hashes, while they are few (a checked size); beyond that each document is sent its own,
+by a join. The second pass reads the texts again and groups exactly, by 128 bits of two unrelated hashes of
+whole windows, only windows of anchors that may repeat; the estimate never falls below the truth, so no
 window is lost. Within a batch all but the least doc_id of a window are settled before the shuffle, and
 the windows of anchors that the sketch finds frequent are dealt to several buckets by their hash.
 
@@ -136,8 +137,8 @@ def first_of_equal(ids: np.ndarray, keys: np.ndarray) -> np.ndarray:
     return first
 
 
-def sketcher(shape: Shape, window: int, gram: int):
-    """Batches of (text, doc_id, row_key) to partition sketches and questions."""
+def sketcher(shape: Shape, window: int, gram: int, by_document: bool):
+    """Batches of (text, doc_id, row_key) to partition sketches and questions, which name their documents if answers go by document."""
 
     def refer(kind, part, anchor, doc, ids, keys):
         o = np.lexsort((doc, part))
@@ -169,9 +170,14 @@ def sketcher(shape: Shape, window: int, gram: int):
         many = count > 1
         shared = np.repeat(many, count)
         own = np.repeat(part, count)
-        rows += refer(ASK, own[~shared], anchor[~shared], doc[~shared], ids, keys)
-        # what two documents here share is known to repeat; its rows go by document, not by anchor
-        rows += refer(KNOWN, (mix(keys[doc[shared]].astype(np.uint64)) % U64(shape.ranges)).astype(np.int64), anchor[shared], doc[shared], ids, keys)
+        if by_document:
+            rows += refer(ASK, own[~shared], anchor[~shared], doc[~shared], ids, keys)
+            # what two documents here share is known to repeat; its rows go by document, not by anchor
+            rows += refer(KNOWN, (mix(keys[doc[shared]].astype(np.uint64)) % U64(shape.ranges)).astype(np.int64), anchor[shared], doc[shared], ids, keys)
+        else:
+            o = np.argsort(part[~many], kind="stable")
+            single = name[~many][o]
+            rows += [{"part": p, "kind": ASK, "a": single[lo:hi].tobytes()} for p, lo, hi in cut_at(part[~many][o])]
         o = np.argsort(part[many], kind="stable")
         common = name[many][o]
         rows += [{"part": p, "kind": COMMON, "a": common[lo:hi].tobytes()} for p, lo, hi in cut_at(part[many][o])]
@@ -202,8 +208,12 @@ def sketcher(shape: Shape, window: int, gram: int):
     return run
 
 
-def range_keeper(shape: Shape):
-    """Rows sorted by (part, kind): merged counters of each range, and what they answer."""
+def range_keeper(shape: Shape, by_document: bool):
+    """Rows sorted by (part, kind): merged counters of each range, and what they answer.
+
+    Anchors without a document come with their estimated counts: the frequent ones if answers go by document,
+    else all that may repeat.
+    """
 
     def add(counter, once, many):
         cell = np.frombuffer(once, np.int32)
@@ -226,7 +236,7 @@ def range_keeper(shape: Shape):
             if not len(name):
                 return
             n = np.minimum(*(c[i] for c, i in zip(counters, shape.cells_of(name), strict=True)))
-            hot = n >= shape.frequent
+            hot = n >= (shape.frequent if by_document else 2)
             if hot.any():
                 yield pa.RecordBatch.from_arrays([pa.array([None], pa.int64()), pa.array([None], pa.int64()), pa.array([name[hot].tobytes()], pa.binary()), pa.array([n[hot].tobytes()], pa.binary())], schema=ANSWER_ARROW)
 
@@ -241,7 +251,9 @@ def range_keeper(shape: Shape):
                     add(counters[1], c, d)
                     continue
                 anchor = np.frombuffer(a, np.uint64)
-                if kind == COMMON:
+                if kind == COMMON or not by_document:
+                    if kind == ASK:
+                        anchor = anchor[np.minimum(*(c[i] for c, i in zip(counters, shape.cells_of(anchor), strict=True))) > 1]
                     common.append(anchor)
                     continue
                 back, ids, keys = np.frombuffer(b, np.uint32).astype(np.int64), np.frombuffer(c, np.int64), np.frombuffer(d, np.int64)
@@ -255,21 +267,36 @@ def range_keeper(shape: Shape):
     return run
 
 
-def repeating_anchors(docs: DataFrame, shape: Shape, window: int, gram: int) -> tuple[DataFrame, tuple[np.ndarray, np.ndarray]]:
-    """doc_id, row_key, anchors that may repeat; and the frequent anchors with the buckets each is dealt to.
-
-    Frequent anchors are at most the anchors of all documents over the least count that makes one, about
-    a million, so the driver may hold them.
-    """
+def answers(docs: DataFrame, shape: Shape, window: int, gram: int, by_document: bool) -> DataFrame:
     width = shuffle_width(docs.sparkSession)
-    entries = docs.mapInArrow(tidy(sketcher(shape, window, gram), ("powers",)), ENTRY)
+    entries = docs.mapInArrow(tidy(sketcher(shape, window, gram, by_document), ("powers",)), ENTRY)
     dealt = entries.repartition(width, "part").sortWithinPartitions("part", "kind")
-    answers = written(dealt.mapInArrow(tidy(range_keeper(shape)), ANSWER), "anchors")
-    rows = answers.where("counts IS NOT NULL").select("anchors", "counts").collect()
-    name = np.concatenate([np.zeros(0, np.uint64), *(np.frombuffer(r["anchors"], np.uint64) for r in rows)])
-    n = np.concatenate([np.zeros(0, np.int64), *(np.frombuffer(r["counts"], np.uint16).astype(np.int64) for r in rows)])
+    return written(dealt.mapInArrow(tidy(range_keeper(shape, by_document)), ANSWER), "anchors")
+
+
+def repeating_anchors(docs: DataFrame, shape: Shape, window: int, gram: int) -> tuple[DataFrame | np.ndarray, tuple[np.ndarray, np.ndarray]]:
+    """Anchors that may repeat, and the frequent ones with the buckets each is dealt to.
+
+    The first is the sorted lower halves of the anchors if they are at most BROADCAST_BYTES, else a table of
+    doc_id, row_key, anchors. Frequent anchors are at most the anchors of all documents over the least count
+    that makes one, about a million, so the driver may hold them.
+    """
+    told = answers(docs, shape, window, gram, False)
+    few = 4 * (told.agg(F.sum(F.octet_length("anchors").cast("long"))).first()[0] or 0) // 8 <= BROADCAST_BYTES
+    rows = told if few else answers(docs, shape, window, gram, True)
+    halves, name, count = [np.zeros(0, np.uint32)], [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)]
+    for r in rows.where("counts IS NOT NULL").select("anchors", "counts").toLocalIterator():
+        anchor, n = np.frombuffer(r["anchors"], np.uint64), np.frombuffer(r["counts"], np.uint16).astype(np.int64)
+        hot = n >= shape.frequent
+        name.append(anchor[hot]), count.append(n[hot])
+        if few:
+            halves.append(anchor.astype(np.uint32))
+    name, count = np.concatenate(name), np.concatenate(count)
     o = np.argsort(name)
-    return answers.where("counts IS NULL").groupBy("doc_id", "row_key").agg(F.collect_set("anchors").alias("anchors")), (name[o], np.minimum(1024, -(-n[o] * 4 // shape.frequent)).astype(np.uint64))
+    spans = np.minimum(1024, -(-count[o] * 4 // shape.frequent)).astype(np.uint64)
+    if few:
+        return np.unique(np.concatenate(halves)), (name[o], spans)
+    return rows.where("counts IS NULL").groupBy("doc_id", "row_key").agg(F.collect_set("anchors").alias("anchors")), (name[o], spans)
 
 
 def with_side(rows: DataFrame, side: DataFrame, column: str, how: str) -> DataFrame:
@@ -286,15 +313,15 @@ def removals(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFra
     shape = Shape(n_bytes, shuffle_width(spark))
     keyed = docs.select("text", "doc_id", F.xxhash64("text").alias("row_key"))
     found, frequent = repeating_anchors(keyed, shape, window, gram)
-    found = written(found, "may-repeat")
-    held = spark.sparkContext.broadcast(frequent)
+    few = isinstance(found, np.ndarray)
+    held = spark.sparkContext.broadcast((*frequent, found if few else None))
     buckets = max(shuffle_width(spark), n_bytes // (16 << 20))
     fields = [("bucket", pa.int64()), ("doc_id", pa.int64()), ("row_key", pa.int64()), ("pos", pa.binary()), ("hash", pa.binary())]
     arrow, schema = pa.schema(fields), "bucket long, doc_id long, row_key long, pos binary, hash binary"
 
     def bucket_of(anchor, check):
         """By anchor, so that neighbouring windows mostly go together; frequent anchors by the window as well."""
-        name, spans = held.value
+        name, spans, _ = held.value
         if len(name):
             at = np.minimum(np.searchsorted(name, anchor), len(name) - 1)
             hot = name[at] == anchor
@@ -307,11 +334,13 @@ def removals(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFra
             for part in pieces(batch, "text", PIECE):
                 ids, keys = part.column(1).to_numpy(zero_copy_only=False), part.column(2).to_numpy(zero_copy_only=False)
                 doc, pos, full, check, anchor = windows(part.column(0), window, gram)
-                # an anchor that may repeat for one document here may do so for all
-                known = np.unique(np.frombuffer(b"".join(x for row in part.column(3).to_pylist() for x in row), np.uint64))
+                if few:
+                    known, asked = held.value[2], anchor.astype(np.uint32)
+                else:  # an anchor that may repeat for one document here may do so for all
+                    known, asked = np.unique(np.frombuffer(b"".join(x for row in part.column(3).to_pylist() for x in row), np.uint64)), anchor
                 if not len(known) or not len(doc):
                     continue
-                may = known[np.minimum(np.searchsorted(known, anchor), len(known) - 1)] == anchor
+                may = known[np.minimum(np.searchsorted(known, asked), len(known) - 1)] == asked
                 may &= first_of_equal(ids, keys)[doc]
                 doc, pos, full, check, anchor = doc[may], pos[may], full[may], check[may], anchor[may]
                 if not len(doc):
@@ -331,7 +360,9 @@ def removals(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFra
                         row.append(x)
                 yield pa.RecordBatch.from_arrays([pa.array(x, f[1]) for x, f in zip(rows, fields, strict=True)], schema=arrow)
 
-    read = with_side(keyed.where("doc_id IS NOT NULL"), found, "anchors", "inner").select("text", "doc_id", "row_key", "anchors")
+    read = keyed.where("doc_id IS NOT NULL")
+    if not few:
+        read = with_side(read, written(found, "may-repeat"), "anchors", "inner").select("text", "doc_id", "row_key", "anchors")
     dealt = read.mapInArrow(tidy(candidates, ("powers",)), schema).repartition(shuffle_width(spark), "bucket").sortWithinPartitions("bucket")
     out_schema = pa.schema([("doc_id", pa.int64()), ("row_key", pa.int64()), ("runs", pa.binary())])
 

@@ -322,12 +322,14 @@ def test_count_min_loses_no_window(spark, monkeypatch):
     assert a == get()
 
 
-def test_sketch_bounds_counts_from_above(spark):
+def test_sketch_bounds_counts_from_above(spark, monkeypatch):
     """Every anchor of two documents is answered, and an estimate is never below the count."""
     rows = [(r[0], r[1]) for r in corpus(5) if r[0] is not None]
     df = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
     keyed = df.select("text", "doc_id", F.xxhash64("text").alias("row_key"))
-    found, (name, spans) = substring.repeating_anchors(keyed, substring.Shape(20_000, 4), 12, 5)
+    halves, _ = substring.repeating_anchors(keyed, substring.Shape(20_000, 4), 12, 5)
+    monkeypatch.setattr(substring, "BROADCAST_BYTES", 0)
+    found, _ = substring.repeating_anchors(keyed, substring.Shape(20_000, 4), 12, 5)
     got = defaultdict(set)
     for r in found.collect():
         for x in r["anchors"]:
@@ -340,7 +342,7 @@ def test_sketch_bounds_counts_from_above(spark):
         _, anchor = substring.anchors(pa.array([r["text"]], pa.string()), 12, 5)
         for a in anchor.tolist():
             where[a].add((r["doc_id"], r["row_key"]))
-    assert any(len(v) > 1 for v in where.values())
+    assert any(len(v) > 1 for v in where.values()) and {a & 0xFFFFFFFF for a in got} == set(halves.tolist())
     assert all(got[a] == v for a, v in where.items() if len(v) > 1)
     assert sum(len(v) == 1 and bool(got[a]) for a, v in where.items()) < 0.2 * len(where)
 
