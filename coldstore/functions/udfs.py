@@ -74,10 +74,10 @@ def block_digest(col: pa.Array) -> pa.Array:
 
 @udtf(returnType="block_no long, at long, bytes binary")
 class ReadBytes:
-    """read_bytes(root, codec, k, block_bytes, bale, start, n): the pieces of a byte range, one row per block."""
+    """read_bytes(root, codec, block_bytes, bale, start, n): the pieces of a byte range, one row per block."""
 
-    def eval(self, root: str, codec: str, k: int, block_bytes: int, bale: int, start: int, n: int):
-        reader = ArchiveReader({"path": root, "codec": codec, "k": str(k)})
+    def eval(self, root: str, codec: str, block_bytes: int, bale: int, start: int, n: int):
+        reader = ArchiveReader({"path": root, "codec": codec})
         reader.bales = {bale}
         reader.low, reader.high = start // block_bytes, (start + max(n, 1) - 1) // block_bytes
         for part in reader.partitions():

@@ -199,26 +199,62 @@ class _Plain:
         self.data = data
 
 
+class Lookup:
+    """Composite dictionaries by bale, read by whoever decodes: root/dictionaries/attempt=./dict_id=. for each section.
+
+    places: bale -> [(dict_id, attempt)], in order. With keep, a process keeps the few last used; without, only
+    the one at work.
+    """
+
+    def __init__(self, root: str, places: dict[int, list[tuple[int, str]]], keep: bool = True) -> None:
+        self.root, self.places, self.keep = root, places, keep
+
+    @property
+    def value(self):
+        return self
+
+    def get(self, bale: int, default: bytes = b"") -> bytes:
+        cache = process_cache().setdefault("composites", {})
+        key = (self.root, tuple(self.places.get(bale, ())))
+        if not key[1]:
+            return default
+        if key not in cache:
+            while len(cache) >= (4 if self.keep else 1):
+                cache.pop(next(iter(cache)))
+            cache[key] = self._read(key[1])
+        return cache[key]
+
+    def _read(self, sections) -> bytes:
+        import pyarrow.fs
+        import pyarrow.parquet as pq
+
+        fs, root = pyarrow.fs.FileSystem.from_uri(self.root)
+        out = []
+        for n, attempt in sections:
+            out += pq.read_table(f"{root}/dictionaries/attempt={attempt}/dict_id={n}", filesystem=fs, columns=["bytes"], partitioning=None).column(0).to_pylist()
+        return b"".join(out)
+
+
 #: Dictionaries of the bales at work travel as one broadcast of at most so many bytes.
 DICTIONARY_BYTES = 256 << 20
 
 
-def shared_dictionaries(spark, dictionaries: dict[int, bytes] | None):
-    if dictionaries is None:
-        return None
+def shared_dictionaries(spark, dictionaries: dict[int, bytes] | Lookup | None):
+    if dictionaries is None or isinstance(dictionaries, Lookup):
+        return dictionaries
     size = sum(map(len, dictionaries.values()))
     if size > DICTIONARY_BYTES:
-        raise ValueError(f"{size} bytes of dictionaries at once; encode bales in groups of {DICTIONARY_BYTES} bytes")
+        raise ValueError(f"{size} bytes of dictionaries at once; publish them and pass a Lookup")
     return spark.sparkContext.broadcast(dictionaries)
 
 
-def encode_blocks(blocks: DataFrame, codec, dictionaries: dict[int, bytes] | None = None) -> DataFrame:
+def encode_blocks(blocks: DataFrame, codec, dictionaries: dict[int, bytes] | Lookup | None = None) -> DataFrame:
     """Stored blocks: streams, lengths and a digest of the raw bytes. Narrow: no shuffle."""
     held = shared_dictionaries(blocks.sparkSession, dictionaries)
     return blocks.select("bale_id", "block_no", "payload").mapInArrow(_runner(codec, True, held), STREAM_SCHEMA)
 
 
-def decode_blocks(stored: DataFrame, codec, dictionaries: dict[int, bytes] | None = None) -> DataFrame:
+def decode_blocks(stored: DataFrame, codec, dictionaries: dict[int, bytes] | Lookup | None = None) -> DataFrame:
     held = shared_dictionaries(stored.sparkSession, dictionaries)
     return stored.select("bale_id", "block_no", "raw_len", "payload", "off_s", "len_s", "lit_s").mapInArrow(_runner(codec, False, held), "bale_id long, block_no long, payload binary")
 

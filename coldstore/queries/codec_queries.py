@@ -8,10 +8,10 @@ from coldstore.operators import archive as ar
 from coldstore.operators import bales, measure
 from coldstore.operators import dictionary as dc
 from coldstore.operators.codecs import codec_of, decode_blocks, encode_blocks, factors
-from coldstore.params import BaleConfig, RdConfig
+from coldstore.params import BaleConfig, Hardware, RdConfig, profile_of
 from coldstore.queries.bale_queries import BALE, BLOCK, digest, placed
 from coldstore.queries.common import Registry, blocks, offsets, stream
-from coldstore.runtime import scratch_path, written
+from coldstore.runtime import once, scratch_path, written
 from coldstore.sources.records import records
 
 register = Registry()
@@ -206,13 +206,41 @@ def requests(spark, sf):
     return hit.select(F.col("event_id").alias("req_id"), F.floor(g / BALE).cast("long").alias("bale_id"), F.pmod(g, F.lit(BALE)).alias("start"), F.least(F.least(64 + F.col("user_id"), F.col("n_bytes") - at), BALE - F.pmod(g, F.lit(BALE))).alias("n"))
 
 
-def archived(spark, sf, codec="rd-zzz", table="documents", order="arrival", bale=BALE, block=BLOCK, rd=RD):
-    """An archive of a whole table in the shared scratch folder."""
-    p = written(placed(spark, sf, table, order, bale), "placed")
-    a = ar.Archive(spark, scratch_path(spark, "archive"), codec, block, rd)
-    if codec.startswith(("rd", "hybrid")):
-        a.sections = sections_of(dc.uniform_dictionary(p, bale, rd.dict_bytes, rd.segment_bytes))
-    return ar.publish(a, bales.cut_blocks(p, block), bales.doc_index(p, block))
+def archived(spark, sf, codec="rd-zzz", table="documents", order="arrival", bale=BALE, block=BLOCK, rd=RD, fresh=False):
+    """An archive of a whole table in the shared scratch folder, built once for all queries that only read it."""
+
+    def build():
+        p = written(placed(spark, sf, table, order, bale), "placed")
+        a = ar.Archive(spark, scratch_path(spark, "archive"), codec, block, rd)
+        if a.uses_dictionary:
+            a.sections = {n: d["bytes"] for n, d in dc.build_chain(p, bale, rd).items()}
+        return ar.publish(a, bales.cut_blocks(p, block), bales.doc_index(p, block))
+
+    return build() if fresh else once(spark, ("archive", sf, codec, table, order, bale, block, rd), build)
+
+
+@register("publish_archive", f"WITH {blocks('documents', BALE, BLOCK)} SELECT bale_id, count(*) AS n_blocks, CAST(sum(length(h)//2) AS BIGINT) AS raw_bytes, 'serving' AS state FROM blk GROUP BY 1")
+def publish_archive(spark, sf):
+    """A whole table published with targeted dictionaries: what the manifest says."""
+    return archived(spark, sf, fresh=True).manifest().select("bale_id", "n_blocks", "raw_bytes", "state")
+
+
+def _published(spark, sf, halves=1):
+    """An archive of all documents, published in so many parts by bale, in two goes each."""
+    p = written(placed(spark, sf), "placed")
+    a = ar.Archive(spark, scratch_path(spark, "archive"), "rd-zzz", BLOCK, RD)
+    a.sections = sections_of(dc.uniform_dictionary(p, BALE, DICT, SEG))
+    raw, docs = written(bales.cut_blocks(p, BLOCK), "blocks"), bales.doc_index(p, BLOCK)
+    for i in range(halves):
+        own = F.pmod("bale_id", F.lit(halves)) == i
+        one = ar.Archive(spark, a.root, "rd-zzz", BLOCK, RD, {n: d for n, d in a.sections.items() if n % halves == i})
+        for _ in range(2):  # the second time is a replay
+            ar.publish(one, raw.where(own), docs.where(own), batch=str(i))
+    return ar.Archive(spark, a.root, "rd-zzz", BLOCK, RD)
+
+
+def _answers(spark, sf, a):
+    return ar.read_range(a, requests(spark, sf)).select("req_id", F.octet_length("bytes").alias("n"), digest("bytes").alias("digest"))
 
 
 RANGE_SQL = f"WITH {REQUESTS_SQL}, s AS (SELECT string_agg(h, '' ORDER BY rec_id) AS h FROM rec) SELECT req_id, CAST(n AS INT) AS n, md5(substr(h, 2*g+1, 2*n)) AS digest FROM rq, s"
@@ -228,6 +256,48 @@ RANGE_SQL = f"WITH {REQUESTS_SQL} SELECT req_id, CAST(n AS INT) AS n, md5(string
 RANGE_SQL = RANGE_SQL.replace("SELECT req_id, CAST(n AS INT)", "SELECT req_id, CAST(rq.n AS INT)")
 
 
+@register("publish_twice", RANGE_SQL)
+def publish_twice(spark, sf):
+    """Requests against an archive whose one batch was replayed."""
+    return _answers(spark, sf, _published(spark, sf))
+
+
+@register("publish_appended", RANGE_SQL)
+def publish_appended(spark, sf):
+    """Requests against an archive published in three batches by three publishers, each replayed."""
+    return _answers(spark, sf, _published(spark, sf, 3))
+
+
+@register("read_after_expiry", RANGE_SQL.replace("SELECT req_id, CAST(rq.n AS INT) AS n, md5(", "SELECT req_id, CASE WHEN any_value(g)//%d %% 2 = 1 THEN CAST(rq.n AS INT) END AS n, CASE WHEN any_value(g)//%d %% 2 = 1 THEN md5(" % (BALE, BALE)).replace("ORDER BY o.off)) AS digest", "ORDER BY o.off)) END AS digest"))
+def read_after_expiry(spark, sf):
+    """Every other bale expired, and its batch replayed: requests to it get nothing, the others what they asked for."""
+    a = _published(spark, sf, 2)
+    ar.expire_bales(a, [r["bale_id"] for r in a.published().where("bale_id % 2 = 0").collect()])
+    p = written(placed(spark, sf), "placed")
+    ar.publish(a, bales.cut_blocks(p, BLOCK).where("bale_id % 2 = 0"), bales.doc_index(p, BLOCK), batch="0")
+    return _answers(spark, sf, a)
+
+
+@register("expiry_tick", f"WITH {blocks('documents', BALE, BLOCK)} SELECT bale_id, CASE WHEN bale_id < 3 THEN 'expired' ELSE 'serving' END AS state FROM blk GROUP BY 1")
+def expiry_tick(spark, sf):
+    """The tick at noon of the fourth day over bales whose service ends one a day: those due are expired, once."""
+    a = archived(spark, sf, "zlib", fresh=True)
+    life = a.published().select("bale_id", F.timestamp_add("DAY", F.col("bale_id").cast("int") + 1, F.lit("2024-01-01 00:00:00").cast("timestamp")).alias("t3"))
+    now = F.lit("2024-01-04 12:00:00").cast("timestamp")
+    for _ in range(2):
+        ar.expired_at(a, life, now)
+    return a.manifest().select("bale_id", "state")
+
+
+@register("access_cost_disk", f"WITH {REQUESTS_SQL}, c AS (SELECT req_id, g, n, (g%{BALE})//{BLOCK} AS b0, (g%{BALE}+n-1)//{BLOCK} AS b1 FROM rq), t AS (SELECT sum(n) AS total FROM rec), z AS (SELECT c.*, least({BALE}, total - (g//{BALE})*{BALE}) AS bale_len FROM c, t) SELECT req_id, CAST(3 AS BIGINT) AS seeks, CAST(least((b1+1)*{BLOCK}, bale_len) - b0*{BLOCK} AS BIGINT) AS decoded, true AS dictionary_moves, true AS within_a_second FROM z")
+def access_cost_disk(spark, sf):
+    """Seeks, bytes and modelled seconds of each request with the dictionary on disk; compliant at a second's limit."""
+    a, ask = archived(spark, sf), requests(spark, sf)
+    cost = lambda r: ar.access_cost(a, ask, Hardware(), profile_of("rd08"), r)
+    both = cost("disk").join(cost("memory").select("req_id", F.col("moved").alias("less")), "req_id")
+    return both.select("req_id", "seeks", F.col("decoded").cast("long").alias("decoded"), (F.col("moved") - F.col("less") == DICT).alias("dictionary_moves"), (F.col("seconds") <= 1).alias("within_a_second"))
+
+
 @register("read_range", RANGE_SQL)
 def read_range(spark, sf):
     return _range(spark, sf, "rd-zzz", "memory")

@@ -146,10 +146,14 @@ def agg_pivot_methods(spark, sf):
     return priced(spark, GRID_SLAS, HW, candidates(("zlib", "xz", "rd08"))).groupBy("sla").pivot("codec", ["rd08", "xz", "zlib"]).agg(F.round(F.min(100 * F.col("total")), 4))
 
 
-@register("agg_list_best", "SELECT source, arg_max(doc_id, n_chars*1000000 - doc_id) AS longest, string_agg(CAST(doc_id AS VARCHAR), ',' ORDER BY doc_id) AS ids FROM documents GROUP BY 1")
+@register("agg_list_best", "SELECT source, arg_max(doc_id, n_chars*1000000 - doc_id) AS longest, (SELECT string_agg(CAST(x AS VARCHAR), ',' ORDER BY x) FROM (SELECT unnest(list_slice(list_sort(list(d.doc_id)), 1, 20)) AS x)) AS ids FROM documents d GROUP BY 1")
 def agg_list_best(spark, sf):
+    """The longest document of each source and its first twenty ids: a bounded list, whatever the source's size."""
     d = t(spark, sf, "documents")
-    return d.groupBy("source").agg(F.max_by("doc_id", F.col("n_chars") * 1000000 - F.col("doc_id")).alias("longest"), F.expr("listagg(cast(doc_id as string), ',') WITHIN GROUP (ORDER BY doc_id)").alias("ids"))
+    first = d.select("source", "doc_id").withColumn("r", F.row_number().over(Window.partitionBy("source").orderBy("doc_id"))).where("r <= 20")
+    ids = first.groupBy(F.col("source").alias("s")).agg(F.expr("listagg(cast(doc_id as string), ',') WITHIN GROUP (ORDER BY doc_id)").alias("ids"))
+    best = d.groupBy("source").agg(F.max_by("doc_id", F.col("n_chars") * 1000000 - F.col("doc_id")).alias("longest"))
+    return best.join(ids, F.col("source").eqNullSafe(F.col("s"))).select("source", "longest", "ids")
 
 
 RANK_SQL = tables(sla_rows(), HW, candidates()) + "SELECT config, block_kib, row_number() OVER w AS rn, rank() OVER w AS rk, dense_rank() OVER w AS dr, ntile(3) OVER w AS third, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd, round(100*(total - lag(total) OVER w), 4) AS step_up, lead(config) OVER w AS next_config, first_value(config) OVER w AS best, nth_value(config, 2) OVER (PARTITION BY block_kib ORDER BY total, config ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second FROM cost WINDOW w AS (PARTITION BY block_kib ORDER BY total, config)"
@@ -165,8 +169,18 @@ def window_rank_plans(spark, sf):
 
 @register("window_prefix_bytes", "SELECT doc_id, source, CAST(sum(n_chars) OVER (PARTITION BY source ORDER BY doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS BIGINT) AS upto, CAST(sum(n_chars) OVER (PARTITION BY source ORDER BY doc_id RANGE BETWEEN 50 PRECEDING AND 50 FOLLOWING) AS BIGINT) AS around FROM documents")
 def window_prefix_bytes(spark, sf):
-    w = Window.partitionBy("source").orderBy("doc_id")
-    return t(spark, sf, "documents").select("doc_id", "source", F.sum("n_chars").over(w.rowsBetween(Window.unboundedPreceding, 0)).alias("upto"), F.sum("n_chars").over(w.rangeBetween(-50, 50)).alias("around"))
+    """Running and sliding sums by source in two levels: windows over stretches of ids, and over the stretches' totals."""
+    wide = 1 << 10
+    d = t(spark, sf, "documents").select("doc_id", "source", "n_chars").withColumn("part", F.floor(F.col("doc_id") / wide))
+    totals = d.groupBy("source", "part").agg(F.sum("n_chars").alias("n"))
+    before = totals.withColumn("before", F.coalesce(F.sum("n").over(Window.partitionBy("source").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).drop("n")
+    # rows within 50 ids of a stretch are lent to it, so that its window sees them
+    lent = d.select("doc_id", "source", "n_chars", F.explode(F.array_distinct(F.array(F.floor((F.col("doc_id") - 50) / wide), "part", F.floor((F.col("doc_id") + 50) / wide)))).alias("part"), F.col("part").alias("home"))
+    w = Window.partitionBy("source", "part").orderBy("doc_id")
+    own = F.when(F.col("home") == F.col("part"), F.col("n_chars")).otherwise(0)
+    seen = lent.select("doc_id", "source", "part", "home", F.sum(own).over(w.rowsBetween(Window.unboundedPreceding, 0)).alias("run"), F.sum("n_chars").over(w.rangeBetween(-50, 50)).alias("around")).where("home = part")
+    out = seen.alias("x").join(before.alias("b"), F.col("x.source").eqNullSafe(F.col("b.source")) & (F.col("x.part") == F.col("b.part")))
+    return out.select("doc_id", "x.source", (F.col("run") + F.col("before")).alias("upto"), "around")
 
 
 @register("window_pool_frame", f"WITH {LIFE_SQL} SELECT bale_id, string_agg(CAST(bale_id AS VARCHAR), ',') OVER (ORDER BY bale_id ROWS BETWEEN 3 PRECEDING AND CURRENT ROW) AS pool FROM st")
@@ -323,7 +337,7 @@ def udtf_read_bytes(spark, sf):
 
     udfs.register(spark)
     a = archived(spark, sf, "zlib")
-    got = spark.sql(f"SELECT * FROM read_bytes('{a.root}', 'zlib', 1, {BLOCK}, 1, 1000, 40000)")
+    got = spark.sql(f"SELECT * FROM read_bytes('{a.root}', 'zlib', {BLOCK}, 1, 1000, 40000)")
     return got.agg(F.expr("listagg(bytes) WITHIN GROUP (ORDER BY at)").alias("b")).select(F.octet_length("b").cast("long").alias("n"), digest("b").alias("digest"))
 
 

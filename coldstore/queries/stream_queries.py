@@ -58,15 +58,41 @@ def stream_dedup(spark, sf):
     return spark.read.parquet(out).agg(F.count(F.lit(1)).alias("records"))
 
 
-@register("stream_publish", f"SELECT CAST(sum({LINE}) AS BIGINT) AS raw_bytes, CAST(0 AS BIGINT) AS corrupt FROM events")
+def _files(spark, sf, n):
+    """The event table in n files in order of time, so that a stream of one file per batch has n batches."""
+    out = scratch_path(spark, "event-files")
+    spark.read.parquet(f"{sf}/events.parquet").repartitionByRange(n, "ts").sortWithinPartitions("ts").write.parquet(out)
+    return ingest.event_stream(spark, out)
+
+
+@register("stream_publish", f"SELECT CAST(4 AS BIGINT) AS bales, CAST(sum({LINE}) AS BIGINT) AS raw_bytes, CAST(0 AS BIGINT) AS corrupt FROM events")
 def stream_publish(spark, sf):
-    """Micro-batches published as bales, then verified."""
+    """Four micro-batches published as four bales of one archive, run again from the start (a replay), then verified."""
+    from coldstore.operators import archive as ar
+
+    root, src = scratch_path(spark, "published"), _files(spark, sf, 4)
+    for _ in range(2):
+        ingest.publish_batches(src, root, scratch_path(spark, "publish-ck")).start().awaitTermination()
+    a = ar.Archive(spark, root, "zlib", 16 << 10)
+    return a.published().agg(F.count(F.lit(1)).alias("bales"), F.sum("raw_bytes").alias("raw_bytes")).crossJoin(ar.verify(a).agg(F.sum("corrupt").alias("corrupt")))
+
+
+@register("stream_pool", f"SELECT bale_id, CAST(least(bale_id + 1, 3) AS BIGINT) AS sections, CAST(0 AS BIGINT) AS corrupt FROM range(4) r(bale_id), (SELECT 1 FROM events LIMIT 1)")
+def stream_pool(spark, sf):
+    """Bales of a stream, each with a dictionary built in view of the two published before it, verified."""
     from coldstore.operators import archive as ar
+    from coldstore.params import RdConfig
+
+    root, rd = scratch_path(spark, "pool"), RdConfig(dict_bytes=2 << 10, segment_bytes=255, k=3, shrink=1)
+    ingest.publish_batches(_files(spark, sf, 4), root, scratch_path(spark, "pool-ck"), "rd-zzz", 4096, rd).start().awaitTermination()
+    a = ar.Archive(spark, root, "rd-zzz", 4096, rd)
+    return a.published().select("bale_id", F.size("pool").cast("long").alias("sections")).join(ar.verify(a).select("bale_id", "corrupt"), "bale_id")
+
 
-    root = scratch_path(spark, "published")
-    ingest.publish_batches(_stream(spark, sf), root, scratch_path(spark, "publish-ck")).start().awaitTermination()
-    a = ar.Archive(spark, f"{root}/bales/0", "zlib", 16 << 10)
-    return a.table("manifest").agg(F.sum("raw_bytes").alias("raw_bytes")).crossJoin(ar.verify(a).agg(F.sum("corrupt").alias("corrupt")))
+@register("late_records", "WITH m AS (SELECT *, max(ts) OVER (ORDER BY event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS seen FROM events) SELECT event_id AS rec_id, coalesce(ts < seen - INTERVAL 2 HOUR, false) AS late, CAST(datediff('day', DATE '1970-01-01', CAST(greatest(ts, coalesce(seen, ts)) AS DATE)) AS BIGINT) AS bale_id FROM m")
+def late_records(spark, sf):
+    """Events in order of arrival (event_id): one that comes over two hours after a later one is late and joins the open bale."""
+    return ingest.route_late(batch(spark, sf).withColumn("arrival", F.col("rec_id")), "arrival", "2 HOURS").select("rec_id", "late", "bale_id")
 
 
 QUERIES, ORACLES = register.queries, register.oracles

@@ -56,13 +56,30 @@ def test_size_cut_bales(spark, folder, data):
 
 
 def test_publishing_is_idempotent(spark, folder):
-    root, ck = scratch_path(spark, "pub"), scratch_path(spark, "ck")
-    ingest.publish_batches(ingest.event_stream(spark, folder, 2), root, ck).start().awaitTermination()
-    first = [ar.Archive(spark, f"{root}/bales/{i}", "zlib", 16 << 10) for i in (0, 1)]
-    sizes = [a.table("manifest").collect() for a in first]
+    root = scratch_path(spark, "pub")
+    a = ar.Archive(spark, root, "zlib", 16 << 10)
+    ingest.publish_batches(ingest.event_stream(spark, folder, 2), root, scratch_path(spark, "ck")).start().awaitTermination()
+    first = a.table("manifest").collect()
     ingest.publish_batches(ingest.event_stream(spark, folder, 2), root, scratch_path(spark, "ck2")).start().awaitTermination()
-    assert [a.table("manifest").collect() for a in first] == sizes
-    assert all(r["corrupt"] == 0 for a in first for r in ar.verify(a).collect())
+    assert sorted(a.table("manifest").collect(), key=str) == sorted(first, key=str) and {r["bale_id"] for r in first} == {0, 1}
+    assert all(r["corrupt"] == 0 for r in ar.verify(a).collect())
+
+
+def test_a_quiet_channel_closes_its_bale(spark, tmp_path):
+    """The timer closes a bale when the watermark passes its deadline, though its channel brings nothing more."""
+    rows = [[(1, "2024-01-01 00:00:00", 1), (2, "2024-01-01 01:00:00", 2)], [(3, "2024-01-03 00:00:00", 2)], [(4, "2024-01-03 01:00:00", 2)]]
+    src = tmp_path / "in"
+    for i, part in enumerate(rows):
+        df = spark.createDataFrame([(e, t, u, "view", 0.0, "{}") for e, t, u in part], "event_id long, t string, user_id long, event_type string, value double, props string")
+        df.selectExpr("event_id", "cast(t as timestamp_ntz) as ts", "user_id", "event_type", "value", "props").coalesce(1).write.parquet(f"{src}/b{i}")
+    raw = spark.readStream.schema(ingest.EVENTS).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(str(src))
+    out = scratch_path(spark, "cut")
+    q = ingest.size_cut_bales(ingest.log_records(raw), F.col("user_id"), 1 << 30, 3600.0 * 6, "0 seconds")
+    ingest.run_to_table(q, out, scratch_path(spark, "ck"))
+    got = spark.read.parquet(out)
+    assert got.where("rec_id IS NOT NULL").count() == 4
+    closed = {(r["channel"], r["bale_id"]): r["start"] for r in got.where("rec_id IS NULL").collect()}
+    assert (1, 0) in closed and closed[1, 0] > 0  # channel 1 was quiet from the first batch on
 
 
 def test_fill_time_leaves_time_to_compress():
@@ -75,9 +92,9 @@ def test_sliding_pool_over_published_bales(spark, folder):
 
     root, rd = scratch_path(spark, "pool"), RdConfig(dict_bytes=1 << 10, segment_bytes=128, k=3, shrink=1)
     ingest.publish_batches(ingest.event_stream(spark, folder), root, scratch_path(spark, "ck"), "rd-zzz", 4096, rd).start().awaitTermination()
-    for n in range(4):
-        a = ar.Archive(spark, f"{root}/bales/{n}", "rd-zzz", 4096, rd)
-        assert sorted(r["dict_id"] for r in a.table("dictionaries").collect()) == list(range(max(0, n - 2), n + 1))
-        assert all(r["corrupt"] == 0 for r in ar.verify(a).collect())
-    sections = ingest.earlier_sections(spark, root, 4, 3)
+    a = ar.Archive(spark, root, "rd-zzz", 4096, rd)
+    pools = {r["bale_id"]: [x["dict_id"] for x in r["pool"]] for r in a.published().collect()}
+    assert pools == {n: list(range(max(0, n - 2), n + 1)) for n in range(4)}
+    assert all(r["corrupt"] == 0 for r in ar.verify(a).collect())
+    sections = ingest.earlier_sections(a, 4)
     assert sorted(sections) == [2, 3] and all(sections.values())
