@@ -14,8 +14,10 @@ from pyspark.sql import functions as F
 
 from coldstore.params import BaleConfig
 
-#: Buckets of the prefix sum: one number each on the driver.
-BUCKETS = 256
+#: Buckets of the prefix sum, one number each on the driver: as many as the bytes need, within these bounds.
+LEAST_BUCKETS, MOST_BUCKETS, BUCKET_BYTES = 64, 1 << 16, 256 << 20
+#: Boundaries of a group: a key is placed by its group first, then within it.
+GROUP = 256
 
 
 def order_key(order: str, seed: int = 42) -> Column:
@@ -33,31 +35,32 @@ def ordered(records: DataFrame, order: str = "arrival", seed: int = 42) -> DataF
     return records.withColumn("okey", order_key(order, seed))
 
 
-def boundaries(keyed: DataFrame, buckets: int = BUCKETS) -> list[str]:
+def boundaries(keyed: DataFrame, buckets: int | None = None) -> list[str]:
     """At most `buckets` - 1 keys that cut the records into stretches of similar size, from a hash-thinned sample."""
-    n = keyed.count()
-    thin = max(1, n // (buckets * 16))
+    r = keyed.agg(F.count(F.lit(1)).alias("n"), F.sum("n_bytes").alias("b")).first()
+    if buckets is None:
+        buckets = min(MOST_BUCKETS, max(LEAST_BUCKETS, (r["b"] or 0) // BUCKET_BYTES))
+    thin = max(1, r["n"] // (buckets * 16))
     keys = sorted(r[0] for r in keyed.where(F.pmod(F.xxhash64("rec_id"), F.lit(thin)) == 0).select("okey").collect())
     cuts = [keys[i * len(keys) // buckets] for i in range(1, buckets)] if keys else []
     return sorted(set(cuts))
 
 
 def bucket_of(key: Column, cuts: list[str]) -> Column:
-    """Number of boundaries at or below the key: nested comparisons, binary-search deep."""
+    """Number of boundaries at or below the key: counted over the first of each group, then within the group."""
+    if not cuts:
+        return F.lit(0)
+    groups = [cuts[i : i + GROUP] for i in range(0, len(cuts), GROUP)]
+    below = lambda lst: F.size(F.filter(lst, lambda c: c <= key))
+    group = F.greatest(below(F.array(*map(F.lit, (g[0] for g in groups)))) - 1, F.lit(0))
+    own = F.get(F.array(*(F.array(*map(F.lit, g)) for g in groups)), group)
+    return (group * GROUP + below(own)).cast("int")
 
-    def tree(lo: int, hi: int) -> Column:
-        if lo == hi:
-            return F.lit(lo)
-        mid = (lo + hi) // 2
-        return F.when(key < F.lit(cuts[mid]), tree(lo, mid)).otherwise(tree(mid + 1, hi))
 
-    return tree(0, len(cuts))
-
-
-def byte_offsets(records: DataFrame, order: str = "arrival", seed: int = 42, buckets: int = BUCKETS, keep_bucket: bool = False) -> DataFrame:
+def byte_offsets(records: DataFrame, order: str = "arrival", seed: int = 42, buckets: int | None = None, keep_bucket: bool = False) -> DataFrame:
     """records with `off`: the bytes before each record in the order (and the bucket of the prefix sum, if wanted)."""
     keyed = ordered(records, order, seed)
-    cuts = boundaries(keyed, min(buckets, 64))
+    cuts = boundaries(keyed, buckets)
     keyed = keyed.withColumn("bucket", bucket_of(F.col("okey"), cuts))
     totals = {r["bucket"]: r["b"] for r in keyed.groupBy("bucket").agg(F.sum("n_bytes").alias("b")).collect()}
     starts, at = [], 0
@@ -101,16 +104,19 @@ def bales_by_time(records: DataFrame, days: int = 1) -> DataFrame:
     return records.withColumn("bale_id", day).withColumns({"start": F.coalesce(F.sum("n_bytes").over(w), F.lit(0)), "skip": F.lit(0).cast("long"), "take": F.col("n_bytes")})
 
 
-def cut_units(placed: DataFrame, unit: int, take: int | None = None, name: str = "block_no") -> DataFrame:
+def cut_units(placed: DataFrame, unit: int, take: int | None = None, name: str = "block_no", only: DataFrame | None = None) -> DataFrame:
     """bale_id, `name`, raw_len, payload of each unit of `unit` bytes (only its first `take` bytes, if given).
 
     Records are sliced where they cross a unit and pieces are put together in byte order; a group holds
-    one unit, so it is bounded whatever the input.
+    one unit, so it is bounded whatever the input. `only` (bale_id, `name`) says which units are wanted: the
+    others' bytes are dropped before anything is shuffled.
     """
     take = take or unit
     u = F.lit(unit)
     first, last = F.floor(F.col("start") / u).cast("long"), F.floor((F.col("start") + F.col("take") - 1) / u).cast("long")
     spread = placed.where("take > 0").select("bale_id", "start", "skip", "take", "payload", F.explode(F.sequence(first, last)).alias(name))
+    if only is not None:
+        spread = spread.join(only, ["bale_id", name], "left_semi")
     lo = F.greatest(F.col("start"), F.col(name) * u)
     hi = F.least(F.col("start") + F.col("take"), F.col(name) * u + take)
     piece = F.substring("payload", (F.col("skip") + lo - F.col("start") + 1).cast("int"), (hi - lo).cast("int"))

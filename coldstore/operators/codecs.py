@@ -15,7 +15,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from coldstore.operators.factor import SuffixIndex, expand, parse, unvbyte, vbyte
+from coldstore.operators.factor import SuffixIndex, expand, expand_both, parse, parse_both, unvbyte, vbyte
 from coldstore.params import RdConfig
 from coldstore.runtime import process_cache
 
@@ -129,13 +129,27 @@ class RelativeCodec:
         return expand(*self.unpack(streams), dictionary.data)
 
 
+class RelativeSelfCodec(RelativeCodec):
+    """Factors of the dictionary and of the block's own past, in one parse and the same three streams."""
+
+    def __init__(self, config: RdConfig | None = None) -> None:
+        super().__init__(config)
+        self.name = f"rdself-{self.config.backend * 3}"
+
+    def encode(self, block: bytes, dictionary: SuffixIndex) -> tuple:
+        return self.pack(*parse_both(block, dictionary, self.config.min_len))
+
+    def decode(self, streams: tuple, raw_len: int, dictionary: SuffixIndex) -> bytes:
+        return expand_both(*self.unpack(streams), dictionary.data)
+
+
 def codec_of(name: str, config: RdConfig | None = None):
-    """A codec by name: none, zlib, xz, bz2, zstd (with -level), rd-zzz, rd-xxx, rd-bbb, rd-uuu, hybrid-zdict, hybrid-zstd."""
+    """A codec by name: none, zlib, xz, bz2, zstd (with -level), rd-zzz, rd-xxx, rd-bbb, rd-uuu, rdself-zzz and so on, hybrid-zdict, hybrid-zstd."""
     from dataclasses import replace
 
     head, _, tail = name.partition("-")
-    if head == "rd":
-        return RelativeCodec(replace(config or RdConfig(), backend=(tail or "zzz")[0]))
+    if head in ("rd", "rdself"):
+        return (RelativeCodec if head == "rd" else RelativeSelfCodec)(replace(config or RdConfig(), backend=(tail or "zzz")[0]))
     if head == "hybrid":
         return HybridCodec(tail or "zdict")
     return AdaptiveCodec(head, int(tail) if tail else None)

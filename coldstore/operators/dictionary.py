@@ -19,9 +19,16 @@ from coldstore.operators.bales import cut_units
 from coldstore.params import RdConfig
 from coldstore.runtime import written
 
-#: Most frequent grams of a bale that scoring uses; bounds what a bale's job broadcasts.
-TOP = 1 << 17
+#: Grams of a bale that scoring uses: twice as many as its section can cover, within these bounds, as a bale's job
+#: broadcasts them (16 bytes each). Beyond the upper bound later picks may have a score of 0: `unscored` counts them.
+LEAST_GRAMS, MOST_GRAMS = 1 << 17, 1 << 23
 CANDIDATES = 16
+#: Bytes of a stretch of a bale, of which a reservoir samples t positions; slices of a bale's grams that are ranked first.
+STRETCH, SLICES = 64 << 10, 64
+
+
+def grams_kept(dict_bytes: int) -> int:
+    return min(MOST_GRAMS, max(LEAST_GRAMS, 2 * dict_bytes))
 
 
 def shrink_factor(dict_bytes: int, bale_bytes: int, shrink: str | int = "auto") -> int:
@@ -113,55 +120,73 @@ def gram_codes(data: bytes, m: int) -> np.ndarray:
     return code
 
 
-def sampled_frequencies(pieces: DataFrame, config: RdConfig, top: int = TOP) -> DataFrame:
-    """bale_id, codes, freqs: each bale's most frequent grams, estimated over all its bytes without moving them.
+def stretch_sample(seed: int, bale: int, stretch: int, t: int) -> np.ndarray:
+    """t positions of a stretch of a bale, one in each of t equal parts: the same whoever asks."""
+    part = STRETCH / t
+    return (np.arange(t) * part + np.random.default_rng([seed, abs(bale), stretch]).random(t) * part).astype(np.int64)
+
 
-    exact: every position. one_in: a seeded 1/t of the positions. reservoir: t positions of each stretch
-    of 64 KiB, uniformly. Estimates are scaled by the sampling rate.
+def sampled_frequencies(pieces: DataFrame, config: RdConfig, top: int | None = None) -> DataFrame:
+    """bale_id, code, freq: each bale's most frequent grams, estimated over all its bytes without moving them.
+
+    exact: every position. one_in: a seeded 1/t of the positions. reservoir: t positions of each stretch of
+    64 KiB of the bale, wherever records begin and end, so the sample does not depend on how bytes are dealt to
+    records or tasks. Estimates are scaled by the sampling rate.
     """
     m, t, seed, kind = config.m, config.t, config.seed, config.sampler
-    stretch = 64 << 10
+    top = grams_kept(config.dict_bytes) if top is None else top
 
     def run(batches):
         arrow = pa.schema([("bale_id", pa.int64()), ("code", pa.int64()), ("freq", pa.float64())])
         held: dict[int, list] = {}
+        drawn: dict[tuple[int, int], np.ndarray] = {}
         size = 0
 
+        def sample(bale: int, stretch: int) -> np.ndarray:
+            if (bale, stretch) not in drawn:
+                if len(drawn) > 64:
+                    drawn.clear()
+                drawn[bale, stretch] = stretch_sample(seed, bale, stretch, t)
+            return drawn[bale, stretch]
+
         def flush():
             for bale, parts in held.items():
                 codes = np.concatenate([c for c, _ in parts])
-                w = np.concatenate([x for _, x in parts])
+                w = np.concatenate([np.full(len(c), x) for c, x in parts])
                 u, back = np.unique(codes, return_inverse=True)
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(len(u), bale, np.int64)), pa.array(u.view(np.int64)), pa.array(np.bincount(back, weights=w))], schema=arrow)
             held.clear()
 
         for batch in batches:
-            for bale, rec, data in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                codes = gram_codes(data, m)
-                for lo in range(0, len(codes), stretch):
-                    part = codes[lo : lo + stretch]
-                    rng = np.random.default_rng([seed, abs(bale), abs(rec), lo])
-                    if kind == "reservoir" and len(part) > t:
-                        part, weight = rng.choice(part, t, replace=False), len(part) / t
-                    elif kind == "one_in":
-                        part, weight = part[rng.random(len(part)) * t < 1], float(t)
-                    else:
-                        weight = 1.0
-                    held.setdefault(bale, []).append((part, np.full(len(part), weight)))
-                    size += len(part)
+            for bale, rec, start, data in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                codes, weight = gram_codes(data, m), 1.0
+                if kind == "reservoir" and t < STRETCH:
+                    weight = STRETCH / t
+                    for k in range(start // STRETCH, (start + len(codes) - 1) // STRETCH + 1):
+                        at = sample(bale, k) + k * STRETCH - start
+                        held.setdefault(bale, []).append((codes[at[(at >= 0) & (at < len(codes))]], weight))
+                        size += len(held[bale][-1][0])
+                else:
+                    if kind == "one_in":
+                        codes, weight = codes[np.random.default_rng([seed, abs(bale), abs(rec), start]).random(len(codes)) * t < 1], float(t)
+                    held.setdefault(bale, []).append((codes, weight))
+                    size += len(codes)
                 if size > 1 << 20:
                     yield from flush()
                     size = 0
         yield from flush()
 
-    summed = pieces.select("bale_id", "rec_id", "piece").mapInArrow(run, "bale_id long, code long, freq double").groupBy("bale_id", "code").agg(F.sum("freq").alias("freq"))
-    w = Window.partitionBy("bale_id").orderBy(F.desc("freq"), "code")
-    return summed.withColumn("r", F.row_number().over(w)).where(F.col("r") <= top).drop("r")
+    summed = pieces.select("bale_id", "rec_id", "start", "piece").mapInArrow(run, "bale_id long, code long, freq double").groupBy("bale_id", "code").agg(F.sum("freq").alias("freq"))
+    # a gram among a bale's first is among the first of its slice: slices are ranked apart, what is left together
+    best = (F.desc("freq"), "code")
+    part = F.pmod(F.xxhash64("code"), F.lit(SLICES))
+    left = summed.withColumn("r", F.row_number().over(Window.partitionBy("bale_id", part).orderBy(*best))).where(F.col("r") <= top)
+    return left.withColumn("r", F.row_number().over(Window.partitionBy("bale_id").orderBy(*best))).where(F.col("r") <= top).drop("r")
 
 
 def pieces_of(placed: DataFrame) -> DataFrame:
-    """The part of each record that lies in a bale."""
-    return placed.where("take > 0").select("bale_id", "rec_id", F.substring("payload", (F.col("skip") + 1).cast("int"), F.col("take").cast("int")).alias("piece"))
+    """The part of each record that lies in a bale, and where it starts there."""
+    return placed.where("take > 0").select("bale_id", "rec_id", "start", F.substring("payload", (F.col("skip") + 1).cast("int"), F.col("take").cast("int")).alias("piece"))
 
 
 # --- scoring and selection -------------------------------------------------------------------------------
@@ -242,7 +267,7 @@ def pick(data: bytes, starts: np.ndarray, static: np.ndarray, tail: float, cover
     return int(order[0]), float(scores[order[0]]), True
 
 
-DICTIONARY = "dict_id long, bytes binary, segs array<struct<start:long,len:int,epoch:long,score:double>>, full_rescores int"
+DICTIONARY = "dict_id long, bytes binary, segs array<struct<start:long,len:int,epoch:long,score:double>>, full_rescores int, unscored int"
 
 
 def build_bales(chosen: DataFrame, tables: dict[int, tuple[np.ndarray, np.ndarray, list[bytes]]], c: RdConfig) -> DataFrame:
@@ -280,7 +305,7 @@ def build_bales(chosen: DataFrame, tables: dict[int, tuple[np.ndarray, np.ndarra
         now, cover, out, segs, full = None, None, [], [], 0
 
         def row():
-            return pa.RecordBatch.from_arrays([pa.array([now], pa.int64()), pa.array([b"".join(out)], pa.binary()), pa.array([segs], kind), pa.array([full], pa.int32())], names=["dict_id", "bytes", "segs", "full_rescores"])
+            return pa.RecordBatch.from_arrays([pa.array([now], pa.int64()), pa.array([b"".join(out)], pa.binary()), pa.array([segs], kind), pa.array([full], pa.int32()), pa.array([sum(x["score"] <= 0 for x in segs)], pa.int32())], names=["dict_id", "bytes", "segs", "full_rescores", "unscored"])
 
         for batch in batches:
             for bale, _, epoch, start, data, starts, static, tail in zip(*(x.to_pylist() for x in batch.columns), strict=True):
@@ -316,12 +341,25 @@ def eager(epochs_in_order: list[bytes], known: np.ndarray, freq: np.ndarray, poo
     return out
 
 
+#: Epochs are broadcast up to so many (16 bytes each), and joined by a shuffle beyond.
+BROADCAST_EPOCHS = 1 << 21
+
+
+def chosen_epochs(placed: DataFrame, only: DataFrame, unit: int) -> DataFrame:
+    """Bytes of the epochs in `only` (bale_id, epoch, start, place): front-loading drops those of the others before the shuffle."""
+    few = only.count() <= BROADCAST_EPOCHS
+    hint = F.broadcast if few else (lambda df: df)
+    return cut_units(placed, unit, None, "epoch", hint(only.select("bale_id", "epoch"))).join(hint(only), ["bale_id", "epoch"])
+
+
 #: Bales that do not depend on each other and are built in one job.
 SIDE_BY_SIDE = 32
 
 
-def build_chain(placed: DataFrame, bale_bytes: int, c: RdConfig, bales: list[int] | None = None, independent: bool = False, before: dict[int, bytes] | None = None) -> dict[int, dict]:
-    """Dictionaries of all bales in order, each built in view of the k-1 before it: bale -> bytes, segs, full_rescores.
+def build_chain(placed: DataFrame, bale_bytes: int, c: RdConfig, bales: list[int] | None = None, independent: bool = False, before: dict[int, bytes] | None = None, freq: DataFrame | None = None) -> dict[int, dict]:
+    """Dictionaries of all bales in order, each built in view of the k-1 before it: bale -> bytes, segs, full_rescores, unscored.
+
+    freq: frequencies from sampled_frequencies(), where several dictionaries are built of the same bales.
 
     independent=True builds each section without regard to the others (the naive pool); those, and single-bale
     dictionaries, are built side by side. `before` has sections of bales that came earlier (a continued chain).
@@ -330,10 +368,8 @@ def build_chain(placed: DataFrame, bale_bytes: int, c: RdConfig, bales: list[int
     unit = epoch_bytes(bale_bytes, c.dict_bytes, c.segment_bytes, shrink)
     sizes = placed.groupBy("bale_id").agg(F.sum("take").alias("raw_bytes"))
     order = epoch_order(sizes, unit, c.seed, max(1, c.dict_bytes // c.segment_bytes))
-    only = written(order.select("bale_id", "epoch", "start", "place"), "epochs")
-    # front-loading: bytes of epochs that are never looked at are not put together
-    chosen = written(cut_units(placed, unit, None, "epoch").join(F.broadcast(only), ["bale_id", "epoch"]), "chosen")
-    freq = written(sampled_frequencies(pieces_of(placed), c), "grams")
+    chosen = written(chosen_epochs(placed, written(order.select("bale_id", "epoch", "start", "place"), "epochs"), unit), "chosen")
+    freq = written(sampled_frequencies(pieces_of(placed), c), "grams") if freq is None else freq
     ids = sorted(r[0] for r in sizes.select("bale_id").collect())
     ids = ids if bales is None else [b for b in ids if b <= max(bales)]
     sections = dict(before or {})
@@ -349,10 +385,10 @@ def build_chain(placed: DataFrame, bale_bytes: int, c: RdConfig, bales: list[int
             o = np.argsort(known)
             tables[n] = (known[o], f[o], [] if independent else [sections[b] for b in pool_ids(n, c.k)[:-1] if b in sections])
         for r in build_bales(chosen.where(F.col("bale_id").isin(now)), tables, c).collect():
-            out[r["dict_id"]] = {"bytes": bytes(r["bytes"]), "segs": r["segs"], "full_rescores": r["full_rescores"]}
+            out[r["dict_id"]] = {"bytes": bytes(r["bytes"]), "segs": r["segs"], "full_rescores": r["full_rescores"], "unscored": r["unscored"]}
             sections[r["dict_id"]] = out[r["dict_id"]]["bytes"]
         for n in now:
-            out.setdefault(n, {"bytes": b"", "segs": [], "full_rescores": 0})
+            out.setdefault(n, {"bytes": b"", "segs": [], "full_rescores": 0, "unscored": 0})
     return out
 
 

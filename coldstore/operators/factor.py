@@ -186,6 +186,74 @@ def parse(block: bytes, index: SuffixIndex, min_len: int = 12) -> tuple[np.ndarr
     return np.array(offs, np.int64), np.array(sizes, np.int64), np.array(runs, np.int64), b"".join(lits)
 
 
+def own_matches(block: bytes, min_len: int) -> tuple[np.ndarray, np.ndarray]:
+    """For each position the longest match that begins earlier in the block (length, start), through the latest place with the same min_len bytes."""
+    n = len(block)
+    length, source = np.zeros(n, np.int64), np.zeros(n, np.int64)
+    if n <= min_len:
+        return length, source
+    raw = np.frombuffer(block, np.uint8)
+    code = np.zeros(n - min_len + 1, np.uint64)
+    for j in range(min_len):
+        code = code * np.uint64(0x9E3779B97F4A7C15) + raw[j : j + len(code)] + np.uint64(1)
+    o = np.argsort(code, kind="stable")
+    same = code[o][1:] == code[o][:-1]
+    here, before = o[1:][same], o[:-1][same]
+    # matches are compared with all pairs at once, a byte further in each round, and may overlap themselves
+    at, size = np.arange(len(here)), np.zeros(len(here), np.int64)
+    while len(at):
+        inside = here[at] + size[at] < n
+        at = at[inside]
+        at = at[raw[here[at] + size[at]] == raw[before[at] + size[at]]]
+        size[at] += 1
+    ok = size >= min_len  # equal codes of other bytes fall out here
+    length[here[ok]], source[here[ok]] = size[ok], before[ok]
+    return length, source
+
+
+def parse_both(block: bytes, index: SuffixIndex, min_len: int = 12) -> tuple[np.ndarray, np.ndarray, np.ndarray, bytes]:
+    """The greedy parse with factors from the dictionary and from the part of the block already represented.
+
+    Offsets below the dictionary's length mean the dictionary; beyond, they count back from the position. Ties go to the dictionary.
+    """
+    n, d = len(block), len(index.data)
+    length, source, lo, hi = index.matches(block, min_len)
+    own, start = own_matches(block, min_len)
+    offs, sizes, lits, runs, pos = [], [], [], [], 0
+    usable = np.flatnonzero((length >= min_len) | (own >= min_len)).tolist()
+    nxt = np.searchsorted(usable, np.arange(n + 1)).tolist()
+    while pos < n and nxt[pos] < len(usable):
+        p = usable[nxt[pos]]
+        size, src = int(length[p]), int(source[p])
+        if size >= DEEP:
+            size, src = index.longest(block, p, int(lo[p]), int(hi[p]))
+        if own[p] > size:
+            size, src = int(own[p]), d + p - int(start[p]) - 1
+        runs.append(p - pos)
+        lits.append(block[pos:p])
+        offs.append(src)
+        sizes.append(size)
+        pos = p + size
+    runs.append(n - pos)
+    lits.append(block[pos:])
+    return np.array(offs, np.int64), np.array(sizes, np.int64), np.array(runs, np.int64), b"".join(lits)
+
+
+def expand_both(offs, sizes, runs, literals: bytes, dictionary: bytes) -> bytes:
+    out, at, d = bytearray(), 0, len(dictionary)
+    for o, s, r in zip(np.asarray(offs).tolist(), np.asarray(sizes).tolist(), np.asarray(runs)[:-1].tolist(), strict=True):
+        out += literals[at : at + r]
+        at += r
+        if o < d:
+            out += dictionary[o : o + s]
+        else:  # a match may run into what it writes
+            back = o - d + 1
+            piece = bytes(out[-back:]) if back else b""
+            out += (piece * (s // back + 1))[:s] if s > back else piece[:s]
+    out += literals[at:]
+    return bytes(out)
+
+
 def expand(offs, sizes, runs, literals: bytes, dictionary: bytes) -> bytes:
     out, at = [], 0
     for o, s, r in zip(np.asarray(offs).tolist(), np.asarray(sizes).tolist(), np.asarray(runs)[:-1].tolist(), strict=True):

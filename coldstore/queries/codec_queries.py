@@ -30,7 +30,7 @@ def uniform(spark, sf, table="documents", order="arrival", bale=BALE, dict_bytes
 
 DIGESTS = f"WITH {blocks('documents', BALE, BLOCK)} SELECT bale_id, block_no, md5(h) AS digest FROM blk"
 
-for _name in ("none", "zlib", "xz", "bz2", "zstd", "rd-zzz", "rd-xxx", "rd-bbb", "rd-uuu", "hybrid-zdict", "hybrid-zstd"):
+for _name in ("none", "zlib", "xz", "bz2", "zstd", "rd-zzz", "rd-xxx", "rd-bbb", "rd-uuu", "rdself-zzz", "rdself-xxx", "hybrid-zdict", "hybrid-zstd"):
 
     def _round(spark, sf, name=_name):
         codec = codec_of(name, RD)

@@ -1,13 +1,18 @@
 """The experiment workloads on the given tables: measured ratios, and costs from them.
 
-Sizes are scaled down (bales of 256 KiB, blocks of 4 to 64 KiB, dictionaries of 4 to 64 KiB), so a
+Sizes are scaled down (bales of 256 KiB to 1 MiB, blocks of 1 to 256 KiB, dictionaries of 4 to 256 KiB), so a
 dictionary is a far larger part of a bale than in an archive of real size; every row shows its parameters.
-Dictionaries are charged (ratio_total). Settings are fixed beforehand and alike for every method.
+Dictionaries are targeted ones of 1,023-byte segments, built with the accelerated construction by its rule
+(no shrink at these shares of a bale), with the uniform ones beside them as a baseline. They are charged
+(ratio_total). Settings are fixed beforehand and alike for every method.
+
+Ratios have no SQL; each experiment has a query `..._cells` that has: its grid, the raw bytes of every cell, and
+that every cell is stored in fewer.
 """
 
 from __future__ import annotations
 
-from dataclasses import replace
+import time
 
 from pyspark.sql import functions as F
 
@@ -19,13 +24,18 @@ from coldstore.params import RdConfig, as_values, candidates, frame, hardware_ro
 from coldstore.plans import planner
 from coldstore.queries.bale_queries import BALE, digest, placed
 from coldstore.queries.codec_queries import DICT, SEG, chain, sections_of
-from coldstore.queries.common import Registry, blocks
+from coldstore.queries.common import REC, Registry, blocks, offsets
 from coldstore.queries.costs import PRICED
-from coldstore.runtime import written
+from coldstore.runtime import once, written
 from coldstore.sources.records import DOC_INDEX_ENTRY, records
 
 register = Registry()
+WIDE = 1 << 20
+KIB = 1 << 10
 SMALL_BLOCKS = (4 << 10, 16 << 10, 64 << 10)
+SIZES_OF_BALES = f"{offsets('documents')}, t AS (SELECT sum(n) AS total FROM rec), bl AS (SELECT b AS bale_id, least({WIDE}, total - b*{WIDE}) AS raw_bytes FROM t, range(0, CAST(ceil(total/{WIDE}.0) AS BIGINT)) r(b))"
+ALL_BLOCKS = tuple(x * KIB for x in (1, 4, 16, 64, 256))
+ALL_DICTS = tuple(x * KIB for x in (4, 8, 16, 32, 64, 128, 256))
 
 
 def union(frames):
@@ -35,51 +45,108 @@ def union(frames):
     return out
 
 
-def measured(raw, block, names, held=None, rd=None, charged=None, **tags):
-    """One row per codec: raw, stored, ratio and the tags. `charged`: the sections to charge, if held are composites of them."""
-    charge = {n: measure.dictionary_cost(held if charged is None else charged) if n[:2] in ("rd", "hy") else 0 for n in names}
+def experiment(name, cells, table="documents"):
+    """Registers a measured query and the query of its cells: `cells` are rows of the parameters that name them."""
+
+    def keep(f):
+        def measure_once(spark, sf):
+            return once(spark, ("experiment", name, sf), lambda: written(f(spark, sf), "experiment"))
+
+        measure_once.__doc__ = f.__doc__
+        register(name)(measure_once)
+        keys = list(cells[0])
+        tables = sorted({c["records"] for c in cells}) if "records" in keys else [table]
+        total = " UNION ALL ".join(f"SELECT '{t}' AS t, CAST(sum(length(h)//2) AS BIGINT) AS raw FROM ({REC[t]})" for t in tables)
+        match = "t = records" if "records" in keys else "true"
+
+        @register(f"{name}_cells", f"WITH {as_values(cells, 'cell')}, tot AS ({total}) SELECT cell.*, raw, true AS smaller FROM cell JOIN tot ON {match}")
+        def cells_of(spark, sf):
+            out = measure_once(spark, sf)
+            return out.select(*(F.col(k).cast("string" if isinstance(cells[0][k], str) else "long").alias(k) for k in keys), "raw", (F.col("stored") < F.col("raw")).alias("smaller"))
+
+        return f
+
+    return keep
+
+
+def measured(raw, block, names, held=None, rd=None, charged=None, spread=False, extra=0, **tags):
+    """One row per codec: raw, stored, ratio and the tags. `charged`: the sections to charge, if held are composites of them.
+
+    spread adds the distribution over blocks; extra bytes (an index) are charged to every codec.
+    """
+    charge = {n: extra + (measure.dictionary_cost(held if charged is None else charged) if n[:2] in ("rd", "hy") else 0) for n in names}
     rows = []
     for n in names:
-        r = measure.ratio(encode_blocks(raw, codec_of(n, rd), held if n[:2] in ("rd", "hy") else None), dictionary_bytes=charge[n])
-        rows.append(r.select(F.lit(n).alias("codec"), F.lit(block).alias("block_bytes"), *[F.lit(v).alias(k) for k, v in tags.items()], "raw", "stored", "ratio_payload", "ratio_total"))
+        stored = encode_blocks(raw, codec_of(n, rd), held if n[:2] in ("rd", "hy") else None)
+        r = measure.ratio(stored, dictionary_bytes=charge[n])
+        more = []
+        if spread:
+            stored = written(stored.select("raw_len", "stored_len"), "lengths")
+            more = ["mean", "q1", "median", "q3"]
+            r = measure.ratio(stored, dictionary_bytes=charge[n]).crossJoin(measure.distribution(stored))
+        rows.append(r.select(F.lit(n).alias("codec"), F.lit(block).alias("block_bytes"), *[F.lit(v).alias(k) for k, v in tags.items()], "raw", "stored", "ratio_payload", "ratio_total", *more))
     return union(rows)
 
 
-@register("ratio_by_block_adaptive")
+class Bench:
+    """A table's bales, blocks and gram frequencies, each made once, and dictionaries over them."""
+
+    def __init__(self, spark, sf, table="documents", order="homogenised", bale=WIDE) -> None:
+        self.bale, self.cut, self.freq = bale, {}, None
+        self.placed = written(placed(spark, sf, table, order, bale), "placed")
+
+    def blocks(self, size):
+        if size not in self.cut:
+            self.cut[size] = written(bales.cut_blocks(self.placed, size), "blocks")
+        return self.cut[size]
+
+    def targeted(self, size, k=1, segment=SEG, shrink="auto", independent=False):
+        """Sections of the targeted, accelerated construction."""
+        if self.freq is None:
+            self.freq = written(dc.sampled_frequencies(dc.pieces_of(self.placed), RdConfig(dict_bytes=max(ALL_DICTS))), "grams")
+        c = RdConfig(dict_bytes=size, segment_bytes=segment, k=k, shrink=shrink)
+        return {n: d["bytes"] for n, d in dc.build_chain(self.placed, self.bale, c, independent=independent, freq=self.freq).items()}
+
+    def uniform(self, size, segment=SEG):
+        return sections_of(dc.uniform_dictionary(self.placed, self.bale, size, segment))
+
+
+@experiment("ratio_by_block_adaptive", [{"codec": n, "block_bytes": b, "records": t} for t in ("documents", "pages") for b in ALL_BLOCKS for n in ("zlib", "xz", "bz2")])
 def ratio_by_block_adaptive(spark, sf):
-    """Ratio and its spread over blocks, by block size, for the adaptive codecs."""
-    p = written(placed(spark, sf, order="homogenised"), "placed")
+    """Ratio and its spread over blocks, by block size, for the adaptive codecs, on documents and pages."""
     rows = []
-    for b in SMALL_BLOCKS:
-        raw = written(bales.cut_blocks(p, b), "blocks")
-        for n in ("zlib", "xz", "bz2"):
-            rows.append(measure.distribution(encode_blocks(raw, codec_of(n))).select(F.lit(n).alias("codec"), F.lit(b).alias("block_bytes"), "mean", "q1", "median", "q3"))
+    for t in ("documents", "pages"):
+        x = Bench(spark, sf, t)
+        rows += [measured(x.blocks(b), b, ("zlib", "xz", "bz2"), spread=True, records=t) for b in ALL_BLOCKS]
     return union(rows)
 
 
-@register("ratio_by_dict")
+BY_DICT = [("pages", "targeted", d) for d in ALL_DICTS] + [(t, k, d) for t, k in (("documents", "targeted"), ("documents", "uniform"), ("pages", "uniform")) for d in (8 * KIB, 32 * KIB, 128 * KIB)]
+
+
+@experiment("ratio_by_dict", [{"records": t, "kind": k, "dict_bytes": d, "block_bytes": b} for t, k, d in BY_DICT for b in (4 * KIB, 64 * KIB)])
 def ratio_by_dict(spark, sf):
-    """Ratio of the relative-dictionary codec by dictionary size at two block sizes, dictionary charged."""
-    p = written(placed(spark, sf, "pages", "homogenised"), "placed")
-    rows = []
-    for d in (4 << 10, 16 << 10, 64 << 10):
-        held = sections_of(dc.uniform_dictionary(p, BALE, d, 255 if d <= 8 << 10 else SEG))
-        for b in (4 << 10, 64 << 10):
-            rows.append(measured(bales.cut_blocks(p, b), b, ("rd-zzz",), held, RdConfig(dict_bytes=d), dict_bytes=d))
+    """Ratio of the relative-dictionary codec and its spread by dictionary size at two block sizes, dictionary charged."""
+    bench, rows = {}, []
+    for t, kind, d in BY_DICT:
+        if t not in bench:
+            bench[t] = Bench(spark, sf, t)
+        x = bench[t]
+        held = x.targeted(d) if kind == "targeted" else x.uniform(d)
+        rows += [measured(x.blocks(b), b, ("rd-zzz",), held, RdConfig(dict_bytes=d), spread=True, records=t, kind=kind, dict_bytes=d) for b in (4 * KIB, 64 * KIB)]
     return union(rows)
 
 
 @register("order_effect")
 def order_effect(spark, sf):
-    """Each bale's ratio with clustered and homogenised arrival."""
+    """Each bale's ratio with clustered and homogenised arrival, targeted dictionaries."""
     rows = []
     for order in ("clustered", "homogenised"):
-        p = written(placed(spark, sf, order=order), "placed")
-        held = sections_of(dc.uniform_dictionary(p, BALE, DICT, SEG))
-        raw = bales.cut_blocks(p, 64 << 10)
+        x = Bench(spark, sf, order=order, bale=BALE)
+        held = x.targeted(DICT)
         for n in ("zlib", "xz", "rd-zzz"):
-            r = measure.ratio(encode_blocks(raw, codec_of(n), held if n[:2] == "rd" else None), ("bale_id",))
-            rows.append(r.select(F.lit(order).alias("arrival"), F.lit(n).alias("codec"), "bale_id", "ratio_payload"))
+            r = measure.ratio(encode_blocks(x.blocks(64 << 10), codec_of(n), held if n[:2] == "rd" else None), ("bale_id",))
+            rows.append(r.select(F.lit(order).alias("arrival"), F.lit(n).alias("codec"), "bale_id", "raw", "stored", "ratio_payload"))
     return union(rows)
 
 
@@ -111,36 +178,28 @@ def _order_sql():
 register.oracles["order_table_reference"] = _order_sql()
 
 
-def _grid(spark, sf, table="documents"):
-    p = written(placed(spark, sf, table, "homogenised"), "placed")
-    rows = []
-    for b in SMALL_BLOCKS:
-        raw = written(bales.cut_blocks(p, b), "blocks")
-        rows.append(measured(raw, b, ("zlib", "xz"), dict_bytes=0))
-        for d in (8 << 10, 32 << 10):
-            held = sections_of(dc.uniform_dictionary(p, BALE, d, 255 if d <= 8 << 10 else SEG))
-            rows.append(measured(raw, b, ("rd-zzz",), held, RdConfig(dict_bytes=d), dict_bytes=d))
+@experiment("ratio_grid", [{"codec": n, "dict_bytes": d, "block_bytes": b} for b in SMALL_BLOCKS for n, d in [("zlib", 0), ("xz", 0), *(("rd-zzz", d) for d in ALL_DICTS)]])
+def ratio_grid(spark, sf):
+    """Methods by block size on whole bales: adaptive codecs and targeted dictionaries of seven sizes."""
+    x, rows = Bench(spark, sf), []
+    rows += [measured(x.blocks(b), b, ("zlib", "xz"), dict_bytes=0) for b in SMALL_BLOCKS]
+    for d in ALL_DICTS:
+        held = x.targeted(d)
+        rows += [measured(x.blocks(b), b, ("rd-zzz",), held, RdConfig(dict_bytes=d), dict_bytes=d) for b in SMALL_BLOCKS]
     return union(rows)
 
 
-@register("ratio_grid")
-def ratio_grid(spark, sf):
-    """Methods by block size on whole bales."""
-    return _grid(spark, sf)
+POOLED = [(d, k) for d in (4 * KIB, 8 * KIB, 16 * KIB) for k in (1, 2, 4, 6)]
 
 
-@register("pooled_ratio_grid")
+@experiment("pooled_ratio_grid", [{"section_bytes": d, "k": k, "pool_bytes": d * k} for d, k in POOLED])
 def pooled_ratio_grid(spark, sf):
     """Single and pooled adaptive dictionaries by section size, 16 KiB blocks."""
-    p = written(placed(spark, sf, order="homogenised"), "placed")
-    raw = written(bales.cut_blocks(p, 16 << 10), "blocks")
-    rows = []
-    for d, ks in ((4 << 10, (1, 2, 4)), (8 << 10, (1, 2))):
-        for k in ks:
-            c = RdConfig(dict_bytes=d, segment_bytes=255, k=k, shrink=1)
-            sections = {n: x["bytes"] for n, x in dc.build_chain(p, BALE, c).items()}
-            full = measure.ratio(encode_blocks(raw, codec_of("rd-zzz", c), dc.compose(sections, k)), dictionary_bytes=measure.dictionary_cost(sections))
-            rows.append(full.select(F.lit(d).alias("section_bytes"), F.lit(k).alias("k"), F.lit(d * k).alias("pool_bytes"), "raw", "stored", "ratio_payload", "ratio_total"))
+    x, rows = Bench(spark, sf, bale=384 * KIB), []
+    for d, k in POOLED:
+        c, sections = RdConfig(dict_bytes=d, k=k), x.targeted(d, k)
+        full = measure.ratio(encode_blocks(x.blocks(16 * KIB), codec_of("rd-zzz", c), dc.compose(sections, k)), dictionary_bytes=measure.dictionary_cost(sections))
+        rows.append(full.select(F.lit(d).alias("section_bytes"), F.lit(k).alias("k"), F.lit(d * k).alias("pool_bytes"), "raw", "stored", "ratio_payload", "ratio_total"))
     return union(rows)
 
 
@@ -159,89 +218,102 @@ def pool_overlap(spark, sf):
     return frame(spark, rows)
 
 
-@register("shrink_ablation")
+@experiment("shrink_ablation", [{"codec": "rd-zzz", "shrink": x} for x in (1, 8, 16)])
 def shrink_ablation(spark, sf):
-    """Front-loading: bytes looked at, and ratio, by epoch shrink."""
-    p = written(placed(spark, sf, order="homogenised"), "placed")
-    raw = bales.cut_blocks(p, 16 << 10)
+    """Front-loading by epoch shrink: bytes looked at, seconds of construction, and ratio."""
+    x, rows = Bench(spark, sf), []
+    x.targeted(DICT)  # what all share is made beforehand
+    for shrink in (1, 8, 16):
+        unit = dc.epoch_bytes(WIDE, DICT, SEG, shrink)
+        start = time.perf_counter()
+        held = x.targeted(DICT, shrink=shrink)
+        seconds = time.perf_counter() - start
+        rows.append(measured(x.blocks(16 << 10), 16 << 10, ("rd-zzz",), held, RdConfig(dict_bytes=DICT), shrink=shrink, epoch_bytes=unit, looked_at=unit * (DICT // SEG), seconds=seconds))
+    return union(rows)
+
+
+@register("construction_bytes", f"WITH {SIZES_OF_BALES}, e AS (SELECT bale_id, shrink, unit, raw_bytes, unnest(range(0, CAST(ceil(raw_bytes/unit) AS BIGINT))) AS epoch FROM bl, (VALUES {', '.join(f'({x}, {dc.epoch_bytes(WIDE, DICT, SEG, x)}.0)' for x in (1, 8, 16))}) u(shrink, unit)), o AS (SELECT *, row_number() OVER (PARTITION BY bale_id, shrink ORDER BY md5('42:' || bale_id || ':' || epoch), epoch) AS place FROM e) SELECT CAST(shrink AS BIGINT) AS shrink, CAST(sum(least(unit, raw_bytes - epoch*unit)) AS BIGINT) AS bytes FROM o WHERE place <= {DICT // SEG} GROUP BY 1")
+def construction_bytes(spark, sf):
+    """Bytes that the construction shuffles at each shrink: those of the chosen epochs, and no others."""
+    p = written(placed(spark, sf, order="homogenised", bale=WIDE), "placed")
+    sizes = p.groupBy("bale_id").agg(F.sum("take").alias("raw_bytes"))
     rows = []
     for shrink in (1, 8, 16):
-        c = RdConfig(dict_bytes=8 << 10, segment_bytes=255, shrink=shrink)
-        unit = dc.epoch_bytes(BALE, c.dict_bytes, c.segment_bytes, shrink)
-        built = {n: x["bytes"] for n, x in dc.build_chain(p, BALE, c).items()}
-        rows.append(measured(raw, 16 << 10, ("rd-zzz",), built, c, shrink=shrink, epoch_bytes=unit, looked_at=unit * (c.dict_bytes // c.segment_bytes)))
+        unit = dc.epoch_bytes(WIDE, DICT, SEG, shrink)
+        only = written(dc.epoch_order(sizes, unit, 42, DICT // SEG).select("bale_id", "epoch", "start", "place"), "epochs")
+        rows.append(dc.chosen_epochs(p, only, unit).agg(F.lit(shrink).cast("long").alias("shrink"), F.sum("raw_len").cast("long").alias("bytes")))
     return union(rows)
 
 
-@register("url_order_effect")
+@experiment("url_order_effect", [{"codec": n, "arrival": o} for o in ("homogenised", "url") for n in ("zlib", "xz", "rd-zzz", "rd-xxx")], "pages")
 def url_order_effect(spark, sf):
-    """Pages in homogenised and URL order, with the document index that URL order needs."""
+    """Pages in homogenised and URL order; the document index that URL order needs is charged to its ratio_total."""
     rows = []
     for order in ("homogenised", "url"):
-        p = written(placed(spark, sf, "pages", order), "placed")
-        index = DOC_INDEX_ENTRY * p.select("rec_id").distinct().count() if order == "url" else 0
-        held = sections_of(dc.uniform_dictionary(p, BALE, DICT, SEG))
-        rows.append(measured(bales.cut_blocks(p, 64 << 10), 64 << 10, ("zlib", "xz", "rd-zzz"), held, RdConfig(dict_bytes=DICT), arrival=order, index_bytes=index))
+        x = Bench(spark, sf, "pages", order)
+        index = DOC_INDEX_ENTRY * x.placed.select("rec_id").distinct().count() if order == "url" else 0
+        rows.append(measured(x.blocks(64 << 10), 64 << 10, ("zlib", "xz", "rd-zzz", "rd-xxx"), x.targeted(DICT), RdConfig(dict_bytes=DICT), arrival=order, extra=index, index_bytes=index))
     return union(rows)
 
 
-@register("backend_variants")
+@experiment("backend_variants", [{"codec": n, "block_bytes": b} for b in SMALL_BLOCKS for n in ("rd-uuu", "rd-zzz", "rd-xxx", "rd-bbb")])
 def backend_variants(spark, sf):
-    """The three streams packed by different coders."""
-    p = written(placed(spark, sf, order="homogenised"), "placed")
-    held = sections_of(dc.uniform_dictionary(p, BALE, 32 << 10, SEG))
-    return measured(bales.cut_blocks(p, 64 << 10), 64 << 10, ("rd-uuu", "rd-zzz", "rd-xxx", "rd-bbb"), held, RdConfig(dict_bytes=32 << 10))
+    """The three streams packed by different coders, by block size."""
+    x = Bench(spark, sf)
+    held = x.targeted(32 << 10)
+    return union([measured(x.blocks(b), b, ("rd-uuu", "rd-zzz", "rd-xxx", "rd-bbb"), held, RdConfig(dict_bytes=32 << 10)) for b in SMALL_BLOCKS])
 
 
-@register("hybrid_effect")
+@experiment("hybrid_effect", [{"codec": n} for n in ("zlib", "hybrid-zdict", "zstd", "hybrid-zstd", "rd-zzz", "rdself-zzz")])
 def hybrid_effect(spark, sf):
-    """Adaptive codecs with and without the dictionary to start from."""
-    p = written(placed(spark, sf, order="homogenised"), "placed")
-    held = sections_of(dc.uniform_dictionary(p, BALE, 32 << 10, SEG))
-    return measured(bales.cut_blocks(p, 16 << 10), 16 << 10, ("zlib", "hybrid-zdict", "zstd", "hybrid-zstd", "rd-zzz"), held, RdConfig(dict_bytes=32 << 10))
+    """Adaptive codecs with and without the dictionary to start from, and the parse with and without the block's own past."""
+    x = Bench(spark, sf)
+    return measured(x.blocks(16 << 10), 16 << 10, ("zlib", "hybrid-zdict", "zstd", "hybrid-zstd", "rd-zzz", "rdself-zzz"), x.targeted(32 << 10), RdConfig(dict_bytes=32 << 10))
 
 
-@register("layout_variants")
+@experiment("layout_variants", [{"layout": l, "min_len": m} for l in ("fixed", "vbyte", "planes") for m in (8, 12, 20)])
 def layout_variants(spark, sf):
     """Offset layouts and minimal match lengths of the relative-dictionary codec."""
-    p = written(placed(spark, sf, order="homogenised"), "placed")
-    held = sections_of(dc.uniform_dictionary(p, BALE, 32 << 10, SEG))
-    raw = written(bales.cut_blocks(p, 16 << 10), "blocks")
-    return union([measured(raw, 16 << 10, ("rd-zzz",), held, RdConfig(layout=l, min_len=m), layout=l, min_len=m) for l in ("fixed", "vbyte", "planes") for m in (8, 12, 20)])
+    x = Bench(spark, sf)
+    held = x.targeted(32 << 10)
+    return union([measured(x.blocks(16 << 10), 16 << 10, ("rd-zzz",), held, RdConfig(layout=l, min_len=m), layout=l, min_len=m) for l in ("fixed", "vbyte", "planes") for m in (8, 12, 20)])
+
+
+KINDS = ("random", "uniform", "targeted", "naive pool of 3", "adaptive pool of 3")
 
 
-@register("dictionary_baselines")
+@experiment("dictionary_baselines", [{"codec": "rd-zzz", "kind": k} for k in KINDS])
 def dictionary_baselines(spark, sf):
     """Random, uniform, targeted, naively pooled and adaptively pooled dictionaries of equal section size."""
-    c = RdConfig(dict_bytes=8 << 10, segment_bytes=255, shrink=1)
-    p = written(placed(spark, sf, order="homogenised"), "placed")
-    raw = written(bales.cut_blocks(p, 16 << 10), "blocks")
-    alone = {n: x["bytes"] for n, x in dc.build_chain(p, BALE, c, independent=True).items()}
-    pooled = {n: x["bytes"] for n, x in dc.build_chain(p, BALE, replace(c, k=3)).items()}
+    size, x = 8 << 10, Bench(spark, sf, bale=BALE)
+    alone, pooled = x.targeted(size, 3, independent=True), x.targeted(size, 3)
     kinds = {
-        "random": (sections_of(dc.random_dictionary(p, BALE, c.dict_bytes, c.segment_bytes)), None),
-        "uniform": (sections_of(dc.uniform_dictionary(p, BALE, c.dict_bytes, c.segment_bytes)), None),
+        "random": (sections_of(dc.random_dictionary(x.placed, BALE, size, SEG)), None),
+        "uniform": (x.uniform(size), None),
         "targeted": (alone, None),
         "naive pool of 3": (dc.compose(alone, 3), alone),
         "adaptive pool of 3": (dc.compose(pooled, 3), pooled),
     }
-    return union([measured(raw, 16 << 10, ("rd-zzz",), held, c, charged, kind=kind) for kind, (held, charged) in kinds.items()])
+    return union([measured(x.blocks(16 << 10), 16 << 10, ("rd-zzz",), held, RdConfig(dict_bytes=size), charged, kind=kind) for kind, (held, charged) in kinds.items()])
 
 
-def measured_candidates(spark, sf, table="documents", bale=BALE):
-    """Configurations with ratios measured on a table, priced with the reference profiles."""
-    p = written(placed(spark, sf, table, "homogenised", bale), "placed")
-    held = sections_of(dc.uniform_dictionary(p, bale, DICT, SEG))
-    rows = []
-    for b in (4 << 10, 16 << 10):
-        raw = bales.cut_blocks(p, b)
-        for n in ("none", "zlib", "xz", "rd-zzz"):
-            r = measure.ratio(encode_blocks(raw, codec_of(n, RdConfig(dict_bytes=DICT)), held if n[:2] == "rd" else None))
-            prof = {k: float(v) for k, v in vars(profile_of("rd08" if n[:2] == "rd" else n)).items()}
-            if n[:2] == "rd":
-                prof["dec_mem_mib"] = 8.0
-            rows.append(r.select(F.lit(f"{n}-{b}").alias("config"), F.lit("rd08" if n[:2] == "rd" else n).alias("codec"), F.lit(b / 1024).alias("block_kib"), F.lit(1).cast("long").alias("k"), (F.col("stored") / F.col("raw")).alias("ratio"), *[F.lit(v).alias(k) for k, v in prof.items()]))
-    return written(union(rows), "candidates")
+def measured_candidates(spark, sf, table="documents", bale=WIDE):
+    """Configurations with ratios measured on a table, dictionary charged, priced with the reference profiles."""
+
+    def build():
+        x = Bench(spark, sf, table, bale=bale)
+        held = x.targeted(DICT)
+        charge = measure.dictionary_cost(held)
+        rows = []
+        for b in (4 << 10, 16 << 10):
+            for n in ("none", "zlib", "xz", "rd-zzz"):
+                r = measure.ratio(encode_blocks(x.blocks(b), codec_of(n, RdConfig(dict_bytes=DICT)), held if n[:2] == "rd" else None))
+                prof = {k: float(v) for k, v in vars(profile_of("rd08" if n[:2] == "rd" else n)).items()}
+                ratio = (F.col("stored") + (charge if n[:2] == "rd" else 0)) / F.col("raw")
+                rows.append(r.select(F.lit(f"{n}-{b}").alias("config"), F.lit("rd08" if n[:2] == "rd" else n).alias("codec"), F.lit(b / 1024).alias("block_kib"), F.lit(1).cast("long").alias("k"), ratio.alias("ratio"), *[F.lit(v).alias(k) for k, v in prof.items()]))
+        return written(union(rows), "candidates")
+
+    return once(spark, ("candidates", sf, table, bale), build)
 
 
 @register("cost_table_measured")
@@ -321,12 +393,9 @@ def gram_estimate_error(spark, sf):
 
 @register("profile_codecs")
 def profile_codecs(spark, sf):
-    """Flagfall and cycles per byte measured here, on one block of each bale; timings are never checked."""
-    raw = bales.cut_blocks(placed(spark, sf), 16 << 10).where("block_no = 0")
-    d = sections_of(dc.uniform_dictionary(placed(spark, sf), BALE, DICT, SEG))[0]
-    names = ("none", "zlib", "xz-9", "rd-zzz")
-    out = measure.profile_codecs(raw, {n: codec_of(n) for n in names}, dictionary=d)
-    return out
+    """Flagfall, cycles per byte and memory measured here over all blocks; timings are never checked."""
+    x = Bench(spark, sf)
+    return measure.profile_codecs(x.blocks(64 << 10), {n: codec_of(n) for n in ("none", "zlib", "xz-9", "rd-zzz")}, dictionary=x.targeted(DICT)[0])
 
 
 QUERIES, ORACLES = register.queries, register.oracles

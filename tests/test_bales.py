@@ -82,3 +82,10 @@ def test_lifecycle_and_dictionary_expiry(spark):
     for r in bales.dict_lifetime(life, 3).collect():
         users = [n for n in range(r["bale_id"], r["bale_id"] + 3) if n in t3]
         assert r["dict_until"] == max(t3[n] for n in users) and r["users"] == len(users)
+
+
+def test_offsets_do_not_depend_on_buckets(spark, data):
+    """Two thousand buckets, in groups, or a few: the same offsets."""
+    r = records(spark, "documents", data)
+    get = lambda n: {x["rec_id"]: x["off"] for x in bales.byte_offsets(r, "homogenised", buckets=n).select("rec_id", "off").collect()}
+    assert get(2000) == get(3) and len(bales.boundaries(bales.ordered(r, "homogenised"), 2000)) >= 150

@@ -127,3 +127,19 @@ def test_pooled_chain_round_trip_and_overlap(spark, data):
     assert shared(pooled) <= shared(naive)
     _, again = chain(spark, data, c, 64 << 10)
     assert {n: d["bytes"] for n, d in again.items()} == {n: d["bytes"] for n, d in pooled.items()}
+
+
+@settings(max_examples=80, deadline=None)
+@given(st.lists(st.integers(0, 3), max_size=300), st.lists(st.integers(0, 3), max_size=200), st.sampled_from([3, 5, 12]))
+def test_parse_over_dictionary_and_own_past(symbols, dictionary, min_len):
+    """Lossless, and no factor from the block's past could have been one symbol longer."""
+    from coldstore.operators.factor import SuffixIndex, expand_both, own_matches, parse_both
+
+    block, d = bytes(symbols), bytes(dictionary)
+    offs, sizes, runs, lits = parse_both(block, SuffixIndex(d), min_len)
+    assert expand_both(offs, sizes, runs, lits, d) == block and (sizes >= min_len).all()
+    length, start = own_matches(block, min_len)
+    for p in range(len(block)):
+        if length[p]:
+            s, n = int(start[p]), int(length[p])
+            assert s < p and all(block[s + i] == block[p + i] for i in range(n)) and (p + n == len(block) or block[s + n] != block[p + n])

@@ -102,3 +102,35 @@ def test_compose(spark):
     assert dc.compose(parts, 3) == {0: b"a", 1: b"ab", 2: b"abc", 3: b"bcd"}
     df = spark.createDataFrame(list(parts.items()), "dict_id long, bytes binary")
     assert {r["bale_id"]: bytes(r["bytes"]) for r in dc.compose_frame(df, 3).collect()} == dc.compose(parts, 3)
+
+
+def test_other_epochs_are_dropped_before_the_shuffle(spark, data):
+    """The plan of a front-loaded construction joins the chosen epochs below the exchange that puts bytes together."""
+    p = placed(spark, data)
+    sizes = p.groupBy("bale_id").agg(F.sum("take").alias("raw_bytes"))
+    unit = dc.epoch_bytes(64 << 10, 4 << 10, 255, 8)
+    only = dc.epoch_order(sizes, unit, 42, 4).select("bale_id", "epoch", "start", "place").cache()
+    df = dc.chosen_epochs(p, only, unit)
+    plan = df._jdf.queryExecution().optimizedPlan().toString().split("\n")
+    semi, agg = (next(i for i, x in enumerate(plan) if w in x) for w in ("LeftSemi", "Aggregate [bale_id"))
+    assert semi > agg  # nearer to the scan
+    assert df.count() == only.count()
+
+
+def test_reservoir_depends_on_the_bale_only(spark, data):
+    """However bytes are cut into records, the same positions are drawn: about t of each stretch."""
+    blob = bytes(np.random.default_rng(0).integers(97, 101, 200_000, dtype=np.uint8))
+    c = RdConfig(sampler="reservoir", t=512, m=4)
+
+    def drawn(cuts):
+        at = [0, *cuts, len(blob)]
+        rows = [(0, i, a, bytearray(blob[a : min(b + 3, len(blob))])) for i, (a, b) in enumerate(zip(at[:-1], at[1:], strict=True))]
+        df = spark.createDataFrame(rows, "bale_id long, rec_id long, start long, piece binary")
+        return {r["code"]: r["freq"] for r in dc.sampled_frequencies(df, c, 1 << 22).collect()}
+
+    one = drawn([])
+    assert one == drawn(range(1000, 200_000, 1000)) and sum(one.values()) == pytest.approx(200_000, rel=0.02)
+
+
+def test_more_grams_are_kept_for_larger_dictionaries():
+    assert dc.grams_kept(1 << 10) == 1 << 17 and dc.grams_kept(1 << 20) == 1 << 21 and dc.grams_kept(1 << 30) == 1 << 23

@@ -19,7 +19,8 @@ def test_theta_join_covers_all_bytes(spark, tmp_path):
 
 def test_fast_scores_count_all_grams(spark, data, monkeypatch):
     """Scores stay those of the joins where a unit has more grams than the dictionary builder keeps."""
-    monkeypatch.setattr(dc, "TOP", 16)
+    monkeypatch.setattr(dc, "LEAST_GRAMS", 16)
+    monkeypatch.setattr(dc, "MOST_GRAMS", 16)
     want = {r["block_no"]: r["score"] for r in cq.segment_scores(spark, data).where("start = 0").collect()}
     got = {r["block_no"]: r["score"] for r in cq.segment_scores_fast(spark, data).where("start = 0").collect()}
     assert want and got == want
