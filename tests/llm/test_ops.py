@@ -564,6 +564,73 @@ def test_overlapping_sources(docs, rows):
     assert abs(sum(taken.values()) + best[0]) <= 3 * big + step and paid <= best[1] + 6 * big + 4 * step
 
 
+def slopes(loss, params, grads, rng):
+    """Largest gap between gradients and differences of the loss, over a few weights of each kind."""
+    worst = 0.0
+    for k, g in grads.items():
+        for _ in range(6):
+            at = tuple(rng.integers(0, n) for n in params[k].shape)
+            keep, step = params[k][at], 1e-5
+            params[k][at] = keep + step
+            up = loss()
+            params[k][at] = keep - step
+            worst = max(worst, abs((up - loss()) / (2 * step) - g[at]))
+            params[k][at] = keep
+    return worst
+
+
+def test_byte_network_against_a_plain_one():
+    """Scores as loops compute them, and gradients as differences of the loss."""
+    rng = np.random.default_rng(0)
+    net = language.ByteConv(3)
+    net.p = {k: v.astype(np.float64) for k, v in net.p.items()}
+    w, y = rng.integers(0, 256, (4, 16), dtype=np.uint8), np.array([0, 2, 1, 0])
+    got = net.probabilities(w)
+    for row, have in zip(w, got, strict=True):
+        x, tops, at = net.p["emb"][row].reshape(8, -1), [], 0
+        for s in language.SPANS:
+            z = [sum(x[i + j] @ net.p["conv"][:, at + j * language.FILTERS : at + (j + 1) * language.FILTERS] for j in range(s)) for i in range(8 - s + 1)]
+            tops.append(np.max(z, axis=0))
+            at += s * language.FILTERS
+        z = np.maximum(np.concatenate(tops) + net.p["fb"], 0) @ net.p["out"] + net.p["bias"]
+        assert np.allclose(have, np.exp(z) / np.exp(z).sum())
+    loss = lambda: -np.log(net.probabilities(w)[np.arange(4), y]).mean()
+    assert slopes(loss, net.p, net.gradients(w, y), rng) < 1e-6
+
+
+def test_attention_bag_against_a_plain_one():
+    rng = np.random.default_rng(1)
+    net = quality.AttentionBag(7)
+    net.p = {k: v.astype(np.float64) for k, v in net.p.items()}
+    x, count, y = rng.standard_normal((9, 7)), np.array([2, 4, 3]), np.array([1.0, 0.0, 1.0])
+    first = np.cumsum(count) - count
+    got, _ = net.forward(x, first, count)
+    for f, n, have in zip(first, count, got, strict=True):
+        h = np.tanh(x[f : f + n] @ net.p["enc"] + net.p["eb"])
+        a = np.exp((np.tanh(h @ net.p["v"]) / (1 + np.exp(-(h @ net.p["u"])))) @ net.p["w"])
+        assert have == pytest.approx(1 / (1 + np.exp(-((a / a.sum()) @ h @ net.p["c"] + net.p["d"][0]))))
+    loss = lambda: -(y * np.log(s := net.forward(x, first, count)[0]) + (1 - y) * np.log(1 - s)).mean()
+    grads = net.gradients(x, first, count, y, np.ones(3))
+    grads["enc"] = grads["enc"] - 1e-4 * net.p["enc"]
+    assert slopes(loss, net.p, grads, rng) < 1e-5
+
+
+def test_sample_passes_are_the_same_from_memory_and_from_the_folder(spark, docs, monkeypatch):
+    """Every window of every sampled text, in the same order either way."""
+    from coldstore.llm import learning
+
+    keys = docs.where("lang IS NOT NULL").select("doc_id", "lang")
+    make = lambda: learning.Sample(docs.where("text IS NOT NULL"), learning.sampled_ids(keys, 30, 4), "lang", 16, 30, 4)
+    seen = lambda s: [(i, m.tobytes()) for b in s.passes(8, 6, 1) for i, m in b]
+    a = make()
+    want = seen(a)
+    monkeypatch.setattr(learning, "HELD_BYTES", 0)
+    b = make()
+    assert a.held is not None and b.held is None and len(a) == len(b) <= 30 and seen(b) == want
+    texts = {r["doc_id"]: r["text"] for r in docs.where("text IS NOT NULL").collect() if r["doc_id"] not in (None, 3, 5)}
+    assert all(m.rstrip(b"\0") == texts[a.keys[i][0]].encode() for i, m in want if a.keys[i][0] in texts)
+
+
 def test_language_id(spark, data):
     out = language.op4_language_id(spark, data).join(spark.read.parquet(f"{data}/documents.parquet").select("doc_id", "lang"), "doc_id").where("held_out").collect()
     assert np.mean([r["lang"] == r["lang_pred"] for r in out]) >= 0.95 and all(0 <= r["score"] <= 1 for r in out)

@@ -81,5 +81,47 @@ def test_run_equals_the_stages(spark, data, stages):
     assert got == Counter((r["doc_id"], r["n_tokens"]) for r in stages[5].collect())
 
 
+CLASH = {"d": 1, "k": "k", "lines": 2, "text_key": 3, "kept": "x", "removed": 4, "starts": 5, "__id": 6, "__copies": 7, "row": 8, "size": 9, "family": 10, "o": 11, "p": 12}
+
+
+def test_odd_rows_and_clashing_names(spark, stages, data):
+    """Nulls, empty and long texts, repeated rows, shared doc_ids and columns of any name, against brute force."""
+    from test_ops import corpus, groups, shingles
+
+    rows = [*corpus(7, 40), (700, "long " * 20_000, "en", "s1", 100_000), (1, None, "en", None, None)]
+    docs = spark.createDataFrame(rows, stages[0].schema).withColumns({k: F.lit(v) for k, v in CLASH.items()}).repartition(3)
+    out = p.drop_near_duplicates(spark, docs, data)
+    assert out.columns == docs.columns
+    _, comp = groups(rows, [shingles(r[1]) for r in rows])
+    got = Counter((r["doc_id"], r["text"]) for r in out.collect())
+    sets = [shingles(r[1]) for r in rows]
+    for i, (r, s) in enumerate(zip(rows, sets, strict=True)):
+        if not s:
+            assert got[r[0], r[1]] == sum((x[0], x[1]) == (r[0], r[1]) for x in rows)  # linked with nothing
+        else:  # one row of each group of links stays, of least doc_id
+            near = [x for x, t in zip(rows, sets, strict=True) if t and 100 * len(s & t) >= 75 * len(s | t)]
+            if len(near) == 1:
+                assert got[r[0], r[1]] == 1
+            elif all(x[0] is not None for x in near) and comp[i] != r[0]:
+                assert got[r[0], r[1]] == 0
+    assert all(n == 1 for (_, t), n in got.items() if shingles(t))
+    for _, stage in p.STAGES[1:4]:
+        assert stage(spark, docs, data).columns == docs.columns
+    assert p.tokenize(spark, docs, data).where(~F.col("round_trip")).count() == 0
+
+
+def test_a_row_that_shares_a_near_copys_id_stays(spark, stages, data):
+    a, b = " ".join(f"w{i}" for i in range(60)), " ".join(f"v{i}" for i in range(60))
+    docs = spark.createDataFrame([(1, a, "en", "s", None), (5, a + " end", "en", "s", None), (5, b, "en", "s", None), (6, b, "en", "s", None), (6, b, "de", "s", None)], stages[0].schema)
+    assert sorted((r["doc_id"], r["text"]) for r in p.drop_near_duplicates(spark, docs, data).collect()) == [(1, a), (5, b)]
+
+
+def test_empty_table(spark, stages, data):
+    docs = spark.createDataFrame([], stages[0].schema)
+    for _, stage in p.STAGES:
+        docs = stage(spark, docs, data)
+    assert docs.count() == 0
+
+
 def test_registered():
     assert {q.split("_")[0] for q in QUERIES} == {f"op{i}" for i in range(1, 11)} | {"pipeline"} and set(ORACLES) <= set(QUERIES)
