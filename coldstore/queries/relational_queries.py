@@ -6,7 +6,7 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from coldstore.operators import bales
-from coldstore.params import BaleConfig, as_values, candidates, sla_rows
+from coldstore.params import BaleConfig, candidates, sla_rows
 from coldstore.queries.bale_queries import BALE, BLOCK, LIFE_SQL, _life, digest, placed
 from coldstore.queries.codec_queries import DIGESTS, RD, REQUESTS_SQL, archived, requests
 from coldstore.queries.common import Registry, blocks, stream
@@ -74,19 +74,17 @@ def join_hash_orders(spark, sf):
 
 
 SLICE = 500_000
-SLICES = [{"part": i, "lo": i * SLICE, "hi": (i + 1) * SLICE} for i in range(64)]
+#: Stretches of a span; a request is compared with those of its own span only.
+SPAN = 64
 
 
-@register("join_theta_blocks", f"WITH {REQUESTS_SQL}, {as_values(SLICES, 'sl')} SELECT part, count(*) AS requests FROM rq JOIN sl ON g BETWEEN lo AND hi - 1 GROUP BY 1")
+@register("join_theta_blocks", f"WITH {REQUESTS_SQL}, tot AS (SELECT sum(n) AS total FROM rec), sl AS (SELECT k AS part, k*{SLICE} AS lo, (k+1)*{SLICE} AS hi FROM tot, range(0, CAST(ceil(total/{SLICE}.0) AS BIGINT)) r(k)) SELECT part, count(*) AS requests FROM rq JOIN sl ON g BETWEEN lo AND hi - 1 GROUP BY 1")
 def join_theta_blocks(spark, sf):
-    """Requests by stretch of the byte string: a range condition against stretches that cover all of it.
-
-    The SQL lists the first 64 stretches, so it states the result for inputs of up to 32,000,000 bytes.
-    """
+    """Requests by stretch of the byte string: a range condition against stretches that cover all of it."""
     r = requests(spark, sf).withColumn("g", F.col("bale_id") * BALE + F.col("start"))
     total = records(spark, "documents", sf).agg(F.sum("n_bytes")).first()[0] or 0
-    part, wide = F.col("id"), SLICE * len(SLICES)
-    slices = spark.range(-(-total // SLICE)).select(part.alias("part"), (part * SLICE).alias("lo"), ((part + 1) * SLICE).alias("hi"), F.floor(part / len(SLICES)).alias("span"))
+    part, wide = F.col("id"), SLICE * SPAN
+    slices = spark.range(-(-total // SLICE)).select(part.alias("part"), (part * SLICE).alias("lo"), ((part + 1) * SLICE).alias("hi"), F.floor(part / SPAN).alias("span"))
     # a request is compared with the stretches of its span, a fixed number, however long the byte string is
     near = r.withColumn("span", F.floor(F.col("g") / wide))
     return near.join(F.broadcast(slices), (near.span == slices.span) & F.col("g").between(F.col("lo"), F.col("hi") - 1)).groupBy("part").agg(F.count(F.lit(1)).alias("requests"))
