@@ -8,7 +8,7 @@ from coldstore.queries import relational_queries as rel
 
 
 def test_theta_join_covers_all_bytes(spark, tmp_path):
-    """40 MB of documents: more than the 64 stretches that the SQL lists."""
+    """40 MB of documents: more than one span of 64 stretches."""
     docs = spark.range(40).select(F.col("id").alias("doc_id"), F.repeat(F.lit("a"), 1_000_000).alias("text"), F.lit("en").alias("lang"), F.lit("s").alias("source"))
     docs.write.parquet(f"{tmp_path}/documents.parquet")
     spark.range(200).select(F.col("id").alias("event_id"), (F.col("id") % 5).alias("user_id")).write.parquet(f"{tmp_path}/events.parquet")
