@@ -134,3 +134,18 @@ def test_reservoir_depends_on_the_bale_only(spark, data):
 
 def test_more_grams_are_kept_for_larger_dictionaries():
     assert dc.grams_kept(1 << 10) == 1 << 17 and dc.grams_kept(1 << 20) == 1 << 21 and dc.grams_kept(1 << 30) == 1 << 23
+
+
+@pytest.mark.parametrize("k", [1, 3])
+def test_a_chain_takes_few_jobs(spark, data, monkeypatch, k):
+    """Bales of one chain share a job, and give what a job per bale gives."""
+    c = RdConfig(dict_bytes=4 << 10, segment_bytes=255, k=k, shrink=1)
+    p, calls, one = placed(spark, data), [], dc.build_in_tasks
+    monkeypatch.setattr(dc, "build_in_tasks", lambda *a: calls.append(1) or one(*a))
+    built = dc.build_chain(p, 64 << 10, c)
+    assert len(built) > 3 and len(calls) == 1
+    monkeypatch.setattr(dc, "CHAIN_BYTES", 128 << 10)  # a chain continued from job to job
+    assert dc.build_chain(p, 64 << 10, c) == built
+    monkeypatch.setattr(dc, "TOGETHER", 0)  # bales too large for a task
+    alone = dc.build_chain(p, 64 << 10, c)
+    assert {n: (d["bytes"], d["segs"]) for n, d in alone.items()} == {n: (d["bytes"], d["segs"]) for n, d in built.items()}
