@@ -2,6 +2,7 @@
 
 import random
 
+import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -143,3 +144,29 @@ def test_parse_over_dictionary_and_own_past(symbols, dictionary, min_len):
         if length[p]:
             s, n = int(start[p]), int(length[p])
             assert s < p and all(block[s + i] == block[p + i] for i in range(n)) and (p + n == len(block) or block[s + n] != block[p + n])
+
+
+def test_no_match_is_filtered_out():
+    """Positions that may_match leaves out begin no match of the minimal length."""
+    rng = np.random.default_rng(1)
+    for size in (5, 40, 3000):
+        data, block = (bytes(rng.integers(97, 99, n, dtype=np.uint8)) for n in (size, 2000))
+        index = SuffixIndex(data)
+        full = index.matches(block)[0]
+        for m in (8, 12, 20):
+            got = index.matches(block, m)[0]
+            assert (np.where(got >= m, got, 0) == np.where(full >= m, full, 0)).all()
+
+
+def test_lengths_of_many_codecs_from_one_parse(spark):
+    from coldstore.operators.codecs import stored_lengths
+
+    rng = np.random.default_rng(2)
+    words = [bytes(rng.integers(97, 123, 9, dtype=np.uint8)) for _ in range(50)]
+    text = lambda n: b" ".join(words[i] for i in rng.integers(0, 50, n))
+    held = {b: text(300) for b in (0, 1)}
+    blocks = spark.createDataFrame([(b, i, bytearray(text(400))) for b in (0, 1) for i in range(3)], "bale_id long, block_no long, payload binary")
+    codecs = {f"{n}{m}{l}": codec_of(n, RdConfig(min_len=m, layout=l)) for n in ("rd-zzz", "rd-bbb", "rdself-zzz", "hybrid-zdict", "zlib") for m in (8, 20) for l in ("fixed", "planes")}
+    got = sorted(map(tuple, stored_lengths(blocks, codecs, held).collect()))
+    want = sorted((n, r["bale_id"], r["raw_len"], r["stored_len"]) for n, c in codecs.items() for r in encode_blocks(blocks, c, held).collect())
+    assert got == want
