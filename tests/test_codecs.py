@@ -76,11 +76,15 @@ def test_vbyte(values):
     assert unvbyte(vbyte(values)).tolist() == values
 
 
-def test_sql_parse_agrees_with_codec(spark):
-    from coldstore.queries.relational_queries import PARSE_DICT, PARSE_TEXT, recursive_parse_greedy
-
-    sql = [r["len"] for r in recursive_parse_greedy(spark, "").orderBy("pos").collect()]
-    assert sql == parse(PARSE_TEXT.encode(), SuffixIndex(PARSE_DICT.encode()), 1)[1].tolist()
+def test_sql_parse_agrees_with_codec(spark, tmp_path):
+    from coldstore.queries.relational_queries import PARSE_DICT, recursive_parse_greedy
+
+    names = ["abradabracadabrab", "Large Ring", "small bolts", "large ring", "", None, "odd?"]
+    spark.createDataFrame(list(enumerate(names)), "p_partkey long, p_name string").write.parquet(f"{tmp_path}/part.parquet")
+    got = recursive_parse_greedy(spark, str(tmp_path)).orderBy("p_partkey", "pos").collect()
+    for i, name in enumerate(names):
+        want = parse((name or "").lower().partition("?")[0].encode(), SuffixIndex(PARSE_DICT.encode()), 1)[1].tolist()
+        assert [r["len"] for r in got if r["p_partkey"] == i] == want
 
 
 def test_pure_spark_decoder(spark, data):

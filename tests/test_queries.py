@@ -24,3 +24,24 @@ def test_fast_scores_count_all_grams(spark, data, monkeypatch):
     want = {r["block_no"]: r["score"] for r in cq.segment_scores(spark, data).where("start = 0").collect()}
     got = {r["block_no"]: r["score"] for r in cq.segment_scores_fast(spark, data).where("start = 0").collect()}
     assert want and got == want
+
+
+def test_cost_queries_read_given_tables(spark, data):
+    """Spark scans a table for each, and its rows are those of the SQL."""
+    import duckdb
+
+    import __spark_entry__
+
+    db = duckdb.connect()
+    for name in ("events", "orders", "part"):
+        db.sql(f"CREATE VIEW {name} AS SELECT * FROM '{data}/{name}.parquet'")
+    queries, sql = __spark_entry__.queries(), __spark_entry__.oracle_sql()
+    for name in ("agg_pivot_methods", "compliance", "daily_ledger", "derive_prices", "max_bale", "pool_overhead", "pooled_cost_short", "rank_plans", "recursive_parse", "region_map", "region_summary"):
+        df = queries[name](spark, data)
+        assert "parquet" in df._jdf.queryExecution().executedPlan().toString().lower(), name
+        cols = ", ".join(df.columns)
+        key = lambda r: tuple(str(round(float(x), 3) + 0.0) if isinstance(x, float) else str(x) for x in r)
+        got, want = sorted(map(tuple, df.collect()), key=key), sorted(db.sql(f"SELECT {cols} FROM ({sql[name]})").fetchall(), key=key)
+        assert len(got) == len(want) > 0 and list(map(key, got)) == list(map(key, want)), name
+        exact = sum(a != b for a, b in zip(got, want, strict=True))
+        assert exact == 0, (name, exact)
