@@ -65,3 +65,16 @@ def test_bales_are_encoded_by_many_tasks(spark):
 
 def test_side_by_side_keeps_the_order():
     assert side_by_side(lambda a, b: a * b, [(i, 2) for i in range(9)]) == [2 * i for i in range(9)]
+
+
+def test_memory_is_not_faulted_in_for_each_call():
+    import lzma
+    import resource
+
+    from coldstore.runtime import kept_memory
+
+    with kept_memory():
+        lzma.compress(b"text", preset=9)
+        before = resource.getrusage(resource.RUSAGE_SELF).ru_minflt
+        lzma.compress(b"text", preset=9)
+        assert resource.getrusage(resource.RUSAGE_SELF).ru_minflt - before < 1000
