@@ -3,6 +3,7 @@
 import numpy as np
 import pytest
 
+from coldstore.operators import codecs, measure
 from coldstore.operators import dictionary as dc
 from coldstore.operators.codecs import codec_of, encode_blocks, stored_lengths
 from coldstore.operators.factor import SuffixIndex, suffix_array
@@ -63,6 +64,35 @@ def test_bales_are_encoded_by_many_tasks(spark):
     assert w.lengths(raw, {"zlib": codec_of("zlib")}).count() == 64
 
 
+def _lengths(frame):
+    return sorted((r["name"], r["bale_id"], r["raw_len"], r["stored_len"]) for r in frame.collect())
+
+
+def test_sections_made_in_place_are_those_of_the_chain(spark, data):
+    x = w.Bench(spark, data, bale=64 << 10)
+    c = RdConfig(dict_bytes=8 << 10, segment_bytes=255)
+    rows = x.whole().collect()
+    array = lambda b, t: np.frombuffer(b or b"", t)
+    made = {r["bale_id"]: dc.targeted_section(r["bale_id"], bytes(r["payload"]), array(r["known"], np.uint64), array(r["freq"], float), 64 << 10, c) for r in rows}
+    assert made == x.targeted(8 << 10, segment=255) and len(made) > 3
+    assert {r["bale_id"]: dc.uniform_section(bytes(r["payload"]), 64 << 10, c) for r in rows} == x.uniform(8 << 10, segment=255)
+
+
+def test_chains_in_steps_are_those_of_one_go(spark, data):
+    bale, plan = 32 << 10, {f"k {k}": (("rd-zzz",), RdConfig(dict_bytes=2 << 10, segment_bytes=w.SEG, k=k), {}) for k in (1, 3)}
+    x, want = w.Bench(spark, data, bale=bale), []
+    for label, (_, c, _) in plan.items():
+        sections = x.targeted(c.dict_bytes, c.k)
+        want += _lengths(stored_lengths(x.blocks(w.TILED), {f"{label} rd-zzz-16384": codec_of("rd-zzz", c)}, dc.compose(sections, c.k), {f"{label} rd-zzz-16384": 16384}))
+        want += [(f"held {label}", n, 0, measure.dictionary_cost({n: d})) for n, d in sections.items()]
+    assert _lengths(w.pooled_lengths(x, (16384,), plan, step_bytes=2 * bale)) == sorted(want) and len(want) > 12
+
+
+def test_grids_take_more_dictionaries_than_travel_at_once(spark, data, monkeypatch):
+    monkeypatch.setattr(codecs, "DICTIONARY_BYTES", 1 << 10)
+    assert w.pooled_ratio_grid(spark, data).count() == 12
+
+
 def test_side_by_side_keeps_the_order():
     assert side_by_side(lambda a, b: a * b, [(i, 2) for i in range(9)]) == [2 * i for i in range(9)]
 
