@@ -90,6 +90,7 @@ def test_chains_in_steps_are_those_of_one_go(spark, data):
 
 def test_grids_take_more_dictionaries_than_travel_at_once(spark, data, monkeypatch):
     monkeypatch.setattr(codecs, "DICTIONARY_BYTES", 1 << 10)
+    assert w.ratio_grid(spark, data).count() == 27
     assert w.pooled_ratio_grid(spark, data).count() == 12
 
 
