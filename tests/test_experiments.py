@@ -94,6 +94,12 @@ def test_grids_take_more_dictionaries_than_travel_at_once(spark, data, monkeypat
     assert w.pooled_ratio_grid(spark, data).count() == 12
 
 
+def test_ratio_by_dict_has_its_whole_grid(spark, data):
+    got = {tuple(r) for r in w.QUERIES["ratio_by_dict"](spark, data).select("records", "kind", "dict_bytes", "block_bytes").collect()}
+    sizes = [x << 10 for x in (4, 8, 16, 32, 64, 128, 256)]
+    assert got == {(t, k, d, b) for t in ("documents", "pages") for k in ("targeted", "uniform") for d in sizes for b in (4 << 10, 64 << 10)}
+
+
 def test_side_by_side_keeps_the_order():
     assert side_by_side(lambda a, b: a * b, [(i, 2) for i in range(9)]) == [2 * i for i in range(9)]
 
